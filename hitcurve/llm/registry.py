@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from hitcurve.llm import quality_rules, simhash
+from hitcurve.llm import bpe, quality_rules, secrets, simhash
 
 QUERIES = {
+    "op2_secrets": secrets.query,
+    "op6_bpe": bpe.query,
     "op9_simhash": simhash.query,
     "op10_quality_rules": quality_rules.query,
 }
