@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -22,14 +23,24 @@ def shared_path(spark: SparkSession, label: str) -> str:
     return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write df once to the shared folder and read it back: the result survives lost executors and is computed once."""
-    path = shared_path(df.sparkSession, label)
+def materialise(df: DataFrame, label: str, with_path: bool = False):
+    """Write df once to the shared folder and read it back: the result survives lost executors and is computed once.
+
+    Shuffle files of the plan that made it are then of no more use; collecting
+    garbage lets Spark's cleaner drop them.
+    """
+    spark = df.sparkSession
+    path = shared_path(spark, label)
+    schema = df.schema
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    del df
+    gc.collect()
+    spark._jvm.System.gc()
+    stored = spark.read.schema(schema).parquet(path)
+    return (stored, path) if with_path else stored
 
 
 def discard(spark: SparkSession, path: str) -> None:
     """Delete a path of the shared folder."""
-    jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
-    jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
