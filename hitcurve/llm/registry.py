@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from hitcurve.llm import bpe, quality_rules, secrets, simhash
+from hitcurve.llm import bpe, quality_rules, secrets, simhash, substring_dedup
 
 QUERIES = {
     "op2_secrets": secrets.query,
+    "op3_substring_dedup": substring_dedup.query,
     "op6_bpe": bpe.query,
     "op9_simhash": simhash.query,
     "op10_quality_rules": quality_rules.query,
 }
 ORACLES = {
+    "op3_substring_dedup": substring_dedup.ORACLE,
     "op10_quality_rules": quality_rules.ORACLE,
 }
 
