@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from hitcurve.llm import bpe, quality_rules, secrets, simhash, substring_dedup
+from hitcurve.llm import bpe, quality_rules, secrets, simhash, substring_dedup, warc
 
 QUERIES = {
     "op2_secrets": secrets.query,
     "op3_substring_dedup": substring_dedup.query,
+    "op4_warc": warc.query,
     "op6_bpe": bpe.query,
     "op9_simhash": simhash.query,
     "op10_quality_rules": quality_rules.query,
 }
 ORACLES = {
+    "op4_warc": warc.ORACLE,
     "op3_substring_dedup": substring_dedup.ORACLE,
     "op10_quality_rules": quality_rules.ORACLE,
 }
