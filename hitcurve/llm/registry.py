@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from hitcurve.llm import bpe, quality_rules, secrets, simhash, substring_dedup, warc
+from hitcurve.llm import bpe, html_text, quality_rules, secrets, simhash, substring_dedup, warc
 
 QUERIES = {
+    "op1_html_text": html_text.query,
     "op2_secrets": secrets.query,
     "op3_substring_dedup": substring_dedup.query,
     "op4_warc": warc.query,
