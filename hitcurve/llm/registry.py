@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from hitcurve.llm import bpe, html_text, quality_rules, secrets, simhash, substring_dedup, warc
+from hitcurve.llm import bpe, context_mixing, html_text, quality_rules, secrets, simhash, substring_dedup, warc
 
 QUERIES = {
     "op1_html_text": html_text.query,
     "op2_secrets": secrets.query,
     "op3_substring_dedup": substring_dedup.query,
     "op4_warc": warc.query,
+    "op5_context_mixing": context_mixing.query,
     "op6_bpe": bpe.query,
     "op9_simhash": simhash.query,
     "op10_quality_rules": quality_rules.query,
