@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import gc
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+DROP_SHUFFLE_FILES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def shared_folder(spark: SparkSession) -> str:
     """The cluster's shared folder (spark.checkpoint.dir); a temporary one where it is unset, as in tests."""
@@ -26,16 +27,20 @@ def shared_path(spark: SparkSession, label: str) -> str:
 def materialise(df: DataFrame, label: str, with_path: bool = False):
     """Write df once to the shared folder and read it back: the result survives lost executors and is computed once.
 
-    Shuffle files of the plan that made it are then of no more use; collecting
-    garbage lets Spark's cleaner drop them.
+    Nothing reads the shuffle files of the plan that made it again, so Spark may drop
+    them as soon as the table is written.
     """
     spark = df.sparkSession
-    path = shared_path(spark, label)
-    schema = df.schema
-    df.write.parquet(path)
-    del df
-    gc.collect()
-    spark._jvm.System.gc()
+    path, schema = shared_path(spark, label), df.schema
+    before = spark.conf.get(DROP_SHUFFLE_FILES, None)
+    spark.conf.set(DROP_SHUFFLE_FILES, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if before is None:
+            spark.conf.unset(DROP_SHUFFLE_FILES)
+        else:
+            spark.conf.set(DROP_SHUFFLE_FILES, before)
     stored = spark.read.schema(schema).parquet(path)
     return (stored, path) if with_path else stored
 
