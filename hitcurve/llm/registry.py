@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from hitcurve.llm import bpe, context_mixing, html_text, quality_rules, secrets, simhash, substring_dedup, warc
+from hitcurve.llm import bpe, context_mixing, decontamination, html_text, importance, quality_rules, secrets, simhash, substring_dedup, warc
 
 QUERIES = {
     "op1_html_text": html_text.query,
@@ -11,6 +11,8 @@ QUERIES = {
     "op4_warc": warc.query,
     "op5_context_mixing": context_mixing.query,
     "op6_bpe": bpe.query,
+    "op7_importance": importance.query,
+    "op8_decontamination": decontamination.query,
     "op9_simhash": simhash.query,
     "op10_quality_rules": quality_rules.query,
 }
