@@ -40,6 +40,24 @@ def row_pass(df: DataFrame, columns: list, schema: str, rows: Callable[[dict], d
     return df.select(*columns).mapInArrow(run, target)
 
 
+def added_columns(df: DataFrame, columns: list, schema: str, rows: Callable[[dict], dict], binary: tuple = ()) -> DataFrame:
+    """All columns of df, untouched in Arrow, and those that rows() makes of the named ones; no row moves."""
+    added = df.sparkSession.createDataFrame([], schema).schema
+    fields = [(f.name, _arrow_type(f.dataType)) for f in added.fields]
+    places = [df.columns.index(c) for c in columns]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            for part in _slices(batch):
+                given = {n: (part.column(i).cast(pa.binary()) if n in binary else part.column(i)).to_pylist() for n, i in zip(columns, places, strict=True)}
+                made = rows(given)
+                yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array(made[n], type=t) for n, t in fields)], names=[*part.schema.names, *(n for n, _ in fields)])
+
+    return df.mapInArrow(run, type(df.schema)([*df.schema.fields, *added.fields]))
+
+
 def _slices(batch: pa.RecordBatch, most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Parts of a batch of about `most` bytes, so that long texts don't add up in Python."""
     step = max(1, int(batch.num_rows * min(1.0, most / max(1, batch.nbytes))))

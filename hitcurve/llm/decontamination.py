@@ -1,7 +1,6 @@
 """Benchmark decontamination by template canonicalisation.
 
-Words lose the punctuation around them and their case. Numbers, quantities, units
-and names (capitalised words inside a sentence) become typed placeholders, so that
+Words lose the punctuation around them and their case. Numbers, quantities, units and names (capitalised words inside a sentence) become typed placeholders, so that
 a question asked with other values gives the same template. Template windows of
 `window` words are hashed; the benchmark's windows, in blocks of bounded size, are
 the build side of a hash join that every document's windows probe. A matching
@@ -24,7 +23,7 @@ import numpy as np
 import xxhash
 from pyspark.sql import DataFrame
 
-from hitcurve.llm.common import documents, row_pass, window_hashes
+from hitcurve.llm.common import added_columns, documents, row_pass, window_hashes
 
 WINDOW = 5
 COVERAGE = 0.8
@@ -60,7 +59,7 @@ class Canon(dict):
         elif low in UNITS:
             value = UNIT | SLOT
         else:
-            value = xxhash.xxh64_intdigest(low) & ~FLAGS | (CAPITAL if body[0].isupper() else 0)
+            value = xxhash.xxh64_intdigest(low) & ~FLAGS | (CAPITAL if body[0].isupper() and not body.isupper() else 0)
         if len(word) < 64:
             self[word] = value | flags
         return value | flags
@@ -145,32 +144,47 @@ def blocks_of(benchmark: DataFrame, window: int):
         yield benchmark_windows(items, window)
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, coverage: float = COVERAGE, key: str = "doc_id") -> DataFrame:
-    """(key, item_id, n_windows, n_consistent, n_covered, coverage): each document and item that it holds."""
+def _probe(built) -> tuple:
+    """A function of a text that gives (item index, windows, consistent windows, words covered, share) of the items it shares windows with."""
+    held: dict = {}
+
+    def probe(text: str | None):
+        if not held:
+            held["canon"] = Canon()
+            held["sorted"] = {k: np.array(sorted(v), np.uint64) for k, v in built.value["tables"].items()}
+        for index, n, agreed, covered in found_items(text, built.value, held["sorted"], held["canon"]):
+            yield index, n, agreed, covered, covered / built.value["sizes"][index]
+
+    return probe
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, coverage: float = COVERAGE) -> DataFrame:
+    """(doc_id, item_id, n_windows, n_consistent, n_covered, coverage): each document and item that it holds."""
     spark = docs.sparkSession
-    schema = f"{key} long, item_id long, n_windows int, n_consistent int, n_covered int, coverage double"
+    names = ("doc_id", "item_id", "n_windows", "n_consistent", "n_covered", "coverage")
+    schema = "doc_id long, item_id long, n_windows int, n_consistent int, n_covered int, coverage double"
     whole = None
     for built in blocks_of(benchmark, window):
         shared = spark.sparkContext.broadcast(built)
-        held: dict = {}
-
-        def rows(given: dict, shared=shared, held=held) -> dict:
-            out: dict[str, list] = {n: [] for n in (key, "item_id", "n_windows", "n_consistent", "n_covered", "coverage")}
-            if not held:
-                held["canon"] = Canon()
-                held["sorted"] = {k: np.array(sorted(v), np.uint64) for k, v in shared.value["tables"].items()}
-            for name, text in zip(given[key], given["text"], strict=True):
-                for index, n, agreed, covered in found_items(text, shared.value, held["sorted"], held["canon"]):
-                    share = covered / shared.value["sizes"][index]
-                    if share >= coverage:
-                        for column, value in zip(out, (name, shared.value["ids"][index], n, agreed, covered, share), strict=True):
-                            out[column].append(value)
-            return out
-
-        part = row_pass(docs, [key, "text"], schema, rows)
+        probe = _probe(shared)
+
+        def rows(given: dict, shared=shared, probe=probe) -> dict:
+            found = [(doc_id, shared.value["ids"][x[0]], *x[1:]) for doc_id, text in zip(given["doc_id"], given["text"], strict=True) for x in probe(text) if x[4] >= coverage]
+            return dict(zip(names, zip(*found, strict=True), strict=True)) if found else {n: [] for n in names}
+
+        part = row_pass(docs, ["doc_id", "text"], schema, rows)
         whole = part if whole is None else whole.unionAll(part)
     return spark.createDataFrame([], schema) if whole is None else whole
 
 
+def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, coverage: float = COVERAGE) -> DataFrame:
+    """The rows of docs, all columns, that hold no item."""
+    for built in blocks_of(benchmark, window):
+        probe = _probe(docs.sparkSession.sparkContext.broadcast(built))
+        marked = added_columns(docs, ["text"], "__holds_item boolean", lambda given, probe=probe: {"__holds_item": [any(x[4] >= coverage for x in probe(text)) for text in given["text"]]})
+        docs = marked.where("NOT __holds_item").drop("__holds_item")
+    return docs
+
+
 def query(spark, sf_dir: str) -> DataFrame:
     return contaminated(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))

@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import mix, row_pass, window_hashes
+from hitcurve.llm.common import added_columns, mix, row_pass, window_hashes
 
 SYMBOLS = "#*$%&|<>"
 SPACES = " \t\n\x0b\x0c\r"
@@ -73,15 +73,16 @@ def measurements(docs: DataFrame) -> DataFrame:
     return row_pass(docs, ["doc_id", "text"], LEDGER, rows, binary=("text",))
 
 
-def failure_bits(symbols_per_word: float = 0.5, dup_line_share: float = 0.5, shortest: float = 1.5, longest: float = 40.0) -> Column:
+def failure_bits(symbols_per_word: float = 0.5, dup_line_share: float = 0.5, shortest: float = 1.5, longest: float = 40.0, prefix: str = "") -> Column:
     """All rules evaluated once, as bits of a long."""
-    n, per = F.col("n_words"), F.greatest(F.col("n_words"), F.lit(1))
+    col = lambda name: F.col(prefix + name)
+    n, per = col("n_words"), F.greatest(col("n_words"), F.lit(1))
     failed = {
         "few_words": n < 10,
-        "repeated_words": 100 * F.col("n_repeat_words") > 20 * n,
-        "symbols": F.col("n_symbols") > symbols_per_word * n,
-        "repeated_lines": (F.col("n_lines") >= 4) & (F.col("n_dup_lines") > dup_line_share * F.col("n_lines")),
-        "word_length": (n > 0) & ((F.col("word_chars") / per < shortest) | (F.col("word_chars") / per > longest)),
+        "repeated_words": 100 * col("n_repeat_words") > 20 * n,
+        "symbols": col("n_symbols") > symbols_per_word * n,
+        "repeated_lines": (col("n_lines") >= 4) & (col("n_dup_lines") > dup_line_share * col("n_lines")),
+        "word_length": (n > 0) & ((col("word_chars") / per < shortest) | (col("word_chars") / per > longest)),
     }
     bits = F.lit(0).cast("long")
     for name, bit in RULES.items():
@@ -94,6 +95,13 @@ def ledger(docs: DataFrame) -> DataFrame:
     return measurements(docs).withColumn("fail_bits", failure_bits())
 
 
+def passing(docs: DataFrame, policy: str) -> DataFrame:
+    """The rows of docs, all columns, that fail no rule of the policy."""
+    names = [f"__{n}" for n in ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words")]
+    marked = added_columns(docs, ["text"], ", ".join(f"{n} long" for n in names), lambda given: dict(zip(names, zip(*map(measure, given["text"]), strict=True), strict=True)), binary=("text",))
+    return marked.where(failure_bits(prefix="__").bitwiseAND(F.lit(mask(policy))) == 0).drop(*names)
+
+
 def mask(policy: str) -> int:
     return sum(1 << RULES[x] for x in POLICIES[policy])
 

@@ -25,7 +25,7 @@ import re
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import documents, row_pass
+from hitcurve.llm.common import added_columns, documents, row_pass
 
 KINDS = ("assign", "access", "hex", "random")
 BINS = 64
@@ -150,34 +150,55 @@ def thresholds(counts: list, fdr: float = 0.05) -> dict[tuple[str, int], float]:
     return found
 
 
-def scan(docs: DataFrame, fdr: float = 0.05, redact: str | None = None) -> DataFrame:
-    """doc_id, counts, base_sha256 and spans of every text; with redact also the text with its spans replaced."""
-    counts = [tuple(r) for r in histogram(docs).collect()]
-    limits = thresholds(counts, fdr)
+def limits_of(docs: DataFrame, fdr: float = 0.05) -> dict[tuple[str, int], float]:
+    return thresholds([tuple(r) for r in histogram(docs).collect()], fdr)
+
+
+def spans_of(text: str, limits: dict) -> tuple[list, list]:
+    """(base spans, all spans) of a text, in order."""
+    base = base_spans(text)
+    more = [(s, 3, e) for s, e, kind, size, value in candidates(text, base) if value >= limits.get((kind, size), 0.5)]
+    return base, sorted([*base, *more])
+
+
+def redacted(text: str | None, limits: dict, mark: str) -> str | None:
+    """The text with its spans replaced; overlapping spans are replaced once."""
+    if text is None:
+        return None
+    parts, at = [], 0
+    for s, _, e in spans_of(text, limits)[1]:
+        if s >= at:
+            parts += [text[at:s], mark]
+        else:
+            parts[-2:] = [parts[-2], mark]
+        at = max(at, e)
+    return "".join([*parts, text[at:]])
+
+
+def scan(docs: DataFrame, fdr: float = 0.05) -> DataFrame:
+    """doc_id, counts, base_sha256 and spans of every text."""
+    limits = limits_of(docs, fdr)
+    named = lambda spans: ",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in spans)
 
     def rows(given: dict) -> dict:
-        out: dict[str, list] = {k: [] for k in ("n_assign", "n_access", "n_hex", "base_sha256", "spans", "redacted")}
+        out: dict[str, list] = {k: [] for k in ("n_assign", "n_access", "n_hex", "base_sha256", "spans")}
         for text in given["text"]:
-            text = text or ""
-            base = base_spans(text)
-            more = [(s, 3, e) for s, e, kind, size, value in candidates(text, base) if value >= limits.get((kind, size), 0.5)]
-            names = [f"{KINDS[k]}:{s}:{e}" for s, k, e in base]
+            base, spans = spans_of(text or "", limits)
             for i, k in enumerate(("n_assign", "n_access", "n_hex")):
                 out[k].append(sum(x[1] == i for x in base))
-            out["base_sha256"].append(hashlib.sha256(",".join(names).encode()).hexdigest())
-            spans = sorted([*base, *more])
-            out["spans"].append(",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in spans))
-            if redact is not None:
-                parts, at = [], 0
-                for s, _, e in spans:
-                    if s >= at:
-                        parts += [text[at:s], redact]
-                    at = max(at, e)
-                out["redacted"].append("".join([*parts, text[at:]]))
+            out["base_sha256"].append(hashlib.sha256(named(base).encode()).hexdigest())
+            out["spans"].append(named(spans))
         return {"doc_id": given["doc_id"]} | out
 
-    more = ", redacted string" if redact is not None else ""
-    return row_pass(docs, ["doc_id", "text"], "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string" + more, rows)
+    return row_pass(docs, ["doc_id", "text"], "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string", rows)
+
+
+def without_secrets(docs: DataFrame, fdr: float = 0.05, mark: str = "[redacted]") -> DataFrame:
+    """The rows of docs, all columns, with secrets in text replaced; n_chars follows the text where there is such a column."""
+    limits = limits_of(docs, fdr)
+    made = added_columns(docs, ["text"], "__text string", lambda given: {"__text": [redacted(x, limits, mark) for x in given["text"]]})
+    new = {"text": F.col("__text")} | ({"n_chars": F.length("__text").cast("long")} if "n_chars" in docs.columns else {})
+    return made.select(*[new[c].alias(c) if c in new else F.col(f"`{c}`") for c in docs.columns])
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -18,10 +18,10 @@ from __future__ import annotations
 
 import numpy as np
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import documents, row_pass
+from hitcurve.llm.common import added_columns, documents, row_pass
 from hitcurve.llm.components import component_labels
 from hitcurve.storage import materialise
 
@@ -98,16 +98,33 @@ def links(distinct: DataFrame, threshold: int = 2) -> DataFrame:
     return at_home.join(visiting, close).selectExpr("least(fp, other) AS u", "greatest(fp, other) AS v").distinct()
 
 
+def components_of(fps: DataFrame, threshold: int = 2) -> DataFrame:
+    """(fp, root): the component of each fingerprint of a table with columns fp and doc_id."""
+    distinct = fps.select("fp").distinct()
+    roots = component_labels(links(distinct, threshold))
+    return materialise(distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", F.coalesce("root", "fp").alias("root")), "fingerprint-roots")
+
+
 def near_duplicates(docs: DataFrame, size: int = 3, threshold: int = 2) -> DataFrame:
     """doc_id, fp and component_id (smallest doc_id reachable over links) of every row."""
     stored = materialise(fingerprints(docs, size), "fingerprints")
-    distinct = stored.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    roots = component_labels(links(distinct.select("fp"), threshold))
-    joined = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    named = materialise(joined, "fingerprint-roots")
-    least = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    of_fp = named.join(least, "root").select("fp", "component_id")
-    return stored.join(of_fp, "fp").select("doc_id", "fp", "component_id")
+    roots = components_of(stored, threshold)
+    least = stored.groupBy("fp").agg(F.min("doc_id").alias("least")).join(roots, "fp").groupBy("root").agg(F.min("least").alias("component_id"))
+    return stored.join(roots.join(least, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+
+
+def one_of_each(docs: DataFrame, size: int = 3, threshold: int = 2) -> DataFrame:
+    """The rows of docs, all columns, with the smallest doc_id of their component; of repeated rows one."""
+    last = F.lit((1 << 63) - 1)
+    keys = docs.withColumns({"__doc": F.coalesce("doc_id", last), "__th": F.xxhash64("text")})
+    marked = added_columns(keys.select("__doc", "__th", "text"), ["text"], "fp long", lambda g: {"fp": np.array([fingerprint(x, size) for x in g["text"]], np.uint64).view(np.int64)}, binary=("text",))
+    stored = materialise(marked.select("__doc", "__th", "fp"), "fingerprints")
+    roots = components_of(stored, threshold)
+    first = stored.groupBy("fp").agg(F.min(F.struct("__doc", "__th")).alias("first")).join(roots, "fp").groupBy("root").agg(F.min("first").alias("first"))
+    kept = keys.join(first.select("first.*"), ["__doc", "__th"])
+    # the join has dealt and sorted the rows by these keys already
+    ranked = kept.withColumn("__row", F.row_number().over(Window.partitionBy("__doc", "__th").orderBy(F.lit(0))))
+    return ranked.where("__row = 1").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def query(spark, sf_dir: str) -> DataFrame:
