@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 
@@ -24,23 +25,26 @@ def shared_path(spark: SparkSession, label: str) -> str:
     return f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str, with_path: bool = False):
-    """Write df once to the shared folder and read it back: the result survives lost executors and is computed once.
-
-    Nothing reads the shuffle files of the plan that made it again, so Spark may drop
-    them as soon as the table is written.
-    """
-    spark = df.sparkSession
-    path, schema = shared_path(spark, label), df.schema
+@contextlib.contextmanager
+def dropping_shuffle_files(spark: SparkSession):
+    """Within, Spark drops a query's shuffle files when it ends: for plans that are run once and written."""
     before = spark.conf.get(DROP_SHUFFLE_FILES, None)
     spark.conf.set(DROP_SHUFFLE_FILES, "true")
     try:
-        df.write.parquet(path)
+        yield
     finally:
         if before is None:
             spark.conf.unset(DROP_SHUFFLE_FILES)
         else:
             spark.conf.set(DROP_SHUFFLE_FILES, before)
+
+
+def materialise(df: DataFrame, label: str, with_path: bool = False):
+    """Write df once to the shared folder and read it back: the result survives lost executors and is computed once."""
+    spark = df.sparkSession
+    path, schema = shared_path(spark, label), df.schema
+    with dropping_shuffle_files(spark):
+        df.write.parquet(path)
     stored = spark.read.schema(schema).parquet(path)
     return (stored, path) if with_path else stored
 
