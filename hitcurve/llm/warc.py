@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.storage import shared_path
+from hitcurve.storage import dropping_shuffle_files, shared_path
 
 RECORD_END = "\r\n\r\n"
 BASE32_DIGITS, BASE32 = "0123456789ABCDEFGHIJKLMNOPQRSTUV", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
@@ -70,9 +70,10 @@ def records(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
     return made.select(F.concat(head, "http", F.when(F.col("revisit"), F.lit("")).otherwise(F.col("html"))).alias("value"))
 
 
-def write(pages: DataFrame, path: str, least_bytes: int = 0) -> None:
-    """Write archives of pages to a new folder."""
-    records(pages, least_bytes).write.option("lineSep", RECORD_END).text(path)
+def write(pages: DataFrame, path: str, least_bytes: int = 0, compression: str = "gzip") -> None:
+    """Write archives of pages to a new folder, each compressed as a whole or, with "none", not at all."""
+    with dropping_shuffle_files(pages.sparkSession):
+        records(pages, least_bytes).write.option("lineSep", RECORD_END).option("compression", compression).text(path)
 
 
 def reachable(successor: np.ndarray) -> np.ndarray:
