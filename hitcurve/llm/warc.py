@@ -107,10 +107,13 @@ def candidates(data: bytes) -> list[tuple[int, int, int, dict]]:
     return found
 
 
+def plain(data: bytes) -> bytes:
+    """An archive's bytes, decompressed if it is compressed as a whole or record by record."""
+    return gzip.decompress(data) if data[:2] == b"\x1f\x8b" else data
+
+
 def chained(data: bytes) -> list[tuple[int, int, int, dict]]:
-    """The records of an archive, without false ones inside payloads."""
-    if data[:2] == b"\x1f\x8b":
-        data = gzip.decompress(data)
+    """The records of a plain archive, without false ones inside payloads."""
     found = candidates(data)
     if not data:
         return []
@@ -134,6 +137,7 @@ def _page(value: str | None) -> int | None:
 
 def parsed(data: bytes, payloads: bool = False) -> Iterator[dict]:
     """The fields of each record; digests of responses are taken from the payload that is there."""
+    data = plain(data)
     for _, start, after, headers in chained(data):
         block_end = after - len(RECORD_END)
         body = data.find(b"\r\n\r\n", start, block_end) + 4
