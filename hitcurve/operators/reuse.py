@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from hitcurve.storage import materialise
 
 CHUNK = 1 << 20
-LEAF_BITS, DIGIT_BITS = 14, 8
+LEAF_BITS, DIGIT_BITS = 16, 8
 METHODS = ("range_join", "first_occurrence", "fanout", "tree", "block_merge")
 
 
@@ -125,7 +125,7 @@ def _level(stored: DataFrame, shift: int, digit_bits: int) -> DataFrame:
         before = (wide.cumsum() - wide).cumsum(axis=1).shift(1, axis=1, fill_value=0)
         keep = before.to_numpy().max(axis=1) > 0
         rows = before[keep]
-        return pd.DataFrame({"part": rows.index.to_numpy("int32"), "stream": pdf["stream"].iloc[0], "parent": pdf["parent"].iloc[0], "before": [r.tolist() for r in rows.to_numpy("int64")]})[["stream", "parent", "part", "before"]]
+        return pd.DataFrame({"part": rows.index.to_numpy("int32"), "stream": pdf["stream"].iloc[0], "parent": pdf["parent"].iloc[0], "before": pd.Series([r.tolist() for r in rows.to_numpy("int64")], dtype=object)})[["stream", "parent", "part", "before"]]
 
     span = placed.groupBy("stream", "parent").agg(F.min("part").alias("low"), F.max("part").alias("high"))
     offsets = sums.join(span, ["stream", "parent"]).groupBy("stream", "parent").applyInPandas(above, "stream string, parent long, part int, before array<long>")
@@ -168,7 +168,7 @@ def distance(req: DataFrame, method: str = "fanout") -> DataFrame:
             first = F.col("b.r").isNull() | (F.col("b.r") < F.col("a.r"))
             counts = reused.join(other, inside & first).groupBy("a.stream", "a.t").agg(F.count(F.lit(1)).alias("d"))
         return back.join(counts, ["stream", "t"], "left").select("stream", "t", "block", "r", "d")
-    shape = {"fanout": (LEAF_BITS, DIGIT_BITS), "block_merge": (12, 20)}[method]
+    shape = {"fanout": (LEAF_BITS, DIGIT_BITS), "block_merge": (13, 20)}[method]
     counted = dominance(back.select("stream", "t", F.col("r").alias("y"), F.col("r").alias("q")), *shape)
     joined = back.join(counted, ["stream", "t"], "left")
     return joined.select("stream", "t", "block", "r", F.when(F.col("r").isNotNull(), F.col("t") - F.col("r") - F.col("n")).alias("d"))
