@@ -64,7 +64,7 @@ class CurveConfig:
 def derive(p: int, n: int, m: int, eps: float = 0.1, mode: str = "practical", **more) -> CurveConfig:
     """Width from n, columns from alpha (theory) or a fixed number (practical), copies from m."""
     check(p, eps)
-    base = CurveConfig(p=p, w=math.ceil(max(n, 1) / p), eps=eps, copies=copies(m, mode))
+    base = CurveConfig(p=p, w=math.ceil(max(n, 1) / p), eps=eps, copies=copies(m, mode), clip_to=max(n, 1))
     if mode == "theory":
         inner = base.inner_p
         base = replace(base, columns=math.ceil(1 / alpha(inner, eps) ** 2), one_sided=alpha(inner, eps) / 3)
