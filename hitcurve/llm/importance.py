@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hitcurve.llm.common import documents, mix, row_pass
-from hitcurve.llm.substring_dedup import word_hashes
+from hitcurve.llm.substring_dedup import WordHashes, word_hashes
 from hitcurve.storage import materialise
 
 BUCKET_BITS = 17
@@ -35,7 +35,7 @@ TARGET_ROWS = 20_000
 PSEUDO_COUNT = 8.0
 
 
-def buckets(words: list[bytes], known: dict) -> np.ndarray:
+def buckets(words: list[bytes], known: WordHashes) -> np.ndarray:
     """Buckets of unigrams (lower half) and bigrams (upper half)."""
     h = word_hashes(words, known)
     with np.errstate(over="ignore"):
@@ -56,7 +56,7 @@ def ngram_counts(docs: DataFrame, target_ids: frozenset) -> tuple[np.ndarray, np
     shared = docs.sparkSession.sparkContext.broadcast(target_ids)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        known: dict = {}
+        known = WordHashes()
         total = np.zeros((2, 2 << BUCKET_BITS), np.int64)
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()), strict=True):
@@ -92,7 +92,7 @@ def gumbel(doc_id: int | None, seed: int) -> float:
 def weighted(docs: DataFrame, ratios: np.ndarray, seed: int) -> DataFrame:
     """doc_id, log_weight and gumbel_key of every row."""
     shared = docs.sparkSession.sparkContext.broadcast(ratios)
-    known: dict = {}
+    known = WordHashes()
 
     def rows(given: dict) -> dict:
         logs = [float(shared.value[buckets((x or b"").lower().split(), known)].sum()) for x in given["text"]]

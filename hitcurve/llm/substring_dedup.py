@@ -7,9 +7,11 @@ Seeds: every window contains the least of its k-word hashes, its anchor; two equ
 windows have equal anchors at equal offsets. Only anchors are compared over the
 whole corpus, about two of every `window - k + 2` words. Those that a smaller
 document also holds are extended both ways: each window around such an anchor is
-hashed (128 bits) and compared exactly, and runs of matching windows join into
-maximal repeats. Grouping keeps one smallest document for each hash, so that no pairs of
-documents are listed, however many share a passage.
+hashed (96 bits) and compared, and runs of matching windows join into maximal
+repeats. Grouping keeps one smallest document for each hash, so that no pairs of
+documents are listed, however many share a passage. Exact copies collapse first: the
+smallest document of each text is searched, the others lose every word that a window
+covers.
 
 Null texts count as empty. Documents below `window` words lose nothing. Rows that
 share a doc_id don't remove each other's words. Repeated rows give repeated results,
@@ -32,24 +34,25 @@ from hitcurve.storage import discard, materialise
 LAST_ID = (1 << 63) - 1
 ANCHOR_WORDS = 7
 WINDOW = 13
+BROADCAST_ROWS = 1_000_000  # of 20 bytes
 #: odd multipliers of the window hashes
 A0, A1, A2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9
 
 
-def word_hashes(words: list[bytes], known: dict) -> np.ndarray:
-    """XXH64 of each word; known caches them and is emptied when large."""
-    if len(known) > 1 << 19:
-        known.clear()
-    digest = xxhash.xxh64_intdigest
-    out = []
-    for w in words:
-        h = known.get(w)
-        if h is None:
-            h = digest(w)
-            if len(w) < 64:
-                known[w] = h
-        out.append(h)
-    return np.array(out, np.uint64)
+class WordHashes(dict):
+    """XXH64 of words; emptied when large."""
+
+    def __missing__(self, word: bytes) -> int:
+        h = xxhash.xxh64_intdigest(word)
+        if len(word) < 64:
+            if len(self) > 1 << 19:
+                self.clear()
+            self[word] = h
+        return h
+
+
+def word_hashes(words: list[bytes], known: WordHashes) -> np.ndarray:
+    return np.array([known[w] for w in words], np.uint64)
 
 
 def anchor_of_windows(h: np.ndarray, window: int, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -69,13 +72,25 @@ def anchor_of_windows(h: np.ndarray, window: int, k: int) -> tuple[np.ndarray, n
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """doc_id, text, doc (doc_id, null last) and th, a hash of the text; (doc, th) tells rows apart but for exact repeats."""
-    return docs.select("doc_id", "text", F.coalesce("doc_id", F.lit(LAST_ID)).alias("doc"), F.xxhash64("text").alias("th"))
+    """doc_id, text, doc (doc_id, null last) and hashes th, tm of the text; (doc, th) tells rows apart but for exact repeats."""
+    return docs.select("doc_id", "text", F.coalesce("doc_id", F.lit(LAST_ID)).alias("doc"), F.xxhash64("text").alias("th"), F.hash("text").alias("tm"))
+
+
+def copied_texts(rows_of: DataFrame) -> DataFrame:
+    """(th, tm, first): texts that several documents hold, and the smallest of these."""
+    groups = rows_of.groupBy("th", "tm").agg(F.min("doc").alias("first"), F.max("doc").alias("last"))
+    return materialise(groups.where("first < last").drop("last"), "copied-texts")
+
+
+def with_first(rows_of: DataFrame, copied: DataFrame) -> DataFrame:
+    """Add `copy`: a smaller document has the same text."""
+    side = F.broadcast(copied) if copied.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else copied
+    return rows_of.join(side, ["th", "tm"], "left").withColumn("copy", F.coalesce(F.col("doc") > F.col("first"), F.lit(False))).drop("first", "tm")
 
 
 def document_anchors(rows_of: DataFrame, window: int, k: int) -> DataFrame:
     """(doc, th, anchors): the distinct anchors of each text."""
-    known: dict = {}
+    known = WordHashes()
 
     def rows(given: dict) -> dict:
         anchors = []
@@ -90,13 +105,15 @@ def document_anchors(rows_of: DataFrame, window: int, k: int) -> DataFrame:
 def shared_anchors(anchors: DataFrame) -> DataFrame:
     """(doc, th, shared): the anchors of each text that another document holds too."""
     single = anchors.select("doc", "th", F.explode("anchors").alias("anchor"))
-    held = single.groupBy("anchor").agg(F.min("doc").alias("least"), F.max("doc").alias("last")).where("least < last").select("anchor")
+    counted = single.groupBy("anchor").agg(F.min("doc").alias("least"), F.max("doc").alias("last"))
+    # a table of its own, so that the join may split an anchor that very many documents hold
+    held = materialise(counted.where("least < last").select("anchor"), "held-anchors")
     return single.join(held, "anchor").groupBy("doc", "th").agg(F.collect_list("anchor").alias("shared"))
 
 
 def anchored_windows(seeded: DataFrame, window: int, k: int) -> DataFrame:
-    """(doc, th, w1, w2, pos): hashes and places of the windows around shared anchors."""
-    known: dict = {}
+    """(doc, th, w1, w2, pos): hashes (64 and 32 bits) and places of the windows around shared anchors."""
+    known = WordHashes()
     names = ("doc", "th", "w1", "w2", "pos")
 
     def rows(given: dict) -> dict:
@@ -106,17 +123,18 @@ def anchored_windows(seeded: DataFrame, window: int, k: int) -> DataFrame:
             grams, place = anchor_of_windows(h, window, k)
             at = np.flatnonzero(np.isin(grams[place].view(np.int64), np.array(shared, np.int64)))
             if len(at):
-                found = (np.full(len(at), doc), np.full(len(at), th), window_hashes(h, window, A1)[at].view(np.int64), window_hashes(h, window, A2)[at].view(np.int64), at.astype(np.int32))
+                found = (np.full(len(at), doc), np.full(len(at), th), window_hashes(h, window, A1)[at].view(np.int64), (window_hashes(h, window, A2)[at] >> np.uint64(32)).astype(np.uint32).view(np.int32), at.astype(np.int32))
                 for n, values in zip(names, found, strict=True):
                     out[n].append(values)
         return {n: np.concatenate(x) if x else [] for n, x in out.items()}
 
-    return row_pass(seeded, ["doc", "th", "text", "shared"], "doc long, th long, w1 long, w2 long, pos int", rows, binary=("text",))
+    return row_pass(seeded, ["doc", "th", "text", "shared"], "doc long, th long, w1 long, w2 int, pos int", rows, binary=("text",))
 
 
 def repeated_windows(windows: DataFrame) -> DataFrame:
     """(doc, th, positions): places of the windows that also start in a smaller document."""
-    least = windows.groupBy("w1", "w2").agg(F.min("doc").alias("least"), F.max("doc").alias("last")).where("least < last").select("w1", "w2", "least")
+    counted = windows.groupBy("w1", "w2").agg(F.min("doc").alias("least"), F.max("doc").alias("last"))
+    least = materialise(counted.where("least < last").drop("last"), "repeated-keys")
     found = windows.join(least, ["w1", "w2"]).where("least < doc").select("doc", "th", "pos")
     return found.groupBy("doc", "th").agg(F.collect_list("pos").alias("positions"))
 
@@ -136,11 +154,12 @@ def deduplicated(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR_WORDS, t
     if not 0 < k <= window:
         raise ValueError("anchors must fit into a window")
     spark, keys = docs.sparkSession, ["doc", "th"]
-    rows_of = keyed(docs)
-    anchors, anchors_at = materialise(document_anchors(rows_of, window, k), "anchors", with_path=True)
+    rows_of = with_first(keyed(docs), copied_texts(keyed(docs)))
+    firsts = rows_of.where("NOT copy")
+    anchors, anchors_at = materialise(document_anchors(firsts, window, k), "anchors", with_path=True)
     shared, shared_at = materialise(shared_anchors(anchors), "shared-anchors", with_path=True)
     discard(spark, anchors_at)
-    seeded = rows_of.select(*keys, "text").join(shared, keys)
+    seeded = firsts.select(*keys, "text").join(shared, keys)
     windows, windows_at = materialise(anchored_windows(seeded, window, k), "windows", with_path=True)
     discard(spark, shared_at)
     repeated = materialise(repeated_windows(windows), "repeated-windows")
@@ -148,9 +167,12 @@ def deduplicated(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR_WORDS, t
 
     def rows(given: dict) -> dict:
         out: dict[str, list] = {n: [] for n in ("n_words", "n_removed", "n_repeats", "kept_sha256", "kept_text", "spans")}
-        for text, positions in zip(given["text"], given["positions"], strict=True):
+        for text, copy, positions in zip(given["text"], given["copy"], given["positions"], strict=True):
             words = (text or b"").split()
-            spans = runs(np.array(positions or [], np.int64), window)
+            if copy:
+                spans = [(0, len(words))] if len(words) >= window else []
+            else:
+                spans = runs(np.array(positions or [], np.int64), window)
             kept, at = [], 0
             for start, end in spans:
                 kept += words[at:start]
@@ -167,7 +189,7 @@ def deduplicated(docs: DataFrame, window: int = WINDOW, k: int = ANCHOR_WORDS, t
 
     joined = rows_of.join(repeated, keys, "left")
     more = ", kept_text string, spans array<struct<start: int, end: int>>" if texts else ""
-    return row_pass(joined, ["doc_id", "text", "positions"], "doc_id long, n_words long, n_removed long, n_repeats long, kept_sha256 string" + more, rows, binary=("text",))
+    return row_pass(joined, ["doc_id", "text", "copy", "positions"], "doc_id long, n_words long, n_removed long, n_repeats long, kept_sha256 string" + more, rows, binary=("text",))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
