@@ -45,7 +45,7 @@ class CurveConfig:
     double_points: bool = True
     one_sided: float = 0.0
     clip_to: int | None = None
-    monotone: bool = True
+    monotone: bool = False
 
     def __post_init__(self) -> None:
         check(self.p, self.eps, self.w)

@@ -36,8 +36,8 @@ def table(spark: SparkSession, grid: list[tuple[int, float, int, int]]) -> DataF
     """(p, eps, n, m, method, bits) over a grid of parameters, with both lower bounds."""
     rows = []
     for p, eps, n, m in grid:
-        rows += [(p, eps, n, m, k, bits(k, p, eps, n, m)) for k in METHODS]
-        rows += [(p, eps, n, m, "lower_additive", lower_bound_bits(p, eps, n)), (p, eps, n, m, "lower_multiplicative", float(n))]
+        rows += [(p, eps, n, m, k, float(bits(k, p, eps, n, m))) for k in METHODS]
+        rows += [(p, eps, n, m, "lower_additive", float(lower_bound_bits(p, eps, n))), (p, eps, n, m, "lower_multiplicative", float(n))]
     return spark.createDataFrame(rows, "p int, eps double, n long, m long, method string, bits double")
 
 

@@ -46,9 +46,12 @@ def seeds(cells: DataFrame) -> DataFrame:
     return spread.select("stream", F.explode(F.sequence(F.col("blk") + 1, to)).alias("blk"), "copy", "row", "col", "stamp")
 
 
-def block_parallel(req: DataFrame, cfg: CurveConfig, block_requests: int = BLOCK_REQUESTS) -> DataFrame:
+def block_parallel(req: DataFrame, cfg: CurveConfig, block_requests: int = BLOCK_REQUESTS, carried: DataFrame | None = None) -> DataFrame:
     """(stream, bucket, units): equal to the sequential pass, over time blocks in parallel.
 
+    carried holds the cells (stream, copy, row, col, stamp) of all requests before
+    these, whose first one then must open a window.
+
     Stamps merge by maximum, so a block starts from the running maximum over earlier
     blocks; their cells, not their requests, are all it needs. Masses are whole
     millionths, so their sums are the same for any number of blocks.
@@ -59,6 +62,9 @@ def block_parallel(req: DataFrame, cfg: CurveConfig, block_requests: int = BLOCK
     own = stamped_cells(keyed, cfg.inner_w, cfg.columns, cfg.rows, cfg.copies, cfg.seed, cfg.degree)
     named = F.from_json("stream", "stream string, blk long")
     cells = own.select(named.getField("stream").alias("stream"), named.getField("blk").alias("blk"), "copy", "row", "col", "stamp")
+    if carried is not None:
+        first = timed.groupBy("stream").agg((F.min("blk") - 1).alias("blk"))
+        cells = cells.unionByName(carried.join(first, "stream").select(*cells.columns))
     begin = seeds(cells)
 
     def one(key, rows, cells_of):

@@ -113,10 +113,12 @@ class StampedMatrix:
 
     Thresholding the stamps at a window gives that window's bit matrix. Suffixes
     between two neighbouring stamps are equal, so only distinct stamps and the windows
-    begun since are kept as suffixes: memory follows the cells, not the requests.
+    begun since are kept as suffixes: memory follows the cells, not the requests. The
+    stamps alone are the state: a matrix made from them goes on as the first would,
+    unless `monotone` keeps each suffix's greatest estimate, which stamps don't hold.
     """
 
-    def __init__(self, rows: int, columns: int, copies: int = 1, seed: int = 1, degree: int = 4, monotone: bool = True, shrink: float = 0.0, clip_to: int | None = None, stamps: np.ndarray | None = None, expected_windows: int = 256) -> None:
+    def __init__(self, rows: int, columns: int, copies: int = 1, seed: int = 1, degree: int = 4, monotone: bool = False, shrink: float = 0.0, clip_to: int | None = None, stamps: np.ndarray | None = None, expected_windows: int = 256) -> None:
         self.rows, self.columns, self.copies = rows, columns, copies
         self.hashes = [hash_pair(seed, c, degree) for c in range(copies)]
         self.stamps = np.zeros((copies, rows, columns), np.int64) if stamps is None else stamps.copy()
