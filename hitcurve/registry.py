@@ -123,7 +123,7 @@ add("sweep_log_S12", on("S12", lambda r: curves.from_histogram(sweep.run(r, "log
 add("sweep_log_G7", on("G7", lambda r: curves.from_histogram(sweep.run(r, "log", 2, 3), curves.request_count(r), 2, 3)), with_req("G7", "").replace("\n", "") + windowed_sql("2") + points_sql(3, "2"))
 add("sweep_telescoped_S1", on("S1", lambda r: sweep.telescoped(r, 15, P)), with_req("S1", "").replace("\n", "") + windowed_sql("15") + points_sql(P, "15", "x, hits"))
 COUNTS_SQL = ', wins AS (SELECT DISTINCT stream, CAST(ceil(t / {w}.0) AS BIGINT) AS win FROM req), counts AS (SELECT a.stream, a.win, b.win AS "at", count(DISTINCT q.block) AS x FROM wins a JOIN wins b ON a.stream = b.stream AND a.win <= b.win JOIN req q ON q.stream = a.stream AND q.t > (a.win - 1) * {w} AND q.t <= b.win * {w} GROUP BY a.stream, a.win, b.win)'
-add("suffix_counts_S12", on("S12", partial(suffix.exact_counts, w=5)), with_req("S12", "").replace("\n", "") + COUNTS_SQL.format(w=5) + " SELECT stream, win, "at", x FROM counts")
+add("suffix_counts_S12", on("S12", partial(suffix.exact_counts, w=5)), with_req("S12", "").replace("\n", "") + COUNTS_SQL.format(w=5) + ' SELECT stream, win, "at", x FROM counts')
 add("sweep_boundary_S12", on("S12", lambda r: sweep.boundary_exact(r, 5, 2)), with_req("S12", "").replace("\n", "") + COUNTS_SQL.format(w=5) + """, moved AS (SELECT stream, win, "at", x - coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS change, coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS start FROM counts),
  paired AS (SELECT *, lead(change) OVER (PARTITION BY stream, "at" ORDER BY win) AS newer FROM moved)
  SELECT stream, CAST(least(ceil(start / 5.0), 3) AS INT) AS bucket, CAST(sum(CASE WHEN win < "at" THEN newer - change ELSE least(5, (SELECT m FROM sizes) - ("at" - 1) * 5) - change END) AS DOUBLE) AS h FROM paired GROUP BY 1, 2""")
