@@ -44,6 +44,7 @@ RAW = frozenset("script style textarea title template svg math head".split()) -
 UNSEEN = frozenset("nav footer aside form button select noscript iframe menu dialog search fieldset".split())
 UNSEEN_NAMES = re.compile(r"(?i)(?:^|[\s_-])(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|sidebar|side|menu|navbar|nav|navigation|breadcrumbs?|footer|masthead|topbar|cookies?|consent|notice|alert|comments?|replies|discussion|disqus|respond|share|sharing|social|related|recommended|newsletter|subscribe|popup|modal|overlay|login|signup|search|toolbar|pagination|pager|contentinfo|complementary|dialog|hidden)(?:$|[\s_-])")
 CLOSES_P = BLOCKS - frozenset("body html caption dd dt figcaption legend li summary tbody td tfoot th thead tr button select noscript iframe".split())
+LEAVES = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd pre tr td th caption figcaption blockquote summary".split())
 CLOSED_BY_OWN = {"li": ("li", "ul ol menu"), "dt": ("dt dd", "dl"), "dd": ("dt dd", "dl"), "tr": ("tr td th", "table"), "td": ("td th", "tr table"), "th": ("td th", "tr table")}
 
 TAG = re.compile(r"<(?:!--.*?(?:-->|\Z)|[!?][^>]*(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)(?:>|\Z))", re.S)
@@ -227,9 +228,9 @@ def _mass(items: list) -> int:
 
 
 def _region(items: list, least: float) -> list:
-    """The deepest sequence with at least that much text."""
+    """The deepest container with at least that much text."""
     for key, _, _, seen, inner in items:
-        if key != "#" and seen and _mass(inner) >= least:
+        if key != "#" and seen and key.split(".")[0] not in LEAVES and _mass(inner) >= least:
             return _region(inner, least)
     return items
 
