@@ -6,18 +6,19 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from hitcurve.functions.hashing import PolyHash, hash_pair, trailing_zeros_of
 
 HASH = PolyHash(4, 1)
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def poly_hash(block: pd.Series) -> pd.Series:
     return pd.Series(HASH.values(block.to_numpy(np.int64)))
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def trailing_zeros(h: pd.Series) -> pd.Series:
     return pd.Series(trailing_zeros_of(h.to_numpy(np.int64), 63)).astype("int32")
 
@@ -39,7 +40,7 @@ def packed_matrix(req: DataFrame, w: int = 15, columns: int = 64, rows: int = 16
     return req.groupBy("stream").agg(stamped_matrix_agg("t", "block").alias("matrix"))
 
 
-@F.udtf(returnType="x int, hits double")
+@F.udtf(returnType=T.StructType([T.StructField("x", T.IntegerType()), T.StructField("hits", T.DoubleType())]))
 class HitCurvePoints:
     """Points 1..p of a histogram given as an array of counts."""
 
