@@ -99,7 +99,7 @@ def adaptive_points(curve: DataFrame, p: int) -> DataFrame:
             _, a, b = max(gaps)
             a = -a
             middle = (rates[a] + rates[b]) / 2
-            chosen.append(min(range(a + 1, b), key=lambda i: (abs(rates[i] - middle), i)))
+            chosen.append(min(range(a + 1, b), key=lambda i: (abs(rates[i] - middle), -i if rates[i] <= middle else i)))
             chosen.sort()
         return pdf.iloc[[i - 1 for i in chosen[1:]]][["stream", "x", "cache_size", "hit_rate"]]
 
