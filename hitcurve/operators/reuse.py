@@ -67,7 +67,7 @@ def earlier_greater(values: np.ndarray, is_data: np.ndarray | None = None) -> np
 
 
 def dominance(points: DataFrame, leaf_bits: int = LEAF_BITS, digit_bits: int = DIGIT_BITS) -> DataFrame:
-    """(stream, t, n): for rows (stream, t, y, q), how many earlier rows of the stream have y > q.
+    """(stream, t, q, n): for rows (stream, t, y, q), how many rows of the stream at earlier times have y > q.
 
     Times are read as digits of base 2**digit_bits above leaves of 2**leaf_bits. Pairs
     in one leaf are counted there; other pairs are counted once, at the level where
@@ -80,13 +80,13 @@ def dominance(points: DataFrame, leaf_bits: int = LEAF_BITS, digit_bits: int = D
     stored = materialise(points.select("stream", "t", "y", "q"), "dominance")
     top = stored.agg(F.max("t")).first()[0]
     if top is None:
-        return stored.selectExpr("stream", "t", "q AS n")
+        return stored.selectExpr("stream", "t", "q", "q AS n")
 
     def in_leaf(pdf):
-        pdf = pdf.sort_values("t")
+        pdf = pdf.sort_values(["t", "y"], na_position="first")
         y, q = pdf["y"].to_numpy(np.float64), pdf["q"].to_numpy(np.float64)
         asked, known = ~np.isnan(q), ~np.isnan(y)
-        # the query of a time stands before its own data
+        # queries of a time stand before its data
         values = np.empty(2 * len(pdf), np.int64)
         values[0::2] = np.where(asked, 2 * np.nan_to_num(q) + 1, 0)
         values[1::2] = np.where(known, 2 * np.nan_to_num(y), 0)
@@ -94,15 +94,16 @@ def dominance(points: DataFrame, leaf_bits: int = LEAF_BITS, digit_bits: int = D
         is_data[1::2] = known
         counted = earlier_greater(np.maximum(values, 0), is_data)[0::2]
         out = pdf.loc[asked, ["stream", "t"]]
-        return out.assign(n=counted[asked])
+        return out.assign(q=q[asked].astype(np.int64), n=counted[asked])
 
     keyed = stored.withColumn("leaf", F.floor(F.col("t") / leaf))
-    found = keyed.groupBy("stream", "leaf").applyInPandas(in_leaf, "stream string, t long, n long")
+    # rows may ask more than once at a time; equal questions are one
+    found = keyed.groupBy("stream", "leaf").applyInPandas(in_leaf, "stream string, t long, q long, n long")
     shift = leaf_bits
     while top >> shift:
         found = found.unionAll(_level(stored, shift, digit_bits))
         shift += digit_bits
-    return found.groupBy("stream", "t").agg(F.sum("n").alias("n"))
+    return found.groupBy("stream", "t", "q").agg(F.sum("n").alias("n"))
 
 
 def _level(stored: DataFrame, shift: int, digit_bits: int) -> DataFrame:
@@ -142,10 +143,10 @@ def _level(stored: DataFrame, shift: int, digit_bits: int) -> DataFrame:
             if (s, p) in known:
                 n = n + known[s, p][digits]
             asked = ~is_data
-            out.append(pd.DataFrame({"stream": s, "t": pdf["t"].to_numpy()[asked], "n": n[asked]}))
-        return pd.concat(out) if out else pd.DataFrame({"stream": [], "t": [], "n": []})
+            out.append(pd.DataFrame({"stream": s, "t": pdf["t"].to_numpy()[asked], "q": (pdf["v"].to_numpy()[asked] - 1) // 2, "n": n[asked]}))
+        return pd.concat(out) if out else pd.DataFrame({"stream": [], "t": [], "q": [], "n": []})
 
-    return placed.groupBy("part").cogroup(offsets.groupBy("part")).applyInPandas(in_range, "stream string, t long, n long")
+    return placed.groupBy("part").cogroup(offsets.groupBy("part")).applyInPandas(in_range, "stream string, t long, q long, n long")
 
 
 def distance(req: DataFrame, method: str = "fanout") -> DataFrame:
@@ -169,7 +170,7 @@ def distance(req: DataFrame, method: str = "fanout") -> DataFrame:
             counts = reused.join(other, inside & first).groupBy("a.stream", "a.t").agg(F.count(F.lit(1)).alias("d"))
         return back.join(counts, ["stream", "t"], "left").select("stream", "t", "block", "r", "d")
     shape = {"fanout": (LEAF_BITS, DIGIT_BITS), "block_merge": (13, 20)}[method]
-    counted = dominance(back.select("stream", "t", F.col("r").alias("y"), F.col("r").alias("q")), *shape)
+    counted = dominance(back.select("stream", "t", F.col("r").alias("y"), F.col("r").alias("q")), *shape).drop("q")
     joined = back.join(counted, ["stream", "t"], "left")
     return joined.select("stream", "t", "block", "r", F.when(F.col("r").isNotNull(), F.col("t") - F.col("r") - F.col("n")).alias("d"))
 
@@ -224,11 +225,9 @@ def distinct_between(req: DataFrame, pairs: DataFrame) -> DataFrame:
     x = (hi - lo) less the requests of [lo, hi) whose previous one is in it too; both
     kinds of rows go through the dominance count, the pairs as queries at their hi.
     """
-    back = previous(req)
     asked = pairs.select("stream", "lo", "hi").distinct()
-    upper = asked.groupBy("stream").agg(F.max("hi")).count()
-    if not upper:
-        return asked.withColumn("x", F.lit(0).cast("long"))
-    rows = back.join(asked, "stream").where("t >= lo AND t < hi AND (r IS NULL OR r < lo)")
-    counts = rows.groupBy("stream", "lo", "hi").agg(F.count(F.lit(1)).alias("x"))
-    return asked.join(counts, ["stream", "lo", "hi"], "left").select("stream", "lo", "hi", F.coalesce("x", F.lit(0)).alias("x"))
+    none = F.lit(None).cast("long")
+    data = previous(req).select("stream", "t", F.col("r").alias("y"), none.alias("q"))
+    points = data.unionAll(asked.select("stream", F.col("hi").alias("t"), none.alias("y"), (F.col("lo") - 1).alias("q")))
+    counted = dominance(points).select("stream", (F.col("q") + 1).alias("lo"), F.col("t").alias("hi"), "n")
+    return asked.join(counted, ["stream", "lo", "hi"]).select("stream", "lo", "hi", (F.col("hi") - F.col("lo") - F.col("n")).alias("x"))

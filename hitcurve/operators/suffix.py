@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+from bisect import bisect_left
 from collections.abc import Callable
 from typing import Protocol
 
@@ -131,6 +132,7 @@ class StampedMatrix:
         self.room = max(16, len(self.names) + expected_windows)
         self.occupied = np.zeros((copies, rows, self.room), np.int32)
         self.values = np.zeros(self.room, np.int64)
+        self.row = np.zeros((copies, self.room), np.int64)  # the row that is read, of each suffix; it only grows
         self.size = len(self.names)
         if self.size:
             for c in range(copies):
@@ -141,12 +143,19 @@ class StampedMatrix:
         self.queries = self.changes = 0
 
     def _read(self, lo: int, hi: int) -> np.ndarray:
-        occupied = self.occupied[:, :, lo:hi]
-        fits = occupied <= self.full
-        row = np.argmax(fits, axis=1)
-        row = np.where(fits.any(axis=1), row, self.rows - 1)
-        taken = np.take_along_axis(occupied, row[:, None, :], axis=1)[:, 0, :]
-        return np.median(self.table[row, taken], axis=0).astype(np.int64) if self.copies > 1 else self.table[row[0], taken[0]]
+        """Estimates of suffixes lo..hi-1: the lowest row that is not too full, inverted."""
+        found = []
+        place = np.arange(lo, hi)
+        for c in range(self.copies):
+            row = self.row[c, lo:hi]
+            taken = self.occupied[c, row, place]
+            over = np.flatnonzero(taken > self.full)
+            if len(over):
+                fits = self.occupied[c][:, lo + over] <= self.full
+                row[over] = np.where(fits.any(axis=0), np.argmax(fits, axis=0), self.rows - 1)
+                taken = self.occupied[c, row, place]
+            found.append(self.table[row, taken])
+        return found[0] if self.copies == 1 else np.median(np.stack(found), axis=0).astype(np.int64)
 
     def open(self, window: int) -> None:
         """Begin a window: a suffix without requests."""
@@ -154,6 +163,7 @@ class StampedMatrix:
             self.room *= 2
             self.occupied = np.concatenate([self.occupied, np.zeros_like(self.occupied)], axis=2)
             self.values = np.concatenate([self.values, np.zeros_like(self.values)])
+            self.row = np.concatenate([self.row, np.zeros_like(self.row)], axis=1)
         self.names.append(window)
         self.size += 1
 
@@ -169,7 +179,7 @@ class StampedMatrix:
         for c in range(self.copies):
             column = self.stamps[c, : greatest[c] + 1, cols[c]]
             for r in np.flatnonzero(column < window):
-                at = int(np.searchsorted(self.names, int(column[r]) + 1))
+                at = bisect_left(self.names, column[r] + 1)
                 self.occupied[c, r, at : self.size] += 1
                 lowest = min(lowest, at)
             column[:] = window

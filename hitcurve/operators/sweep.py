@@ -61,8 +61,11 @@ def replay(blocks: np.ndarray, start: int, store: StampedMatrix, w: int, p: int)
             continue
         at, before, after = changed
         change = after - before
-        share = np.append(change[1:], UNIT) - change
-        np.add.at(hist, np.minimum(-(-before // width), p + 1), share)
+        share = -change
+        share[:-1] += change[1:]
+        share[-1] += UNIT
+        moved = np.flatnonzero(share)
+        np.add.at(hist, np.minimum(-(-before[moved] // width), p + 1), share[moved])
         if at and change[0]:
             hist[min(-(-int(store.values[at - 1]) // width), p + 1)] += int(change[0])
     return hist
@@ -89,7 +92,7 @@ def windowed_distance(req: DataFrame, w: int) -> DataFrame:
     """
     back = materialise(reuse.previous(req), "previous")
     start = (F.ceil(F.col("r") / w) - 1) * w + 1
-    counted = reuse.dominance(back.select("stream", "t", F.col("r").alias("y"), (start - 1).alias("q")))
+    counted = reuse.dominance(back.select("stream", "t", F.col("r").alias("y"), (start - 1).alias("q"))).drop("q")
     return back.join(counted, ["stream", "t"], "left").select("stream", "t", F.when(F.col("r").isNotNull(), F.col("t") - start - F.col("n")).alias("d"))
 
 

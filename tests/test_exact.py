@@ -153,3 +153,12 @@ def test_curve_lookup_and_shapes(spark):
     assert curves.as_array(h, 3).first()["h"] == [4, 1, 1] and curves.as_map(h).first()["h"] == {1: 4, 2: 1, 3: 1}
     assert curves.running(curves.as_array(h, 3)).first()["hits"] == [4, 5, 6]
     assert [r["miss_rate"] for r in curves.miss_rate(c).orderBy("x").collect()] == pytest.approx([8 / 12, 7 / 12, 6 / 12])
+
+
+def test_distinct_between_any_pairs(spark):
+    rng = random.Random(8)
+    blocks = [rng.randint(0, 15) for _ in range(120)]
+    pairs = {tuple(sorted((rng.randint(1, 121), rng.randint(1, 121)))) for _ in range(150)}
+    asked = spark.createDataFrame([("all", a, b) for a, b in pairs], "stream string, lo long, hi long")
+    got = {(r["lo"], r["hi"]): r["x"] for r in reuse.distinct_between(stream(spark, blocks), asked).collect()}
+    assert got == {(a, b): len(set(blocks[a - 1 : b - 1])) for a, b in pairs}
