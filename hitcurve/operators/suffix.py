@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from hitcurve.functions.f0 import FULL, ExactCount, coverage_table
 from hitcurve.functions.hashing import hash_pair, trailing_zeros_of, with_cells
+from hitcurve.storage import materialise
 
 LARGEST = 1e12
 UNIT = 1_000_000  # counts and histogram mass are kept in millionths, so that sums don't depend on their order
@@ -240,12 +241,26 @@ def window_sketches(req: DataFrame, w: int, kind: str = "theta", lg: int = 12) -
 
 
 def sketched_counts(sketches: DataFrame, kind: str = "theta") -> DataFrame:
-    """(stream, win, at, x): estimates for windows win..at by union of their sketches."""
-    union, estimate = {"theta": (F.theta_union_agg, F.theta_sketch_estimate), "hll": (F.hll_union_agg, F.hll_sketch_estimate)}[kind]
-    wins = sketches.select("stream", "win")
-    pairs = wins.join(wins.withColumnRenamed("win", "at"), "stream").where("win <= at")
-    inside = pairs.join(sketches.select("stream", F.col("win").alias("part"), "sketch"), "stream").where("part BETWEEN win AND at")
-    return inside.groupBy("stream", "win", "at").agg(estimate(union("sketch")).cast("double").alias("x"))
+    """(stream, win, at, x): estimates for windows win..at, for every pair of windows.
+
+    Union is idempotent, so two overlapping spans make any run of windows: sketches of
+    spans of 1, 2, 4, ... windows are built level by level, and each pair joins the span
+    from its first window with the span up to its last.
+    """
+    union, estimate = {"theta": (F.theta_union, F.theta_sketch_estimate), "hll": (F.hll_union, F.hll_sketch_estimate)}[kind]
+    level = materialise(sketches.select("stream", F.col("win").cast("long").alias("win"), F.lit(0).alias("k"), "sketch"), "spans")
+    spans, k = level, 0
+    most = level.groupBy("stream").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    while 2 << k <= most:
+        right = level.select("stream", (F.col("win") - (1 << k)).alias("win"), F.col("sketch").alias("right"))
+        level = materialise(level.join(right, ["stream", "win"]).select("stream", "win", F.lit(k + 1).alias("k"), union("sketch", "right").alias("sketch")), "spans")
+        spans, k = spans.unionAll(level), k + 1
+    wins = sketches.select("stream", F.col("win").cast("long").alias("win"))
+    pairs = wins.join(wins.withColumnRenamed("win", "at"), "stream").where("win <= at").withColumn("k", F.floor(F.log2(F.col("at") - F.col("win") + 1)).cast("int"))
+    pairs = pairs.withColumn("second", F.col("at") - F.pow(F.lit(2), "k").cast("long") + 1)
+    first = spans.withColumnRenamed("sketch", "a")
+    last = spans.select("stream", F.col("win").alias("second"), "k", F.col("sketch").alias("b"))
+    return pairs.join(first, ["stream", "win", "k"]).join(last, ["stream", "second", "k"]).select("stream", "win", "at", estimate(union("a", "b")).cast("double").alias("x"))
 
 
 def stamped_cells(req: DataFrame, w: int, columns: int, rows: int, copies: int = 1, seed: int = 1, degree: int = 4) -> DataFrame:

@@ -57,7 +57,9 @@ def curve(requests: DataFrame, cfg: CurveConfig, order: list[str]) -> DataFrame:
 def reorder(requests: DataFrame) -> DataFrame:
     """Hold requests (stream, event_id, block, ts with a watermark) until the watermark passes them, then release them in order.
 
-    What arrives behind what was released already is released at once, marked late.
+    Rows behind the watermark are dropped and counted by Spark (numRowsDroppedByWatermark of
+    the query's progress); what else arrives behind a released request is released at once,
+    marked late.
     """
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:

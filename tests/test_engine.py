@@ -1,5 +1,8 @@
 """Baselines, measures, uses, operators, streaming, experiments and plans."""
 
+import random
+import time
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -141,3 +144,22 @@ def test_dense_time_over_many_streams(spark):
     df = spark.createDataFrame([(f"s{i % 7}", i) for i in range(100)], "s string, o long")
     rows = ordinal.dense_time(df, ["o"], ["s"]).collect()
     assert sorted((r["s"], r["o"], r["t"]) for r in rows) == sorted((f"s{i % 7}", i, i // 7 + 1) for i in range(100))
+
+
+def test_reordering_releases_in_order_and_drops_late_rows(spark, tmp_path):
+    source, rng = str(tmp_path / "in"), random.Random(3)
+    minutes = list(range(5, 600, 5))
+    parts = [minutes[:40], minutes[40:80], minutes[80:], [3000], [6000], [1], [9000]]
+    for i, part in enumerate(parts):
+        rng.shuffle(part)
+        df = spark.createDataFrame([(m, m * 60, 7, "all") for m in part], "event_id long, s long, block long, stream string")
+        df.select("event_id", F.timestamp_seconds("s").alias("ts"), "block", "stream").coalesce(1).write.parquet(f"{source}/{i}")
+        time.sleep(1.1)  # files are taken by age
+    seen = []
+    sdf = spark.readStream.schema("event_id long, ts timestamp, block long, stream string").option("maxFilesPerTrigger", 1).parquet(f"{source}/*").withWatermark("ts", "60 minutes")
+    writer = live.reorder(sdf).writeStream.outputMode("append").option("checkpointLocation", str(tmp_path / "check")).trigger(availableNow=True)
+    query = writer.foreachBatch(lambda b, i: seen.append([(r["event_id"], r["late"]) for r in b.orderBy("ts").collect()])).start()
+    query.awaitTermination()
+    released = [x for batch in seen for x, late in batch if not late]
+    assert released[: len(minutes)] == sorted(minutes)
+    assert released == sorted(released) and 1 not in released
