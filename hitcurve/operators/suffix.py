@@ -16,6 +16,7 @@ from hitcurve.functions.hashing import hash_pair, trailing_zeros_of, with_cells
 from hitcurve.storage import materialise
 
 LARGEST = 1e12
+COMPACT_FROM = 256
 UNIT = 1_000_000  # counts and histogram mass are kept in millionths, so that sums don't depend on their order
 
 
@@ -142,6 +143,7 @@ class StampedMatrix:
                     self.occupied[c, r, : self.size] = columns - np.searchsorted(s, self.names, side="left")
             self.values[: self.size] = self._read(0, self.size)
         self.queries = self.changes = 0
+        self.limit = max(COMPACT_FROM, 2 * self.size)
 
     def _read(self, lo: int, hi: int) -> np.ndarray:
         """Estimates of suffixes lo..hi-1: the lowest row that is not too full, inverted."""
@@ -158,8 +160,20 @@ class StampedMatrix:
             found.append(self.table[row, taken])
         return found[0] if self.copies == 1 else np.median(np.stack(found), axis=0).astype(np.int64)
 
+    def compact(self) -> None:
+        """Drop suffixes that no stamp tells from the next newer one: both always change alike, so nothing is lost."""
+        kept = np.flatnonzero(np.isin(self.names, np.unique(self.stamps)))
+        n = len(kept)
+        self.occupied[:, :, :n], self.occupied[:, :, n : self.size] = self.occupied[:, :, kept], 0
+        self.values[:n], self.values[n : self.size] = self.values[kept], 0
+        self.row[:, :n], self.row[:, n : self.size] = self.row[:, kept], 0
+        self.names, self.size = [self.names[i] for i in kept], n
+        self.limit = max(COMPACT_FROM, 2 * n)
+
     def open(self, window: int) -> None:
         """Begin a window: a suffix without requests."""
+        if self.size >= self.limit and not self.monotone:
+            self.compact()
         if self.size == self.room:
             self.room *= 2
             self.occupied = np.concatenate([self.occupied, np.zeros_like(self.occupied)], axis=2)

@@ -251,3 +251,14 @@ def test_stamped_space_is_constant_and_lists_grow():
     for t in range(1, 201):
         store.register(t, t % 7)
     assert len(store.live) == 20 and tables is not None
+
+
+def test_compaction_changes_nothing(monkeypatch):
+    rng = random.Random(10)
+    blocks = np.array([rng.randint(0, 25) for _ in range(900)])
+    hists = []
+    for limit in (4, 10**9):
+        monkeypatch.setattr(suffix, "COMPACT_FROM", limit)
+        store = suffix.StampedMatrix(16, 64, copies=3)
+        hists.append((sweep.replay(blocks, 1, store, 3, 9), store.size))
+    assert (hists[0][0] == hists[1][0]).all() and hists[0][1] < hists[1][1]
