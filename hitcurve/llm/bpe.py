@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from hitcurve.llm.common import documents, row_pass
 
 SHORT = 128
-CACHED_WORDS = 1 << 18
+CACHED_WORDS = 1 << 16
 NO_RANK = 1 << 60
 
 

@@ -36,6 +36,8 @@ def row_pass(df: DataFrame, columns: list, schema: str, rows: Callable[[dict], d
                 arrays = [pa.array(made[n], type=t) for n, t in fields]
                 if len(arrays[0]):
                     yield pa.RecordBatch.from_arrays(arrays, names=[n for n, _ in fields])
+                del given, made, arrays
+            pa.default_memory_pool().release_unused()
 
     return df.select(*columns).mapInArrow(run, target)
 
@@ -54,6 +56,8 @@ def added_columns(df: DataFrame, columns: list, schema: str, rows: Callable[[dic
                 given = {n: (part.column(i).cast(pa.binary()) if n in binary else part.column(i)).to_pylist() for n, i in zip(columns, places, strict=True)}
                 made = rows(given)
                 yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array(made[n], type=t) for n, t in fields)], names=[*part.schema.names, *(n for n, _ in fields)])
+                del given, made
+            pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, type(df.schema)([*df.schema.fields, *added.fields]))
 

@@ -45,7 +45,7 @@ class Canon(dict):
     """Packed canonical form of each raw word: a hash, and the flags in its low bits."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) > 1 << 19:
+        if len(self) > 1 << 17:
             self.clear()
         body = EDGES.sub("", word)
         flags = ENDS if word.rstrip("\"')]}»”’*#&$%")[-1:] in tuple(".!?:…") else 0

@@ -45,7 +45,7 @@ class WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
         h = xxhash.xxh64_intdigest(word)
         if len(word) < 64:
-            if len(self) > 1 << 19:
+            if len(self) > 1 << 17:
                 self.clear()
             self[word] = h
         return h
