@@ -9,7 +9,7 @@ import pytest
 from hitcurve.functions import config, f0, hashing, space
 from hitcurve.operators import approx, curves, exact, guarantee, suffix, sweep
 from hitcurve.operators.suffix import UNIT
-from hitcurve.sources import tables, workloads
+from hitcurve.sources import workloads
 
 from .test_exact import brute_distances, hits, stream
 
@@ -250,7 +250,7 @@ def test_stamped_space_is_constant_and_lists_grow():
     store = suffix.EstimatorPerWindow(10)
     for t in range(1, 201):
         store.register(t, t % 7)
-    assert len(store.live) == 20 and tables is not None
+    assert len(store.live) == 20
 
 
 def test_compaction_changes_nothing(monkeypatch):
