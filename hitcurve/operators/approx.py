@@ -13,6 +13,7 @@ from hitcurve.operators.sweep import replay
 from hitcurve.storage import materialise
 
 BLOCK_REQUESTS = 1 << 20
+LEAST_BLOCK = 1 << 15
 FIXED = "stream string, bucket int, units long"
 
 
@@ -98,11 +99,13 @@ def finish(units: DataFrame, sizes: DataFrame, cfg: CurveConfig) -> DataFrame:
     return rows.select("stream", F.col("point").alias("x"), (F.col("point").cast("long") * cfg.w).alias("cache_size"), "hits", (F.col("hits") / F.col("m")).alias("hit_rate"), "m")
 
 
-def curve(req: DataFrame, p: int | None = None, eps: float = 0.1, mode: str = "practical", plan: str = "blocks", cfg: CurveConfig | None = None, block_requests: int = BLOCK_REQUESTS, **more) -> DataFrame:
-    """The approximate curve at p points."""
+def curve(req: DataFrame, p: int | None = None, eps: float = 0.1, mode: str = "practical", plan: str = "blocks", cfg: CurveConfig | None = None, block_requests: int | None = None, **more) -> DataFrame:
+    """The approximate curve at p points; time blocks are as many as cores, within LEAST_BLOCK and BLOCK_REQUESTS, unless given."""
     sizes = materialise(curves.request_count(req), "sizes")
+    n, m = sizes.agg(F.max("n"), F.max("m")).first()
     if cfg is None:
-        n, m = sizes.agg(F.max("n"), F.max("m")).first()
         cfg = derive(p, n or 1, m or 1, eps, mode, **more)
+    if block_requests is None:
+        block_requests = min(BLOCK_REQUESTS, max(LEAST_BLOCK, (m or 1) // req.sparkSession.sparkContext.defaultParallelism))
     units = sequential(req, cfg) if plan == "sequential" else block_parallel(req, cfg, block_requests)
     return finish(units, sizes, cfg)
