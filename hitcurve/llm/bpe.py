@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from hitcurve.llm.common import documents, row_pass
 
 SHORT = 128
-CACHED_WORDS = 1 << 16
+CACHED_WORDS = 1 << 17
 NO_RANK = 1 << 60
 
 
@@ -104,7 +104,7 @@ def merge_long(parts: list[int], pairs: dict) -> list[int]:
 
 
 class Encoder:
-    """Encodes and decodes texts; words met before come from a cache that is emptied when full."""
+    """Encodes and decodes texts; words met before come from a cache that takes no more when full."""
 
     def __init__(self, vocabulary: dict) -> None:
         self.v = vocabulary
@@ -128,9 +128,7 @@ class Encoder:
     def _word(self, word: str) -> tuple[int, str, str]:
         ids = self.word_ids(word)
         made = (len(ids), " ".join(map(str, ids)), " ".join(self.v["pieces"][i] for i in ids))
-        if len(self.words) >= CACHED_WORDS:
-            self.words.clear()
-        if len(word) <= 64:
+        if len(word) <= 64 and len(self.words) < CACHED_WORDS:
             self.words[word] = made
         return made
 

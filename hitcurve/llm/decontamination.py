@@ -45,8 +45,6 @@ class Canon(dict):
     """Packed canonical form of each raw word: a hash, and the flags in its low bits."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) > 1 << 17:
-            self.clear()
         body = EDGES.sub("", word)
         flags = ENDS if word.rstrip("\"')]}»”’*#&$%")[-1:] in tuple(".!?:…") else 0
         low = body.lower()
@@ -60,7 +58,7 @@ class Canon(dict):
             value = UNIT | SLOT
         else:
             value = xxhash.xxh64_intdigest(low) & ~FLAGS | (CAPITAL if body[0].isupper() and not body.isupper() else 0)
-        if len(word) < 64:
+        if len(word) < 64 and len(self) < 1 << 17:
             self[word] = value | flags
         return value | flags
 

@@ -40,13 +40,11 @@ A0, A1, A2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9
 
 
 class WordHashes(dict):
-    """XXH64 of words; emptied when large."""
+    """XXH64 of words; keeps the first ones."""
 
     def __missing__(self, word: bytes) -> int:
         h = xxhash.xxh64_intdigest(word)
-        if len(word) < 64:
-            if len(self) > 1 << 17:
-                self.clear()
+        if len(word) < 64 and len(self) < 1 << 17:
             self[word] = h
         return h
 
