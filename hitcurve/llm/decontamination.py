@@ -58,7 +58,7 @@ class Canon(dict):
             value = UNIT | SLOT
         else:
             value = xxhash.xxh64_intdigest(low) & ~FLAGS | (CAPITAL if body[0].isupper() and not body.isupper() else 0)
-        if len(word) < 64 and len(self) < 1 << 17:
+        if len(word) < 64 and len(self) < 1 << 18:
             self[word] = value | flags
         return value | flags
 

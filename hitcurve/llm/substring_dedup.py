@@ -44,7 +44,7 @@ class WordHashes(dict):
 
     def __missing__(self, word: bytes) -> int:
         h = xxhash.xxh64_intdigest(word)
-        if len(word) < 64 and len(self) < 1 << 17:
+        if len(word) < 64 and len(self) < 1 << 19:
             self[word] = h
         return h
 
