@@ -212,6 +212,18 @@ def test_spelling_is_a_distribution():
     assert a[0] == pytest.approx(b[1]) and a[1] == pytest.approx(b[0])
 
 
+def test_every_length_of_context_has_its_predictor():
+    # one letter differs, further and further before the last: each longer context tells the words apart
+    def agree(a, b):
+        x, y = (context_mixing.Spelling([w]).slots[:, 8 * 7 : 8 * 8] for w in (a, b))
+        return [bool((p == q).all()) for p, q in zip(x, y, strict=True)]
+
+    assert agree(b"zbcdefgh", b"ybcdefgh") == [True] * 5 + [False]
+    assert agree(b"abzdefgh", b"abydefgh") == [True] * 4 + [False] * 2
+    assert agree(b"abczefgh", b"abcyefgh") == [True] * 3 + [False] * 3
+    assert agree(b"abcdefzh", b"abcdefyh") == [False] * 6
+
+
 def test_context_mixing_edges(make_docs, edge_rows):
     out = context_mixing.scores(make_docs(edge_rows))
     assert out.count() == len(edge_rows)
