@@ -1,0 +1,105 @@
+"""Near-copies: texts whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
+
+Candidates meet in the buckets of BANDS bands of ROWS least hashes: a pair of
+similarity s shares a bucket with probability 1 - (1 - s**ROWS)**BANDS, which is
+0.99997 at 0.8. Every candidate pair is then compared exactly, on the whole sets of
+64-bit shingle hashes; nothing is linked by its signature alone.
+
+A bucket's texts are compared with its least and its greatest text first, which
+links large groups of copies at the cost of one pair a text; only pairs of a bucket
+that are still in different components are compared one by one after that.
+
+Words are split at ASCII white space, A-Z lower-cased; a text below five words is one
+shingle. Null and wordless texts are no copies of anything and stay. Equal texts are
+copies, so of repeated rows one stays. Empty tables give no rows, extra columns are
+kept.
+"""
+
+from __future__ import annotations
+
+import numpy as np
+import xxhash
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+
+from hitcurve.llm.common import mix, row_pass, window_hashes
+from hitcurve.llm.components import component_labels
+from hitcurve.llm.substring_dedup import WordHashes, word_hashes
+from hitcurve.storage import materialise
+
+SIZE = 5
+SIMILARITY = 0.8
+BANDS, ROWS = 20, 4
+MULTIPLIERS = mix(np.arange(1, BANDS * ROWS + 1, dtype=np.uint64)) | np.uint64(1)
+
+
+def shingles(data: bytes | None, known: WordHashes, size: int = SIZE) -> np.ndarray:
+    """The set of hashes of a text's shingles, sorted."""
+    h = word_hashes((data or b"").lower().split(), known)
+    return np.unique(window_hashes(h, min(size, len(h)), 0x9E3779B97F4A7C15)) if len(h) else h
+
+
+def band_keys(found: np.ndarray) -> list[int]:
+    """A signed key for each band of least hashes; none for an empty set."""
+    if not len(found):
+        return []
+    least = np.full(BANDS * ROWS, (1 << 64) - 1, np.uint64)
+    with np.errstate(over="ignore"):
+        for at in range(0, len(found), 1024):
+            np.minimum(least, np.multiply.outer(MULTIPLIERS, found[at : at + 1024]).min(axis=1), out=least)
+    keys = [xxhash.xxh64_intdigest(part.tobytes(), i) for i, part in enumerate(least.reshape(BANDS, ROWS))]
+    return np.array(keys, np.uint64).view(np.int64).tolist()
+
+
+def verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (u, v) whose sets are that similar."""
+    of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
+    common = F.size(F.array_intersect("set_u", "set_v"))
+    either = F.size("set_u") + F.size("set_v") - common
+    return pairs.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * either).select("u", "v")
+
+
+def links(buckets: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """Pairs that connect every two texts of a bucket (key, th, n) with that similarity."""
+
+    def able(pairs: DataFrame) -> DataFrame:
+        # sets that differ more in size can't be that similar
+        near = (F.col("n") >= similarity * F.col("m")) & (F.col("m") >= similarity * F.col("n"))
+        return pairs.where(near).selectExpr("least(th, other) AS u", "greatest(th, other) AS v").distinct()
+
+    ends = buckets.groupBy("key").agg(F.min(F.struct("th", "n")).alias("a"), F.max(F.struct("th", "n")).alias("b"))
+    hubs = ends.selectExpr("key", "inline(array(a, b)) AS (other, m)")
+    stars = materialise(verified(able(buckets.join(hubs, "key").where("th != other")), sets, similarity), "near-stars")
+    labelled = buckets.join(component_labels(stars), F.col("th") == F.col("node"), "left").select("key", "th", "n", F.coalesce("root", "th").alias("root"))
+    # buckets whose texts are in one component are done
+    split = labelled.groupBy("key").agg(F.min("root").alias("r"), F.max("root").alias("s")).where("r != s").select("key")
+    open_ = materialise(labelled.join(split, "key"), "near-open")
+    others = open_.selectExpr("key", "th AS other", "n AS m", "root AS apart")
+    rest = able(open_.join(others, "key").where("root < apart"))
+    return stars.unionByName(verified(rest, sets, similarity))
+
+
+def one_of_each(docs: DataFrame, size: int = SIZE, similarity: float = SIMILARITY) -> DataFrame:
+    """The rows of docs, all columns, with the smallest doc_id of their near-copies; of repeated rows one."""
+    keys = docs.withColumns({"__doc": F.coalesce("doc_id", F.lit((1 << 63) - 1)), "__th": F.xxhash64("text")})
+    known = WordHashes()
+
+    def signed(given: dict) -> dict:
+        found = [shingles(x, known, size) for x in given["text"]]
+        return {"doc": given["__doc"], "th": given["__th"], "n": [len(x) for x in found], "keys": [band_keys(x) for x in found]}
+
+    def whole(given: dict) -> dict:
+        return {"th": given["__th"], "found": [shingles(x, known, size).view(np.int64) for x in given["text"]]}
+
+    stored = materialise(row_pass(keys, ["__doc", "__th", "text"], "doc long, th long, n int, keys array<long>", signed, binary=("text",)), "near-keys")
+    every = stored.selectExpr("th", "n", "explode(keys) AS key").distinct()
+    shared = every.groupBy("key").agg(F.count(F.lit(1)).alias("texts")).where("texts > 1").select("key")
+    buckets = materialise(every.join(shared, "key"), "near-buckets")
+    texts = keys.select("__th", "text").join(buckets.select(F.col("th").alias("__th")).distinct(), "__th")
+    sets = materialise(row_pass(texts, ["__th", "text"], "th long, found array<long>", whole, binary=("text",)).dropDuplicates(["th"]), "near-sets")
+    roots = materialise(component_labels(materialise(links(buckets, sets, similarity), "near-links")), "near-roots")
+    grouped = stored.join(roots, F.col("th") == F.col("node"), "left").withColumn("root", F.coalesce("root", "th"))
+    alone = F.when(F.col("n") == 0, F.col("doc"))
+    first = grouped.groupBy("root", alone.alias("alone")).agg(F.min(F.struct("doc", "th")).alias("first")).selectExpr("first.doc AS __doc", "first.th AS __th")
+    ranked = keys.join(first, ["__doc", "__th"]).withColumn("__row", F.row_number().over(Window.partitionBy("__doc", "__th").orderBy(F.lit(0))))
+    return ranked.where("__row = 1").select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -80,3 +80,29 @@ def test_a_benchmark_in_blocks_gives_the_same(spark, corpus, monkeypatch):
     whole = sorted(map(tuple, decontamination.contaminated(docs, many).collect()))
     monkeypatch.setattr(decontamination, "BLOCK_WINDOWS", 10)
     assert sorted(map(tuple, decontamination.contaminated(docs, many).collect())) == whole
+
+
+def test_edited_copies_go(spark, make_docs, words):
+    rng = random.Random(17)
+    rows = []
+    for i in range(12):
+        w = rng.choices(words, k=200)
+        rows.append((i, " ".join(w)))
+        for j in range(1, 1 + (12 if i == 0 else 3)):  # 1 to 12 words changed: similarity of about 0.95 to 0.55
+            v = list(w)
+            for at in range(5, 5 + 15 * j, 15):
+                v[at] = f"other{j}"
+            rows.append((100 * j + i, " ".join(v)))
+    rows += [(5000, rows[7][1]), (5001, None), (5002, ""), (5003, ""), (5004, "one two"), (5005, "One two"), (None, rows[3][1])]
+    grams = {}
+    for i, t in rows:
+        w = (t or "").lower().split()
+        grams[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+    alike = [(a, b) for a in grams for b in grams if a is not None and b is not None and a < b and grams[a] and 5 * len(grams[a] & grams[b]) >= 4 * len(grams[a] | grams[b])]
+    want = set(components(alike, [i for i in grams if i is not None]).values())
+    stage = dict(corpus_pipeline.STAGES)["near_copies"]
+    docs = make_docs(rows)
+    found = stage(spark, docs, "")
+    assert found.columns == docs.columns
+    assert sorted(r["doc_id"] for r in found.collect()) == sorted(want)
+    assert len(want) < 30 and {1200, 5001, 5002, 5003} <= want
