@@ -8,8 +8,8 @@ window binds the item's slot values to the document's; only windows that agree w
 the commonest binding of each of their slot values count. A document holds an item
 if those windows cover `coverage` of the item's words.
 
-Windows with fewer than MIN_LITERALS plain words don't count, unless the item has no
-other. Items below `window` words are one window as long as they are. Null and
+Windows with fewer than MIN_LITERALS plain words count only where all their slot values
+are the item's own, unless the item has no other. Items below `window` words are one window as long as they are. Null and
 wordless texts match nothing; null item ids stay null; repeated rows give repeated
 results; empty tables give none; extra columns are ignored.
 """
@@ -83,8 +83,9 @@ def _value(word: str) -> str:
 
 
 def benchmark_windows(items: list[tuple], window: int) -> dict:
-    """Build side: {length: {hash: [(item index, place, slot values)]}} and the items' sizes."""
+    """Build side: {length: {hash: [(item index, place, slot values)]}}, the same of windows poor in plain words by hash and slot values, and the items' sizes."""
     canon, tables, sizes = Canon(), defaultdict(lambda: defaultdict(list)), []
+    exact: dict = defaultdict(dict)
     for index, (_, text) in enumerate(items):
         words, template, slots = canonical(text, canon)
         size = min(window, len(words))
@@ -95,10 +96,13 @@ def benchmark_windows(items: list[tuple], window: int) -> dict:
         literals = [size - int(slots[i : i + size].sum()) for i in range(len(hashes))]
         least = min(MIN_LITERALS, max(literals))
         for place, h in enumerate(hashes.tolist()):
+            values = tuple((j, _value(words[place + j])) for j in range(size) if slots[place + j])
+            known = tables[size][h]
             if literals[place] >= least:
-                values = tuple((j, _value(words[place + j])) for j in range(size) if slots[place + j])
-                tables[size][h].append((index, place, values))
-    return {"ids": [i for i, _ in items], "sizes": sizes, "tables": {k: dict(v) for k, v in tables.items()}}
+                known.append((index, place, values))
+            else:
+                exact[size].setdefault(h, {}).setdefault(values, []).append((index, place))
+    return {"ids": [i for i, _ in items], "sizes": sizes, "tables": {k: dict(v) for k, v in tables.items()}, "exact": dict(exact)}
 
 
 def found_items(text: str | None, built: dict, sorted_hashes: dict, canon: Canon) -> list[tuple[int, int, int, int]]:
@@ -114,6 +118,12 @@ def found_items(text: str | None, built: dict, sorted_hashes: dict, canon: Canon
         for at in np.flatnonzero(known[near] == hashes).tolist():
             for index, place, values in table[int(hashes[at])]:
                 hits[index].append((place, size, tuple((v, _value(words[at + j])) for j, v in values)))
+            poor = built["exact"].get(size, {}).get(int(hashes[at]))
+            if poor:
+                # windows of one hash have their slots at the same places
+                values = tuple((j, _value(words[at + j])) for j, _ in next(iter(poor)))
+                for index, place in poor.get(values, ()):
+                    hits[index].append((place, size, tuple((v, v) for _, v in values)))
     out = []
     for index, matches in hits.items():
         bound: dict[str, Counter] = defaultdict(Counter)

@@ -343,6 +343,15 @@ def test_simhash_against_brute_force(make_docs, words, edge_rows):
         rows.append((i, " ".join(rng.choices(words, k=200))))
         w = rows[-1][1].split()
         w[rng.randrange(200)] = "changed"
+@pytest.mark.parametrize("item", ["Find the sum of 3, 5, 8, 13, 21, 34, 55 and 89.", "What is the mean of the numbers 4, 8, 15, 16, 23, 42 and 108?"])
+def test_decontamination_catches_items_dense_in_numbers(item):
+    built = decontamination.benchmark_windows([(1, item)], 5)
+    hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
+    covered = lambda text: max((x[3] / built["sizes"][0] for x in decontamination.found_items(text, built, hashes, decontamination.Canon())), default=0)
+    assert covered(f"We were asked: {item} And so on.") >= decontamination.COVERAGE
+    assert covered(re.sub(r"[0-9]+", lambda m: str(int(m[0]) + 1), item)) < decontamination.COVERAGE
+
+
         rows.append((100 + i, " ".join(w)))
     out = rows_of(simhash.near_duplicates(make_docs(rows)))
     fp = [(i, brute_fingerprint(t)) for i, t in rows]
