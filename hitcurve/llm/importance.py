@@ -31,7 +31,6 @@ from hitcurve.llm.substring_dedup import WordHashes, word_hashes
 from hitcurve.storage import materialise
 
 BUCKET_BITS = 18
-STANDARD_LENGTH = 1000
 TARGET_ROWS = 20_000
 PSEUDO_COUNT = 8.0
 
@@ -97,7 +96,7 @@ def weighted(docs: DataFrame, ratios: np.ndarray, seed: int) -> DataFrame:
 
     def rows(given: dict) -> dict:
         found = [buckets((x or b"").lower().split(), known) for x in given["text"]]
-        logs = [STANDARD_LENGTH * float(shared.value[b].mean()) if len(b) else 0.0 for b in found]
+        logs = [float(shared.value[b].sum()) for b in found]
         keys = [w + gumbel(i, seed) for i, w in zip(given["doc_id"], logs, strict=True)]
         return {"doc_id": given["doc_id"], "log_weight": logs, "gumbel_key": keys}
 

@@ -299,6 +299,16 @@ def test_decontamination_checks_slots():
     hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
     same = decontamination.found_items(item.replace("7", "3").replace("9", "4"), built, hashes, decontamination.Canon())[0]
     other = decontamination.found_items("from 1 to 2 people and then from 3 to 4 dogs and again from 5 to 6 cats", built, hashes, decontamination.Canon())[0]
+def test_importance_sums_over_a_text(make_docs):
+    ratios = np.random.default_rng(4).normal(size=2 << importance.BUCKET_BITS)
+    texts = ["a b c", "a b c d e f g h " * 40, "", None]
+    known = importance.WordHashes()
+    for r in rows_of(importance.weighted(make_docs(list(enumerate(texts))), ratios, 7)):
+        found = importance.buckets((texts[r["doc_id"]] or "").encode().split(), known)
+        assert r["log_weight"] == pytest.approx(sum(ratios[b] for b in found))
+        assert r["gumbel_key"] == pytest.approx(r["log_weight"] + importance.gumbel(r["doc_id"], 7))
+
+
     assert same[1] == same[2] and other[2] < other[1]
 
 
