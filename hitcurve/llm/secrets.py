@@ -36,7 +36,7 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")
 KEYWORDS = ("password", "passwd", "secret", "token", "api")
 
-CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+CANDIDATE = re.compile(r"([A-Za-z0-9+/_-]{20,})={0,6}")  # = is padding only: name=VALUE has its value alone
 ENCODINGS = {
     "hex": (re.compile(r"(?=.*[0-9])(?=.*[a-fA-F])(?:[0-9a-f]+|[0-9A-F]+)"), "0123456789abcdef"),
     "base32": (re.compile(r"(?=.*[2-7])(?=.*[A-Z])[A-Z2-7]+=*"), "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"),
@@ -109,9 +109,12 @@ def candidates(text: str, taken: list[tuple[int, int, int]]) -> list[tuple[int,
     """(start, end, encoding, length class, score) of coded runs that no base span touches."""
     found = []
     for m in CANDIDATE.finditer(text):
-        kind = encoding(m[0])
-        if kind and not any(s < m.end() and m.start() < e for s, _, e in taken):
-            found.append((m.start(), m.end(), kind, length_class(m.end() - m.start()), score(m[0], kind)))
+        # what is too much padding for the encoding doesn't belong to the token
+        kind, end = encoding(m[0]), m.end()
+        if not kind:
+            kind, end = encoding(m[1]), m.end(1)
+        if kind and not any(s < end and m.start() < e for s, _, e in taken):
+            found.append((m.start(), end, kind, length_class(end - m.start()), score(text[m.start() : end], kind)))
     return found
 
 

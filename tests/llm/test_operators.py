@@ -123,6 +123,15 @@ def brute_dedup(rows, window=13):
 
 
 def test_substring_dedup_against_brute_force(make_docs, words):
+def test_secret_values_after_other_names_are_candidates():
+    rng = random.Random(5)
+    value = "aZ7" + "".join(rng.choice(secrets.ENCODINGS["base64"][1][:62]) for _ in range(40))
+    for text, end in ((f"sig={value}", 0), (f"?auth={value}&x", 2), (f"ACCESS={value}== z", 2), (f"ACCESS={value}=== z", 5)):
+        start = text.index(value)
+        assert [(s, e) for s, e, *_ in secrets.candidates(text, [])] == [(start, len(text) - end if "==" not in text or end == 5 else start + len(value) + 2)]
+    assert [text[2] for text in secrets.candidates("MFRGGZDFMZTWQ2LKNNWG23TPOA======", [])] == ["base32"]
+
+
     rng = random.Random(9)
     passage, repeated = rng.choices(words, k=55), rng.choices(words, k=14)
     rows = []
