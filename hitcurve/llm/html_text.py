@@ -14,8 +14,8 @@ of its best-labelled slots.
 
 Wrappers merge in any order of pages, so partitions align their own pages first and
 hot hosts are merged in salted steps. Null html gives an empty text, a null url
-belongs to the host without a name, structure below MOST_DEPTH levels is read as
-flat. Repeated rows give repeated results, empty tables none, extra columns are
+belongs to the host without a name. Elements below MOST_DEPTH levels stand side by
+side, each unseen or in an article as the ones around it. Repeated rows give repeated results, empty tables none, extra columns are
 ignored.
 """
 
@@ -42,14 +42,24 @@ BLOCKS = frozenset("address article aside blockquote body caption center dd deta
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title template svg math head".split()) - {"head", "svg", "math", "template"}
 UNSEEN = frozenset("nav footer aside form button select noscript iframe menu dialog search fieldset".split())
-UNSEEN_NAMES = re.compile(r"(?i)(?:^|[\s_-])(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|sidebar|side|menu|navbar|nav|navigation|breadcrumbs?|footer|masthead|topbar|cookies?|consent|notice|alert|comments?|replies|discussion|disqus|respond|share|sharing|social|related|recommended|newsletter|subscribe|popup|modal|overlay|login|signup|search|toolbar|pagination|pager|contentinfo|complementary|dialog|hidden)(?:$|[\s_-])")
+UNSEEN_NAMES = re.compile(r"(?i)(?:^|[\s_-])(?:ads?|advert\w*|banner|sponsor\w*|promo\w*|sidebar|side|menu|navbar|nav|navigation|breadcrumbs?|footer|masthead|topbar|cookies?|consent|notice|alert|comments?|replies|discussion|disqus|respond|share|sharing|social|related|recommended|newsletter|subscribe|popup|modal|overlay|login|signup|search|toolbar|pagination|pager|contentinfo|complementary|dialog|(?<!overflow-)(?<!overflow-[xy]-)(?<!backface-)hidden)(?:$|[\s_-])")
 CLOSES_P = BLOCKS - frozenset("body html caption dd dt figcaption legend li summary tbody td tfoot th thead tr button select noscript iframe".split())
 LEAVES = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd pre tr td th caption figcaption blockquote summary".split())
 CLOSED_BY_OWN = {"li": ("li", "ul ol menu"), "dt": ("dt dd", "dl"), "dd": ("dt dd", "dl"), "tr": ("tr td th", "table"), "td": ("td th", "tr table"), "th": ("td th", "tr table")}
 
 TAG = re.compile(r"<(?:!--.*?(?:-->|\Z)|[!?][^>]*(?:>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)(?:>|\Z))", re.S)
 NAMES = re.compile(r"""(?i)\b(?:class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""")
-HIDDEN = re.compile(r"""(?i)\bhidden\b(?!\s*=\s*["']?until)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""")
+ATTRIBUTE = re.compile(r"""([^\s"'=<>/]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""")
+MAY_HIDE = re.compile(r"(?i)hidden|display")
+
+
+def hidden(attributes: str) -> bool:
+    """Whether attributes hide their element: hidden itself (found by search or not), aria-hidden, or a style without display."""
+    for name, value in ATTRIBUTE.findall(attributes):
+        name, value = name.lower(), value.strip("\"' \t\r\n").lower()
+        if name == "hidden" and not value.startswith("until") or name == "aria-hidden" and value.startswith("true") or name == "style" and re.search(r"display\s*:\s*none", value):
+            return True
+    return False
 
 
 class Page:
@@ -89,9 +99,19 @@ class Page:
         if self.text:
             text = " ".join(html.unescape("".join(self.text)).split())
             if text:
+                self._deep_again()
                 self.open[-1][1][2].append(["#", text, min(self.linked, len(text))])
             self.text, self.linked = [], 0
 
+    def _deep_again(self) -> None:
+        """Below MOST_DEPTH, text after an inner element opens its own element anew, beside it, so that texts stay in order."""
+        name, node = self.open[-1]
+        if len(self.open) > MOST_DEPTH:
+            beside = self.open[MOST_DEPTH - 1][1][2]
+            if beside[-1] is not node:
+                beside.append([node[0], node[1], []])
+                self.open[-1] = (name, beside[-1])
+
     def _close(self, names, until=()) -> None:
         for i in range(len(self.open) - 1, 0, -1):
             if self.open[i][0] in until:
@@ -111,7 +131,7 @@ class Page:
                 self._flush()
             return
         names = " ".join(x.strip("\"'") for x in NAMES.findall(attributes)) if attributes else ""
-        unseen = name in UNSEEN or bool(names and UNSEEN_NAMES.search(names)) or bool(attributes and HIDDEN.search(attributes)) or name == "header" and not any(x[0] in ("article", "main") for x in self.open)
+        unseen = name in UNSEEN or bool(names and UNSEEN_NAMES.search(names)) or bool(attributes and MAY_HIDE.search(attributes) and hidden(attributes)) or name == "header" and not any(x[0] in ("article", "main") for x in self.open)
         if name not in BLOCKS and not (unseen and name not in ("a", "html", "body")):
             return
         if name in ("html", "body"):
@@ -124,9 +144,16 @@ class Page:
             self._close(own.split(), until.split())
         key = name + "".join(f".{re.sub(r'[0-9]+', '0', x)}" for x in sorted(set(names.split())))
         node = [key, not unseen, []]
-        self.open[-1][1][2].append(node)
-        if len(self.open) < MOST_DEPTH:
-            self.open.append((name, node))
+        if len(self.open) > MOST_DEPTH:
+            above = self.open[-1][1]
+            node[1] = node[1] and above[1]
+            region = above[0].split(".")[0]
+            if not above[1]:
+                node[0] = f"unseen.{key}"
+            elif region == "article" or region == "main" and name != "article":
+                node[0] = f"{region}.{key}"
+        self.open[min(len(self.open), MOST_DEPTH) - 1][1][2].append(node)
+        self.open.append((name, node))
 
     def _end(self, name: str) -> None:
         if name == "a":

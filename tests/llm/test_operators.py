@@ -58,6 +58,28 @@ def test_html_folds_cycles():
     assert [(k, len(v)) for k, v in html_text.shape(kids)] == [("(dt dd)", 2)]
 
 
+def article_of(page):
+    return html_text.extract(page, html_text.labelled(html_text.wrapper_of(html_text.Page(page).root[2])))
+
+
+@pytest.mark.parametrize("attributes", ['aria-hidden="false"', 'class="overflow-hidden"', 'class="a overflow-x-hidden"', 'title="the hidden door"', 'data-hidden="1"', "hidden='until-found'"])
+def test_html_shown_elements_stay(attributes):
+    assert article_of(f"<body><article {attributes}><p>story</p></article><p>rest</p></body>") == "story"
+
+
+@pytest.mark.parametrize("attributes", ["hidden", 'hidden=""', "id=x hidden class=y", "aria-hidden=true", 'style="color:red; display : none"', 'class="hidden"'])
+def test_html_hidden_elements_go(attributes):
+    assert article_of(f"<body><article><div {attributes}>secret</div><p>story</p></article></body>") == "story"
+
+
+def test_html_deep_elements_keep_their_region():
+    deep, ends = "<div>" * 80, "</div>" * 80
+    page = f"<body>{deep}<nav><ul><li>menu</li></ul></nav><article>one<p>two</p>three<section class=comments><p>reader</p></section><p>four</p></article><p>outside</p>{ends}<p>after</p></body>"
+    assert article_of(page) == "one\ntwo\nthree\nfour"
+    found = html_text.Page(page).root[2]
+    assert [k[0] for k in found] == ["body"] and [k[0] for k in found[0][2]] == ["div", "p"]
+
+
 # ------------------------------------------------------------------ 2
 
 def brute_base(text):
@@ -101,6 +123,15 @@ def test_secret_method_adds_random_tokens(spark, make_docs):
     assert secrets.redacted('a token = "abcdefgh1234" b', {}, "[x]") == 'a [x]" b'
 
 
+def test_secret_values_after_other_names_are_candidates():
+    rng = random.Random(5)
+    value = "aZ7" + "".join(rng.choice(secrets.ENCODINGS["base64"][1][:62]) for _ in range(40))
+    for text, end in ((f"sig={value}", 0), (f"?auth={value}&x", 2), (f"ACCESS={value}== z", 2), (f"ACCESS={value}=== z", 5)):
+        start = text.index(value)
+        assert [(s, e) for s, e, *_ in secrets.candidates(text, [])] == [(start, len(text) - end if "==" not in text or end == 5 else start + len(value) + 2)]
+    assert [text[2] for text in secrets.candidates("MFRGGZDFMZTWQ2LKNNWG23TPOA======", [])] == ["base32"]
+
+
 # ------------------------------------------------------------------ 3
 
 def brute_dedup(rows, window=13):
@@ -123,15 +154,6 @@ def brute_dedup(rows, window=13):
 
 
 def test_substring_dedup_against_brute_force(make_docs, words):
-def test_secret_values_after_other_names_are_candidates():
-    rng = random.Random(5)
-    value = "aZ7" + "".join(rng.choice(secrets.ENCODINGS["base64"][1][:62]) for _ in range(40))
-    for text, end in ((f"sig={value}", 0), (f"?auth={value}&x", 2), (f"ACCESS={value}== z", 2), (f"ACCESS={value}=== z", 5)):
-        start = text.index(value)
-        assert [(s, e) for s, e, *_ in secrets.candidates(text, [])] == [(start, len(text) - end if "==" not in text or end == 5 else start + len(value) + 2)]
-    assert [text[2] for text in secrets.candidates("MFRGGZDFMZTWQ2LKNNWG23TPOA======", [])] == ["base32"]
-
-
     rng = random.Random(9)
     passage, repeated = rng.choices(words, k=55), rng.choices(words, k=14)
     rows = []
@@ -277,6 +299,16 @@ def test_importance_keeps_the_target_and_exactly_k(spark, make_docs, words):
     assert not any(r["kept"] for r in rows_of(importance.resample(make_docs(good), labels.limit(0))))
 
 
+def test_importance_sums_over_a_text(make_docs):
+    ratios = np.random.default_rng(4).normal(size=2 << importance.BUCKET_BITS)
+    texts = ["a b c", "a b c d e f g h " * 40, "", None]
+    known = importance.WordHashes()
+    for r in rows_of(importance.weighted(make_docs(list(enumerate(texts))), ratios, 7)):
+        found = importance.buckets((texts[r["doc_id"]] or "").encode().split(), known)
+        assert r["log_weight"] == pytest.approx(sum(ratios[b] for b in found))
+        assert r["gumbel_key"] == pytest.approx(r["log_weight"] + importance.gumbel(r["doc_id"], 7))
+
+
 def test_top_k_against_sorting(spark):
     rng = random.Random(3)
     rows = [(i, float(rng.choice([1.0, 2.0, 2.0, rng.random() * 50, -1e9]))) for i in range(500)]
@@ -308,17 +340,16 @@ def test_decontamination_checks_slots():
     hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
     same = decontamination.found_items(item.replace("7", "3").replace("9", "4"), built, hashes, decontamination.Canon())[0]
     other = decontamination.found_items("from 1 to 2 people and then from 3 to 4 dogs and again from 5 to 6 cats", built, hashes, decontamination.Canon())[0]
-def test_importance_sums_over_a_text(make_docs):
-    ratios = np.random.default_rng(4).normal(size=2 << importance.BUCKET_BITS)
-    texts = ["a b c", "a b c d e f g h " * 40, "", None]
-    known = importance.WordHashes()
-    for r in rows_of(importance.weighted(make_docs(list(enumerate(texts))), ratios, 7)):
-        found = importance.buckets((texts[r["doc_id"]] or "").encode().split(), known)
-        assert r["log_weight"] == pytest.approx(sum(ratios[b] for b in found))
-        assert r["gumbel_key"] == pytest.approx(r["log_weight"] + importance.gumbel(r["doc_id"], 7))
+    assert same[1] == same[2] and other[2] < other[1]
 
 
-    assert same[1] == same[2] and other[2] < other[1]
+@pytest.mark.parametrize("item", ["Find the sum of 3, 5, 8, 13, 21, 34, 55 and 89.", "What is the mean of the numbers 4, 8, 15, 16, 23, 42 and 108?"])
+def test_decontamination_catches_items_dense_in_numbers(item):
+    built = decontamination.benchmark_windows([(1, item)], 5)
+    hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
+    covered = lambda text: max((x[3] / built["sizes"][0] for x in decontamination.found_items(text, built, hashes, decontamination.Canon())), default=0)
+    assert covered(f"We were asked: {item} And so on.") >= decontamination.COVERAGE
+    assert covered(re.sub(r"[0-9]+", lambda m: str(int(m[0]) + 1), item)) < decontamination.COVERAGE
 
 
 def test_decontamination_equals_exact_search(spark, sf):
@@ -362,15 +393,6 @@ def test_simhash_against_brute_force(make_docs, words, edge_rows):
         rows.append((i, " ".join(rng.choices(words, k=200))))
         w = rows[-1][1].split()
         w[rng.randrange(200)] = "changed"
-@pytest.mark.parametrize("item", ["Find the sum of 3, 5, 8, 13, 21, 34, 55 and 89.", "What is the mean of the numbers 4, 8, 15, 16, 23, 42 and 108?"])
-def test_decontamination_catches_items_dense_in_numbers(item):
-    built = decontamination.benchmark_windows([(1, item)], 5)
-    hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
-    covered = lambda text: max((x[3] / built["sizes"][0] for x in decontamination.found_items(text, built, hashes, decontamination.Canon())), default=0)
-    assert covered(f"We were asked: {item} And so on.") >= decontamination.COVERAGE
-    assert covered(re.sub(r"[0-9]+", lambda m: str(int(m[0]) + 1), item)) < decontamination.COVERAGE
-
-
         rows.append((100 + i, " ".join(w)))
     out = rows_of(simhash.near_duplicates(make_docs(rows)))
     fp = [(i, brute_fingerprint(t)) for i, t in rows]
