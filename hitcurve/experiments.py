@@ -110,7 +110,7 @@ def failure(spark: SparkSession, sf_dir: str, copies=(1, 3, 5), seeds=range(1, 6
 
 
 def readouts(spark: SparkSession, sf_dir: str, sizes=(50, 150, 1000, 20000), k: int = 512) -> DataFrame:
-    """Ratio of each read-out to the true count of distinct part keys."""
+    """Ratio of each read-out to the true count of as many running numbers, at most the number of part keys."""
     keys = tables.table(spark, sf_dir, "part", ["p_partkey"])
     rows = [(r, s) for r in f0.READOUTS for s in sizes]
     n = keys.count()
