@@ -4,13 +4,15 @@ Base kinds are patterns with a least length. The battery takes every other run o
 20 or more token characters, infers its encoding (hex, base32, base64) from the
 characters in it, and tests it for randomness: chi-squared uniformity of the
 alphabet, runs above and below the alphabet's middle, and serial correlation of
-neighbours. The tests' least p-value, made uniform for random tokens, is the
-token's score.
+neighbours. Where fewer than FEWEST letters are expected of a kind, the chi-squared
+test takes its tail from DRAWS simulated random tokens of the same length. The tests'
+least p-value, made uniform for random tokens, is the token's score.
 
 Discoveries are controlled by length: for each encoding and class of length, a
 histogram of scores over the whole corpus is kept. Random tokens spread evenly over
 scores, so the upper half tells their number; what exceeds it above a threshold is
-false. The least threshold with a false share of at most `fdr` is taken.
+false. The least threshold with a false share of at most `fdr` is taken; where none
+has it, no token of that encoding and length is one.
 
 Null texts count as empty. Repeated rows give repeated results, an empty table
 gives none, extra columns are ignored. Spans are code points, ends exclusive.
@@ -21,7 +23,9 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from functools import lru_cache
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -29,6 +33,9 @@ from hitcurve.llm.common import added_columns, documents, row_pass
 
 KINDS = ("assign", "access", "hex", "random")
 BINS = 64
+FEWEST = 5
+DRAWS = 4000
+NO_DISCOVERIES = 2.0  # above every score
 
 # fixed values
 ASSIGN = re.compile(r"""([Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
@@ -65,6 +72,13 @@ def _upper(z: float) -> float:
     return 0.5 * math.erfc(z / math.sqrt(2))
 
 
+@lru_cache(maxsize=1024)
+def simulated_squares(n: int, size: int) -> np.ndarray:
+    """Sorted sums of squared letter counts of DRAWS random tokens of n letters."""
+    counts = np.random.default_rng(n * 1000 + size).multinomial(n, np.full(size, 1 / size), DRAWS)
+    return np.sort((counts**2).sum(axis=1))
+
+
 def battery(token: str, kind: str) -> dict[str, float]:
     """P-values of the tests, were the token random in its encoding."""
     letters = ENCODINGS[kind][1]
@@ -77,9 +91,12 @@ def battery(token: str, kind: str) -> dict[str, float]:
     counts: dict[int, int] = {}
     for x in xs:
         counts[x] = counts.get(x, 0) + 1
-    chi = sum(c * c for c in counts.values()) * size / n - n
-    df = size - 1
-    uniform = _upper(((chi / df) ** (1 / 3) - (1 - 2 / (9 * df))) / math.sqrt(2 / (9 * df))) if chi > 0 else 1.0
+    squares = sum(c * c for c in counts.values())
+    if n < FEWEST * size:
+        uniform = (1 + DRAWS - int(np.searchsorted(simulated_squares(n, size), squares))) / (1 + DRAWS)
+    else:
+        chi, df = squares * size / n - n, size - 1
+        uniform = _upper(((chi / df) ** (1 / 3) - (1 - 2 / (9 * df))) / math.sqrt(2 / (9 * df))) if chi > 0 else 1.0
     ups = [x >= size // 2 for x in xs]
     n1 = sum(ups)
     n0 = n - n1
@@ -149,7 +166,7 @@ def thresholds(counts: list, fdr: float = 0.05) -> dict[tuple[str, int], float]:
                 found[key] = max(place / BINS, 0.001)
                 break
         else:
-            found[key] = 0.5
+            found[key] = NO_DISCOVERIES
     return found
 
 
@@ -160,7 +177,7 @@ def limits_of(docs: DataFrame, fdr: float = 0.05) -> dict[tuple[str, int], float
 def spans_of(text: str, limits: dict) -> tuple[list, list]:
     """(base spans, all spans) of a text, in order."""
     base = base_spans(text)
-    more = [(s, 3, e) for s, e, kind, size, value in candidates(text, base) if value >= limits.get((kind, size), 0.5)]
+    more = [(s, 3, e) for s, e, kind, size, value in candidates(text, base) if value >= limits.get((kind, size), NO_DISCOVERIES)]
     return base, sorted([*base, *more])
 
 
