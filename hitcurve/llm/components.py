@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.storage import materialise
+from hitcurve.storage import discard, materialise
 
 
 def _least_neighbour(edges: DataFrame) -> DataFrame:
@@ -28,21 +28,23 @@ def _small_star(edges: DataFrame) -> DataFrame:
     return kept.union(own).where("u != v").distinct()
 
 
-def component_labels(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+def component_labels(links: DataFrame) -> DataFrame:
     """(node, root): each node of links (u, v) with the least node it can reach.
 
-    Each round keeps one row for a node or less; links, nodes and labels stay in
-    tables of the shared folder, and only a count and a checksum reach the driver.
+    Each round keeps one row for a node or less and stars always settle, after rounds
+    of order log(n) squared; links, nodes and labels stay in tables of the shared
+    folder, a round's table goes once the next is written, and only a count and a
+    checksum reach the driver.
     """
-    edges = materialise(links.selectExpr("u", "v"), "links")
+    edges, path = materialise(links.selectExpr("u", "v"), "links", with_path=True)
     seen = None
-    for _ in range(most_rounds):
+    while True:
         mark = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark[0] == 0 or mark == seen:
             break
         seen = mark
-        edges = materialise(_small_star(_large_star(edges)), "stars")
-    else:
-        raise RuntimeError("components did not settle")
+        old = path
+        edges, path = materialise(_small_star(_large_star(edges)), "stars", with_path=True)
+        discard(links.sparkSession, old)
     stars = edges.selectExpr("u AS node", "v AS root")
     return stars.union(edges.selectExpr("v AS node", "v AS root").distinct())

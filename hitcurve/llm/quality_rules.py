@@ -129,10 +129,16 @@ def query(spark, sf_dir: str) -> DataFrame:
     stored = apply_policy(ledger(documents(spark, sf_dir)), "v1")
     return stored.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
-        (F.col("fail_bits").bitwiseAND(F.lit(mask("base"))) != 0).alias("base_failed"), "kept",
+        (F.col("fail_bits").bitwiseAND(F.lit(mask("base"))) != 0).alias("base_failed"), "kept", "fail_bits",
     )
 
 
+def ablation_query(spark, sf_dir: str) -> DataFrame:
+    from hitcurve.llm.common import documents
+
+    return ablation(ledger(documents(spark, sf_dir)), "v1")
+
+
 WORDS_SQL = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
 LEDGER_SQL = rf"""
@@ -148,9 +154,15 @@ led AS (SELECT s.rid, doc_id, text, CAST(len(words) AS BIGINT) AS n_words, CAST(
   CAST(len(ls) AS BIGINT) AS n_lines, CAST(len(ls) - len(list_distinct(ls)) AS BIGINT) AS n_dup_lines,
   CAST(coalesce(n_repeat_words, 0) AS BIGINT) AS n_repeat_words
   FROM src s JOIN lines USING (rid) LEFT JOIN reps USING (rid)),
-verdict AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed,
-  n_symbols > 0.5 * n_words OR (n_lines >= 4 AND n_dup_lines > 0.5 * n_lines)
-  OR (n_words > 0 AND (word_chars / n_words < 1.5 OR word_chars / n_words > 40)) AS more_failed FROM led)
+bits AS (SELECT *, CAST(n_words < 10 AS BIGINT) + 2 * CAST(100 * n_repeat_words > 20 * n_words AS BIGINT) + 4 * CAST(n_symbols > 0.5 * n_words AS BIGINT)
+  + 8 * CAST(n_lines >= 4 AND n_dup_lines > 0.5 * n_lines AS BIGINT)
+  + 16 * CAST(coalesce(n_words > 0 AND (word_chars / nullif(n_words, 0) < 1.5 OR word_chars / nullif(n_words, 0) > 40), false) AS BIGINT) AS fail_bits FROM led),
+verdict AS (SELECT *, fail_bits & 3 <> 0 AS base_failed FROM bits)
 """
 
-ORACLE = LEDGER_SQL.replace("{table}", "documents") + "SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT (base_failed OR more_failed) AS kept FROM verdict"
+ORACLE = LEDGER_SQL.replace("{table}", "documents") + "SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, fail_bits = 0 AS kept, fail_bits FROM verdict"
+
+ABLATION_ORACLE = LEDGER_SQL.replace("{table}", "documents") + " UNION ALL ".join(
+    f"SELECT (SELECT count(*) FROM verdict) AS n_docs, '{name}' AS rule, CAST(count(*) FILTER (fail_bits & {1 << bit} <> 0) AS BIGINT) AS n_failed, CAST(count(*) FILTER (fail_bits = {1 << bit}) AS BIGINT) AS n_failed_alone FROM verdict"
+    for name, bit in RULES.items()
+)

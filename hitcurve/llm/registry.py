@@ -15,11 +15,13 @@ QUERIES = {
     "op8_decontamination": decontamination.query,
     "op9_simhash": simhash.query,
     "op10_quality_rules": quality_rules.query,
+    "rule_ablation": quality_rules.ablation_query,
 }
 ORACLES = {
     "op4_warc": warc.ORACLE,
     "op3_substring_dedup": substring_dedup.ORACLE,
     "op10_quality_rules": quality_rules.ORACLE,
+    "rule_ablation": quality_rules.ABLATION_ORACLE,
 }
 
 
