@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.functions.hashing import PolyHash, hash_pair, trailing_zeros_of
+from hitcurve.functions.hashing import HashColumns, hash_pair, trailing_zeros_of
 
 FULL = 0.7  # occupancy up to which a row is read
 READOUTS = ("max_row", "mean_row", "coverage", "coverage_hash")
@@ -55,6 +55,15 @@ def coverage_table(columns: int, rows: int) -> np.ndarray:
     return np.log1p(-t / columns)[None, :] / one * (2.0 ** np.arange(rows))[:, None]
 
 
+def hash_coverage_table(columns: int, rows: int) -> np.ndarray:
+    """The same for columns with a hash function each: row 0 holds no information, others invert the share of set columns."""
+    share = np.minimum(np.arange(columns + 1), columns - 0.5) / columns
+    table = np.zeros((rows, columns + 1))
+    for row in range(1, rows):
+        table[row] = np.log1p(-share) / math.log1p(-(2.0**-row))
+    return table
+
+
 class BitMatrix:
     """M[row, col] = 1 once some item with at least that many trailing zeros fell on the column."""
 
@@ -64,17 +73,17 @@ class BitMatrix:
         self.rows, self.columns, self.readout, self.copies = rows, 1 if readout == "max_row" else columns, readout, copies
         self.greatest = np.full((copies, self.columns), -1)
         if readout == "coverage_hash":
-            self.hashes = [[PolyHash(degree, seed * 100_003 + c * columns + j) for j in range(columns)] for c in range(copies)]
+            self.hashes = [HashColumns(seed, c, columns, degree) for c in range(copies)]
         else:
             self.hashes = [hash_pair(seed, c, degree) for c in range(copies)]
-        self.table = coverage_table(self.columns, rows)
+        self.table = hash_coverage_table(self.columns, rows) if readout == "coverage_hash" else coverage_table(self.columns, rows)
 
     def insert_many(self, values: np.ndarray) -> None:
         values = np.unique(np.asarray(values, np.int64))
         for c in range(self.copies):
             if self.readout == "coverage_hash":
-                for j, h in enumerate(self.hashes[c]):
-                    self.greatest[c, j] = max(self.greatest[c, j], trailing_zeros_of(h.values(values), self.rows - 1).max(initial=-1))
+                for part in np.array_split(values, max(1, len(values) * self.columns >> 22)):
+                    np.maximum(self.greatest[c], self.hashes[c].greatest(part, self.rows - 1).max(axis=0, initial=-1), out=self.greatest[c])
             else:
                 row, col = self.hashes[c]
                 np.maximum.at(self.greatest[c], col.values(values) % self.columns, trailing_zeros_of(row.values(values), self.rows - 1))
@@ -96,12 +105,9 @@ class BitMatrix:
         if self.readout == "mean_row":
             return LOG_MEAN_CONSTANT * self.columns * 2.0 ** (greatest + 1).mean()
         occupied = (greatest[None, :] >= np.arange(self.rows)[:, None]).sum(axis=1)
-        if self.readout == "coverage":
-            row = int(np.argmax(occupied <= FULL * self.columns))
-            return float(self.table[row, occupied[row]])
-        share = occupied / self.columns
-        row = 1 + int(np.argmax(share[1:] <= FULL))
-        return math.log1p(-min(share[row], 1 - 0.5 / self.columns)) / math.log1p(-(2.0**-row))
+        fits = occupied <= math.floor(FULL * self.columns)
+        row = int(np.argmax(fits)) if fits.any() else self.rows - 1
+        return float(self.table[row, occupied[row]])
 
 
 def one_sided(estimate: float, alpha: float) -> float:

@@ -60,6 +60,33 @@ def hash_pair(seed: int, copy: int, degree: int) -> tuple[PolyHash, PolyHash]:
     return PolyHash(degree, seed * 1000 + 2 * copy), PolyHash(degree, seed * 1000 + 2 * copy + 1)
 
 
+class HashColumns:
+    """As many independent hash functions as columns; a block reaches a row of its own in every column."""
+
+    def __init__(self, seed: int, copy: int, columns: int, degree: int) -> None:
+        self.hashes = [PolyHash(degree, seed * 100_003 + copy * columns + j) for j in range(columns)]
+        self.coefficients = np.array([h.coefficients for h in self.hashes], np.int64).T
+
+    def greatest(self, blocks: np.ndarray, most: int) -> np.ndarray:
+        """(blocks, columns): the greatest row of each block in each column."""
+        x = (np.asarray(blocks, np.int64) % PRIME)[:, None]
+        value = np.zeros((len(x), self.coefficients.shape[1]), np.int64)
+        for c in self.coefficients:
+            value = (value * x + c) % PRIME
+        return trailing_zeros_of(value, most)
+
+
+def with_hash_cells(req: DataFrame, columns: int, rows: int, copies: int = 1, seed: int = 1, degree: int = 4) -> DataFrame:
+    """Rows of req once for each copy and column, with the block's greatest row there (copy, row, col)."""
+    drawn = [(c, j, h.coefficients) for c in range(copies) for j, h in enumerate(HashColumns(seed, c, columns, degree).hashes)]
+    functions = req.sparkSession.createDataFrame(drawn, "copy int, col int, coefficients array<long>")
+    x, prime = F.pmod(F.col("block"), F.lit(PRIME)), F.lit(PRIME).cast("long")
+    value = F.lit(0).cast("long")
+    for k in range(degree):
+        value = F.pmod(value * x + F.col("coefficients")[k], prime)
+    return req.crossJoin(F.broadcast(functions)).withColumn("row", trailing_zeros(value, rows - 1)).drop("coefficients")
+
+
 def with_cells(req: DataFrame, columns: int, rows: int, copies: int = 1, seed: int = 1, degree: int = 4) -> DataFrame:
     """Add `cells`: for each copy the row (trailing zeros) and column of the block."""
     cells = []

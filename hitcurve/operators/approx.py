@@ -18,7 +18,7 @@ FIXED = "stream string, bucket int, units long"
 
 
 def matrix(cfg: CurveConfig, stamps: np.ndarray | None = None, expected_windows: int = 256) -> StampedMatrix:
-    return StampedMatrix(cfg.rows, cfg.columns, cfg.copies, cfg.seed, cfg.degree, cfg.monotone, cfg.one_sided, cfg.clip_to, stamps, expected_windows)
+    return StampedMatrix(cfg.rows, cfg.columns, cfg.copies, cfg.seed, cfg.degree, cfg.monotone, cfg.one_sided, cfg.clip_to, stamps, expected_windows, cfg.readout)
 
 
 def _rows(stream: str, hist: np.ndarray):
@@ -28,7 +28,7 @@ def _rows(stream: str, hist: np.ndarray):
 
 
 def sequential(req: DataFrame, cfg: CurveConfig) -> DataFrame:
-    """(stream, bucket, units): one pass in time order, a task for each stream."""
+    """(stream, bucket, units): one pass in time order, a task for each stream, for monotone estimates and as the reference of block_parallel."""
 
     def one(pdf):
         pdf = pdf.sort_values("t")
@@ -60,7 +60,7 @@ def block_parallel(req: DataFrame, cfg: CurveConfig, block_requests: int = BLOCK
     length = max(cfg.inner_w, block_requests // cfg.inner_w * cfg.inner_w)
     timed = materialise(req.select("stream", "t", "block", F.floor((F.col("t") - 1) / length).alias("blk")), "requests")
     keyed = timed.withColumn("stream", F.to_json(F.struct("stream", "blk")))
-    own = stamped_cells(keyed, cfg.inner_w, cfg.columns, cfg.rows, cfg.copies, cfg.seed, cfg.degree)
+    own = stamped_cells(keyed, cfg.inner_w, cfg.columns, cfg.rows, cfg.copies, cfg.seed, cfg.degree, cfg.readout)
     named = F.from_json("stream", "stream string, blk long")
     cells = own.select(named.getField("stream").alias("stream"), named.getField("blk").alias("blk"), "copy", "row", "col", "stamp")
     if carried is not None:
@@ -83,29 +83,37 @@ def block_parallel(req: DataFrame, cfg: CurveConfig, block_requests: int = BLOCK
 
 
 def finish(units: DataFrame, sizes: DataFrame, cfg: CurveConfig) -> DataFrame:
-    """The curve at p points from fixed-point masses at the inner points."""
+    """The curve at p points, and p + 1 if beyond, from fixed-point masses at the inner points."""
     hist = units.select("stream", "bucket", (F.col("units") / UNIT).alias("h"))
     inner = curves.from_histogram(hist, sizes, cfg.inner_w, cfg.inner_p)
     if not cfg.double_points:
         return inner
-    step = cfg.w // cfg.inner_w if cfg.w % cfg.inner_w == 0 else None
-    if step:
-        return inner.where(F.col("x") % step == 0).withColumn("x", (F.col("x") / step).cast("int")).where(F.col("x") <= cfg.p)
-    # odd widths: the last inner point at or below each point
-    points = F.explode(F.sequence(F.lit(1), F.lit(cfg.p)))
-    asked = sizes.select("stream", points.alias("x"))
-    best = inner.join(asked.withColumnRenamed("x", "point"), "stream").where(F.col("cache_size") <= F.col("point") * cfg.w)
-    rows = best.groupBy("stream", "point").agg(F.max_by("hits", "cache_size").alias("hits"), F.max("m").alias("m"))
-    return rows.select("stream", F.col("point").alias("x"), (F.col("point").cast("long") * cfg.w).alias("cache_size"), "hits", (F.col("hits") / F.col("m")).alias("hit_rate"), "m")
-
-
-def curve(req: DataFrame, p: int | None = None, eps: float = 0.1, mode: str = "practical", plan: str = "blocks", cfg: CurveConfig | None = None, block_requests: int | None = None, **more) -> DataFrame:
-    """The approximate curve at p points; time blocks are as many as cores, within LEAST_BLOCK and BLOCK_REQUESTS, unless given."""
-    sizes = materialise(curves.request_count(req), "sizes")
-    n, m = sizes.agg(F.max("n"), F.max("m")).first()
+    return inner.where(F.col("x") % 2 == 0).withColumn("x", (F.col("x") / 2).cast("int"))
+
+
+def curve(
+    req: DataFrame, p: int | None = None, eps: float = 0.1, mode: str = "practical", plan: str | None = None, cfg: CurveConfig | None = None, block_requests: int | None = None, n: int | None = None, **more
+) -> DataFrame:
+    """The approximate curve at p points an even width apart, from the parameters that config.derive takes.
+
+    n, the number of blocks, may be given, as for a stream whose key space is known;
+    else a pre-pass counts it. Estimates are clipped at n. In practical mode they are
+    neither one-sided nor forced to be monotone; theory mode makes them both, which
+    needs each suffix's greatest estimate and so the sequential plan. Otherwise time
+    blocks run in parallel, as many as cores within LEAST_BLOCK and BLOCK_REQUESTS
+    unless given, with the same result as the sequential plan.
+    """
+    if n is None and cfg is None:
+        sizes = materialise(curves.request_count(req), "sizes")
+        n, m = sizes.agg(F.max("n"), F.max("m")).first()
+    else:
+        sizes = materialise(req.groupBy("stream").agg(F.count(F.lit(1)).alias("m")), "sizes")
+        m = sizes.agg(F.max("m")).first()[0]
     if cfg is None:
         cfg = derive(p, n or 1, m or 1, eps, mode, **more)
     if block_requests is None:
         block_requests = min(BLOCK_REQUESTS, max(LEAST_BLOCK, (m or 1) // req.sparkSession.sparkContext.defaultParallelism))
+    if plan is None:
+        plan = "sequential" if cfg.monotone else "blocks"
     units = sequential(req, cfg) if plan == "sequential" else block_parallel(req, cfg, block_requests)
     return finish(units, sizes, cfg)

@@ -7,11 +7,12 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from hitcurve.functions.config import even_width
 from hitcurve.operators import curves, reuse
 
 
-def widths(req: DataFrame, p: int | None, w: int | None) -> tuple[int, int, DataFrame]:
-    """(p, w, sizes): the missing one of p and w is taken from the largest number of blocks of a stream."""
+def widths(req: DataFrame, p: int | None, w: int | None, even: bool = False) -> tuple[int, int, DataFrame]:
+    """(p, w, sizes): the missing one of p and w is taken from the largest number of blocks of a stream; even asks for the even width of approximate curves."""
     if (p is not None and p < 1) or (w is not None and w < 1):
         raise ValueError("p and w must be at least 1")
     sizes = curves.request_count(req)
@@ -19,12 +20,12 @@ def widths(req: DataFrame, p: int | None, w: int | None) -> tuple[int, int, Data
         n = sizes.agg(F.max("n")).first()[0] or 1
         if p is None and w is None:
             raise ValueError("give p or w")
-        w = w or math.ceil(n / p)
+        w = w or (even_width(n, p) if even else math.ceil(n / p))
         p = p or math.ceil(n / w)
     return p, w, sizes
 
 
-def curve(req: DataFrame, p: int | None = None, w: int | None = None, method: str = "fanout") -> DataFrame:
-    """The exact curve at p points w apart; w=1 gives every cache size."""
-    p, w, sizes = widths(req, p, w)
+def curve(req: DataFrame, p: int | None = None, w: int | None = None, method: str = "fanout", even: bool = False) -> DataFrame:
+    """The exact curve at p points w apart; w=1 gives every cache size, even the points of approximate curves."""
+    p, w, sizes = widths(req, p, w, even)
     return curves.from_histogram(curves.histogram(reuse.distance(req, method), w), sizes, w, p)

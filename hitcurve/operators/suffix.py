@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import math
-from bisect import bisect_left
 from collections.abc import Callable
 from typing import Protocol
 
@@ -11,8 +10,8 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from hitcurve.functions.f0 import FULL, ExactCount, coverage_table
-from hitcurve.functions.hashing import hash_pair, trailing_zeros_of, with_cells
+from hitcurve.functions.f0 import FULL, LOG_MEAN_CONSTANT, ExactCount, coverage_table, hash_coverage_table
+from hitcurve.functions.hashing import HashColumns, hash_pair, trailing_zeros_of, with_cells, with_hash_cells
 from hitcurve.storage import materialise
 
 LARGEST = 1e12
@@ -119,15 +118,24 @@ class StampedMatrix:
     begun since are kept as suffixes: memory follows the cells, not the requests. The
     stamps alone are the state: a matrix made from them goes on as the first would,
     unless `monotone` keeps each suffix's greatest estimate, which stamps don't hold.
+
+    readout "coverage": one hash picks a block's column, another its row.
+    "coverage_hash": every column has a hash function of its own, and a block sets
+    cells in all of them.
     """
 
-    def __init__(self, rows: int, columns: int, copies: int = 1, seed: int = 1, degree: int = 4, monotone: bool = False, shrink: float = 0.0, clip_to: int | None = None, stamps: np.ndarray | None = None, expected_windows: int = 256) -> None:
-        self.rows, self.columns, self.copies = rows, columns, copies
-        self.hashes = [hash_pair(seed, c, degree) for c in range(copies)]
+    w = 1  # of register()
+
+    def __init__(self, rows: int, columns: int, copies: int = 1, seed: int = 1, degree: int = 4, monotone: bool = False, shrink: float = 0.0, clip_to: int | None = None, stamps: np.ndarray | None = None, expected_windows: int = 256, readout: str = "coverage") -> None:
+        if readout not in ("coverage", "coverage_hash"):
+            raise ValueError(f"a stamped matrix has no read-out {readout}")
+        self.rows, self.columns, self.copies, self.readout = rows, columns, copies, readout
+        own = readout == "coverage_hash"
+        self.hashes = [HashColumns(seed, c, columns, degree) if own else hash_pair(seed, c, degree) for c in range(copies)]
         self.stamps = np.zeros((copies, rows, columns), np.int64) if stamps is None else stamps.copy()
         self.shrink, self.clip_to, self.monotone = shrink, clip_to, monotone
-        table = np.minimum(coverage_table(columns, rows) / (1 - shrink), LARGEST if clip_to is None else clip_to)
-        self.table = np.rint(table * UNIT).astype(np.int64)
+        table = (hash_coverage_table if own else coverage_table)(columns, rows)
+        self.table = np.rint(np.minimum(table / (1 - shrink), LARGEST if clip_to is None else clip_to) * UNIT).astype(np.int64)
         self.full = math.floor(FULL * columns)
         seen = np.unique(self.stamps)
         self.names = [int(x) for x in seen[seen > 0]]
@@ -141,24 +149,27 @@ class StampedMatrix:
                 for r in range(rows):
                     s = np.sort(self.stamps[c, r])
                     self.occupied[c, r, : self.size] = columns - np.searchsorted(s, self.names, side="left")
-            self.values[: self.size] = self._read(0, self.size)
-        self.queries = self.changes = 0
+            self.values[: self.size] = self._read()
+        self.queries = self.changes = self.inserts = self.most_live = 0
         self.limit = max(COMPACT_FROM, 2 * self.size)
 
-    def _read(self, lo: int, hi: int) -> np.ndarray:
-        """Estimates of suffixes lo..hi-1: the lowest row that is not too full, inverted."""
+    def _read(self) -> np.ndarray:
+        """Estimates of all suffixes: the lowest row that is not too full, inverted."""
         found = []
-        place = np.arange(lo, hi)
+        place = np.arange(self.size)
         for c in range(self.copies):
-            row = self.row[c, lo:hi]
+            row = self.row[c, : self.size]
             taken = self.occupied[c, row, place]
             over = np.flatnonzero(taken > self.full)
             if len(over):
-                fits = self.occupied[c][:, lo + over] <= self.full
+                fits = self.occupied[c][:, over] <= self.full
                 row[over] = np.where(fits.any(axis=0), np.argmax(fits, axis=0), self.rows - 1)
                 taken = self.occupied[c, row, place]
             found.append(self.table[row, taken])
-        return found[0] if self.copies == 1 else np.median(np.stack(found), axis=0).astype(np.int64)
+        return self._median(found)
+
+    def _median(self, found: list) -> np.ndarray:
+        return found[0] if self.copies == 1 else np.sort(np.stack(found), axis=0)[self.copies // 2]
 
     def compact(self) -> None:
         """Drop suffixes that no stamp tells from the next newer one: both always change alike, so nothing is lost."""
@@ -181,46 +192,89 @@ class StampedMatrix:
             self.row = np.concatenate([self.row, np.zeros_like(self.row)], axis=1)
         self.names.append(window)
         self.size += 1
-
-    def cells_of(self, blocks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(copies, requests) greatest rows and columns of blocks."""
-        rows = np.stack([trailing_zeros_of(h.values(blocks), self.rows - 1) for h, _ in self.hashes])
-        cols = np.stack([g.values(blocks) % self.columns for _, g in self.hashes])
-        return rows, cols
-
-    def update(self, window: int, greatest: np.ndarray, cols: np.ndarray) -> tuple[int, np.ndarray, np.ndarray] | None:
-        """Stamp a request's cells: (first suffix changed, old values, new values) from there on, or None."""
-        lowest = self.size
+        self.most_live = max(self.most_live, self.size)
+
+    def cells_of(self, blocks: np.ndarray) -> list:
+        """For each copy, what `take` needs of the blocks: greatest rows and columns, or the blocks themselves."""
+        if self.readout == "coverage_hash":
+            return [blocks] * self.copies
+        return [np.stack([trailing_zeros_of(h.values(blocks), self.rows - 1), g.values(blocks) % self.columns], axis=1) for h, g in self.hashes]
+
+    def _firsts(self, c: int, cells: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(rows, columns, places): the cells of a copy that requests reach, and the first request to reach each."""
+        n = len(cells)
+        if self.readout == "coverage_hash":
+            cols = np.arange(self.columns)
+            reached = (self.hashes[c].greatest(cells, self.rows - 1) * self.columns + cols).ravel()
+        else:
+            cols, at = np.unique(cells[:, 1], return_inverse=True)
+            reached = cells[:, 0] * len(cols) + at
+        first = np.full(self.rows * len(cols), n)
+        np.minimum.at(first, reached, np.repeat(np.arange(n), len(reached) // max(n, 1)))
+        first = first.reshape(self.rows, len(cols))
+        first = np.minimum.accumulate(first[::-1], axis=0)[::-1]
+        rows, j = np.nonzero(first < n)
+        return rows, cols[j], first[rows, j]
+
+    def take(self, window: int, cells: list) -> tuple[np.ndarray, np.ndarray, np.ndarray, Callable[[int], np.ndarray]]:
+        """Stamp the cells of requests of one window.
+
+        Returns the counts of all suffixes before and after, whether each was read from the
+        same rows throughout, and a function for a suffix's counts before, between and
+        after the requests. Only rows change a count's direction: from the same rows it
+        never falls.
+        """
+        n, size = len(cells[0]), self.size
+        names, changes = np.array(self.names), []
+        before, row_before = self.values[:size].copy(), self.row[:, :size].copy()
         for c in range(self.copies):
-            column = self.stamps[c, : greatest[c] + 1, cols[c]]
-            for r in np.flatnonzero(column < window):
-                at = bisect_left(self.names, column[r] + 1)
-                self.occupied[c, r, at : self.size] += 1
-                lowest = min(lowest, at)
-            column[:] = window
-        if lowest >= self.size:
-            return None
-        before = self.values[lowest : self.size].copy()
-        after = self._read(lowest, self.size)
+            rows, cols, places = self._firsts(c, cells[c])
+            old = self.stamps[c, rows, cols]
+            new = old < window
+            rows, cols, places = rows[new], cols[new], places[new]
+            at = np.searchsorted(names, old[new], side="right")  # the first suffix for which the cell is new
+            gained = np.bincount(rows * size + at, minlength=self.rows * size).reshape(self.rows, size)
+            self.occupied[c, :, :size] += np.cumsum(gained, axis=1, dtype=np.int32)
+            self.stamps[c, rows, cols] = window
+            changes.append((rows, at, places))
+            self.changes += len(rows)
+        after = self._read()
+        same = (row_before == self.row[:, :size]).all(axis=0)
+
+        def course(i: int) -> np.ndarray:
+            found = []
+            for c, (rows, at, places) in enumerate(changes):
+                low, high = row_before[c, i], self.row[c, i]
+                mine = (at <= i) & (rows >= low) & (rows <= high)
+                r, k = rows[mine] - low, places[mine] + 1
+                steps = np.bincount(r * (n + 1) + k, minlength=(high - low + 1) * (n + 1)).reshape(-1, n + 1).cumsum(axis=1)
+                taken = steps + (self.occupied[c, low : high + 1, i] - steps[:, -1])[:, None]
+                if low == high:
+                    found.append(self.table[low, taken[0]])
+                else:
+                    fits = taken <= self.full
+                    row = np.where(fits.any(axis=0), np.argmax(fits, axis=0), high - low)
+                    found.append(self.table[low + row, taken[row, np.arange(n + 1)]])
+            counts = self._median(found)
+            return np.maximum.accumulate(np.maximum(counts, before[i])) if self.monotone else counts
+
         if self.monotone:
             after = np.maximum(after, before)
-        self.values[lowest : self.size] = after
-        self.queries += self.size - lowest
-        self.changes += 1
-        return lowest, before, after
+            for i in np.flatnonzero(~same):  # the greatest count may lie between
+                after[i] = course(i)[-1]
+        self.values[:size] = after
+        self.queries += size
+        self.inserts += n
+        return before, after, same, course
 
     def size_bytes(self) -> int:
         return self.stamps.size * 4
 
-    # the plain store interface, for small checks
-    w = 1
-
     def register(self, t: int, block: int) -> None:
         window = math.ceil(t / self.w)
         if (t - 1) % self.w == 0:
             self.open(window)
-        g, c = self.cells_of(np.array([block]))
-        self.update(window, g[:, 0], c[:, 0])
+        self.take(window, self.cells_of(np.array([block])))
 
     def suffix_count(self, t0: int) -> float:
         return self.values[int(np.searchsorted(self.names, math.ceil(t0 / self.w)))] / UNIT
@@ -277,9 +331,14 @@ def sketched_counts(sketches: DataFrame, kind: str = "theta") -> DataFrame:
     return pairs.join(first, ["stream", "win", "k"]).join(last, ["stream", "second", "k"]).select("stream", "win", "at", estimate(union("a", "b")).cast("double").alias("x"))
 
 
-def stamped_cells(req: DataFrame, w: int, columns: int, rows: int, copies: int = 1, seed: int = 1, degree: int = 4) -> DataFrame:
+def stamped_cells(req: DataFrame, w: int, columns: int, rows: int, copies: int = 1, seed: int = 1, degree: int = 4, readout: str = "coverage") -> DataFrame:
     """(stream, copy, row, col, stamp): the last window that set each cell, all rows up to a request's own."""
-    hit = with_cells(req, columns, rows, copies, seed, degree).select("stream", F.ceil(F.col("t") / w).alias("win"), F.inline("cells"))
+    if readout == "coverage_hash":
+        # requests of a block in one window set the same cells
+        once = req.select("stream", F.ceil(F.col("t") / w).alias("win"), "block").groupBy("stream", "block").agg(F.max("win").alias("win"))
+        hit = with_hash_cells(once, columns, rows, copies, seed, degree).select("stream", "win", "copy", "row", "col")
+    else:
+        hit = with_cells(req, columns, rows, copies, seed, degree).select("stream", F.ceil(F.col("t") / w).alias("win"), F.inline("cells"))
     own = hit.groupBy("stream", "copy", "row", "col").agg(F.max("win").alias("own"))
     down = own.select("stream", "copy", "col", "own", F.explode(F.sequence(F.lit(0), F.col("row"))).alias("row"))
     return down.groupBy("stream", "copy", "row", "col").agg(F.max("own").alias("stamp"))
@@ -291,10 +350,14 @@ def suffix_estimates(cells: DataFrame, columns: int, readout: str = "coverage",
     seen = wins.join(cells, "stream").where("stamp >= win")
     if readout == "max_row":
         return seen.groupBy("stream", "copy", "win").agg(F.pow(F.lit(2.0), F.max("row")).alias("x"))
+    if readout == "mean_row":
+        # a set cell (row, col) stands for one more row of its column
+        mean = F.count(F.lit(1)) / F.lit(columns)
+        return seen.groupBy("stream", "copy", "win").agg(F.round(F.lit(LOG_MEAN_CONSTANT * columns) * F.pow(F.lit(2.0), mean), 6).alias("x"))
     occupied = seen.groupBy("stream", "copy", "win", "row").agg(F.count(F.lit(1)).alias("n"))
     lowest = occupied.where(F.col("n") <= math.floor(full * columns)).groupBy("stream", "copy", "win").agg(F.min_by("n", "row").alias("n"), F.min("row").alias("row"))
-    x = F.pow(F.lit(2.0), "row") * F.log(1 - F.col("n") / columns) / math.log1p(-1 / columns)
-    return lowest.select("stream", "copy", "win", F.round(x, 6).alias("x"))
+    one = math.log1p(-1 / columns) / F.pow(F.lit(2.0), "row") if readout == "coverage" else F.log(1 - F.pow(F.lit(2.0), -F.col("row")))
+    return lowest.select("stream", "copy", "win", F.round(F.log(1 - F.col("n") / columns) / one, 6).alias("x"))
 
 
 def merge(cells: DataFrame, more: DataFrame) -> DataFrame:

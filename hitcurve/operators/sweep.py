@@ -43,31 +43,38 @@ def sweep(blocks: Iterable[int], store, w: int, p: int, on_request=None) -> np.n
 
 
 def replay(blocks: np.ndarray, start: int, store: StampedMatrix, w: int, p: int) -> np.ndarray:
-    """The same sweep over a stamped matrix, for requests start, start + 1, ...; only changed suffixes are looked at.
+    """The same sweep over a stamped matrix, for requests start, start + 1, ..., a window at a time.
 
-    A request that changes no cell adds 1 at its own window's bucket. start must open a window.
+    While a suffix stays in one bucket, its differences over a window add up to the
+    difference of the window's ends. Only suffixes that change bucket or row, and the
+    open window's own, are followed request by request.
     """
     hist = np.zeros(p + 2, np.int64)
-    rows, cols = store.cells_of(blocks)
-    width = w * UNIT
-    for i in range(len(blocks)):
-        t = start + i
+    cells, width, at, n = store.cells_of(blocks), w * UNIT, 0, len(blocks)
+
+    def bucket(x: np.ndarray) -> np.ndarray:
+        return np.minimum(-(-x // width), p + 1)
+
+    while at < n:
+        t = start + at
         window = -(-t // w)
         if (t - 1) % w == 0:
             store.open(window)
-        changed = store.update(window, rows[:, i], cols[:, i])
-        if changed is None:
-            hist[min(-(-int(store.values[store.size - 1]) // width), p + 1)] += UNIT
-            continue
-        at, before, after = changed
-        change = after - before
-        share = -change
-        share[:-1] += change[1:]
-        share[-1] += UNIT
-        moved = np.flatnonzero(share)
-        np.add.at(hist, np.minimum(-(-before[moved] // width), p + 1), share[moved])
-        if at and change[0]:
-            hist[min(-(-int(store.values[at - 1]) // width), p + 1)] += int(change[0])
+        end = min(n, at + window * w - t + 1)
+        before, after, same, course = store.take(window, [c[at:end] for c in cells])
+        change, first = after - before, bucket(before)
+        share = np.append(change[1:], 0) - change
+        still = same & (first == bucket(after))
+        still[-1] = False
+        np.add.at(hist, first[still], share[still])
+        newer, of = np.arange(end - at + 1) * UNIT, len(before)
+        for i in np.flatnonzero(~still)[::-1]:
+            if of != i + 1:
+                newer = course(i + 1)
+            mine = course(i)
+            np.add.at(hist, bucket(mine[:-1]), np.diff(newer) - np.diff(mine))
+            newer, of = mine, i
+        at = end
     return hist
 
 

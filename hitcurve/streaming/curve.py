@@ -121,7 +121,7 @@ class BatchCurve:
         whole = F.lit(True) if final else F.col("t") <= F.floor(F.col("top") / w) * w
         cut = timed.join(F.broadcast(top), "stream")
         ready = cut.where(whole).select("stream", "t", "block")
-        cells = stamped_cells(ready, w, self.cfg.columns, self.cfg.rows, self.cfg.copies, self.cfg.seed, self.cfg.degree)
+        cells = stamped_cells(ready, w, self.cfg.columns, self.cfg.rows, self.cfg.copies, self.cfg.seed, self.cfg.degree, self.cfg.readout)
         units = approx.block_parallel(ready, self.cfg, self.block_requests, self.cells)
         self.units = materialise(units if self.units is None else self.units.unionByName(units).groupBy("stream", "bucket").agg(F.sum("units").alias("units")), "units")
         self.cells = materialise(cells if self.cells is None else merge(self.cells, cells), "cells")

@@ -116,9 +116,8 @@ def test_threshold_of_stamps_is_the_windows_own_matrix():
         store.register(t, int(b))
     for r in range(1, 13):
         fresh = suffix.StampedMatrix(rows, columns, seed=3)
-        g, c = fresh.cells_of(blocks[(r - 1) * w :])
         own = np.zeros((rows, columns), bool)
-        for row, col in zip(g[0], c[0], strict=True):
+        for row, col in fresh.cells_of(blocks[(r - 1) * w :])[0]:
             own[: row + 1, col] = True
         assert ((store.stamps[0] >= r) == own).all()
         if r > 1:
@@ -164,7 +163,7 @@ def test_blocks_equal_the_sequential_pass(spark, block_requests):
 @pytest.mark.parametrize("wid", ["S1", "S5"])
 def test_main_method_meets_the_guarantee(spark, wid):
     req = workloads.build(spark, "/root/testdata/sf0.01", wid)
-    e, a = exact.curve(req, p=10), approx.curve(req, p=10, eps=0.1)
+    e, a = exact.curve(req, p=10, even=True), approx.curve(req, p=10, eps=0.1)
     assert guarantee.band(e, a, 0.1).where("NOT ok").count() == 0
     need = guarantee.required_eps(e, a).first()
     assert need["required_eps"] <= 0.05
@@ -222,7 +221,11 @@ def test_config_and_space():
     assert config.alpha(10, 0.1) == pytest.approx(0.005)
     assert config.copies(10**4, "theory") % 2 == 1 and config.copies(10**4) == 1
     theory = config.derive(10, 1000, 10_000, 0.1, "theory")
-    assert theory.columns == 160_000 and theory.inner_p == 20
+    assert theory.columns == 160_000 and theory.inner_p == 22 and theory.degree == 9 and theory.monotone and theory.one_sided > 0 and theory.rows == 12
+    assert config.derive(10, 1000, 10_000, 0.1).columns == 4096 and config.derive(10, 1000, 10_000, 0.05).columns == 16_384
+    assert config.derive(10, 150, 10_000).w == 16 and config.CurveConfig(p=10, w=15).inner_w == 8
+    with pytest.warns(UserWarning):
+        assert config.derive(10, 1000, 10_000, 0.001).columns == config.MOST_COLUMNS
     assert space.lower_bound_bits(24, 0.05, 10**9) == pytest.approx(576 + 400 + 29.897, abs=0.1)
     assert space.bits("main", 24, 0.05, 10**9, 10**9) == pytest.approx(6.2e9, rel=0.01)
     assert space.bits("exact", 24, 0.05, 10**9, 10**9) == pytest.approx(6.0e10, rel=0.01)
@@ -253,6 +256,73 @@ def test_stamped_space_is_constant_and_lists_grow():
     assert len(store.live) == 20
 
 
+def replay_by_request(blocks, store, w, p):
+    """The sweep with every suffix read after every request."""
+    store.w, hist, before = w, np.zeros(p + 2, np.int64), np.zeros(0, np.int64)
+    for t, b in enumerate(blocks.tolist(), 1):
+        names = list(store.names)
+        store.register(t, b)
+        before = np.array([dict(zip(names, before, strict=True)).get(n, 0) for n in store.names], np.int64)
+        after = store.values[: store.size].copy()
+        change = after - before
+        share = np.append(change[1:], UNIT) - change
+        np.add.at(hist, np.minimum(-(-before // (w * UNIT)), p + 1), share)
+        before = after
+    return hist
+
+
+@pytest.mark.parametrize("more", [{}, {"copies": 3}, {"monotone": True}, {"readout": "coverage_hash"}, {"readout": "coverage_hash", "copies": 3, "monotone": True, "shrink": 0.02}])
+def test_replay_by_windows_equals_replay_by_requests(more):
+    rng = random.Random(11)
+    for w in (1, 4, 30):
+        blocks = np.array([min(rng.randint(0, 300), rng.randint(0, 300)) for _ in range(400)])
+        stores = [suffix.StampedMatrix(12, 32, **more) for _ in range(2)]
+        by_window = sweep.replay(blocks, 1, stores[0], w, 7)
+        assert (by_window == replay_by_request(blocks, stores[1], w, 7)).all()
+        assert (stores[0].stamps == stores[1].stamps).all() and by_window.sum() > 0
+
+
+def test_hash_cells_equal_the_store(spark):
+    rng = random.Random(12)
+    blocks = [rng.randint(0, 60) for _ in range(150)]
+    cells = suffix.stamped_cells(stream(spark, blocks), 10, 24, 8, copies=2, readout="coverage_hash")
+    store = suffix.StampedMatrix(8, 24, copies=2, readout="coverage_hash")
+    sweep.replay(np.array(blocks), 1, store, 10, 3)
+    dense = np.zeros((2, 8, 24), np.int64)
+    for r in cells.collect():
+        dense[r["copy"], r["row"], r["col"]] = r["stamp"]
+    assert (dense == store.stamps).all()
+    cfg = config.CurveConfig(p=3, w=10, columns=24, rows=8, readout="coverage_hash")
+    one, many = (sorted(tuple(r) for r in f.where("units != 0").collect()) for f in (approx.sequential(stream(spark, blocks), cfg), approx.block_parallel(stream(spark, blocks), cfg, 40)))
+    assert one == many
+
+
+@pytest.mark.parametrize("readout", ["mean_row", "coverage_hash"])
+def test_estimates_from_cells_equal_the_matrix(spark, readout):
+    blocks = [i * 7 % 90 for i in range(200)]
+    cells = suffix.stamped_cells(stream(spark, blocks), 50, 64, 12, readout="coverage_hash" if readout == "coverage_hash" else "coverage")
+    got = {r["win"]: r["x"] for r in suffix.suffix_estimates(cells, 64, readout).collect()}
+    for win, x in got.items():
+        m = f0.BitMatrix(12, 64, readout)
+        m.insert_many(np.array(blocks[(win - 1) * 50 :]))
+        assert x == pytest.approx(m.query(), abs=1e-5)
+
+
+@pytest.mark.parametrize("wid,eps", [("S12", 0.5), ("G7", 0.4)])
+def test_main_theorem_with_its_own_parameters(spark, wid, eps):
+    req = workloads.build(spark, "/root/testdata/sf0.001", wid)
+    a = approx.curve(req, p=2, eps=eps, mode="theory")
+    e = exact.curve(req, p=3, w=a.where("x = 1").first()["cache_size"])
+    rows = guarantee.band(e, a, eps).collect()
+    assert [r["x"] for r in sorted(rows, key=lambda r: r["x"])] == [1, 2, 3] and all(r["ok"] for r in rows)
+
+
+def test_known_number_of_blocks_spares_the_prepass(spark):
+    req = workloads.build(spark, "/root/testdata/sf0.001", "S1")
+    n = req.select("block").distinct().count()
+    assert hits(approx.curve(req, p=5, n=n)) == hits(approx.curve(req, p=5))
+
+
 def test_compaction_changes_nothing(monkeypatch):
     rng = random.Random(10)
     blocks = np.array([rng.randint(0, 25) for _ in range(900)])
