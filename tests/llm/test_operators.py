@@ -39,27 +39,27 @@ def test_html_without_article_takes_the_changing_text():
 
     wrapper = None
     for i in range(5):
-        own = html_text.wrapper_of(html_text.Page(page(f"n{i}")).root[2])
+        own = html_text.wrapper_of(html_text.Page(page(f"n{i}")).kids)
         wrapper = own if wrapper is None else html_text.aligned(wrapper, own)
     found = html_text.extract(page("zz"), html_text.labelled(wrapper))
     assert found == "Tzz\nzz and a good deal more text of this page zz"
 
 
 def test_html_alignment_makes_optional_and_repeated_groups():
-    a = html_text.wrapper_of(html_text.Page("<ul><li>a<li>b</ul><p>x</p>").root[2])
-    b = html_text.wrapper_of(html_text.Page("<ul><li>a</ul><h2>t</h2><p>x</p>").root[2])
+    a = html_text.wrapper_of(html_text.Page("<ul><li>a<li>b</ul><p>x</p>").kids)
+    b = html_text.wrapper_of(html_text.Page("<ul><li>a</ul><h2>t</h2><p>x</p>").kids)
     whole = html_text.aligned(a, b)
     assert [(x[0], x[1], x[2]) for x in whole] == [("ul", False, False), ("h2", True, False), ("p", False, False)]
-    assert whole[0][4][0][2] is True  # the list item repeats
+    assert whole[0][3][0][2] is True  # the list item repeats
 
 
 def test_html_folds_cycles():
-    kids = html_text.Page("<dl><dt>a<dd>b<dt>c<dd>d</dl>").root[2][0][2]
+    kids = html_text.Page("<dl><dt>a<dd>b<dt>c<dd>d</dl>").kids[0][1]
     assert [(k, len(v)) for k, v in html_text.shape(kids)] == [("(dt dd)", 2)]
 
 
 def article_of(page):
-    return html_text.extract(page, html_text.labelled(html_text.wrapper_of(html_text.Page(page).root[2])))
+    return html_text.extract(page, html_text.labelled(html_text.wrapper_of(html_text.Page(page).kids)))
 
 
 @pytest.mark.parametrize("attributes", ['aria-hidden="false"', 'class="overflow-hidden"', 'class="a overflow-x-hidden"', 'title="the hidden door"', 'data-hidden="1"', "hidden='until-found'"])
@@ -72,12 +72,84 @@ def test_html_hidden_elements_go(attributes):
     assert article_of(f"<body><article><div {attributes}>secret</div><p>story</p></article></body>") == "story"
 
 
-def test_html_deep_elements_keep_their_region():
-    deep, ends = "<div>" * 80, "</div>" * 80
+@pytest.mark.parametrize("depth", [80, 3000])
+def test_html_elements_of_any_depth_keep_their_region(spark, depth):
+    deep, ends = "<div>" * depth, "</div>" * depth
     page = f"<body>{deep}<nav><ul><li>menu</li></ul></nav><article>one<p>two</p>three<section class=comments><p>reader</p></section><p>four</p></article><p>outside</p>{ends}<p>after</p></body>"
-    assert article_of(page) == "one\ntwo\nthree\nfour"
-    found = html_text.Page(page).root[2]
-    assert [k[0] for k in found] == ["body"] and [k[0] for k in found[0][2]] == ["div", "p"]
+    pages = spark.createDataFrame([(1, "http://deep/1", page)], "page_id long, url string, html string")
+    assert html_text.main_text(pages).first()["text"] == "one\ntwo\nthree\nfour"
+
+
+def test_html_wrappers_are_bounded_and_packed():
+    pages = [html_text.wrapper_of(html_text.Page("".join(f"<div class=c{chr(97 + (i * j) % 26)}{chr(97 + j % 26)}{i % 7}>t</div><p class=k{chr(97 + j % 23)}x{chr(97 + i % 11)}>x</p>" for j in range(60))).kids) for i in range(30)]
+    whole = pages[0]
+    for x in pages[1:]:
+        whole = html_text.aligned(whole, x)
+    assert len(whole) <= html_text.MOST_ITEMS
+    assert html_text.unpacked(html_text.packed(whole)) == whole
+
+
+# (name, page body, main text): hosts differ, pages of one host share a wrapper
+SITES = [
+    ("plain", "<article><h1>A</h1><p>One.</p></article>", "A\nOne."),
+    ("plain", "<article><h1>B</h1><p hidden>no</p><p>Two.</p></article>", "B\nTwo."),
+    ("plain", "<article><h1>C</h1><p>Three.</p><p>Four.</p></article>", "C\nThree.\nFour."),
+    ("hide", "<article><h1>H</h1><p hidden>x</p></article>", "H"),
+    ("hide", "<article><h1>I</h1><p>shown</p></article>", "I\nshown"),
+    ("hide", "<article><h1>J</h1><p style='display:none'>x</p><p>seen <span hidden>not</span> seen</p></article>", "J\nseen seen"),
+    ("class", "<article class='overflow-hidden'><p>kept</p></article>", "kept"),
+    ("class", "<article title='The hidden valley'><p>kept too</p></article>", "kept too"),
+    ("class", "<main class='content has-sidebar'><p>main text</p></main>", "main text"),
+    ("class", "<main class='no-comments'><p>more main</p><aside>side</aside></main>", "more main"),
+    ("class", "<div class='hidden'>x</div><article><p>after</p></article>", "after"),
+    ("cms", "<article><p>Post.</p></article><ol class=commentlist><li><p>me too</p></li></ol>", "Post."),
+    ("cms", "<article><p>Post two.</p><div class='cookieBanner'>We use cookies</div></article>", "Post two."),
+    ("cms", "<article><p>Post three.</p></article><div id=disqus_thread><p>words</p></div>", "Post three."),
+    ("cms", "<article><p>Post four.</p><div class='comment-list'><article class=comment><p>r</p></article></div></article>", "Post four."),
+    ("cms", "<article><p>Post five.</p></article><section id=comments><article><p>long long reader text here</p></article></section>", "Post five."),
+    ("svg", "<article><p>a <svg><text>pic</text></svg>b</p></article>", "a b"),
+    ("svg", "<article><p>x</p><template><p>never</p></template><p>y</p></article>", "x\ny"),
+    ("svg", "<article><p>f<math><mi>q</mi></math>g</p></article>", "fg"),
+    ("svg", "<article><p>n<noscript>enable</noscript></p><p>z</p></article>", "n\nz"),
+    ("nest", "<main>lead text <article>teaser</article>rest of it</main>", "lead text\nteaser\nrest of it"),
+    ("nest", "<main><h2>List</h2><article><p>a long article with many words</p></article></main>", "a long article with many words"),
+    ("nest", "<article><h1>T</h1><section><article><p>inner</p></article></section><p>end</p></article>", "T\ninner\nend"),
+    ("role", "<div role=navigation>menu</div><article><p>r</p></article>", "r"),
+    ("role", "<div role=main><p>x</p></div><article><p>s</p></article>", "s"),
+    ("head", "<header><h1>Site</h1></header><article><header><h1>Title</h1></header><p>b</p></article>", "Title\nb"),
+    ("head", "<div class=site-header>Site</div><article><div class=entry-header>Title</div><p>c</p></article>", "Title\nc"),
+    ("head", "<footer>f</footer><article><p>d</p><footer>by me</footer></article>", "d"),
+    ("form", "<article><p>e</p><form><p>mail?</p></form><button>ok</button></article>", "e"),
+    ("ents", "<article><p>a &amp; b &lt;c&gt; &eacute;&#8212;x</p></article>", "a & b <c> é—x"),
+    ("ents", "<article><p>  much \n\t white   </p><p></p><p>&nbsp;</p></article>", "much white"),
+    ("ents", "<article><p>one<br>two</p><pre>k\n  l</pre></article>", "one two\nk l"),
+    ("open", "<article><p>first<p>second<ul><li>i<li>j</ul>tail</article>", "first\nsecond\ni\nj\ntail"),
+    ("open", "<article><table><tr><td>c1<td>c2<tr><td>c3</table></article>", "c1\nc2\nc3"),
+    ("open", "<article><p>unclosed", "unclosed"),
+    ("ads", "<div class='ad-slot'>buy</div><article><p>g</p><div class='ads'>buy</div><p>h</p></article>", "g\nh"),
+    ("ads", "<article><p>shadow</p><p class='broadcast'>loaded</p></article>", "shadow\nloaded"),
+    ("wrap", "<div class='page-with-sidebar sidebar'><article><p>inside</p></article></div>", "inside"),
+    ("wrap", "<div id=menu-page><main><p>also inside</p></main></div>", "also inside"),
+    ("none", "", ""),
+    ("none", "<!-- only --><script>var a='<p>x</p>'</script>", ""),
+] + [("blog", f"<div id=top><p>Site name</p></div><div id=body><h2>T{i}</h2><p>{w} and a good deal more text on {w}, with words enough to tell it</p><p>{w} again at some length, as texts go, {w}</p></div><div class=sidebar>see {w}</div><div id=foot><p>All rights reserved</p></div>",
+       f"T{i}\n{w} and a good deal more text on {w}, with words enough to tell it\n{w} again at some length, as texts go, {w}") for i, w in enumerate(("ferns", "moss", "oaks", "elms", "firs"))]
+
+
+def test_html_sites(spark):
+    rows = [(i, f"http://{host}.org/{i}", f"<html><body>{body}</body></html>") for i, (host, body, _) in enumerate(SITES)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("text", F.lit("clash")).repartition(5)
+    found = {r["page_id"]: r["text"] for r in html_text.main_text(pages).collect()}
+    wrong = {i: (found[i], want) for i, (_, _, want) in enumerate(SITES) if found[i] != want}
+    assert not wrong
+
+
+def test_html_equal_paragraphs_stay_in_articles_and_long_pages_are_whole(spark):
+    long_page = "<article>" + "".join(f"<p>part {i}</p>" for i in range(30_000)) + "</article>"
+    rows = [(i, "http://same/x", f"<article><p>equal words</p><p>{i}</p></article>") for i in range(4)] + [(9, "http://long/x", long_page)]
+    found = {r["page_id"]: r for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert found[2]["text"] == "equal words\n2"
+    assert found[9]["text"].count("\n") == 29_999 and found[9]["n_chars"] == len(found[9]["text"])
 
 
 # ------------------------------------------------------------------ 2
