@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hitcurve import experiments
-from hitcurve.functions import f0, hashing, space, sqlfn
+from hitcurve.functions import config, f0, hashing, space, sqlfn
 from hitcurve.operators import apply, approx, baseline, curves, exact, guarantee, lru, ops, ordinal, reuse, suffix, sweep
 from hitcurve.sources import tables, workloads
 from hitcurve.streaming import queries as streaming
@@ -69,6 +69,15 @@ def points_sql(p: int, w: str, columns: str = "x, cache_size, hits, hit_rate, m"
  FROM sizes s CROSS JOIN range(1, {p + 1}) g(x) LEFT JOIN dist d ON d.stream = s.stream AND d.d <= g.x * {w} GROUP BY s.stream, g.x, s.m)"""
 
 
+def even_width(p: int) -> str:
+    return f"(SELECT CAST(2 * ceil(max(n) / {2 * p}.0) AS BIGINT) FROM sizes)"
+
+
+def band_sql(wid: str, p: int, eps: float) -> str:
+    return with_req(wid, "").replace("\n", "") + DIST + f""", curve AS ({points_sql(p + 1, even_width(p))})
+ SELECT stream, x, coalesce(lag(hit_rate) OVER (PARTITION BY stream ORDER BY x), 0) - {eps}::DOUBLE AS lo, hit_rate + {eps}::DOUBLE AS hi, true AS ok FROM curve"""
+
+
 def curve_sql(wid: str, p: int = P, columns: str = "x, cache_size, hits, hit_rate, m") -> str:
     return with_req(wid, "").replace("\n", "") + DIST + points_sql(p, width(p), columns)
 
@@ -127,7 +136,9 @@ add("suffix_counts_S12", on("S12", partial(suffix.exact_counts, w=5)), with_req(
 add("sweep_boundary_S12", on("S12", lambda r: sweep.boundary_exact(r, 5, 2)), with_req("S12", "").replace("\n", "") + COUNTS_SQL.format(w=5) + """, moved AS (SELECT stream, win, "at", x - coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS change, coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS start FROM counts),
  paired AS (SELECT *, lead(change) OVER (PARTITION BY stream, "at" ORDER BY win) AS newer FROM moved)
  SELECT stream, CAST(least(ceil(start / 5.0), 3) AS INT) AS bucket, CAST(sum(CASE WHEN win < "at" THEN newer - change ELSE least(5, (SELECT m FROM sizes) - ("at" - 1) * 5) - change END) AS DOUBLE) AS h FROM paired GROUP BY 1, 2""")
-add("sweep_boundary_S1", on("S1", lambda r: sweep.boundary_exact(r, 15, P)))
+add("sweep_boundary_S1", on("S1", lambda r: sweep.boundary_exact(r, 150, 1)), with_req("S1", "").replace("\n", "") + COUNTS_SQL.format(w=150) + """, moved AS (SELECT stream, win, "at", x - coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS change, coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS start FROM counts),
+ paired AS (SELECT *, lead(change) OVER (PARTITION BY stream, "at" ORDER BY win) AS newer FROM moved)
+ SELECT stream, CAST(least(ceil(start / 150.0), 2) AS INT) AS bucket, CAST(sum(CASE WHEN win < "at" THEN newer - change ELSE least(150, (SELECT m FROM sizes) - ("at" - 1) * 150) - change END) AS DOUBLE) AS h FROM paired GROUP BY 1, 2""")
 add("pruned_exact_S1", on("S1", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.PrunedEstimators(15, 15), 15, P), curves.request_count(r), 15, P)))
 add("pruned_exact_S5", on("S5", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.PrunedEstimators(150, 150), 150, P), curves.request_count(r), 150, P)))
 add("pruned_sketch_S12", on("S12", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.PrunedEstimators(2, 0.2, lambda: f0.BitMatrix(24, 64)), 2, 5), curves.request_count(r), 2, 5)))
@@ -146,23 +157,52 @@ def cells_sql(wid: str) -> str:
  cells AS (SELECT stream, CAST(0 AS INT) AS copy, CAST(g.row AS INT) AS row, CAST(col AS INT) AS col, max(win) AS stamp FROM hit JOIN range(0, 16) g(row) ON g.row <= rho GROUP BY stream, g.row, col)"""
 
 
+HASH_CELLS = {"w": 15, "columns": 32, "rows": 12, "copies": 2}
+
+
+def hash_cells_sql(wid: str) -> str:
+    """Cells of columns with a hash function each: the functions are rows of coefficients."""
+    drawn = ", ".join(f"({c}, {j}, {', '.join(map(str, h.coefficients))})" for c in range(2) for j, h in enumerate(hashing.HashColumns(1, c, 32, 4).hashes))
+    x, prime = f"((block % {hashing.PRIME} + {hashing.PRIME}) % {hashing.PRIME})", hashing.PRIME
+    h = f"(((((((a % {prime}) * {x} + b) % {prime}) * {x} + c) % {prime}) * {x}) + d) % {prime}"
+    return with_req(wid, "").replace("\n", "") + f""", functions(copy, col, a, b, c, d) AS (VALUES {drawn}),
+ hashed AS (SELECT stream, CAST(ceil(t / 15.0) AS BIGINT) AS win, copy, col, CAST({h} AS BIGINT) AS h FROM req CROSS JOIN (SELECT copy, col, a::BIGINT AS a, b::BIGINT AS b, c::BIGINT AS c, d::BIGINT AS d FROM functions)),
+ hit AS (SELECT stream, win, copy, col, CASE WHEN h = 0 THEN 11 ELSE least(bit_count((h & -h) - 1), 11) END AS rho FROM hashed),
+ cells AS (SELECT stream, CAST(copy AS INT) AS copy, CAST(g.row AS INT) AS row, CAST(col AS INT) AS col, max(win) AS stamp FROM hit JOIN range(0, 12) g(row) ON g.row <= rho GROUP BY stream, copy, g.row, col)"""
+
+
 add("hash_cells_S1", on("S1", lambda r: hashing.with_cells(r, 64, 16).select("stream", "t", F.col("cells")[0]["row"].alias("row"), F.col("cells")[0]["col"].alias("col"))),
     with_req("S1", "").replace("\n", "") + f", hashed AS (SELECT stream, t, {hashing.hash_pair(1, 0, 4)[0].sql('block')} AS h, {hashing.hash_pair(1, 0, 4)[1].sql('block')} % 64 AS col FROM req) SELECT stream, t, CAST(CASE WHEN h = 0 THEN 15 ELSE least(bit_count((h & -h) - 1), 15) END AS INT) AS row, CAST(col AS INT) AS col FROM hashed")
 add("stamped_cells_S1", on("S1", partial(suffix.stamped_cells, **CELLS)), cells_sql("S1") + " SELECT stream, copy, row, col, stamp FROM cells")
+add("stamped_cells_hash_S1", on("S1", partial(suffix.stamped_cells, readout="coverage_hash", **HASH_CELLS)), hash_cells_sql("S1") + " SELECT stream, copy, row, col, stamp FROM cells")
+add("stamped_cells_hash_S12", on("S12", partial(suffix.stamped_cells, readout="coverage_hash", **HASH_CELLS)), hash_cells_sql("S12") + " SELECT stream, copy, row, col, stamp FROM cells")
+add("suffix_f0_hash_S1", on("S1", lambda r: suffix.suffix_estimates(suffix.stamped_cells(r, readout="coverage_hash", **HASH_CELLS), 32, "coverage_hash")),
+    hash_cells_sql("S1") + """, occ AS (SELECT w.stream, c.copy, w.win, c.row, count(*) AS n FROM (SELECT DISTINCT stream, stamp AS win FROM cells) w JOIN cells c ON c.stream = w.stream AND c.stamp >= w.win GROUP BY w.stream, c.copy, w.win, c.row),
+ low AS (SELECT stream, copy, win, min(row) AS row, arg_min(n, row) AS n FROM occ WHERE n <= 22 GROUP BY stream, copy, win)
+ SELECT stream, copy, win, round(ln(1 - n / 32.0::DOUBLE) / ln(1 - pow(2.0::DOUBLE, -row)), 6) AS x FROM low""")
+add("suffix_f0_meanrow_S1", on("S1", lambda r: suffix.suffix_estimates(suffix.stamped_cells(r, **CELLS), 64, "mean_row")),
+    cells_sql("S1") + f" SELECT w.stream, CAST(0 AS INT) AS copy, w.win, round({f0.LOG_MEAN_CONSTANT * 64}::DOUBLE * pow(2.0::DOUBLE, count(*) / 64.0::DOUBLE), 6) AS x FROM (SELECT DISTINCT stream, stamp AS win FROM cells) w JOIN cells c ON c.stream = w.stream AND c.stamp >= w.win GROUP BY w.stream, w.win")
 add("suffix_f0_maxrow_S1", on("S1", lambda r: suffix.suffix_estimates(suffix.stamped_cells(r, **CELLS), 64, "max_row")),
     cells_sql("S1") + " SELECT w.stream, CAST(0 AS INT) AS copy, w.win, pow(2.0, max(c.row)) AS x FROM (SELECT DISTINCT stream, stamp AS win FROM cells) w JOIN cells c ON c.stream = w.stream AND c.stamp >= w.win GROUP BY w.stream, w.win")
 add("suffix_f0_coverage_S1", on("S1", lambda r: suffix.suffix_estimates(suffix.stamped_cells(r, **CELLS), 64)),
     cells_sql("S1") + """, occ AS (SELECT w.stream, w.win, c.row, count(*) AS n FROM (SELECT DISTINCT stream, stamp AS win FROM cells) w JOIN cells c ON c.stream = w.stream AND c.stamp >= w.win GROUP BY w.stream, w.win, c.row),
  low AS (SELECT stream, win, min(row) AS row, arg_min(n, row) AS n FROM occ WHERE n <= 44 GROUP BY stream, win)
  SELECT stream, CAST(0 AS INT) AS copy, win, round(pow(2.0, row) * ln(1 - n / 64.0::DOUBLE) / ln(1 - 1 / 64.0::DOUBLE), 6) AS x FROM low""")
-add("sliding_f0_S1", on("S1", lambda r: suffix.suffix_estimates(suffix.stamped_cells(r, **CELLS), 64).where("win >= 600").agg(F.max("x").alias("x"))))
+add("sliding_f0_S1", on("S1", lambda r: suffix.suffix_estimates(suffix.stamped_cells(r, **CELLS), 64).where("win >= 600").agg(F.max("x").alias("x"))),
+    cells_sql("S1") + """, occ AS (SELECT w.win, c.row, count(*) AS n FROM (SELECT DISTINCT stamp AS win FROM cells) w JOIN cells c ON c.stamp >= w.win GROUP BY w.win, c.row),
+ low AS (SELECT win, min(row) AS row, arg_min(n, row) AS n FROM occ WHERE n <= 44 GROUP BY win)
+ SELECT max(round(pow(2.0, row) * ln(1 - n / 64.0::DOUBLE) / ln(1 - 1 / 64.0::DOUBLE), 6)) AS x FROM low WHERE win >= 600""")
 for _wid in ("S1", "S3", "S5", "S10"):
     add(f"curve_stamped_{_wid}", on(_wid, partial(approx.curve, p=P, eps=0.1)))
 add("curve_stamped_sequential_S1", on("S1", partial(approx.curve, p=P, eps=0.1, plan="sequential")))
 add("curve_stamped_blocks_S1", on("S1", partial(approx.curve, p=P, eps=0.1, block_requests=500)))
-for _wid in ("S1", "S5"):
-    add(f"band_ok_{_wid}", on(_wid, lambda r: guarantee.band(exact.curve(r, p=P), approx.curve(r, p=P, eps=0.1), 0.1).select("stream", "x", "lo", "hi", "ok")),
-        curve_cte(_wid, "SELECT stream, x, coalesce(lag(hit_rate) OVER (PARTITION BY stream ORDER BY x), 0) - 0.1::DOUBLE AS lo, hit_rate + 0.1::DOUBLE AS hi, true AS ok FROM curve"))
+for _wid in ("S1", "S3", "S5", "S10"):
+    for _eps in (0.05, 0.1, 0.2):
+        add(f"band_ok_{_wid}" + ("" if _eps == 0.1 else f"_{round(100 * _eps):03d}"), on(_wid, lambda r, eps=_eps: _band(r, P, eps).select("stream", "x", "lo", "hi", "ok")), band_sql(_wid, P, _eps))
+add("curve_theory_S12", on("S12", partial(approx.curve, p=2, eps=0.5, mode="theory")))
+add("band_theory_S12", on("S12", lambda r: _band(r, 2, 0.5, mode="theory").select("stream", "x", "lo", "hi", "ok")), band_sql("S12", 2, 0.5))
+add("curve_hash_columns_S1", on("S1", partial(approx.curve, p=P, eps=0.1, columns=256, readout="coverage_hash")))
+add("band_hash_columns_S1", on("S1", lambda r: _band(r, P, 0.1, columns=4096, readout="coverage_hash").select("stream", "x", "lo", "hi", "ok")), band_sql("S1", P, 0.1))
 for _wid in ("S1", "S5"):
     add(f"band_windowed_{_wid}", on(_wid, lambda r: guarantee.band(exact.curve(r, p=P), _windowed(r, P), 0.0).select("stream", "x", "ok")), with_req(_wid, f"SELECT s.stream, CAST(g.x AS INT) AS x, true AS ok FROM sizes s, range(1, {P + 1}) g(x)"))
 add("gap_monotone_S12", on("S12", lambda r: guarantee.gap_monotone(suffix.exact_counts(r, 5))), "SELECT 'all' AS stream, CAST(0 AS BIGINT) AS violations")
@@ -171,6 +211,13 @@ for _kind in ("approx", "hll", "theta"):
     add(f"f0_native_{_kind}_S1", on("S1", partial(f0.native, kind=_kind)))
 
 
+def _band(req: DataFrame, p: int, eps: float, mode: str = "practical", **more) -> DataFrame:
+    """The guarantee's verdicts at points 1..p + 1."""
+    n, m = curves.request_count(req).agg(F.max("n"), F.max("m")).first()
+    cfg = config.derive(p, n or 1, m or 1, eps, mode, **more | {"beyond": True})
+    return guarantee.band(exact.curve(req, p=p + 1, w=cfg.w), approx.curve(req, cfg=cfg), eps)
+
+
 def _windowed(req: DataFrame, p: int) -> DataFrame:
     p, w, sizes = exact.widths(req, p, None)
     return curves.from_histogram(sweep.exact_windowed(req, w, p), sizes, w, p)
@@ -190,7 +237,7 @@ add("coarse_time_S1", on("S1", lambda r: baseline.coarse_time_curve(r, 20, 15, P
  SELECT s.stream, CAST(g.x AS INT) AS x, CAST(g.x * 15 AS BIGINT) AS cache_size, CAST(count(d.t) + max(a.again) AS DOUBLE) AS hits, CAST(count(d.t) + max(a.again) AS DOUBLE) / s.m AS hit_rate, s.m AS m
  FROM sizes s JOIN again a ON a.stream = s.stream CROSS JOIN range(1, {P + 1}) g(x) LEFT JOIN dist d ON d.stream = s.stream AND d.d <= g.x * 15 GROUP BY s.stream, g.x, s.m""")
 add("space_table", lambda s, d: space.table(s, [(24, 0.05, 10**9, 10**9), (10, 0.1, 150, 10_000)]))
-add("required_eps_S1", on("S1", lambda r: guarantee.required_eps(exact.curve(r, p=P), approx.curve(r, p=P, eps=0.1))))
+add("required_eps_S1", on("S1", lambda r: guarantee.required_eps(exact.curve(r, p=P, even=True), approx.curve(r, p=P, eps=0.1))))
 add("vertical_windowed_S1", on("S1", lambda r: guarantee.vertical(exact.curve(r, p=P), _windowed(r, P)).select("stream", F.round("largest", 9).alias("largest"), F.round("mean", 9).alias("mean"), F.round("rms", 9).alias("rms"))))
 add("horizontal_windowed_S1", on("S1", lambda r: guarantee.horizontal(exact.curve(r, p=P), _windowed(r, P))))
 add("partition_S10", on("S10", lambda r: apply.partition(exact.curve(r, p=P), 20)))
