@@ -397,31 +397,89 @@ def test_decontamination_catches_other_values(spark, make_docs):
     item = "A train leaves Boston at 30 miles per hour and Alice waits 45 minutes for it at the old station near the river"
     other = "Yesterday we read: a train leaves Denver at 80 miles per hour and Carol waits 15 minutes for it at the old station near the river. And so on."
     mixed = "a train leaves Denver at 80 miles per hour. The weather was fine and nobody waited for anything at the old market near the sea"
+    parts = "We read of an old station near the river and of much else that day, " * 9 + "a train leaves Boston at 30 miles per hour " + "and then for a long while nothing happened at all " * 9 + "and Alice waits 45 minutes for it at the old station"
     benchmark = spark.createDataFrame([(1, item), (2, None), (3, ""), (4, "short one")], "item_id long, text string")
-    docs = make_docs([(1, other), (2, mixed), (3, "nothing of it here at all, only some other words"), (4, None), (5, "it was a short one, they said"), (6, item.upper()), (7, item)])
-    out = {(r["doc_id"], r["item_id"]) for r in rows_of(decontamination.contaminated(docs, benchmark))}
-    assert {(1, 1), (7, 1), (5, 4)} <= out and not {d for d, _ in out} & {2, 3, 4}
-    kept = {r["doc_id"] for r in rows_of(decontamination.decontaminated(docs, benchmark))}
-    assert kept == {1, 2, 3, 4, 5, 6, 7} - {d for d, _ in out}
+    rows = [(1, other), (2, mixed), (3, "nothing of it here at all, only some other words"), (4, None), (5, "it was a short one, they said"), (6, item.upper()), (7, item), (8, item.lower()), (9, item.title()), (9, item.title()), (None, item), (10, "word " * 20_000 + item), (12, parts)]
+    docs = make_docs(rows).withColumn("h", F.lit("clash")).withColumn("text_key", F.lit(1))
+    found = rows_of(decontamination.contaminated(docs, benchmark))
+    out = {(r["doc_id"], r["item_id"]) for r in found}
+    assert out == {(1, 1), (7, 1), (5, 4), (6, 1), (8, 1), (9, 1), (10, 1), (None, 1)}
+    assert sum(r["doc_id"] == 9 for r in found) == 2
+    clean = decontamination.decontaminated(docs, benchmark)
+    assert clean.columns == docs.columns and sorted(r["doc_id"] for r in rows_of(clean)) == [2, 3, 4, 12]
     assert decontamination.contaminated(docs, benchmark.limit(0)).count() == 0
+    assert decontamination.contaminated(docs.limit(0), benchmark).count() == 0
+    assert decontamination.decontaminated(docs, benchmark.limit(0)).count() == len(rows)
+
+
+def brute_items(text, item):
+    """Best (consistent windows, share) over bands, from all pairs of windows compared word by word."""
+    canon, best = decontamination.Canon(), (0, 0.0)
+
+    def listed(source):
+        words, template, slots, named = decontamination.canonical(source, canon)
+        out = [((int(t), bool(s)), bool(n), decontamination._value(w)) for w, t, s, n in zip(words, template, slots, named)]
+        return out
+
+    ours, theirs = listed(item), listed(text)
+    size = min(5, len(ours))
+    groups = {}
+    most = max(sum(not x[0][1] for x in ours[i : i + size]) for i in range(len(ours) - size + 1))
+    for place in range(len(ours) - size + 1):
+        for at in range(len(theirs) - size + 1):
+            a, b = ours[place : place + size], theirs[at : at + size]
+            for names in (False, True):
+                key = lambda x, names=names: "name" if names and x[1] else x[0]
+                slot = lambda x, names=names: x[0][1] or names and x[1]
+                if names and not any(x[1] for x in a) or list(map(key, a)) != list(map(key, b)):
+                    continue
+                values = [x[2] for x in a if slot(x)], [x[2] for x in b if slot(x)]
+                poor = sum(not slot(x) for x in a) < (3 if names else min(3, most))
+                if poor and (names or values[0] != values[1]):
+                    continue
+                for band in decontamination.bands(at, place, len(ours)):
+                    groups.setdefault(band, set()).add((place, size, at, tuple(values[0]), tuple(values[1])))
+    for matches in groups.values():
+        _, agreed, covered = decontamination.agreement(sorted(matches))
+        best = max(best, (covered / len(ours), agreed))
+    return best
+
+
+def test_decontamination_against_brute_force(spark, make_docs):
+    rng = random.Random(8)
+    vocabulary = ["the", "Anna", "Bert", "Carl", "3", "17", "4.5kg", "km", "runs", "to", "old", "mill", "and", "sees", "seven", "dogs", "by", "River."]
+    items = [(i, " ".join(rng.choices(vocabulary, k=rng.randint(3, 14)))) for i in range(12)]
+    docs = []
+    for i in range(30):
+        words = rng.choices(vocabulary, k=10) + rng.choice(items)[1].split() + rng.choices(vocabulary, k=10)
+        swap = {"Anna": "Dora", "3": "9", "17": "8"} if i % 3 == 0 else {}
+        docs.append((i, " ".join(swap.get(w, w) for w in words if rng.random() > 0.03)))
+    got = {(r["doc_id"], r["item_id"]): (round(r["coverage"], 9), r["n_consistent"]) for r in rows_of(decontamination.contaminated(make_docs(docs), spark.createDataFrame(items, "item_id long, text string")))}
+    want = {(d, i): x for d, t in docs for i, text in items if (x := brute_items(t, text))[0] >= 0.8}
+    assert {k: v[0] for k, v in got.items()} == {k: round(v[0], 9) for k, v in want.items()} and len(want) > 20
 
 
 def test_decontamination_checks_slots():
     item = "from 7 to 9 people and then from 7 to 9 dogs and again from 7 to 9 cats"
-    built = decontamination.benchmark_windows([(1, item)], 5)
-    hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
-    same = decontamination.found_items(item.replace("7", "3").replace("9", "4"), built, hashes, decontamination.Canon())[0]
-    other = decontamination.found_items("from 1 to 2 people and then from 3 to 4 dogs and again from 5 to 6 cats", built, hashes, decontamination.Canon())[0]
-    assert same[1] == same[2] and other[2] < other[1]
+    canon = decontamination.Canon()
+    table = {w[0]: w for w in decontamination.item_windows(item, 5, canon)}
+
+    def told(text):
+        words, template, slots, named = decontamination.canonical(text, canon)
+        hashes = next(decontamination.windows(template, slots, named, 5))[0].view(np.int64).tolist()
+        return decontamination.agreement([(table[h][2], 5, i, table[h][4], [decontamination._value(w) for w, s in zip(words[i : i + 5], slots[i : i + 5]) if s]) for i, h in enumerate(hashes) if h in table])
+
+    assert decontamination.agreement([(0, 5, 0, ["anna"], ["carl"]), (6, 5, 6, ["anna"], ["carl"]), (12, 5, 12, ["bert"], ["carl"]), (18, 5, 18, ["3"], ["9"]), (24, 5, 24, ["7"], ["9"])]) == (5, 4, 20)
+    same = told(item.replace("7", "3").replace("9", "4"))
+    other = told("from 1 to 2 people and then from 3 to 4 dogs and again from 5 to 6 cats")
+    assert same[0] == same[1] and other[1] < other[0]
 
 
 @pytest.mark.parametrize("item", ["Find the sum of 3, 5, 8, 13, 21, 34, 55 and 89.", "What is the mean of the numbers 4, 8, 15, 16, 23, 42 and 108?"])
-def test_decontamination_catches_items_dense_in_numbers(item):
-    built = decontamination.benchmark_windows([(1, item)], 5)
-    hashes = {k: np.array(sorted(v), np.uint64) for k, v in built["tables"].items()}
-    covered = lambda text: max((x[3] / built["sizes"][0] for x in decontamination.found_items(text, built, hashes, decontamination.Canon())), default=0)
-    assert covered(f"We were asked: {item} And so on.") >= decontamination.COVERAGE
-    assert covered(re.sub(r"[0-9]+", lambda m: str(int(m[0]) + 1), item)) < decontamination.COVERAGE
+def test_decontamination_catches_items_dense_in_numbers(spark, make_docs, item):
+    docs = make_docs([(1, f"We were asked: {item} And so on."), (2, re.sub(r"[0-9]+", lambda m: str(int(m[0]) + 1), item))])
+    found = {r["doc_id"] for r in rows_of(decontamination.contaminated(docs, spark.createDataFrame([(1, item)], "item_id long, text string")))}
+    assert found == {1}
 
 
 def test_decontamination_equals_exact_search(spark, sf):

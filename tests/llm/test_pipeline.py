@@ -5,7 +5,7 @@ import random
 import pytest
 
 import corpus_pipeline
-from hitcurve.llm import bpe, decontamination, secrets
+from hitcurve.llm import bpe, secrets
 
 from .test_operators import brute_fingerprint, brute_rules, components
 
@@ -73,15 +73,6 @@ def test_stages_on_empty_documents(spark, corpus):
     assert docs.count() == 0
 
 
-def test_a_benchmark_in_blocks_gives_the_same(spark, corpus, monkeypatch):
-    path, _, _ = corpus
-    docs, items = spark.read.parquet(f"{path}/documents.parquet"), spark.read.parquet(f"{path}/benchmark.parquet")
-    many = items.union(items.selectExpr("item_id + 1", "concat(text, ' zz')"))
-    whole = sorted(map(tuple, decontamination.contaminated(docs, many).collect()))
-    monkeypatch.setattr(decontamination, "BLOCK_WINDOWS", 10)
-    assert sorted(map(tuple, decontamination.contaminated(docs, many).collect())) == whole
-
-
 def test_edited_copies_go(spark, make_docs, words):
     rng = random.Random(17)
     rows = []
