@@ -1,5 +1,6 @@
 """The ten operators against brute force, round trips and held-out accuracy."""
 
+import base64
 import hashlib
 import random
 import re
@@ -249,23 +250,58 @@ def test_substring_dedup_edges(make_docs, edge_rows):
 
 # ------------------------------------------------------------------ 4
 
-def test_warc_round_trip_with_magic_in_payloads(spark, tmp_path):
+def magic_pages():
     magic = "WARC/1.1\r\nWARC-Type: response\r\nContent-Length: 3\r\n\r\nabc\r\n\r\n"
-    pages = [(1, "http://a/1", "<p>x</p>"), (2, "http://a/2\r\nX: y", magic), (3, None, magic + "é"), (4, "u", None), (5, "u", ""), (6, "u", "<p>x</p>"), (7, "u", "<p>x</p>"), (7, "u", "<p>x</p>"), (None, "u", "<p>x</p>")]
-    df = spark.createDataFrame(pages, "page_id long, url string, html string").repartition(2)
-    for kind in ("gzip", "none"):
-        path = str(tmp_path / kind)
-        warc.write(df, path, compression=kind)
+    far = "WARC/1.0\r\nContent-Length: 99999999999\r\n\r\nx"
+    ends = [(100 + i, "u", f"{i}" + e) for i, e in enumerate(("\r", "\r\n", "\r\n\r", "\r\n\r\n", "\n\r\n", "\r\n\r\n\r\n"))]
+    pages = [(1, "http://a/1", "<p>x</p>"), (2, "http://a/2\r\nX: y", magic), (3, None, magic + "é"), (4, "u", None), (5, "u", ""), (6, "u", "<p>x</p>"), (7, "u", "<p>x</p>"), (7, "u", "<p>x</p>"), (None, "u", "<p>x</p>"), (8, "u", far + magic * 3)]
+    return pages + ends + [(200 + i, "u", f"{i} " + "line\r\n\r\n" * (i * 7 % 40) + (magic if i % 5 == 0 else "é")) for i in range(60)]
+
+
+@pytest.mark.parametrize("kind,split", [("gzip", None), ("none", None), ("none", 700), ("none", 5000)])
+def test_warc_round_trip_with_magic_in_payloads(spark, tmp_path, kind, split):
+    pages = magic_pages()
+    df = spark.createDataFrame([(*p, "clash") for p in pages], "page_id long, url string, html string, total string").repartition(2)
+    path = str(tmp_path / "archives")
+    warc.write(df, path, compression=kind)
+    before = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    if split:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", str(split))
+        spark.conf.set("spark.sql.files.openCostInBytes", "0")
+    try:
         out = rows_of(warc.read(spark, path, payloads=True))
-        assert len(out) == len(pages)
-        by = {}
-        for r in out:
-            by.setdefault(r["page_id"], []).append(r)
-        assert [r["record_type"] for r in by[7]] == ["response"] * 2
-        assert by[1][0]["refers_to"] == by[6][0]["refers_to"] == by[None][0]["refers_to"] == 7
-        assert by[4][0]["refers_to"] == 5 and by[5][0]["payload_bytes"] == 0
-        assert bytes(by[3][0]["payload"]).decode() == magic + "é"
-        assert by[1][0]["payload_bytes"] == 8 and len(by[1][0]["payload_digest"]) == 32
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", before)
+        spark.conf.unset("spark.sql.files.openCostInBytes")
+    assert len(out) == len(pages)
+    by = {}
+    for r in out:
+        by.setdefault(r["page_id"], []).append(r)
+    assert [r["record_type"] for r in by[7]] == ["response"] * 2
+    assert by[1][0]["refers_to"] == by[6][0]["refers_to"] == by[None][0]["refers_to"] == 7
+    assert by[4][0]["refers_to"] == 5 and by[5][0]["payload_bytes"] == 0 and by[2][0]["url"] == "http://a/2%0D%0AX: y"
+    for page_id, _, text in pages:
+        data = (text or "").encode()
+        for r in by[page_id]:
+            assert r["payload_bytes"] == len(data) and r["payload_digest"] == base64.b32encode(hashlib.sha1(data).digest()).decode()
+            assert r["record_type"] == "revisit" or bytes(r["payload"]) == data
+
+
+def test_warc_records_have_dates_and_ids_of_their_own(spark):
+    lines = [r["value"] for r in warc.records(spark.createDataFrame([(7, "u", "a"), (7, "u", "a"), (1, "u", "a")], "page_id long, url string, html string"), date="2020-01-02T03:04:05Z").collect()]
+    ids = {re.search(r"WARC-Record-ID: (\S+)", x)[1] for x in lines}
+    assert len(ids) == 3 and all("\r\nWARC-Date: 2020-01-02T03:04:05Z\r\n" in x for x in lines)
+    assert re.search(r"WARC-Refers-To: (\S+)", next(x for x in lines if "revisit" in x))[1] in ids
+
+
+def test_warc_empty_table_and_large_archive(spark, tmp_path):
+    empty = spark.createDataFrame([], "page_id long, url string, html string")
+    warc.write(empty, str(tmp_path / "none"))
+    assert warc.read(spark, str(tmp_path / "none")).count() == 0
+    many = spark.range(3000).selectExpr("id AS page_id", "'u' AS url", "repeat(cast(id % 2900 AS string), 2000) AS html").coalesce(1)
+    warc.write(many, str(tmp_path / "many"))
+    out = warc.read(spark, str(tmp_path / "many"))
+    assert out.count() == 3000 and out.where("record_type = 'revisit'").count() == 100
 
 
 def test_pointer_jumping_reaches_the_chain_only():
@@ -276,9 +312,11 @@ def test_pointer_jumping_reaches_the_chain_only():
     assert warc.reachable(np.arange(1, n + 1)).all()
 
 
-def test_warc_rejects_broken_archives():
-    with pytest.raises(ValueError):
-        warc.chained(b"garbage WARC/1.1\r\n\r\n")
+@pytest.mark.parametrize("data,why", [(b"garbage WARC/1.1\r\nContent-Length: 0\r\n\r\n\r\n\r\n", "start"), (b"WARC/1.1\r\nContent-Length: 9\r\n\r\nab\r\n\r\n", "ends at"), (b"WARC/1.1\r\nWARC-Payload-Digest: sha1:AAAA\r\nContent-Length: 6\r\n\r\nh\r\n\r\nb\r\n\r\n", "damaged")])
+def test_warc_rejects_broken_archives(spark, tmp_path, data, why):
+    (tmp_path / "x.warc").write_bytes(data)
+    with pytest.raises(Exception, match=why):
+        warc.read(spark, str(tmp_path)).collect()
 
 
 # ------------------------------------------------------------------ 5
