@@ -335,40 +335,209 @@ def test_context_mixing_base_and_counts(make_docs, words):
         assert out[i]["score"] < 0
 
 
-def test_context_mixing_predicts_held_out_text(spark, sf):
-    out = context_mixing.query(spark, sf).where("held_out AND bits_per_byte IS NOT NULL")
-    mean = out.agg(F.sum("score"), F.sum("base_score")).first()
-    bits = out.agg(F.avg("bits_per_byte")).first()[0]
-    assert bits < 5 and mean[0] < 0
-
-
-def test_spelling_is_a_distribution():
-    model = context_mixing.Model(np.random.default_rng(1).integers(0, 9, (context_mixing.SLOTS, 2)).astype(np.float32), context_mixing.start_weights(), np.full((context_mixing.GATES, context_mixing.LEVELS), 0.5))
-    # all one-byte beginnings: the first byte's probabilities add up to 1
-    spelt = context_mixing.Spelling([bytes([b]) for b in range(256) if b != 32])
-    assert spelt.slots.shape[0] == len(context_mixing.ORDERS)
-    words = [bytes([b]) for b in range(1, 256) if b != 32]
-    assert 0 < (10.0 ** model.log10(words)).sum() <= 1 + 1e-9
-    a, b = model.log10([b"abc", b"abd"]), model.log10([b"abd", b"abc"])
-    assert a[0] == pytest.approx(b[1]) and a[1] == pytest.approx(b[0])
+def test_context_mixing_predicts_held_out_text(spark):
+    out = context_mixing.query(spark, "/root/testdata/sf0.01")
+    told = {r["held_out"]: r for r in out.groupBy("held_out").agg(F.sum("score").alias("score"), F.sum("base_score").alias("base"), F.avg("bits_per_byte").alias("bits")).collect()}
+    assert told[True]["score"] > told[True]["base"]  # which charges nothing for the letters of new words
+    assert told[True]["bits"] < 2.6
+
+
+def brute_scores(rows):
+    """Scores by loops over words and bits, one at a time, in plain Python numbers."""
+    c, log = context_mixing, np.log
+    train = [(i, c.tokens((t or "").encode())) for i, t in rows if not c.held_out(i)]
+    counts = Counter(w for _, ws in train for w in ws)
+    top = sorted((w for w in counts if counts[w] >= c.HEAD_LEAST), key=lambda w: (-counts[w], w))[: c.HEAD]
+    head = c.Head(top, [counts[w] for w in top], sum(counts.values()))
+    number = {w: i + 1 for i, w in enumerate(top)}
+    model, letters = c.word_predictors(head), c.spelling_predictors()
+
+    def bits_of(predictors, contexts, symbols):
+        """Of each symbol: (slots by context, bit) of each of its bits."""
+        for j, x in enumerate(symbols):
+            slots, turns, _ = predictors.slots([k[j : j + 1] for k in contexts], symbols[j : j + 1])
+            yield [([int(s[b]) for s in slots], int(turns[b])) for b in range(len(turns))]
+
+    def word_bits(ws):
+        ids = np.array([number.get(w, 0) for w in ws], np.int32)
+        found, n = np.unique(ids[ids > 0], return_counts=True)
+        k = c.class_of(ids)
+        assert not len(found) or k == int(c.scrambled(np.array([found[n == n.max()].min()], np.uint32))[0]) % c.CLASSES
+        return k, list(bits_of(model, c.word_contexts(ids, np.arange(len(ids)), np.full(len(ids), k)), ids))
+
+    def letter_bits(w):
+        x = np.frombuffer(w + b" ", np.uint8)
+        return [b for s in bits_of(letters, c.letter_contexts(x, np.arange(len(x))), x) for b in s]
+
+    def learned(streams, gate):
+        seen = {}
+        for bits in streams:
+            for slots, turn in bits:
+                for place in enumerate(slots):
+                    seen.setdefault(place, [0, 0])[turn] += 1
+        state = lambda z, o: int(c.state_of(np.array([z]), np.array([o]))[0])
+        known = {k: state(*v) for k, v in seen.items()}
+
+        def inputs(slots, weights, turn=None):
+            states = [known.get(p, 0) for p in enumerate(slots)]
+            if turn is not None:
+                states = [int(c.LESS[turn, x]) for x in states]
+            a, b, d = (int(c.EVIDENCE_OF[states[i]]) for i in gate)
+            return [int(c.X_OF[x]) for x in states], a * 16 + b * 4 + d
+
+        start = [[0.3] * 6 + [0.0] for _ in range(64)]
+        mixed = lambda xs, w: np.float32(sum((np.float32(w[k]) * np.float32(xs[k]) for k in range(6)), np.float32(w[6]) * np.float32(c.SCALE)))
+        first, second = np.zeros((64, 7)), np.zeros((64, 7, 7))
+        for bits in streams:
+            for slots, turn in bits:
+                xs, g = inputs(slots, start, turn)
+                level = int(c.level_of(np.array([mixed(xs, start[g])]))[0])
+                v = np.array([*xs, c.SCALE]) / c.SCALE
+                first[g] += v * int(c.ERROR_OF[turn, level]) / 1024
+                second[g] += np.outer(v, v) * c.SPREAD_OF[level] / 256
+        weights = [np.array(start[g]) + np.linalg.solve(second[g] + 2 * np.eye(7), first[g]) for g in range(64)]
+        return (lambda slots: inputs(slots, weights)), weights
+
+    coded = {j: word_bits(c.tokens((t or "").encode())) for j, (i, t) in enumerate(rows)}
+    training = [j for j, (i, _) in enumerate(rows) if not c.held_out(i)]
+    given, weights = learned([[b for w in coded[j][1] for b in w] for j in training], (4, 3, 2))
+    below = [w for w in counts if w not in number]
+    given_letter, letter_weights = learned([letter_bits(w) for w in below], (5, 3, 2))
+    per_class = Counter(coded[j][0] for j in training)
+    tail, once = max(head.tail, 1), sum(counts[w] == 1 for w in counts)
+    new = min(max(once / tail, 1e-6), 0.999) if training else 1.0
+
+    def cost(level, turn):
+        return int(c.COST_OF[turn, level])
 
+    out = []
+    for j, (i, t) in enumerate(rows):
+        k, words = coded[j]
+        total, added, seen, size, at = int(c.class_costs(per_class)[k]), [np.float32(0)] * 6, 0, c.FIRST_BLOCK, 0
+        blocks = []
+        while at < len(words):
+            blocks.append([b for w in words[at : at + size] for b in w])
+            at, size = at + size, min(c.MOST_BLOCK, 2 * size)
+        for block in blocks:
+            sums = [0] * 6
+            for slots, turn in block:
+                xs, g = given(slots)
+                m = np.float32(weights[g][6]) * np.float32(c.SCALE)
+                for q in range(6):
+                    m = np.float32(m + np.float32(weights[g][q]) * np.float32(xs[q]))
+                for q in range(6):
+                    m = np.float32(m + added[q] * np.float32(xs[q]))
+                level = int(c.level_of(np.array([m], np.float32))[0])
+                total += cost(level, turn)
+                sums = [s + int(c.ERROR_OF[turn, level]) * x for s, x in zip(sums, xs)]
+            seen += len(block)
+            added = [np.float32(a + np.float32(s / (1024 * c.SCALE * (c.STEADY + seen)))) for a, s in zip(added, sums)]
+        for w in c.tokens((t or "").encode()):
+            if w not in number and counts[w]:
+                total += round(-np.log2(counts[w] / tail * max(1 - new, 1e-9)) * c.COST)
+            elif w not in number:
+                for slots, turn in letter_bits(w):
+                    xs, g = given_letter(slots)
+                    m = np.float32(letter_weights[g][6]) * np.float32(c.SCALE)
+                    for q in range(6):
+                        m = np.float32(m + np.float32(letter_weights[g][q]) * np.float32(xs[q]))
+                    total += cost(int(c.level_of(np.array([m], np.float32))[0]), turn)
+                total += round(-np.log2(new) * c.COST)
+        out.append((i, -total / c.COST * np.log10(2)))
+    return out
+
+
+def test_context_mixing_against_brute_force(make_docs, words):
+    rng = random.Random(4)
+    rows = [(i, " ".join(rng.choices(words[:30], k=rng.randint(1, 60)) + rng.choices(words[30:], k=2))) for i in range(45)] + [(50, None), (51, "new words here only"), (51, "new words here only"), (None, "x" * 40)]
+    got = sorted((-1 if r["doc_id"] is None else r["doc_id"], round(r["score"], 6)) for r in rows_of(context_mixing.scores(make_docs(rows))))
+    want = sorted((-1 if i is None else i, round(x, 6)) for i, x in brute_scores(rows))
+    assert [g[0] for g in got] == [w[0] for w in want]
+    assert [g[1] for g in got] == pytest.approx([w[1] for w in want], rel=2e-3)
 
-def test_every_length_of_context_has_its_predictor():
-    # one letter differs, further and further before the last: each longer context tells the words apart
-    def agree(a, b):
-        x, y = (context_mixing.Spelling([w]).slots[:, 8 * 7 : 8 * 8] for w in (a, b))
-        return [bool((p == q).all()) for p, q in zip(x, y, strict=True)]
 
-    assert agree(b"zbcdefgh", b"ybcdefgh") == [True] * 5 + [False]
-    assert agree(b"abzdefgh", b"abydefgh") == [True] * 4 + [False] * 2
-    assert agree(b"abczefgh", b"abcyefgh") == [True] * 3 + [False] * 3
-    assert agree(b"abcdefzh", b"abcdefyh") == [False] * 6
+def test_context_mixing_is_the_same_for_any_partitioning(make_docs, words):
+    rng = random.Random(6)
+    docs = make_docs([(i, " ".join(rng.choices(words, k=rng.randint(0, 900)))) for i in range(60)])
+    found = [sorted((r["doc_id"], r["score"], r["base_score"]) for r in rows_of(context_mixing.scores(docs.repartition(n)))) for n in (1, 4, 32)]
+    assert [x[:2] for x in found[0]] == [x[:2] for x in found[1]] == [x[:2] for x in found[2]]
+    assert [x[2] for x in found[0]] == pytest.approx([x[2] for x in found[2]])
+
+
+def test_codes_are_distributions():
+    rng = np.random.default_rng(1)
+    head = context_mixing.Head([bytes([65 + i]) for i in range(20)], rng.integers(1, 99, 20).tolist(), 2000)
+    model = context_mixing.word_predictors(head)
+    model.tables = [rng.integers(0, 256, len(t)).astype(np.uint8) for t in model.tables]
+    symbols = np.arange(21)
+    same = [np.full(21, v, np.uint32) for v in (0, 3, 99, 12345, 7, 8)]
+    assert (2.0 ** (-model.costs(same, symbols) / context_mixing.COST)).sum() == pytest.approx(1, abs=1e-3)
+    letters = context_mixing.spelling_predictors()
+    letters.tables = [rng.integers(0, 256, len(t)).astype(np.uint8) for t in letters.tables]
+    same = [np.full(256, v, np.uint32) for v in range(6)]
+    assert (2.0 ** (-letters.costs(same, np.arange(256)) / context_mixing.COST)).sum() == pytest.approx(1, abs=1e-3)
+
+
+def test_each_word_back_changes_its_contexts():
+    def changed(at, contexts):
+        a, b = np.arange(1, 8, dtype=np.int32), np.arange(1, 8, dtype=np.int32)
+        b[at] = 99
+        x, y = (context_mixing.word_contexts(v, np.arange(7), np.zeros(7)) for v in (a, b))
+        return [bool(p[6] != q[6]) for p, q in zip(x, y)] == contexts
+
+    assert changed(5, [False, False, True, True, True, False])
+    assert changed(4, [False, False, False, True, True, True])
+    assert changed(3, [False, False, False, False, True, False])
+    assert changed(2, [False] * 6) and changed(6, [False] * 6)
+
+
+def test_refinement_and_every_predictor_help(spark):
+    c, path = context_mixing, "/root/testdata/sf0.01/documents.parquet"
+    rows = [(r["doc_id"], c.tokens((r["text"] or "").encode())) for r in spark.read.parquet(path).select("doc_id", "text").collect()]
+    counts = Counter(w for i, ws in rows if not c.held_out(i) for w in ws)
+    top = sorted((w for w in counts if counts[w] >= 4), key=lambda w: (-counts[w], w))
+    head = c.Head(top, [counts[w] for w in top], sum(counts.values()))
+    texts = [(c.held_out(i), np.array([head.places.get(w, 0) for w in ws], np.int32)) for i, ws in rows]
+    train, held = ([x for out, x in texts if out == want] for want in (False, True))
+
+    def arrays(some):
+        return np.concatenate(some), np.array([len(x) for x in some]), np.array([c.class_of(x) for x in some])
+
+    def cost(without=None, refine=True):
+        model = c.word_predictors(head)
+        ids, lengths, classes = arrays(train)
+        contexts = c.word_contexts(ids, c.places_in(lengths), np.repeat(classes, lengths))
+        counted = c.Counts(model)
+        counted.add(contexts, ids)
+        model.tables = [c.state_of(t[0::2], t[1::2]) for t in counted.tables]
+        if without is not None:
+            model.tables[without][:] = 0
+        sums = c._sums(model)
+        model.steps(contexts, ids, sums)
+        model.set_weights(model.learned(sums))
+        return c.text_costs(*arrays(held), model, refine).sum()
+
+    whole = cost()
+    assert whole < cost(refine=False)
+    assert sum(whole < cost(without=k) for k in range(6)) >= 5
+
+
+def test_context_mixing_takes_megabyte_words(make_docs):
+    out = {r["doc_id"]: r for r in rows_of(context_mixing.scores(make_docs([(i, "some plain words") for i in range(5)] + [(9, "q" * 3_000_000), (10, "ab" * 700_000 + " tail")])))}
+    assert all(r["score"] < 0 for r in out.values()) and out[9]["n_tokens"] == 2
+    model = context_mixing.spelling_predictors()
+    model.tables = [np.random.default_rng(2).integers(0, 256, len(t)).astype(np.uint8) for t in model.tables]
+    word = bytes(np.random.default_rng(3).integers(97, 123, 50_000).astype(np.uint8))
+    whole = context_mixing.letter_contexts(np.frombuffer(word + b" ", np.uint8), np.arange(len(word) + 1))
+    assert context_mixing.spelling_cost([word, b"x"], model)[0] == model.costs(whole, np.frombuffer(word + b" ", np.uint8)).sum()
 
 
 def test_context_mixing_edges(make_docs, edge_rows):
-    out = context_mixing.scores(make_docs(edge_rows))
+    out = context_mixing.scores(make_docs(edge_rows).withColumn("h", F.lit("clash")).withColumn("c", F.lit(1)))
     assert out.count() == len(edge_rows)
     assert context_mixing.scores(make_docs(edge_rows).limit(0)).count() == 0
+    only_held = [(i, "words of a held out text") for i in range(60) if context_mixing.held_out(i)]
+    assert context_mixing.scores(make_docs(only_held)).where("score < 0").count() == len(only_held)
 
 
 # ------------------------------------------------------------------ 6
