@@ -12,6 +12,16 @@ Copies collapse before the search: only distinct fingerprints are replicated. Nu
 and wordless texts have fingerprint zero and link like any other. Repeated rows
 give repeated results, an empty table gives none, extra columns are ignored, and a
 null doc_id never becomes a component's name unless nothing else is in it.
+
+Two bits of 64 are too few for copies that were edited: sets of shingles with a Jaccard
+similarity of 0.8 differ in about 15 of 100 bits. `one_of_each` therefore takes wide
+fingerprints of PARTS parts of 31 bits over the set of five-word shingles, and
+replicates each part to every anchor within two bits, which is the covering radius
+and half of a threshold of two bits: parts that differ in at most two bits share an
+anchor, for the word between them has one within one bit. A text meets the least and
+the greatest text of each of its anchors, so large groups cost two pairs a text and
+anchor; what meets is compared on all bits, and then exactly on the sets. Its docstring
+states what this finds.
 """
 
 from __future__ import annotations
@@ -21,11 +31,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import added_columns, documents, row_pass
+from hitcurve.llm.common import documents, mix, row_pass, window_hashes
 from hitcurve.llm.components import component_labels
+from hitcurve.llm.substring_dedup import WordHashes, word_hashes
 from hitcurve.storage import materialise
 
 SEED = 42
+SIZE, SIMILARITY, PARTS = 5, 0.8, 16
+FAR = 115  # bits of 16 x 31; at 0.8 the mean is 75 and the deviation 8
 
 
 def fingerprint(data: bytes | None, size: int = 3) -> int:
@@ -113,18 +126,84 @@ def near_duplicates(docs: DataFrame, size: int = 3, threshold: int = 2) -> DataF
     return stored.join(roots.join(least, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
-def one_of_each(docs: DataFrame, size: int = 3, threshold: int = 2) -> DataFrame:
-    """The rows of docs, all columns, with the smallest doc_id of their component; of repeated rows one."""
-    last = F.lit((1 << 63) - 1)
-    keys = docs.withColumns({"__doc": F.coalesce("doc_id", last), "__th": F.xxhash64("text")})
-    marked = added_columns(keys.select("__doc", "__th", "text"), ["text"], "fp long", lambda g: {"fp": np.array([fingerprint(x, size) for x in g["text"]], np.uint64).view(np.int64)}, binary=("text",))
-    stored = materialise(marked.select("__doc", "__th", "fp"), "fingerprints")
-    roots = components_of(stored, threshold)
-    first = stored.groupBy("fp").agg(F.min(F.struct("__doc", "__th")).alias("first")).join(roots, "fp").groupBy("root").agg(F.min("first").alias("first"))
-    kept = keys.join(first.select("first.*"), ["__doc", "__th"])
+def shingles(data: bytes | None, known: WordHashes, size: int = SIZE) -> np.ndarray:
+    """The set of hashes of a text's shingles, sorted."""
+    h = word_hashes((data or b"").lower().split(), known)
+    return np.unique(window_hashes(h, min(size, len(h)), 0x9E3779B97F4A7C15)) if len(h) else h
+
+
+def wide_fingerprint(found: np.ndarray, parts: int = PARTS) -> list[int]:
+    """Majority bits of a set of hashes, in parts of 31."""
+    out = []
+    for j in range(0, parts, 2):
+        h = mix(found * np.uint64(2 * j + 3) + np.uint64(0x9E3779B97F4A7C15))
+        bits = np.zeros(64, np.int64)
+        for at in range(0, len(h), 8192):
+            part = h[at : at + 8192]
+            bits += np.unpackbits(part.view(np.uint8).reshape(len(part), 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        word = int(np.packbits(2 * bits > len(h), bitorder="little").view(np.uint64)[0])
+        out += [word & 0x7FFFFFFF, word >> 32 & 0x7FFFFFFF]
+    return out[:parts]
+
+
+def spread_anchors(parts: DataFrame) -> DataFrame:
+    """(key, th) of each anchor within two bits of a part, of rows (th, parts)."""
+    flip = lambda place: 1 << place - 1 if place else 0
+    ways = [(s, flip(a) ^ flip(a ^ s)) for s in range(32) for a in range(32) if a < a ^ s or s == a == 0]
+    flips = F.broadcast(parts.sparkSession.createDataFrame(ways, "s int, mask long"))
+    each = parts.select("th", F.posexplode("parts").alias("part", "low")).withColumn("s", F.expr(_syndrome("low")).cast("int"))
+    return each.join(flips, "s").selectExpr("shiftleft(cast(part AS bigint), 32) | (low ^ mask) AS key", "th")
+
+
+def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+    """Pairs (u, v) of distinct texts (th, n, parts) that meet at an anchor and are as similar as that; texts (th, text) hold their words."""
+    hubs = spread_anchors(stored).groupBy("key").agg(F.min("th").alias("low"), F.max("th").alias("high")).where("low < high")
+    hubs = materialise(hubs, "anchor-hubs")
+    met = spread_anchors(stored).join(hubs, "key").selectExpr("th", "inline(array(named_struct('other', low), named_struct('other', high)))").where("th != other")
+    pairs = met.selectExpr("least(th, other) AS u", "greatest(th, other) AS v").distinct()
+    side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("parts").alias(f"parts_{name}"))
+    near = pairs.join(side("u"), "u").join(side("v"), "v").where((F.col("n_u") >= similarity * F.col("n_v")) & (F.col("n_v") >= similarity * F.col("n_u")))
+    apart = F.aggregate(F.zip_with("parts_u", "parts_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
+    close = materialise(near.where(apart <= FAR).select("u", "v"), "close-pairs")
+    known = WordHashes()
+    wanted = close.selectExpr("inline(array(named_struct('th', u), named_struct('th', v)))").distinct()
+    rows = lambda given: {"th": given["th"], "found": [shingles(x, known).view(np.int64) for x in given["text"]]}
+    sets = materialise(row_pass(texts.join(wanted, "th").dropDuplicates(["th"]), ["th", "text"], "th long, found array<long>", rows, binary=("text",)), "shingle-sets")
+    of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
+    common = F.size(F.array_intersect("set_u", "set_v"))
+    return close.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common)).select("u", "v")
+
+
+def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """The rows of docs, all columns, with the smallest doc_id of their near-duplicates; of repeated rows one.
+
+    Near-duplicates are equal texts and components of texts whose sets of five-word
+    shingles (A-Z lower-cased; a text below five words is one) have that Jaccard
+    similarity. Nothing else is linked. Of pairs of similarity 0.8 about 9 in 10 meet in
+    some part, of 0.85 all but 2 in 100, of 0.9 all but 1 in 1000; equal texts always.
+    Null and wordless texts are no copies of anything and stay; a null doc_id counts as
+    the largest; empty tables give no rows; extra columns, of any names, are kept.
+    """
+    clear = lambda name: next(f"{name}{i or ''}" for i in range(len(docs.columns) + 1) if f"{name}{i or ''}" not in docs.columns)
+    doc, th, row = clear("doc_key"), clear("text_key"), clear("row_in_key")
+    keys = docs.withColumns({doc: F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)), th: F.xxhash64("text")})
+    known = WordHashes()
+
+    def signed(given: dict) -> dict:
+        found = [shingles(x, known) for x in given["text"]]
+        return {"doc": given["doc"], "th": given["th"], "n": [len(x) for x in found], "parts": [wide_fingerprint(x) if len(x) else None for x in found]}
+
+    plain = keys.select(F.col(doc).alias("doc"), F.col(th).alias("th"), "text")
+    stored = materialise(row_pass(plain, ["doc", "th", "text"], "doc long, th long, n int, parts array<long>", signed, binary=("text",)), "wide-fingerprints")
+    distinct = materialise(stored.where("n > 0").groupBy("th").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("parts").alias("parts")), "distinct-texts")
+    pairs = materialise(similar_pairs(distinct.select("th", "n", "parts"), plain.select("th", "text"), similarity), "similar-pairs")
+    roots = component_labels(pairs)
+    least = distinct.join(roots, F.col("th") == F.col("node"), "left").groupBy(F.coalesce("root", "th").alias("root")).agg(F.min(F.struct("doc", "th")).alias("first")).select("first.*")
+    empty = stored.where("n = 0").select("doc", "th").distinct()
+    kept = keys.join(least.unionByName(empty).withColumnsRenamed({"doc": doc, "th": th}), [doc, th])
     # the join has dealt and sorted the rows by these keys already
-    ranked = kept.withColumn("__row", F.row_number().over(Window.partitionBy("__doc", "__th").orderBy(F.lit(0))))
-    return ranked.where("__row = 1").select(*[F.col(f"`{c}`") for c in docs.columns])
+    ranked = kept.withColumn(row, F.row_number().over(Window.partitionBy(doc, th).orderBy(F.lit(0))))
+    return ranked.where(F.col(row) == 1).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def query(spark, sf_dir: str) -> DataFrame:

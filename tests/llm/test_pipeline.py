@@ -7,7 +7,11 @@ import pytest
 import corpus_pipeline
 from hitcurve.llm import bpe, secrets
 
-from .test_operators import brute_fingerprint, brute_rules, components
+from .test_operators import brute_rules, components
+
+
+def backwards(text):
+    return " ".join(text.split()[::-1])
 
 
 @pytest.fixture(scope="module")
@@ -15,13 +19,24 @@ def corpus(spark, make_docs, words, tmp_path_factory):
     rng = random.Random(21)
     texts = [" ".join(rng.choices(words, k=rng.randint(15, 80))) for _ in range(30)]
     item = " ".join(rng.choices(words, k=25))
-    rows = list(enumerate(texts)) + [(40, texts[3]), (41, texts[4]), (40, texts[3]), (50, "few"), (51, None), (52, "a b c d e " * 9), (60, texts[7] + " " + item), (61, texts[8] + ' token = "abcdef0123456789abcd"')]
+    rows = list(enumerate(texts)) + [(40, texts[3]), (41, texts[4]), (40, texts[3]), (50, "few"), (51, None), (52, "a b c d e " * 9), (60, backwards(texts[7]) + " " + item), (61, backwards(texts[8]) + ' token = "abcdef0123456789abcd"')]
     path = str(tmp_path_factory.mktemp("sf"))
     make_docs(rows).write.parquet(f"{path}/documents.parquet")
     spark.createDataFrame([(1, item)], "item_id long, text string").write.parquet(f"{path}/benchmark.parquet")
     return path, rows, item
 
 
+def first_of_similar(rows):
+    """Smallest doc_id of each component of texts with five-word similarity of 0.8 or more, of those that have words."""
+    grams = {}
+    for i, t in rows:
+        w = (t or "").lower().split()
+        if i is not None and w:
+            grams[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))}
+    alike = [(a, b) for a in grams for b in grams if a < b and 5 * len(grams[a] & grams[b]) >= 4 * len(grams[a] | grams[b])]
+    return set(components(alike, list(grams)).values())
+
+
 def test_stages_against_brute_force(spark, corpus):
     path, rows, item = corpus
     docs = spark.read.parquet(f"{path}/documents.parquet")
@@ -34,16 +49,12 @@ def test_stages_against_brute_force(spark, corpus):
     assert sorted((r["doc_id"], r["text"]) for r in kept.collect()) == sorted(fine)
 
     single = stage["simhash"](spark, kept, path)
-    values = {brute_fingerprint(t) for _, t in fine}
-    root = components([(a, b) for a in values for b in values if a < b and (a ^ b).bit_count() <= 2], values)
-    least = {}
-    for i, t in fine:
-        least[root[brute_fingerprint(t)]] = min(least.get(root[brute_fingerprint(t)], 1 << 60), i)
-    assert sorted(r["doc_id"] for r in single.collect()) == sorted(least.values())
+    least = first_of_similar(fine)
+    assert sorted(r["doc_id"] for r in single.collect()) == sorted(least)
     assert single.columns == columns
 
     clean = stage["decontamination"](spark, single, path)
-    assert sorted(r["doc_id"] for r in clean.collect()) == sorted(set(least.values()) - {60})
+    assert sorted(r["doc_id"] for r in clean.collect()) == sorted(least - {60})
 
     masked = stage["secrets"](spark, clean, path)
     found = {r["doc_id"]: r for r in masked.collect()}
@@ -85,14 +96,9 @@ def test_edited_copies_go(spark, make_docs, words):
                 v[at] = f"other{j}"
             rows.append((100 * j + i, " ".join(v)))
     rows += [(5000, rows[7][1]), (5001, None), (5002, ""), (5003, ""), (5004, "one two"), (5005, "One two"), (None, rows[3][1])]
-    grams = {}
-    for i, t in rows:
-        w = (t or "").lower().split()
-        grams[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
-    alike = [(a, b) for a in grams for b in grams if a is not None and b is not None and a < b and grams[a] and 5 * len(grams[a] & grams[b]) >= 4 * len(grams[a] | grams[b])]
-    want = set(components(alike, [i for i in grams if i is not None]).values())
-    stage = dict(corpus_pipeline.STAGES)["near_copies"]
-    docs = make_docs(rows)
+    want = first_of_similar(rows) | {5001, 5002, 5003}
+    stage = dict(corpus_pipeline.STAGES)["simhash"]
+    docs = make_docs(rows).selectExpr("*", "1 AS text_key", "2 AS doc_key", "3 AS row_in_key", "4 AS th")
     found = stage(spark, docs, "")
     assert found.columns == docs.columns
     assert sorted(r["doc_id"] for r in found.collect()) == sorted(want)
