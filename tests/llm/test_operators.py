@@ -350,7 +350,8 @@ def brute_scores(rows):
     top = sorted((w for w in counts if counts[w] >= c.HEAD_LEAST), key=lambda w: (-counts[w], w))[: c.HEAD]
     head = c.Head(top, [counts[w] for w in top], sum(counts.values()))
     number = {w: i + 1 for i, w in enumerate(top)}
-    model, letters = c.word_predictors(head), c.spelling_predictors()
+    below = [w for w in counts if w not in number]
+    model, letters = c.word_predictors(head), c.spelling_predictors(np.bincount(np.frombuffer(b" ".join([*below, b""]), np.uint8), minlength=256))
 
     def bits_of(predictors, contexts, symbols):
         """Of each symbol: (slots by context, bit) of each of its bits."""
@@ -363,16 +364,17 @@ def brute_scores(rows):
         found, n = np.unique(ids[ids > 0], return_counts=True)
         k = c.class_of(ids)
         assert not len(found) or k == int(c.scrambled(np.array([found[n == n.max()].min()], np.uint32))[0]) % c.CLASSES
-        return k, list(bits_of(model, c.word_contexts(ids, np.arange(len(ids)), np.full(len(ids), k)), ids))
+        return k, list(bits_of(model, c.word_contexts(ids, np.arange(len(ids)), np.full(len(ids), k)), ids)), ids
 
     def letter_bits(w):
         x = np.frombuffer(w + b" ", np.uint8)
-        return [b for s in bits_of(letters, c.letter_contexts(x, np.arange(len(x))), x) for b in s]
+        return list(bits_of(letters, c.letter_contexts(x, np.arange(len(x))), x))
 
-    def learned(streams, gate):
+    def learned(streams, gate, passes):
+        """streams: for each text its symbols and their bits."""
         seen = {}
-        for bits in streams:
-            for slots, turn in bits:
+        for _, text in streams:
+            for slots, turn in (b for bits in text for b in bits):
                 for place in enumerate(slots):
                     seen.setdefault(place, [0, 0])[turn] += 1
         state = lambda z, o: int(c.state_of(np.array([z]), np.array([o]))[0])
@@ -385,24 +387,26 @@ def brute_scores(rows):
             a, b, d = (int(c.EVIDENCE_OF[states[i]]) for i in gate)
             return [int(c.X_OF[x]) for x in states], a * 16 + b * 4 + d
 
-        start = [[0.3] * 6 + [0.0] for _ in range(64)]
+        weights = [np.array([0.3] * 6 + [0.0]) for _ in range(64)]
         mixed = lambda xs, w: np.float32(sum((np.float32(w[k]) * np.float32(xs[k]) for k in range(6)), np.float32(w[6]) * np.float32(c.SCALE)))
-        first, second = np.zeros((64, 7)), np.zeros((64, 7, 7))
-        for bits in streams:
-            for slots, turn in bits:
-                xs, g = inputs(slots, start, turn)
-                level = int(c.level_of(np.array([mixed(xs, start[g])]))[0])
-                v = np.array([*xs, c.SCALE]) / c.SCALE
-                first[g] += v * int(c.ERROR_OF[turn, level]) / 1024
-                second[g] += np.outer(v, v) * c.SPREAD_OF[level] / 256
-        weights = [np.array(start[g]) + np.linalg.solve(second[g] + 2 * np.eye(7), first[g]) for g in range(64)]
+        for _ in range(passes):
+            first, second = np.zeros((64, 7)), np.zeros((64, 7, 7))
+            for symbols, text in streams:
+                for place, (symbol, bits) in enumerate(zip(symbols, text, strict=True)):
+                    if bits:
+                        slots, turn = bits[(int(symbol) + place) % len(bits)]
+                        xs, g = inputs(slots, weights, turn)
+                        level = int(c.level_of(np.array([mixed(xs, weights[g])]))[0])
+                        v = np.array([*xs, c.SCALE]) / c.SCALE
+                        first[g] += len(bits) * v * int(c.ERROR_OF[turn, level]) / 1024
+                        second[g] += len(bits) * np.outer(v, v) * c.SPREAD_OF[level] / 256
+            weights = [weights[g] + np.linalg.solve(second[g] + 100 * np.eye(7), first[g]) for g in range(64)]
         return (lambda slots: inputs(slots, weights)), weights
 
     coded = {j: word_bits(c.tokens((t or "").encode())) for j, (i, t) in enumerate(rows)}
     training = [j for j, (i, _) in enumerate(rows) if not c.held_out(i)]
-    given, weights = learned([[b for w in coded[j][1] for b in w] for j in training], (4, 3, 2))
-    below = [w for w in counts if w not in number]
-    given_letter, letter_weights = learned([letter_bits(w) for w in below], (5, 3, 2))
+    given, weights = learned([(coded[j][2], coded[j][1]) for j in training], (4, 3, 2), 2)
+    given_letter, letter_weights = learned([(w + b" ", letter_bits(w)) for w in below], (5, 3, 2), 1)
     per_class = Counter(coded[j][0] for j in training)
     tail, once = max(head.tail, 1), sum(counts[w] == 1 for w in counts)
     new = min(max(once / tail, 1e-6), 0.999) if training else 1.0
@@ -412,7 +416,7 @@ def brute_scores(rows):
 
     out = []
     for j, (i, t) in enumerate(rows):
-        k, words = coded[j]
+        k, words, _ = coded[j]
         total, added, seen, size, at = int(c.class_costs(per_class)[k]), [np.float32(0)] * 6, 0, c.FIRST_BLOCK, 0
         blocks = []
         while at < len(words):
@@ -436,7 +440,7 @@ def brute_scores(rows):
             if w not in number and counts[w]:
                 total += round(-np.log2(counts[w] / tail * max(1 - new, 1e-9)) * c.COST)
             elif w not in number:
-                for slots, turn in letter_bits(w):
+                for slots, turn in (b for bits in letter_bits(w) for b in bits):
                     xs, g = given_letter(slots)
                     m = np.float32(letter_weights[g][6]) * np.float32(c.SCALE)
                     for q in range(6):
@@ -472,7 +476,8 @@ def test_codes_are_distributions():
     symbols = np.arange(21)
     same = [np.full(21, v, np.uint32) for v in (0, 3, 99, 12345, 7, 8)]
     assert (2.0 ** (-model.costs(same, symbols) / context_mixing.COST)).sum() == pytest.approx(1, abs=1e-3)
-    letters = context_mixing.spelling_predictors()
+    assert np.repeat(model.code.turn, 1).size == model.code.length.sum() and (np.bincount(model.code.place) >= 2).all()
+    letters = context_mixing.spelling_predictors(rng.integers(0, 999, 256))
     letters.tables = [rng.integers(0, 256, len(t)).astype(np.uint8) for t in letters.tables]
     same = [np.full(256, v, np.uint32) for v in range(6)]
     assert (2.0 ** (-letters.costs(same, np.arange(256)) / context_mixing.COST)).sum() == pytest.approx(1, abs=1e-3)
@@ -513,7 +518,7 @@ def test_refinement_and_every_predictor_help(spark):
         if without is not None:
             model.tables[without][:] = 0
         sums = c._sums(model)
-        model.steps(contexts, ids, sums)
+        model.steps(contexts, ids, c.places_in(lengths), sums)
         model.set_weights(model.learned(sums))
         return c.text_costs(*arrays(held), model, refine).sum()
 
@@ -525,7 +530,7 @@ def test_refinement_and_every_predictor_help(spark):
 def test_context_mixing_takes_megabyte_words(make_docs):
     out = {r["doc_id"]: r for r in rows_of(context_mixing.scores(make_docs([(i, "some plain words") for i in range(5)] + [(9, "q" * 3_000_000), (10, "ab" * 700_000 + " tail")])))}
     assert all(r["score"] < 0 for r in out.values()) and out[9]["n_tokens"] == 2
-    model = context_mixing.spelling_predictors()
+    model = context_mixing.spelling_predictors(np.arange(256))
     model.tables = [np.random.default_rng(2).integers(0, 256, len(t)).astype(np.uint8) for t in model.tables]
     word = bytes(np.random.default_rng(3).integers(97, 123, 50_000).astype(np.uint8))
     whole = context_mixing.letter_contexts(np.frombuffer(word + b" ", np.uint8), np.arange(len(word) + 1))
