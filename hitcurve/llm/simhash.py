@@ -18,10 +18,10 @@ similarity of 0.8 differ in about 15 of 100 bits. `one_of_each` therefore takes
 fingerprints of PARTS parts of 31 bits over the set of five-word shingles, and
 replicates each part to every anchor within two bits, which is the covering radius
 and half of a threshold of two bits: parts that differ in at most two bits share an
-anchor, for the word between them has one within one bit. A text meets the least and
-the greatest text of each of its anchors, so large groups cost two pairs a text and
-anchor; what meets is compared on all bits, and then exactly on the sets. Its docstring
-states what this finds.
+anchor, for the word between them has one within one bit. A text meets the least text of
+each of its anchors, so a group of any size costs at most a pair for each text and anchor;
+what meets is compared on all bits, and then exactly on the sets: first each text with
+the least that it met, then those that this left apart. Its docstring states what is found.
 """
 
 from __future__ import annotations
@@ -37,8 +37,8 @@ from hitcurve.llm.substring_dedup import WordHashes, word_hashes
 from hitcurve.storage import materialise
 
 SEED = 42
-SIZE, SIMILARITY, PARTS = 5, 0.8, 16
-FAR = 115  # bits of 16 x 31; at 0.8 the mean is 75 and the deviation 8
+SIZE, SIMILARITY, PARTS = 5, 0.8, 12
+FAR = 90  # bits of 12 x 31; at 0.8 the mean is 56 and the deviation 7
 
 
 def fingerprint(data: bytes | None, size: int = 3) -> int:
@@ -133,7 +133,7 @@ def shingles(data: bytes | None, known: WordHashes, size: int = SIZE) -> np.ndar
 
 
 def wide_fingerprint(found: np.ndarray, parts: int = PARTS) -> list[int]:
-    """Majority bits of a set of hashes, in parts of 31."""
+    """Majority bits of a set of hashes, two parts of 31 in each number."""
     out = []
     for j in range(0, parts, 2):
         h = mix(found * np.uint64(2 * j + 3) + np.uint64(0x9E3779B97F4A7C15))
@@ -142,36 +142,44 @@ def wide_fingerprint(found: np.ndarray, parts: int = PARTS) -> list[int]:
             part = h[at : at + 8192]
             bits += np.unpackbits(part.view(np.uint8).reshape(len(part), 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
         word = int(np.packbits(2 * bits > len(h), bitorder="little").view(np.uint64)[0])
-        out += [word & 0x7FFFFFFF, word >> 32 & 0x7FFFFFFF]
-    return out[:parts]
+        out.append(word & 0x3FFFFFFFFFFFFFFF)
+    return out
 
 
-def spread_anchors(parts: DataFrame) -> DataFrame:
-    """(key, th) of each anchor within two bits of a part, of rows (th, parts)."""
+def spread_anchors(texts: DataFrame) -> DataFrame:
+    """(key, th) of each anchor within two bits of a part, of rows (th, wide)."""
     flip = lambda place: 1 << place - 1 if place else 0
     ways = [(s, flip(a) ^ flip(a ^ s)) for s in range(32) for a in range(32) if a < a ^ s or s == a == 0]
-    flips = F.broadcast(parts.sparkSession.createDataFrame(ways, "s int, mask long"))
-    each = parts.select("th", F.posexplode("parts").alias("part", "low")).withColumn("s", F.expr(_syndrome("low")).cast("int"))
-    return each.join(flips, "s").selectExpr("shiftleft(cast(part AS bigint), 32) | (low ^ mask) AS key", "th")
+    flips = F.broadcast(texts.sparkSession.createDataFrame(ways, "s int, mask long"))
+    pairs = texts.select("th", F.posexplode("wide").alias("pair", "word"))
+    each = pairs.selectExpr("th", "pair", "inline(array(named_struct('half', 0, 'low', word & 2147483647L), named_struct('half', 1, 'low', shiftright(word, 31))))")
+    return each.withColumn("s", F.expr(_syndrome("low")).cast("int")).join(flips, "s").selectExpr("shiftleft(cast(2 * pair + half AS bigint), 32) | (low ^ mask) AS key", "th")
 
 
 def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
-    """Pairs (u, v) of distinct texts (th, n, parts) that meet at an anchor and are as similar as that; texts (th, text) hold their words."""
-    hubs = spread_anchors(stored).groupBy("key").agg(F.min("th").alias("low"), F.max("th").alias("high")).where("low < high")
-    hubs = materialise(hubs, "anchor-hubs")
-    met = spread_anchors(stored).join(hubs, "key").selectExpr("th", "inline(array(named_struct('other', low), named_struct('other', high)))").where("th != other")
-    pairs = met.selectExpr("least(th, other) AS u", "greatest(th, other) AS v").distinct()
-    side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("parts").alias(f"parts_{name}"))
+    """Pairs (u, v) of distinct texts (th, n, wide) that meet at an anchor and are as similar as that, enough to connect all of them; texts (th, text) hold their words."""
+    hubs = materialise(spread_anchors(stored).groupBy("key").agg(F.min("th").alias("u"), F.max("th").alias("last")).where("u < last").select("key", "u"), "anchor-hubs")
+    pairs = spread_anchors(stored).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
+    side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("wide").alias(f"wide_{name}"))
     near = pairs.join(side("u"), "u").join(side("v"), "v").where((F.col("n_u") >= similarity * F.col("n_v")) & (F.col("n_v") >= similarity * F.col("n_u")))
-    apart = F.aggregate(F.zip_with("parts_u", "parts_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
+    apart = F.aggregate(F.zip_with("wide_u", "wide_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
     close = materialise(near.where(apart <= FAR).select("u", "v"), "close-pairs")
     known = WordHashes()
-    wanted = close.selectExpr("inline(array(named_struct('th', u), named_struct('th', v)))").distinct()
+    wanted = close.select(F.col("u").alias("th")).distinct().union(close.select(F.col("v").alias("th")).distinct()).distinct()
     rows = lambda given: {"th": given["th"], "found": [shingles(x, known).view(np.int64) for x in given["text"]]}
     sets = materialise(row_pass(texts.join(wanted, "th").dropDuplicates(["th"]), ["th", "text"], "th long, found array<long>", rows, binary=("text",)), "shingle-sets")
-    of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
-    common = F.size(F.array_intersect("set_u", "set_v"))
-    return close.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common)).select("u", "v")
+
+    def alike(some: DataFrame) -> DataFrame:
+        of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
+        common = F.size(F.array_intersect("set_u", "set_v"))
+        return some.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common)).select("u", "v")
+
+    first = materialise(alike(close.groupBy("v").agg(F.min("u").alias("u")).select("u", "v")), "first-links")
+    roots = materialise(component_labels(first), "first-roots")
+    root = lambda name: roots.select(F.col("node").alias(name), F.col("root").alias(f"root_{name}"))
+    labelled = close.join(root("u"), "u", "left").join(root("v"), "v", "left")
+    rest = labelled.where(F.coalesce("root_u", "u") != F.coalesce("root_v", "v")).select("u", "v")
+    return first.unionAll(alike(rest))
 
 
 def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
@@ -179,8 +187,10 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
 
     Near-duplicates are equal texts and components of texts whose sets of five-word
     shingles (A-Z lower-cased; a text below five words is one) have that Jaccard
-    similarity. Nothing else is linked. Of pairs of similarity 0.8 about 9 in 10 meet in
-    some part, of 0.85 all but 2 in 100, of 0.9 all but 1 in 1000; equal texts always.
+    similarity. Nothing else is linked. Of pairs of similarity 0.8 about 8 in 10 meet in
+    some part, of 0.85 all but 5 in 100, of 0.9 all but 1 in 200; equal texts always. An
+    anchor has 26 bits: from some 2**26 texts on, unlike texts fill the anchors, and parts
+    should be joined in twos, with more of them, to find as much.
     Null and wordless texts are no copies of anything and stay; a null doc_id counts as
     the largest; empty tables give no rows; extra columns, of any names, are kept.
     """
@@ -191,12 +201,12 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
 
     def signed(given: dict) -> dict:
         found = [shingles(x, known) for x in given["text"]]
-        return {"doc": given["doc"], "th": given["th"], "n": [len(x) for x in found], "parts": [wide_fingerprint(x) if len(x) else None for x in found]}
+        return {"doc": given["doc"], "th": given["th"], "n": [len(x) for x in found], "wide": [wide_fingerprint(x) if len(x) else None for x in found]}
 
     plain = keys.select(F.col(doc).alias("doc"), F.col(th).alias("th"), "text")
-    stored = materialise(row_pass(plain, ["doc", "th", "text"], "doc long, th long, n int, parts array<long>", signed, binary=("text",)), "wide-fingerprints")
-    distinct = materialise(stored.where("n > 0").groupBy("th").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("parts").alias("parts")), "distinct-texts")
-    pairs = materialise(similar_pairs(distinct.select("th", "n", "parts"), plain.select("th", "text"), similarity), "similar-pairs")
+    stored = materialise(row_pass(plain, ["doc", "th", "text"], "doc long, th long, n int, wide array<long>", signed, binary=("text",)), "wide-fingerprints")
+    distinct = materialise(stored.where("n > 0").groupBy("th").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("wide").alias("wide")), "distinct-texts")
+    pairs = materialise(similar_pairs(distinct.select("th", "n", "wide"), plain.select("th", "text"), similarity), "similar-pairs")
     roots = component_labels(pairs)
     least = distinct.join(roots, F.col("th") == F.col("node"), "left").groupBy(F.coalesce("root", "th").alias("root")).agg(F.min(F.struct("doc", "th")).alias("first")).select("first.*")
     empty = stored.where("n = 0").select("doc", "th").distinct()
