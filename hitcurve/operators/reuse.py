@@ -10,6 +10,7 @@ from hitcurve.storage import materialise
 
 CHUNK = 1 << 20
 LEAF_BITS, DIGIT_BITS = 16, 8
+MERGE_LEAST, MERGE_BLOCKS = 1 << 16, 1024
 METHODS = ("range_join", "first_occurrence", "fanout", "tree", "block_merge")
 
 
@@ -152,8 +153,9 @@ def _level(stored: DataFrame, shift: int, digit_bits: int) -> DataFrame:
 def distance(req: DataFrame, method: str = "fanout") -> DataFrame:
     """(stream, t, block, r, d): distinct blocks since the previous request of the block, null if it has none.
 
-    fanout and block_merge scale in tasks of one size; tree works in one task for each
-    stream; range_join and first_occurrence follow the definition and are for checks.
+    fanout scales in tasks of one size; block_merge cuts a stream into at most MERGE_BLOCKS
+    blocks of time; tree works in one task for each stream; range_join and
+    first_occurrence follow the definition and are for checks.
     """
     if method not in METHODS:
         raise ValueError(f"unknown method {method}")
@@ -169,12 +171,78 @@ def distance(req: DataFrame, method: str = "fanout") -> DataFrame:
             first = F.col("b.r").isNull() | (F.col("b.r") < F.col("a.r"))
             counts = reused.join(other, inside & first).groupBy("a.stream", "a.t").agg(F.count(F.lit(1)).alias("d"))
         return back.join(counts, ["stream", "t"], "left").select("stream", "t", "block", "r", "d")
-    shape = {"fanout": (LEAF_BITS, DIGIT_BITS), "block_merge": (13, 20)}[method]
-    counted = dominance(back.select("stream", "t", F.col("r").alias("y"), F.col("r").alias("q")), *shape).drop("q")
+    if method == "block_merge":
+        return merged_distance(back)
+    counted = dominance(back.select("stream", "t", F.col("r").alias("y"), F.col("r").alias("q"))).drop("q")
     joined = back.join(counted, ["stream", "t"], "left")
     return joined.select("stream", "t", "block", "r", F.when(F.col("r").isNotNull(), F.col("t") - F.col("r") - F.col("n")).alias("d"))
 
 
+def merged_distance(back: DataFrame, least: int = MERGE_LEAST) -> DataFrame:
+    """Distances of requests with previous ones (stream, t, block, r), by blocks of time that meet in lists of first and last requests.
+
+    A block resolves reuses inside it. Of a block's other requests, the first of their
+    item in it, the distance is the items seen in the block before, and those whose last
+    request before the block is not older than r, less those of them that the block has
+    seen again. The last requests of r's own block are counted there; whole blocks in
+    between are counted from a table of how many last requests of a block wait for which
+    later block, at most MERGE_BLOCKS squared numbers for a stream.
+    """
+    import pandas as pd
+
+    top = back.agg(F.max("t")).first()[0] or 1
+    size = max(least, -(-top // MERGE_BLOCKS))
+    blk = lambda c: F.floor((F.col(c) - 1) / size)
+    cut = back.withColumns({"blk": blk("t"), "of": blk("r")})
+
+    def inside(pdf):
+        pdf = pdf.sort_values("t")
+        r = pdf["r"].to_numpy(np.float64)
+        known = ~np.isnan(r)
+        t, start = pdf["t"].to_numpy(np.int64), int(pdf["blk"].iloc[0]) * size + 1
+        values = np.where(known, r, 0).astype(np.int64)
+        later = earlier_greater(values, known)
+        local = known & (values >= start)
+        before = np.cumsum(~local) - ~local  # items seen in the block
+        # of the first requests so far, those with a later previous request; reuses inside have one always
+        again = later - (np.cumsum(local) - local)
+        d = np.where(local, t - values - later, before - again)
+        out = pdf[["stream", "t", "block"]].assign(r=pdf["r"].astype("Int64"), d=pd.array(np.where(known, d, 0), "Int64"), of=pdf["of"].astype("Int64"), blk=pdf["blk"])
+        out.loc[~known, "d"] = pd.NA
+        out.loc[local, "of"] = pd.NA
+        return out
+
+    told = materialise(cut.groupBy("stream", "blk").applyInPandas(inside, "stream string, t long, block long, r long, d long, of long, blk long"), "block-distances")
+    last = F.lit(MERGE_BLOCKS * 2).cast("long")
+    waits = told.where("of IS NOT NULL").select("stream", F.col("of").alias("blk"), F.col("r").alias("time"), F.col("blk").alias("for"))
+    done = back.groupBy("stream", "block").agg(F.max("t").alias("time")).select("stream", blk("time").alias("blk"), "time", last.alias("for"))
+    lasts = waits.unionAll(done)
+
+    def own(pdf):
+        """Of each last request, those of its block that are not older and wait at least as long."""
+        pdf = pdf.sort_values("time", ascending=False)
+        n = len(pdf)
+        order = pdf["for"].to_numpy(np.int64) * (n + 1) + np.arange(n, 0, -1)
+        return pdf[["stream", "time"]].assign(own=1 + earlier_greater(order))
+
+    counted = lasts.groupBy("stream", "blk").applyInPandas(own, "stream string, time long, own long")
+
+    def between(pdf):
+        """Of each pair of blocks (of, blk), the last requests of the blocks between them that wait for blk or later."""
+        n = int(max(pdf["blk"].max(), pdf.loc[pdf["for"] < MERGE_BLOCKS * 2, "for"].max(skipna=True) if (pdf["for"] < MERGE_BLOCKS * 2).any() else 0)) + 1
+        table = np.zeros((n, n + 1), np.int64)
+        np.add.at(table, (pdf["blk"].to_numpy(), np.minimum(pdf["for"].to_numpy(), n)), pdf["k"].to_numpy())
+        waiting = table[:, ::-1].cumsum(axis=1)[:, ::-1]
+        upto = np.concatenate([np.zeros((1, n + 1), np.int64), waiting.cumsum(axis=0)])
+        of, to = np.nonzero(table[:, :n])
+        return pd.DataFrame({"stream": pdf["stream"].iloc[0], "of": of, "blk": to, "between": upto[to, to] - upto[of + 1, to]})
+
+    passed = lasts.groupBy("stream", "blk", "for").agg(F.count(F.lit(1)).alias("k")).groupBy("stream").applyInPandas(between, "stream string, of long, blk long, between long")
+    crossing = told.where("of IS NOT NULL").join(counted.withColumnRenamed("time", "r"), ["stream", "r"]).join(passed, ["stream", "of", "blk"])
+    met = crossing.select("stream", "t", "block", "r", (F.col("d") + F.col("own") + F.col("between")).alias("d"))
+    return told.where("of IS NULL").select("stream", "t", "block", "r", "d").unionAll(met)
+
+
 def _tree(pdf):
     """Stack distances of one stream with a binary indexed tree over times."""
     import pandas as pd

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hitcurve.functions.f0 import FULL, LOG_MEAN_CONSTANT, ExactCount, coverage_table, hash_coverage_table
-from hitcurve.functions.hashing import HashColumns, hash_pair, trailing_zeros_of, with_cells, with_hash_cells
+from hitcurve.functions.hashing import PRIME, HashColumns, hash_pair, trailing_zeros_of, with_cells, with_hash_cells
 from hitcurve.storage import materialise
 
 LARGEST = 1e12
@@ -79,6 +79,78 @@ class EstimatorPerWindow:
         return sum(getattr(e, "greatest", np.zeros(len(getattr(e, "seen", ())))).nbytes for e in self.live)
 
 
+class EstimatorBank:
+    """A bit matrix for each window start, each with hash functions of its own, all updated at once; pruned like PrunedEstimators if a gap is given.
+
+    The same as EstimatorPerWindow over BitMatrix estimators whose seeds are seed,
+    seed + 1, ..., by the order of their windows.
+    """
+
+    def __init__(self, w: int, rows: int = 24, columns: int = 256, seed: int = 1, degree: int = 4, gap: float | None = None) -> None:
+        self.w, self.rows, self.columns, self.seed, self.degree, self.gap = w, rows, columns, seed, degree, gap
+        self.begun = self.inserts = self.queries = self.most_live = 0
+        self.starts: list[int] = []
+        self.greatest = np.zeros((0, columns), np.int64)
+        self.occupied = np.zeros((0, rows), np.int64)
+        self.drawn = np.zeros((2, degree, 0), np.int64)
+        self.table, self.full = coverage_table(columns, rows), FULL * columns
+
+    @property
+    def live(self) -> list[int]:
+        return self.starts
+
+    def register(self, t: int, block: int) -> None:
+        if (t - 1) % self.w == 0:
+            pair = hash_pair(self.seed + self.begun, 0, self.degree)
+            self.drawn = np.concatenate([self.drawn, np.array([h.coefficients for h in pair])[:, :, None]], axis=2)
+            self.greatest = np.concatenate([self.greatest, np.full((1, self.columns), -1)])
+            self.occupied = np.concatenate([self.occupied, np.zeros((1, self.rows), np.int64)])
+            self.starts.append(t)
+            self.begun += 1
+            self.most_live = max(self.most_live, len(self.starts))
+        x, value = block % PRIME, np.zeros((2, len(self.starts)), np.int64)
+        for k in range(self.degree):
+            value = (value * x + self.drawn[:, k]) % PRIME
+        row, col = trailing_zeros_of(value[0], self.rows - 1), value[1] % self.columns
+        place = np.arange(len(row))
+        old = self.greatest[place, col]
+        higher = np.flatnonzero(row > old)
+        rows = np.arange(self.rows)
+        self.occupied[higher] += (rows > old[higher, None]) & (rows <= row[higher, None])
+        self.greatest[higher, col[higher]] = row[higher]
+        self.inserts += len(row)
+
+    def counts(self) -> np.ndarray:
+        fits = self.occupied <= self.full
+        row = np.where(fits.any(axis=1), np.argmax(fits, axis=1), self.rows - 1)
+        self.queries += len(row)
+        return self.table[row, self.occupied[np.arange(len(row)), row]]
+
+    def suffix_count(self, t0: int) -> float:
+        return float(self.counts()[self.starts.index(t0)])
+
+    def compact(self) -> list[int]:
+        kept = redundant_dropped(self.counts(), self.gap)
+        self.starts = [self.starts[i] for i in kept]
+        self.greatest, self.occupied, self.drawn = self.greatest[kept], self.occupied[kept], self.drawn[:, :, kept]
+        return kept
+
+    def size_bytes(self) -> int:
+        return self.most_live * (self.columns + 8 * self.rows + 16 * self.degree)
+
+
+def redundant_dropped(x: np.ndarray, gap: float) -> list[int]:
+    """Places of suffix counts, oldest to newest, without middle ones whose neighbours differ by at most gap."""
+    kept = list(range(len(x)))
+    j = 1
+    while j < len(kept) - 1:
+        if x[kept[j - 1]] - x[kept[j + 1]] <= gap:
+            del kept[j]
+        else:
+            j += 1
+    return kept
+
+
 class PrunedEstimators(EstimatorPerWindow):
     """The same, but at window ends a middle suffix goes when its neighbours' counts differ by at most gap.
 
@@ -97,14 +169,7 @@ class PrunedEstimators(EstimatorPerWindow):
 
     def compact(self) -> list[int]:
         """Drop redundant suffixes, oldest to newest; returns the places kept."""
-        x = self.counts()
-        kept = list(range(len(x)))
-        j = 1
-        while j < len(kept) - 1:
-            if x[kept[j - 1]] - x[kept[j + 1]] <= self.gap:
-                del kept[j]
-            else:
-                j += 1
+        kept = redundant_dropped(self.counts(), self.gap)
         self.live = [self.live[i] for i in kept]
         self.starts = [self.starts[i] for i in kept]
         return kept
@@ -308,14 +373,14 @@ def window_sketches(req: DataFrame, w: int, kind: str = "theta", lg: int = 12) -
     return req.groupBy("stream", F.ceil(F.col("t") / w).alias("win")).agg(make("block", F.lit(lg)).alias("sketch"))
 
 
-def sketched_counts(sketches: DataFrame, kind: str = "theta") -> DataFrame:
-    """(stream, win, at, x): estimates for windows win..at, for every pair of windows.
+def span_sketches(sketches: DataFrame, kind: str = "theta") -> DataFrame:
+    """(stream, win, at, sketch): the sketch of windows win..at, for every pair of windows; rows grow with the square of their number.
 
     Union is idempotent, so two overlapping spans make any run of windows: sketches of
     spans of 1, 2, 4, ... windows are built level by level, and each pair joins the span
     from its first window with the span up to its last.
     """
-    union, estimate = {"theta": (F.theta_union, F.theta_sketch_estimate), "hll": (F.hll_union, F.hll_sketch_estimate)}[kind]
+    union = {"theta": F.theta_union, "hll": F.hll_union}[kind]
     level = materialise(sketches.select("stream", F.col("win").cast("long").alias("win"), F.lit(0).alias("k"), "sketch"), "spans")
     spans, k = level, 0
     most = level.groupBy("stream").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
@@ -328,7 +393,22 @@ def sketched_counts(sketches: DataFrame, kind: str = "theta") -> DataFrame:
     pairs = pairs.withColumn("second", F.col("at") - F.pow(F.lit(2), "k").cast("long") + 1)
     first = spans.withColumnRenamed("sketch", "a")
     last = spans.select("stream", F.col("win").alias("second"), "k", F.col("sketch").alias("b"))
-    return pairs.join(first, ["stream", "win", "k"]).join(last, ["stream", "second", "k"]).select("stream", "win", "at", estimate(union("a", "b")).cast("double").alias("x"))
+    return pairs.join(first, ["stream", "win", "k"]).join(last, ["stream", "second", "k"]).select("stream", "win", "at", union("a", "b").alias("sketch"))
+
+
+def sketched_counts(sketches: DataFrame, kind: str = "theta") -> DataFrame:
+    """(stream, win, at, x): estimates for windows win..at, for every pair of windows."""
+    estimate = {"theta": F.theta_sketch_estimate, "hll": F.hll_sketch_estimate}[kind]
+    return span_sketches(sketches, kind).select("stream", "win", "at", estimate("sketch").cast("double").alias("x"))
+
+
+def sketched_gaps(sketches: DataFrame) -> DataFrame:
+    """(stream, win, at, x, gap): the same from theta sketches, and what a suffix holds that the next newer one doesn't, by their set difference."""
+    spans = materialise(span_sketches(sketches, "theta"), "span-sketches")
+    newer = spans.select("stream", (F.col("win") - 1).alias("win"), "at", F.col("sketch").alias("newer"))
+    x = F.theta_sketch_estimate("sketch").cast("double")
+    gap = F.when(F.col("newer").isNull(), x).otherwise(F.theta_sketch_estimate(F.theta_difference("sketch", "newer")).cast("double"))
+    return spans.join(newer, ["stream", "win", "at"], "left").select("stream", "win", "at", x.alias("x"), gap.alias("gap"))
 
 
 def stamped_cells(req: DataFrame, w: int, columns: int, rows: int, copies: int = 1, seed: int = 1, degree: int = 4, readout: str = "coverage") -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from hitcurve.operators import curves, reuse
-from hitcurve.operators.suffix import UNIT, LogSuffix, PrunedEstimators, StampedMatrix, exact_counts
+from hitcurve.operators.suffix import UNIT, LogSuffix, StampedMatrix, exact_counts
 from hitcurve.storage import materialise
 
 HIST = "stream string, bucket int, h double"
@@ -37,7 +37,7 @@ def sweep(blocks: Iterable[int], store, w: int, p: int, on_request=None) -> np.n
         if on_request:
             on_request(t, before, after)
         before = after
-        if isinstance(store, PrunedEstimators) and t % w == 0:
+        if getattr(store, "gap", None) is not None and t % w == 0:
             before = before[store.compact()]
     return hist
 
@@ -159,5 +159,20 @@ def boundary(counts: DataFrame, sizes: DataFrame, w: int, p: int) -> DataFrame:
     return paired.groupBy("stream", b.alias("bucket")).agg(F.sum(share).alias("h"))
 
 
+def boundary_by_gaps(gaps: DataFrame, sizes: DataFrame, w: int, p: int) -> DataFrame:
+    """(stream, bucket, h) as boundary(), from estimates of the gaps themselves (stream, win, at, x, gap).
+
+    What a pair of suffixes adds over a window is how much its gap shrinks, so one
+    estimate of a set difference stands for a difference of two estimates.
+    """
+    ends = Window.partitionBy("stream", "win").orderBy("at")
+    moved = gaps.withColumn("start", F.coalesce(F.lag("x").over(ends), F.lit(0.0))).withColumn("gap_before", F.lag("gap").over(ends)).join(sizes.select("stream", "m"), "stream")
+    length = F.least(F.lit(w), F.col("m") - (F.col("at") - 1) * w)
+    # the open window's own gap is its whole count, and begins at what its requests could add
+    share = F.when(F.col("win") < F.col("at"), F.col("gap_before") - F.col("gap")).otherwise(length - F.col("gap"))
+    b = F.least(F.ceil(F.col("start") / w), F.lit(p + 1)).cast("int")
+    return moved.groupBy("stream", b.alias("bucket")).agg(F.sum(share).alias("h"))
+
+
 def boundary_exact(req: DataFrame, w: int, p: int) -> DataFrame:
     return boundary(exact_counts(req, w), curves.request_count(req), w, p)

@@ -51,6 +51,16 @@ def test_hand_example(spark):
     assert hits(exact.curve(req, p=3)) == [4, 5, 6]
 
 
+@pytest.mark.parametrize("least", [1, 7, 50, 1000])
+def test_blocks_of_any_size_merge_to_the_same_distances(spark, least):
+    rng = random.Random(31)
+    blocks = [min(rng.randint(0, 30), rng.randint(0, 30)) for _ in range(160)]
+    req = stream(spark, blocks).union(stream(spark, blocks[:23][::-1], "b")).union(stream(spark, list(range(9)), "c"))
+    got = {(r["stream"], r["t"]): r["d"] for r in reuse.merged_distance(reuse.previous(req), least).collect()}
+    want = {(s, t): d for s, bs in (("all", blocks), ("b", blocks[:23][::-1]), ("c", list(range(9)))) for t, d in enumerate(brute_distances(bs), 1)}
+    assert got == want
+
+
 @pytest.mark.parametrize("method", reuse.METHODS)
 def test_methods_agree(spark, method):
     rng = random.Random(1)

@@ -73,6 +73,31 @@ def test_estimates_within_one_plus_alpha_stay_in_the_band(eps):
         assert all(c[x - 1] - eps * m - 1e-6 <= got[x] <= c[x] + eps * m + 1e-6 for x in range(1, p + 1))
 
 
+def test_a_bank_equals_its_estimators_one_by_one():
+    rng = random.Random(13)
+    blocks, w = [rng.randint(0, 80) for _ in range(150)], 10
+    bank = suffix.EstimatorBank(w, 12, 32, seed=5)
+    seeds = iter(range(5, 100))
+    singles = suffix.EstimatorPerWindow(w, lambda: f0.BitMatrix(12, 32, seed=next(seeds)))
+    for t, b in enumerate(blocks, 1):
+        bank.register(t, b)
+        singles.register(t, b)
+        assert bank.counts() == pytest.approx(singles.counts())
+    assert bank.inserts == singles.inserts
+    pruned = suffix.EstimatorBank(w, 16, 256, gap=5.0)
+    sweep.sweep(blocks, pruned, w, 9)
+    assert pruned.most_live < 15
+
+
+def test_set_differences_give_the_boundary_sweep(spark):
+    rng = random.Random(14)
+    req = stream(spark, [rng.randint(0, 60) for _ in range(300)])
+    sizes = curves.request_count(req)
+    exact_h = {r["bucket"]: r["h"] for r in sweep.boundary_exact(req, 20, 4).collect()}
+    gaps = suffix.sketched_gaps(suffix.window_sketches(req, 20, "theta", 12))  # few blocks: sketches are exact
+    assert {r["bucket"]: r["h"] for r in sweep.boundary_by_gaps(gaps, sizes, 20, 4).collect()} == pytest.approx(exact_h)
+
+
 def test_gaps_between_suffixes_never_grow(spark):
     for blocks, w in random_streams(3, 4):
         counts = suffix.exact_counts(stream(spark, blocks), w)
