@@ -338,7 +338,7 @@ def test_context_mixing_base_and_counts(make_docs, words):
 def test_context_mixing_predicts_held_out_text(spark):
     out = context_mixing.query(spark, "/root/testdata/sf0.01")
     told = {r["held_out"]: r for r in out.groupBy("held_out").agg(F.sum("score").alias("score"), F.sum("base_score").alias("base"), F.avg("bits_per_byte").alias("bits")).collect()}
-    assert told[True]["score"] > told[True]["base"]  # which charges nothing for the letters of new words
+    assert told[True]["score"] > 1.01 * told[True]["base"]  # which charges nothing for the letters of new words
     assert told[True]["bits"] < 2.6
 
 
