@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import re
 import time
 
 import numpy as np
@@ -10,197 +11,308 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from hitcurve import plans
 from hitcurve.functions import config, f0, space
 from hitcurve.operators import approx, baseline, curves, exact, guarantee, lru, suffix, sweep
 from hitcurve.sources import sinks, tables, workloads
 from hitcurve.storage import materialise, shared_path
 
 
+ERRORS = "over double, under double, required_eps double, vertical double, horizontal double, overflow double, band_ok boolean, bytes long, live_suffixes long, queries long, inserts long, seconds double"
+
+
 def _stream(spark: SparkSession, sf_dir: str, wid: str) -> tuple[DataFrame, int, int]:
     req = materialise(workloads.build(spark, sf_dir, wid), "stream")
     n, m = curves.request_count(req).agg(F.max("n"), F.max("m")).first()
     return req, n, m
 
 
-def _runs(req: DataFrame, settings: pd.DataFrame, one) -> DataFrame:
-    """Run one(blocks, setting) for each row of settings, a task each; every task replays the whole stream."""
-    spark = req.sparkSession
-    asked = spark.createDataFrame(settings).repartition(len(settings))
-    pairs = asked.join(F.broadcast(req.groupBy("stream").agg(F.sort_array(F.collect_list(F.struct("t", "block"))).alias("log"))))
-    fields = ", ".join(f"{c} {'string' if settings[c].dtype == object else 'double' if settings[c].dtype.kind == 'f' else 'long'}" for c in settings)
+def _runs(req: DataFrame, settings: pd.DataFrame, one, fields: str = ERRORS) -> DataFrame:
+    """Run one(blocks, setting) for each row of settings, a task each; the stream is dealt to the settings by a shuffle, in order within each."""
+    asked = req.sparkSession.createDataFrame(settings)
+    names = list(settings.columns)
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in asked.schema) + ", " + fields
 
-    def run(frames):
-        for pdf in frames:
-            for _, row in pdf.iterrows():
-                blocks = np.array([x["block"] for x in row["log"]], np.int64)
-                yield pd.DataFrame([{c: row[c] for c in settings} | one(blocks, row)])
+    def run(key, pdf):
+        setting = dict(zip(names, key, strict=True))
+        return pd.DataFrame([setting | one(pdf.sort_values("t")["block"].to_numpy(np.int64), setting)])
 
-    return pairs.mapInPandas(run, f"{fields}, over double, under double, required_eps double, vertical double, overflow double, bytes long, seconds double")
+    dealt = req.select("t", "block").crossJoin(F.broadcast(asked)).groupBy(*names)
+    return dealt.applyInPandas(run, schema)
 
 
-def _errors(hist: np.ndarray, truth: np.ndarray, m: int, w: int, inner_w: int, p: int) -> dict:
+def _errors(hist: np.ndarray, truth: np.ndarray, m: int, w: int, inner_w: int, eps: float = 0.1) -> dict:
     """Errors of a histogram (millionths, inner points) against exact hits at 1..p."""
     inner = np.cumsum(hist[:-1]) / suffix.UNIT / m
-    c_hat = np.array([inner[min(len(inner) - 1, x * w // inner_w)] for x in range(1, p + 1)])
+    points = np.arange(1, len(truth) + 1)
+    c_hat = inner[np.minimum(len(inner) - 1, points * w // inner_w)]
     c = truth / m
     before = np.r_[0.0, c[:-1]]
     over, under = float((c_hat - c).max()), float((before - c_hat).max())
-    return {"over": over, "under": under, "required_eps": max(over, under, 0.0), "vertical": float(np.abs(c_hat - c).max()), "overflow": float(hist[-1] / suffix.UNIT)}
+    low, high = np.r_[0.0, c], np.r_[c, np.inf]  # exact values at either end of steps 0..p
+    shifts = [min((max(0, at - x, x - at - 1) for at in range(len(low)) if low[at] - 1e-9 <= v <= high[at] + 1e-9), default=len(c)) for x, v in zip(points, c_hat, strict=True)]
+    required = max(over, under, 0.0)
+    return {"over": over, "under": under, "required_eps": required, "vertical": float(np.abs(c_hat - c).max()), "horizontal": float(max(shifts)), "overflow": float(hist[-1] / suffix.UNIT), "band_ok": required <= eps + 1e-9}
 
 
 def _truth(req: DataFrame, p: int, w: int) -> np.ndarray:
     return np.array([r[0] for r in exact.curve(req, p=p, w=w).orderBy("x").select("hits").collect()])
 
 
+def _measured(store, began: float) -> dict:
+    found = space.measured(store)
+    return {"bytes": found["bytes"], "live_suffixes": found["live_suffixes"], "queries": found["queries"], "inserts": found["inserts"], "seconds": time.perf_counter() - began}
+
+
 def _stamped(blocks: np.ndarray, cfg: config.CurveConfig, truth: np.ndarray) -> dict:
     began = time.perf_counter()
     store = approx.matrix(cfg)
     hist = sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p)
-    return _errors(hist, truth, len(blocks), cfg.w, cfg.inner_w, cfg.p) | {"bytes": store.size_bytes(), "seconds": time.perf_counter() - began}
+    return _errors(hist, truth, len(blocks), cfg.w, cfg.inner_w, cfg.eps) | _measured(store, began)
 
 
-def accuracy(spark: SparkSession, sf_dir: str, wids=("S1", "S5"), ps=(4, 10, 24), seeds=range(1, 6), columns: int = 4096) -> DataFrame:
-    """Required error of the main method by points and seed, doubled points."""
-    out = None
-    for wid in wids:
-        req, n, m = _stream(spark, sf_dir, wid)
-        for p in ps:
-            w = math.ceil(n / p)
-            truth = _truth(req, p, w)
-            settings = pd.DataFrame({"workload": wid, "p": p, "seed": list(seeds)})
-            part = _runs(req, settings, lambda b, s, p=p, n=n, m=m, truth=truth: _stamped(b, config.derive(p, n, m, seed=int(s["seed"]), columns=columns), truth))
-            out = part if out is None else out.unionByName(part)
-    return out
+def _swept(blocks: np.ndarray, store, w: int, p: int, truth: np.ndarray, eps: float = 0.1) -> dict:
+    began = time.perf_counter()
+    hist = sweep.sweep(blocks.tolist(), store, w, p)
+    return _errors(hist, truth, len(blocks), w, w, eps) | _measured(store, began)
 
 
-def columns(spark: SparkSession, sf_dir: str, wid: str = "S1", ks=(64, 256, 1024, 4096, 16384), p: int = 10) -> DataFrame:
-    """Required error and overflow by matrix columns, one copy, no doubling, estimates not clipped."""
-    req, n, m = _stream(spark, sf_dir, wid)
-    truth = _truth(req, p, math.ceil(n / p))
-    settings = pd.DataFrame({"columns": list(ks)})
-    return _runs(req, settings, lambda b, s: _stamped(b, config.derive(p, n, m, columns=int(s["columns"]), double_points=False, clip_to=None, monotone=False), truth))
+def _together(parts: list[DataFrame]) -> DataFrame:
+    whole = parts[0]
+    for part in parts[1:]:
+        whole = whole.unionByName(part)
+    return whole
 
 
-def doubling(spark: SparkSession, sf_dir: str, wids=("S1", "S2"), p: int = 10) -> DataFrame:
-    """Required error against the true curve with and without doubled points."""
-    out = None
+def accuracy(spark: SparkSession, sf_dir: str, wids=("S1", "S5"), ps=(4, 10, 24), epss=(0.05, 0.1, 0.2), seeds=range(1, 21)) -> DataFrame:
+    """Errors of the main method by points, eps and seed, against the true curve; columns and copies follow eps."""
+    parts = []
     for wid in wids:
         req, n, m = _stream(spark, sf_dir, wid)
-        truth = _truth(req, p, math.ceil(n / p))
-        part = _runs(req, pd.DataFrame({"workload": wid, "doubled": [0, 1]}), lambda b, s, n=n, m=m, truth=truth: _stamped(b, config.derive(p, n, m, double_points=bool(s["doubled"])), truth))
-        out = part if out is None else out.unionByName(part)
-    return out
-
-
-def failure(spark: SparkSession, sf_dir: str, copies=(1, 3, 5), seeds=range(1, 6), k: int = 256, p: int = 10) -> DataFrame:
-    """Share of suffix counts at the end of the stream outside 1 + alpha of the truth, by copies."""
-    req, n, m = _stream(spark, sf_dir, "S1")
-    w, alpha = math.ceil(n / p), 0.1
-    settings = pd.DataFrame([{"copies": c, "seed": s} for c in copies for s in seeds])
-
-    def one(blocks: np.ndarray, s) -> dict:
-        cfg = config.derive(p, n, m, columns=k, copies=int(s["copies"]), seed=int(s["seed"]), double_points=False, clip_to=None)
-        began, store = time.perf_counter(), approx.matrix(cfg)
-        sweep.replay(blocks, 1, store, w, p)
-        exact_x = np.array([len(set(blocks[(i - 1) * w :].tolist())) for i in store.names])
-        off = np.abs(store.counts() - exact_x) > alpha * exact_x
-        return {"over": float(off.mean()), "under": 0.0, "required_eps": float(off.mean()), "vertical": 0.0, "overflow": 0.0, "bytes": store.size_bytes(), "seconds": time.perf_counter() - began}
-
-    return _runs(req, settings, one).select("copies", "seed", F.col("over").alias("outside"), "bytes", "seconds")
+        for p in ps:
+            truth = _truth(req, p, config.even_width(n, p))
+            settings = pd.DataFrame([{"workload": wid, "p": p, "eps": e, "seed": s} for e in epss for s in seeds])
+            parts.append(_runs(req, settings, lambda b, s, p=p, n=n, m=m, truth=truth: _stamped(b, config.derive(p, n, m, s["eps"], seed=int(s["seed"])), truth)))
+    return _together(parts).select("workload", "p", "eps", "seed", "required_eps", "vertical", "horizontal", "band_ok")
 
 
-def readouts(spark: SparkSession, sf_dir: str, sizes=(50, 150, 1000, 20000), k: int = 512) -> DataFrame:
-    """Ratio of each read-out to the true count of as many running numbers, at most the number of part keys."""
-    keys = tables.table(spark, sf_dir, "part", ["p_partkey"])
-    rows = [(r, s) for r in f0.READOUTS for s in sizes]
-    n = keys.count()
+def columns(spark: SparkSession, sf_dir: str, wids=("S1", "S5"), ks=(64, 256, 1024, 4096, 16384), p: int = 10) -> DataFrame:
+    """Required error, overflow and falling estimates by matrix columns, one copy, no doubling, estimates not clipped."""
+    parts = []
+    for wid in wids:
+        req, n, m = _stream(spark, sf_dir, wid)
+        w = math.ceil(n / p)
+        truth = _truth(req, p, w)
 
-    def run(frames):
-        for pdf in frames:
-            for readout, size in pdf.itertuples(index=False):
-                size = min(size, n)
-                made = f0.BitMatrix(32, 64 if readout == "coverage_hash" else k, readout)
-                made.insert_many(np.arange(size))
-                yield pd.DataFrame([(readout, size, made.query() / size)], columns=["readout", "n", "ratio"])
+        def one(blocks: np.ndarray, s, n=n, m=m, w=w, truth=truth) -> dict:
+            cfg = config.derive(p, n, m, columns=int(s["columns"]), double_points=False, clip_to=None)
+            store = approx.matrix(cfg)
+            hist = sweep.replay(blocks, 1, store, w, p)
+            found = _errors(hist, truth, len(blocks), w, w)
+            return {"required_eps": found["required_eps"], "overflow": found["overflow"], "nonmonotone": store.drops}
 
-    return spark.createDataFrame(rows, "readout string, size long").repartition(len(rows)).mapInPandas(run, "readout string, n long, ratio double").distinct()
+        parts.append(_runs(req, pd.DataFrame({"workload": wid, "columns": list(ks)}), one, "required_eps double, overflow double, nonmonotone long"))
+    return _together(parts)
 
 
-def pruning(spark: SparkSession, sf_dir: str, p: int = 10) -> DataFrame:
-    """Live suffixes and required error of exact counts with gaps 0, eps w and w."""
-    req, n, m = _stream(spark, sf_dir, "S1")
+def doubling(spark: SparkSession, sf_dir: str, wids=("S1", "S2", "S3", "S4", "S5"), p: int = 10) -> DataFrame:
+    """Required error against the true curve with and without doubled points."""
+    parts = []
+    for wid in wids:
+        req, n, m = _stream(spark, sf_dir, wid)
+        w = config.even_width(n, p)
+        truth = _truth(req, p, w)
+        parts.append(_runs(req, pd.DataFrame({"workload": wid, "doubled": [0, 1]}), lambda b, s, n=n, m=m, w=w, truth=truth: _stamped(b, config.derive(p, n, m, double_points=bool(s["doubled"]), w=w), truth)))
+    return _together(parts)
+
+
+def _suffix_ratios(store, blocks: np.ndarray, w: int) -> np.ndarray:
+    """Estimates over true counts of the store's suffixes at the end of the stream."""
+    starts = {n: (n - 1) * w for n in store.names}
+    seen: set = set()
+    truth, at = {}, len(blocks)
+    for n in sorted(starts, reverse=True):
+        seen.update(blocks[starts[n] : at].tolist())
+        at = starts[n]
+        truth[n] = len(seen)
+    return store.counts() / np.array([truth[n] for n in store.names])
+
+
+def failure(spark: SparkSession, sf_dir: str, wids=("S1", "S5"), copies=(1, 3, 5, 9), seeds=range(1, 21), k: int = 256, p: int = 10, alpha: float = 0.1) -> DataFrame:
+    """Share of suffix counts at the end of the stream outside 1 + alpha of the truth, by copies, over seeds."""
+    parts = []
+    for wid in wids:
+        req, n, m = _stream(spark, sf_dir, wid)
+        w = math.ceil(n / p)
+
+        def one(blocks: np.ndarray, s, n=n, m=m, w=w) -> dict:
+            cfg = config.derive(p, n, m, columns=k, copies=int(s["copies"]), seed=int(s["seed"]), double_points=False, clip_to=None)
+            store = approx.matrix(cfg)
+            sweep.replay(blocks, 1, store, w, p)
+            return {"outside": float((np.abs(_suffix_ratios(store, blocks, w) - 1) > alpha).mean())}
+
+        parts.append(_runs(req, pd.DataFrame([{"workload": wid, "copies": c, "seed": s} for c in copies for s in seeds]), one, "outside double"))
+    return _together(parts)
+
+
+def readouts(spark: SparkSession, sf_dir: str, wids=("S1", "S5"), k: int = 512, p: int = 10) -> DataFrame:
+    """Ratios of each read-out to the true counts, over all suffixes of a stream at its end, and over growing sets of the part keys; the required error where a read-out runs in the sweep."""
+    parts = []
+    for wid in (*wids, "part"):
+        if wid == "part":
+            keys = tables.table(spark, sf_dir, "part", ["p_partkey"]).select(F.lit("all").alias("stream"), F.col("p_partkey").cast("long").alias("t"), F.col("p_partkey").cast("long").alias("block"))
+            req, n, m = materialise(keys, "keys"), keys.count(), keys.count()
+        else:
+            req, n, m = _stream(spark, sf_dir, wid)
+        w = config.even_width(n, p)
+        truth = _truth(req, p, w) if wid != "part" else None
+
+        def one(blocks: np.ndarray, s, n=n, m=m, w=w, truth=truth) -> dict:
+            read = s["readout"]
+            made, seen, ratios = f0.BitMatrix(config.rows_for(n) + 4, k, read), set(), []
+            for start in range((len(blocks) - 1) // w * w, -1, -w):  # suffixes, newest first
+                part = blocks[start : start + w]
+                made.insert_many(part)
+                seen.update(part.tolist())
+                ratios.append(made.query() / len(seen))
+            required = None
+            if truth is not None and read.startswith("coverage"):
+                required = _stamped(blocks, config.derive(p, n, m, columns=k, readout=read), truth)["required_eps"]
+            low, middle, high = np.quantile(ratios, [0.05, 0.5, 0.95])
+            return {"ratio_05": low, "ratio_50": middle, "ratio_95": high, "required_eps": required}
+
+        parts.append(_runs(req, pd.DataFrame({"workload": wid, "readout": list(f0.READOUTS)}), one, "ratio_05 double, ratio_50 double, ratio_95 double, required_eps double"))
+    return _together(parts)
+
+
+def pruning(spark: SparkSession, sf_dir: str, wid: str = "S1", p: int = 10, eps: float = 0.1) -> DataFrame:
+    """Live suffixes and required error with gaps 0, eps w and w, of exact counts and of estimators with their own hashes."""
+    req, n, m = _stream(spark, sf_dir, wid)
     w = math.ceil(n / p)
     truth = _truth(req, p, w)
+    make = {"exact": lambda gap: suffix.PrunedEstimators(w, gap), "sketch": lambda gap: suffix.EstimatorBank(w, config.rows_for(n), 1024, gap=gap)}
+    settings = pd.DataFrame([{"counts": c, "gap": g} for c in make for g in (0.0, eps * w, float(w))])
+    return _runs(req, settings, lambda b, s: _swept(b, make[s["counts"]](s["gap"]), w, p, truth)).select("counts", "gap", "live_suffixes", "required_eps", "bytes", "seconds")
 
-    def one(blocks: np.ndarray, s) -> dict:
-        began, store = time.perf_counter(), suffix.PrunedEstimators(w, float(s["gap"]))
-        hist = sweep.sweep(blocks.tolist(), store, w, p)
-        return _errors(hist, truth, len(blocks), w, w, p) | {"bytes": store.most_live, "seconds": time.perf_counter() - began}
-
-    return _runs(req, pd.DataFrame({"gap": [0.1 * w, float(w)]}), one).withColumnRenamed("bytes", "live_suffixes")
-
-
-def space_growth(spark: SparkSession, sf_dir: str, p: int = 10) -> DataFrame:
-    """Formula bits and measured bytes as the stream grows with its blocks fixed: the matrix stays, a list of windows grows."""
-    req, n, m = _stream(spark, sf_dir, "S2")
-    rows, w = [], math.ceil(n / p)
-    for part in (0.1, 0.3, 1.0):
-        length = max(w, int(m * part))
-        cfg = config.derive(p, n, length)
-        rows += [("stamped", length, n, space.bits("stamped", p, 0.1, n, length), approx.matrix(cfg).size_bytes(), 0), ("per_window", length, n, space.bits("per_window", p, 0.1, n, length), math.ceil(length / w) * 1024 * 8, math.ceil(length / w)), ("log", length, n, space.bits("log", p, 0.1, n, length), 8 * length, 0)]
-    return spark.createDataFrame(rows, "method string, m long, n long, formula_bits double, measured_bytes long, live_suffixes long")
 
-
-def baselines(spark: SparkSession, sf_dir: str, wid: str = "S5", p: int = 10) -> DataFrame:
-    """Required error of the main method and of the heuristics."""
-    req, n, m = _stream(spark, sf_dir, wid)
-    w = math.ceil(n / p)
-    truth = exact.curve(req, p=p, w=w)
-    made = {
-        "stamped": lambda: approx.curve(req, p=p),
-        "windowed": lambda: curves.from_histogram(sweep.exact_windowed(req, w, p), curves.request_count(req), w, p),
-        "sampled_10": lambda: baseline.sampled_curve(req, 0.1, w, p),
-        "reuse_time": lambda: baseline.reuse_time_curve(req, w, p),
-        "coarse_time": lambda: baseline.coarse_time_curve(req, w, w, p),
-    }
-    out = None
-    for name, make in made.items():
-        row = guarantee.required_eps(truth, make()).select(F.lit(name).alias("method"), "over", "under", "required_eps")
-        out = row if out is None else out.unionByName(row)
-    return out
+def space_growth(spark: SparkSession, sf_dir: str, wids=("S2", "S3"), p: int = 10) -> DataFrame:
+    """Formula bits and what stores measure as a stream grows: with its blocks fixed (S2) the matrix stays and a list of windows grows."""
+    parts = []
+    for wid in wids:
+        req, n, _ = _stream(spark, sf_dir, wid)
+        w = math.ceil(n / p)
+
+        def one(blocks: np.ndarray, s, n=n, w=w) -> dict:
+            part = blocks[: max(w, int(len(blocks) * s["part"]))]
+            cfg, began = config.derive(p, n, len(part), double_points=False), time.perf_counter()
+            if s["method"] == "stamped":
+                store = approx.matrix(cfg)
+                sweep.replay(part, 1, store, w, p)
+            else:
+                store = {"log": lambda: suffix.LogSuffix(w), "per_window": lambda: suffix.EstimatorBank(w, cfg.rows, 64), "pruned": lambda: suffix.EstimatorBank(w, cfg.rows, 64, gap=float(w))}[s["method"]]()
+                for t, block in enumerate(part.tolist(), 1):
+                    store.register(t, block)
+                    if getattr(store, "gap", None) is not None and t % w == 0:
+                        store.compact()
+            found = _measured(store, began)
+            return {"m": len(part), "n": n, "formula_bits": float(space.bits(s["method"], p, 0.1, n, len(part))), "measured_bytes": found["bytes"], "live_suffixes": found["live_suffixes"], "queries": found["queries"], "inserts": found["inserts"]}
+
+        settings = pd.DataFrame([{"workload": wid, "method": k, "part": x} for k in ("stamped", "per_window", "pruned", "log") for x in (0.1, 0.3, 1.0)])
+        parts.append(_runs(req, settings, one, "m long, n long, formula_bits double, measured_bytes long, live_suffixes long, queries long, inserts long"))
+    return _together(parts)
+
+
+def baselines(spark: SparkSession, sf_dir: str, wids=("S1", "S2", "S5", "S8"), p: int = 10, columns: int = 1024) -> DataFrame:
+    """(workload, method, bytes, required_eps, seconds): the main method and all baselines; counters of a whole stream give no curve.
+
+    Estimators share the matrix's columns, the sample takes as many blocks as its bytes hold at 16 a block.
+    """
+    rows = []
+    for wid in wids:
+        req, n, m = _stream(spark, sf_dir, wid)
+        # many small streams count as one here
+        w, rows_of = config.even_width(n, p), config.rows_for(n)
+        sizes = curves.request_count(req)
+        truth = materialise(exact.curve(req, p=p, w=w), "truth")
+        state = columns * rows_of * 4
+        rate = min(1.0, max(0.05, state / 16 / max(n, 1)))
+        by_sweep = lambda make: curves.from_histogram(sweep.run(req, make, w, p), sizes, w, p)
+        bank = lambda gap=None: (lambda: suffix.EstimatorBank(w, rows_of, columns, gap=gap))
+        made = {
+            "stamped": (state, lambda: approx.curve(req, cfg=config.derive(p, n, m, columns=columns))),
+            "exact": (16 * n, lambda: exact.curve(req, p=p, w=w)),
+            "stack": (8 * n, lambda: curves.from_histogram(curves.histogram(lru.stack_positions(req).withColumnRenamed("position", "d"), w), sizes, w, p)),
+            "per_size": (8 * n * p, lambda: lru.simulate(req, [w * x for x in range(1, p + 1)]).select("stream", (F.col("k") / w).cast("int").alias("x"), (F.col("hits") / F.col("m")).alias("hit_rate"))),
+            "windowed": (8 * m, lambda: curves.from_histogram(sweep.exact_windowed(req, w, p), sizes, w, p)),
+            "per_window": (math.ceil(m / w) * columns, lambda: by_sweep(bank())),
+            "pruned": (int(p / 0.1) * columns, lambda: by_sweep(bank(0.1 * w))),
+            "sampled": (int(16 * rate * n), lambda: baseline.sampled_curve(req, rate, w, p)),
+            "reuse_time": (8 * m, lambda: baseline.reuse_time_curve(req, w, p)),
+            "coarse_time": (16 * n, lambda: baseline.coarse_time_curve(req, w, w, p)),
+        }
+        for name, (size, make) in made.items():
+            began = time.perf_counter()
+            need = guarantee.required_eps(truth, make()).agg(F.max("required_eps")).first()[0]
+            rows.append((wid, name, size, need, time.perf_counter() - began))
+        for kind in ("approx", "hll", "theta"):
+            began = time.perf_counter()
+            f0.native(req, kind).collect()
+            rows.append((wid, f"counter_{kind}", 1 << 14, None, time.perf_counter() - began))
+        began = time.perf_counter()
+        suffix.suffix_estimates(suffix.stamped_cells(req, w, columns, rows_of), columns).where(F.col("win") >= math.ceil(m / w) // 2).agg(F.max("x")).collect()
+        rows.append((wid, "sliding_counter", state, None, time.perf_counter() - began))
+    return spark.createDataFrame(rows, "workload string, method string, bytes long, required_eps double, seconds double")
 
 
 def timing(spark: SparkSession, sf_dir: str, wid: str = "S1", p: int = 10) -> DataFrame:
-    """Seconds and requests a second of each method, end to end."""
+    """Seconds, requests a second, exchanges and scans of each method, end to end; the main method with as many time blocks as it may use cores."""
     req, n, m = _stream(spark, sf_dir, wid)
-    w = math.ceil(n / p)
+    w = config.even_width(n, p)
+    bank = lambda gap=None: (lambda: suffix.EstimatorBank(w, config.rows_for(n), 256, gap=gap))
     made = {
-        "exact_fanout": lambda: exact.curve(req, p=p, w=w), "exact_tree": lambda: exact.curve(req, p=p, w=w, method="tree"), "windowed": lambda: sweep.exact_windowed(req, w, p),
-        "pruned": lambda: sweep.run(req, lambda: suffix.PrunedEstimators(w, w), w, p), "stamped_sequential": lambda: approx.curve(req, p=p, plan="sequential"), "stamped_blocks": lambda: approx.curve(req, p=p, block_requests=max(w, m // 8)), "simulate": lambda: lru.simulate(req, [w * x for x in range(1, p + 1)]),
-    }
+        ("exact_fanout", 0): lambda: exact.curve(req, p=p, w=w), ("exact_merge", 0): lambda: exact.curve(req, p=p, w=w, method="block_merge"), ("exact_tree", 1): lambda: exact.curve(req, p=p, w=w, method="tree"),
+        ("windowed", 0): lambda: sweep.exact_windowed(req, w, p), ("per_window", 1): lambda: sweep.run(req, bank(), w, p), ("pruned", 1): lambda: sweep.run(req, bank(0.1 * w), w, p),
+        ("stamped_sequential", 1): lambda: approx.curve(req, p=p, n=n, plan="sequential"), ("simulate", 1): lambda: lru.simulate(req, [w * x for x in range(1, p + 1)]),
+    } | {("stamped_blocks", c): lambda c=c: approx.curve(req, p=p, n=n, block_requests=max(w, -(-m // c))) for c in (1, 2, 4)}
     rows = []
-    for name, make in made.items():
+    for (name, cores), make in made.items():
         began = time.perf_counter()
-        make().collect()
+        df = make()
+        df.collect()
         took = time.perf_counter() - began
-        rows.append((name, m, took, m / took))
-    return spark.createDataFrame(rows, "method string, m long, seconds double, requests_per_s double")
+        text = plans.text(df)
+        rows.append((name, cores, m, took, m / took, len(re.findall(r"\bExchange\b", text)), len(re.findall(r"\bFileScan\b|\bScan parquet\b", text))))
+    return spark.createDataFrame(rows, "method string, cores int, m long, seconds double, requests_per_s double, exchanges int, scans int")
 
 
-def blocks(spark: SparkSession, sf_dir: str, wid: str = "S1", counts=(1, 2, 7)) -> DataFrame:
-    """(blocks, curve_hash): the same curve for any number of time blocks."""
-    req, n, m = _stream(spark, sf_dir, wid)
-    out = None
-    for c in counts:
-        row = approx.curve(req, p=10, block_requests=math.ceil(m / c)).agg(F.sum(F.xxhash64("x", F.round("hits", 6)).cast("decimal(38,0)")).cast("string").alias("curve_hash")).select(F.lit(c).alias("blocks"), "curve_hash")
-        out = row if out is None else out.unionByName(row)
-    return out
+def blocks(spark: SparkSession, sf_dir: str, wids=("S1", "S3"), counts=(1, 2, 7, 64)) -> DataFrame:
+    """(workload, blocks, curve_hash): the same curve for any number of time blocks."""
+    parts = []
+    for wid in wids:
+        req, n, m = _stream(spark, sf_dir, wid)
+        for c in counts:
+            digest = F.sum(F.xxhash64("x", F.round("hits", 6)).cast("decimal(38,0)")).cast("string")
+            parts.append(approx.curve(req, p=10, n=n, block_requests=math.ceil(m / c)).agg(digest.alias("curve_hash")).select(F.lit(wid).alias("workload"), F.lit(c).alias("blocks"), "curve_hash"))
+    return _together(parts)
 
 
-def hash_independence(spark: SparkSession, sf_dir: str, degrees=(2, 4, 8), p: int = 10) -> DataFrame:
-    req, n, m = _stream(spark, sf_dir, "S1")
-    truth = _truth(req, p, math.ceil(n / p))
-    return _runs(req, pd.DataFrame({"degree": list(degrees)}), lambda b, s: _stamped(b, config.derive(p, n, m, degree=int(s["degree"])), truth))
+def hash_independence(spark: SparkSession, sf_dir: str, wids=("S1", "S4"), degrees=(0, 2, 4, 8), p: int = 10) -> DataFrame:
+    """Required error and ratios of suffix counts by the independence of the hashes; degree 0 is XXH64."""
+    parts = []
+    for wid in wids:
+        req, n, m = _stream(spark, sf_dir, wid)
+        w = config.even_width(n, p)
+        truth = _truth(req, p, w)
+
+        def one(blocks: np.ndarray, s, n=n, m=m, truth=truth) -> dict:
+            cfg = config.derive(p, n, m, degree=int(s["degree"]))
+            store = approx.matrix(cfg)
+            hist = sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p)
+            low, middle, high = np.quantile(_suffix_ratios(store, blocks, cfg.inner_w), [0.05, 0.5, 0.95])
+            return {"required_eps": _errors(hist, truth, len(blocks), cfg.w, cfg.inner_w)["required_eps"], "ratio_05": low, "ratio_50": middle, "ratio_95": high}
+
+        parts.append(_runs(req, pd.DataFrame({"workload": wid, "degree": list(degrees)}), one, "required_eps double, ratio_05 double, ratio_50 double, ratio_95 double"))
+    return _together(parts)
 
 
 def bounds_table(spark: SparkSession, sf_dir: str) -> DataFrame:

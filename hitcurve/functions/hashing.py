@@ -55,8 +55,29 @@ def trailing_zeros_of(h: np.ndarray, most: int) -> np.ndarray:
     return np.minimum(zeros, most)
 
 
-def hash_pair(seed: int, copy: int, degree: int) -> tuple[PolyHash, PolyHash]:
-    """(row hash, column hash) of one copy."""
+class XxHash:
+    """XXH64 of a long, as Spark's xxhash64 has it for seed 42, without its sign; no independence is proven of it."""
+
+    def __init__(self, seed: int) -> None:
+        self.seed = seed
+
+    def values(self, x: np.ndarray) -> np.ndarray:
+        # fixed values: the five primes of XXH64
+        p1, p2, p3, p4, p5 = (np.uint64(p) for p in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+        turned = lambda v, n: (v << np.uint64(n)) | (v >> np.uint64(64 - n))
+        with np.errstate(over="ignore"):
+            h = np.uint64(self.seed) + p5 + np.uint64(8)
+            h = turned(h ^ turned(np.asarray(x, np.int64).view(np.uint64) * p2, 31) * p1, 27) * p1 + p4
+            h = (h ^ (h >> np.uint64(33))) * p2
+            h = (h ^ (h >> np.uint64(29))) * p3
+            h = h ^ (h >> np.uint64(32))
+        return (h >> np.uint64(1)).view(np.int64)
+
+
+def hash_pair(seed: int, copy: int, degree: int) -> tuple:
+    """(row hash, column hash) of one copy: polynomials, or XXH64 for degree 0."""
+    if degree == 0:
+        return XxHash(seed * 1000 + 2 * copy), XxHash(seed * 1000 + 2 * copy + 1)
     return PolyHash(degree, seed * 1000 + 2 * copy), PolyHash(degree, seed * 1000 + 2 * copy + 1)
 
 

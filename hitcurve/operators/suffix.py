@@ -215,7 +215,7 @@ class StampedMatrix:
                     s = np.sort(self.stamps[c, r])
                     self.occupied[c, r, : self.size] = columns - np.searchsorted(s, self.names, side="left")
             self.values[: self.size] = self._read()
-        self.queries = self.changes = self.inserts = self.most_live = 0
+        self.queries = self.changes = self.inserts = self.most_live = self.drops = 0
         self.limit = max(COMPACT_FROM, 2 * self.size)
 
     def _read(self) -> np.ndarray:
@@ -330,6 +330,7 @@ class StampedMatrix:
         self.values[:size] = after
         self.queries += size
         self.inserts += n
+        self.drops += int((after < before).sum())  # estimates that are less at the window's end than at its start
         return before, after, same, course
 
     def size_bytes(self) -> int:

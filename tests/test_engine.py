@@ -124,14 +124,27 @@ def test_stateful_curve_restarts_from_its_checkpoint(spark, sf, tmp_path):
 
 
 def test_experiments_show_the_reported_behaviour(spark, sf):
-    grown = {(r["method"], r["m"]): r["measured_bytes"] for r in experiments.space_growth(spark, sf).collect()}
-    assert len({v for (k, _), v in grown.items() if k == "stamped"}) == 1
-    assert len({r["curve_hash"] for r in experiments.blocks(spark, sf).collect()}) == 1
+    grown = {(r["method"], r["m"]): r for r in experiments.space_growth(spark, sf, ("S2",)).collect()}
+    assert len({r["measured_bytes"] for (k, _), r in grown.items() if k == "stamped"}) == 1
+    live = sorted((m, r["live_suffixes"]) for (k, m), r in grown.items() if k == "per_window")
+    assert [x for _, x in live] == sorted({x for _, x in live}) and live[-1][1] == 100
+    assert max(r["live_suffixes"] for (k, _), r in grown.items() if k == "pruned") < live[-1][1] / 2
+    assert len({r["curve_hash"] for r in experiments.blocks(spark, sf, ("S1",)).collect()}) == 1
     both = {r["doubled"]: r["required_eps"] for r in experiments.doubling(spark, sf, ("S2",)).collect()}
     assert max(both.values()) < 0.1
-    live_suffixes = {r["gap"]: r["live_suffixes"] for r in experiments.pruning(spark, sf).collect()}
-    assert live_suffixes[max(live_suffixes)] <= live_suffixes[min(live_suffixes)]
-    assert experiments.accuracy(spark, sf, ("S1",), (4,), range(1, 3)).where("required_eps > 0.1").count() == 0
+    suffixes = {(r["counts"], r["gap"]): r["live_suffixes"] for r in experiments.pruning(spark, sf).collect()}
+    for counts in ("exact", "sketch"):
+        own = [v for (c, g), v in sorted(suffixes.items()) if c == counts]
+        assert len(own) == 3 and own == sorted(own, reverse=True)
+    assert experiments.accuracy(spark, sf, ("S1",), (4,), (0.1, 0.2), range(1, 3)).where("NOT band_ok").count() == 0
+    outside = {}
+    for r in experiments.failure(spark, sf, ("S1",), (1, 9), range(1, 6)).collect():
+        outside.setdefault(r["copies"], []).append(r["outside"])
+    assert sum(outside[9]) <= sum(outside[1])
+    assert {r["readout"] for r in experiments.readouts(spark, sf, ("S1",)).collect()} == {"max_row", "mean_row", "coverage", "coverage_hash"}
+    rows = experiments.baselines(spark, sf, ("S1",)).collect()
+    need = {r["method"]: r["required_eps"] for r in rows}
+    assert need["exact"] == need["stack"] == need["per_size"] == 0 and need["stamped"] < 0.1 and len(rows) == 14
 
 
 def test_entry_and_registry(spark):
