@@ -18,14 +18,20 @@ similarity of 0.8 differ in about 15 of 100 bits. `one_of_each` therefore takes
 fingerprints of PARTS parts of 31 bits over the set of five-word shingles, and
 replicates each part to every anchor within two bits, which is the covering radius
 and half of a threshold of two bits: parts that differ in at most two bits share an
-anchor, for the word between them has one within one bit. A text meets the least text of
-each of its anchors, so a group of any size costs at most a pair for each text and anchor;
-what meets is compared on all bits, and then exactly on the sets: first each text with
-the least that it met, then those that this left apart. Its docstring states what is found.
+anchor, for the word between them has one within one bit. Sets that similar differ in size
+by at most a quarter, so anchors are kept by classes of size, cut at other places for every
+other part: texts that far apart share a class in one half of the parts at least. A text
+meets the least text of each of its anchors, so a group of any size costs at most a pair
+for each text and anchor; what meets is compared on all bits, and then exactly on the
+sets. Copies with few edits share their nearest anchors, their homes: texts meet there
+first, and of each group that this finds only the least text is replicated to all anchors.
+The docstring of `one_of_each` states what is found.
 """
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import xxhash
 from pyspark.sql import Column, DataFrame, Window
@@ -146,20 +152,30 @@ def wide_fingerprint(found: np.ndarray, parts: int = PARTS) -> list[int]:
     return out
 
 
+def placed_parts(texts: DataFrame) -> DataFrame:
+    """(th, place, low, s) of each part of texts (th, n, wide): the part's number with the class of size, its bits and its syndrome."""
+    pairs = texts.select("th", (F.log(F.col("n").cast("double")) / (2 * math.log(1 / SIMILARITY))).alias("size"), F.posexplode("wide").alias("pair", "word"))
+    each = pairs.selectExpr("th", "pair", "size", "inline(array(named_struct('half', 0, 'low', word & 2147483647L), named_struct('half', 1, 'low', shiftright(word, 31))))")
+    return each.selectExpr("th", "low", "shiftleft(cast(floor(size + half / 2) AS bigint), 5) | (2 * pair + half) AS place").withColumn("s", F.expr(_syndrome("low")).cast("int"))
+
+
+def at_home(texts: DataFrame) -> DataFrame:
+    """(key, th) of the nearest anchor of each part."""
+    return placed_parts(texts).selectExpr(f"shiftleft(place, 31) | (low ^ {_flip('s')}) AS key", "th")
+
+
 def spread_anchors(texts: DataFrame) -> DataFrame:
-    """(key, th) of each anchor within two bits of a part, of rows (th, wide)."""
+    """(key, th) of each anchor within two bits of a part."""
     flip = lambda place: 1 << place - 1 if place else 0
     ways = [(s, flip(a) ^ flip(a ^ s)) for s in range(32) for a in range(32) if a < a ^ s or s == a == 0]
     flips = F.broadcast(texts.sparkSession.createDataFrame(ways, "s int, mask long"))
-    pairs = texts.select("th", F.posexplode("wide").alias("pair", "word"))
-    each = pairs.selectExpr("th", "pair", "inline(array(named_struct('half', 0, 'low', word & 2147483647L), named_struct('half', 1, 'low', shiftright(word, 31))))")
-    return each.withColumn("s", F.expr(_syndrome("low")).cast("int")).join(flips, "s").selectExpr("shiftleft(cast(2 * pair + half AS bigint), 32) | (low ^ mask) AS key", "th")
+    return placed_parts(texts).join(flips, "s").selectExpr("shiftleft(place, 31) | (low ^ mask) AS key", "th")
 
 
-def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
-    """Pairs (u, v) of distinct texts (th, n, wide) that meet at an anchor and are as similar as that, enough to connect all of them; texts (th, text) hold their words."""
-    hubs = materialise(spread_anchors(stored).groupBy("key").agg(F.min("th").alias("u"), F.max("th").alias("last")).where("u < last").select("key", "u"), "anchor-hubs")
-    pairs = spread_anchors(stored).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
+def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float, keyed) -> DataFrame:
+    """Pairs (u, v) of distinct texts (th, n, wide), as similar as that, that meet the least text of a key (key, th); texts (th, text) hold their words."""
+    hubs = materialise(keyed(stored).groupBy("key").agg(F.min("th").alias("u"), F.max("th").alias("last")).where("u < last").select("key", "u"), "anchor-hubs")
+    pairs = keyed(stored).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
     side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("wide").alias(f"wide_{name}"))
     near = pairs.join(side("u"), "u").join(side("v"), "v").where((F.col("n_u") >= similarity * F.col("n_v")) & (F.col("n_v") >= similarity * F.col("n_u")))
     apart = F.aggregate(F.zip_with("wide_u", "wide_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
@@ -168,18 +184,17 @@ def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float) -> Dat
     wanted = close.select(F.col("u").alias("th")).distinct().union(close.select(F.col("v").alias("th")).distinct()).distinct()
     rows = lambda given: {"th": given["th"], "found": [shingles(x, known).view(np.int64) for x in given["text"]]}
     sets = materialise(row_pass(texts.join(wanted, "th").dropDuplicates(["th"]), ["th", "text"], "th long, found array<long>", rows, binary=("text",)), "shingle-sets")
+    of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
+    common = F.size(F.array_intersect("set_u", "set_v"))
+    return close.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common)).select("u", "v")
 
-    def alike(some: DataFrame) -> DataFrame:
-        of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
-        common = F.size(F.array_intersect("set_u", "set_v"))
-        return some.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common)).select("u", "v")
 
-    first = materialise(alike(close.groupBy("v").agg(F.min("u").alias("u")).select("u", "v")), "first-links")
-    roots = materialise(component_labels(first), "first-roots")
-    root = lambda name: roots.select(F.col("node").alias(name), F.col("root").alias(f"root_{name}"))
-    labelled = close.join(root("u"), "u", "left").join(root("v"), "v", "left")
-    rest = labelled.where(F.coalesce("root_u", "u") != F.coalesce("root_v", "v")).select("u", "v")
-    return first.unionAll(alike(rest))
+def similar_links(stored: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+    """Pairs found at home anchors, and at all anchors among the least texts of the groups found there."""
+    first = materialise(similar_pairs(stored, texts, similarity, at_home), "home-links")
+    others = component_labels(first).where("node != root").select(F.col("node").alias("th"))
+    left = materialise(stored.join(others, "th", "left_anti"), "least-texts")
+    return first.unionAll(similar_pairs(left, texts, similarity, spread_anchors))
 
 
 def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
@@ -206,7 +221,7 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     plain = keys.select(F.col(doc).alias("doc"), F.col(th).alias("th"), "text")
     stored = materialise(row_pass(plain, ["doc", "th", "text"], "doc long, th long, n int, wide array<long>", signed, binary=("text",)), "wide-fingerprints")
     distinct = materialise(stored.where("n > 0").groupBy("th").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("wide").alias("wide")), "distinct-texts")
-    pairs = materialise(similar_pairs(distinct.select("th", "n", "wide"), plain.select("th", "text"), similarity), "similar-pairs")
+    pairs = materialise(similar_links(distinct.select("th", "n", "wide"), plain.select("th", "text"), similarity), "similar-pairs")
     roots = component_labels(pairs)
     least = distinct.join(roots, F.col("th") == F.col("node"), "left").groupBy(F.coalesce("root", "th").alias("root")).agg(F.min(F.struct("doc", "th")).alias("first")).select("first.*")
     empty = stored.where("n = 0").select("doc", "th").distinct()
