@@ -37,7 +37,8 @@ def _runs(req: DataFrame, settings: pd.DataFrame, one, fields: str = ERRORS) ->
         setting = dict(zip(names, key, strict=True))
         return pd.DataFrame([setting | one(pdf.sort_values("t")["block"].to_numpy(np.int64), setting)])
 
-    dealt = req.select("t", "block").crossJoin(F.broadcast(asked)).groupBy(*names)
+    # as many partitions as settings, which adaptive execution leaves as they are
+    dealt = req.select("t", "block").crossJoin(F.broadcast(asked)).repartition(len(settings), *names).groupBy(*names)
     return dealt.applyInPandas(run, schema)
 
 
@@ -316,7 +317,7 @@ def hash_independence(spark: SparkSession, sf_dir: str, wids=("S1", "S4"), degre
 
 
 def bounds_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return space.table(spark, [(p, e, n, m) for p in (4, 10, 24) for e in (0.05, 0.1, 0.2) for n, m in ((10**4, 10**6), (10**9, 10**9))])
+    return space.table(spark, [(p, e, n, m) for p in (4, 10, 24) for e in (0.05, 0.1, 0.2) for n, m in ((10**4, 10**6), (10**9, 10**9))]).withColumn("bits", F.round("bits", 2))
 
 
 def file_round_trip(spark: SparkSession, sf_dir: str, fmt: str) -> DataFrame:

@@ -238,7 +238,14 @@ class StampedMatrix:
 
     def compact(self) -> None:
         """Drop suffixes that no stamp tells from the next newer one: both always change alike, so nothing is lost."""
-        kept = np.flatnonzero(np.isin(self.names, np.unique(self.stamps)))
+        names = np.array(self.names)
+        span = int(names[-1] - names[0]) + 2
+        if span <= 4 * self.stamps.size:  # all stamps but 0 are names
+            present = np.zeros(span, bool)
+            present[np.maximum(self.stamps - (names[0] - 1), 0).ravel()] = True
+            kept = np.flatnonzero(present[names - (names[0] - 1)])
+        else:
+            kept = np.flatnonzero(np.isin(names, np.unique(self.stamps)))
         n = len(kept)
         self.occupied[:, :, :n], self.occupied[:, :, n : self.size] = self.occupied[:, :, kept], 0
         self.values[:n], self.values[n : self.size] = self.values[kept], 0

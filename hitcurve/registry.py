@@ -136,15 +136,41 @@ add("suffix_counts_S12", on("S12", partial(suffix.exact_counts, w=5)), with_req(
 add("sweep_boundary_S12", on("S12", lambda r: sweep.boundary_exact(r, 5, 2)), with_req("S12", "").replace("\n", "") + COUNTS_SQL.format(w=5) + """, moved AS (SELECT stream, win, "at", x - coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS change, coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS start FROM counts),
  paired AS (SELECT *, lead(change) OVER (PARTITION BY stream, "at" ORDER BY win) AS newer FROM moved)
  SELECT stream, CAST(least(ceil(start / 5.0), 3) AS INT) AS bucket, CAST(sum(CASE WHEN win < "at" THEN newer - change ELSE least(5, (SELECT m FROM sizes) - ("at" - 1) * 5) - change END) AS DOUBLE) AS h FROM paired GROUP BY 1, 2""")
-add("sweep_boundary_S1", on("S1", lambda r: sweep.boundary_exact(r, 150, 1)), with_req("S1", "").replace("\n", "") + COUNTS_SQL.format(w=150) + """, moved AS (SELECT stream, win, "at", x - coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS change, coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS start FROM counts),
+ENDS_SQL = """, wins AS (SELECT DISTINCT stream, CAST(ceil(t / {w}.0) AS BIGINT) AS win FROM req), held AS (SELECT DISTINCT stream, block, CAST(ceil(t / {w}.0) AS BIGINT) AS win FROM req),
+ lasts AS (SELECT w.stream, w.win AS "at", h.block, max(h.win) AS last FROM wins w JOIN held h ON h.stream = w.stream AND h.win <= w.win GROUP BY w.stream, w.win, h.block),
+ counts AS (SELECT a.stream, a.win, l."at", count(*) AS x FROM wins a JOIN lasts l ON l.stream = a.stream AND l."at" >= a.win AND l.last >= a.win GROUP BY a.stream, a.win, l."at")"""
+BOUNDARY_SQL = """, moved AS (SELECT stream, win, "at", x - coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS change, coalesce(lag(x) OVER (PARTITION BY stream, win ORDER BY "at"), 0) AS start FROM counts),
  paired AS (SELECT *, lead(change) OVER (PARTITION BY stream, "at" ORDER BY win) AS newer FROM moved)
- SELECT stream, CAST(least(ceil(start / 150.0), 2) AS INT) AS bucket, CAST(sum(CASE WHEN win < "at" THEN newer - change ELSE least(150, (SELECT m FROM sizes) - ("at" - 1) * 150) - change END) AS DOUBLE) AS h FROM paired GROUP BY 1, 2""")
+ SELECT stream, CAST(least(ceil(start / {w}.0), {over}) AS INT) AS bucket, CAST(sum(CASE WHEN win < "at" THEN newer - change ELSE least({w}, (SELECT m FROM sizes) - ("at" - 1) * {w}) - change END) AS DOUBLE) AS h FROM paired GROUP BY 1, 2"""
+add("sweep_boundary_S1", on("S1", lambda r: sweep.boundary_exact(r, 15, P)), with_req("S1", "").replace("\n", "") + ENDS_SQL.format(w=15) + BOUNDARY_SQL.format(w=15, over=P + 1))
 add("pruned_exact_S1", on("S1", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.PrunedEstimators(15, 15), 15, P), curves.request_count(r), 15, P)))
 add("pruned_exact_S5", on("S5", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.PrunedEstimators(150, 150), 150, P), curves.request_count(r), 150, P)))
-add("pruned_sketch_S12", on("S12", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.PrunedEstimators(2, 0.2, lambda: f0.BitMatrix(24, 64)), 2, 5), curves.request_count(r), 2, 5)))
-add("estimator_per_window_S12", on("S12", lambda r: curves.from_histogram(sweep.run(r, lambda: suffix.EstimatorPerWindow(5, lambda: f0.BitMatrix(24, 256)), 5, 2), curves.request_count(r), 5, 2)))
-add("curve_theta_S1", on("S1", lambda r: curves.from_histogram(sweep.boundary(suffix.sketched_counts(suffix.window_sketches(r, 150), "theta"), curves.request_count(r), 150, 1), curves.request_count(r), 150, 1)))
-add("curve_hll_S10", on("S10", lambda r: curves.from_histogram(sweep.boundary(suffix.sketched_counts(suffix.window_sketches(r, 50, "hll"), "hll"), curves.request_count(r), 50, 3), curves.request_count(r), 50, 3)))
+def _by_sketches(req: DataFrame, kind: str, lg: int = 12) -> DataFrame:
+    """The boundary sweep at P points over Spark's own sketches of each window; "difference" takes the gaps of suffixes from set differences."""
+    _, w, sizes = exact.widths(req, P, None)
+    sketches = suffix.window_sketches(req, w, "hll" if kind == "hll" else "theta", lg)
+    hist = sweep.boundary_by_gaps(suffix.sketched_gaps(sketches), sizes, w, P) if kind == "difference" else sweep.boundary(suffix.sketched_counts(sketches, kind), sizes, w, P)
+    return curves.from_histogram(hist, sizes, w, P)
+
+
+def _by_store(req: DataFrame, make: Callable[[int, int], object], double: bool = True) -> DataFrame:
+    """The sweep at P points over a store made of (inner width, blocks)."""
+    n, _ = curves.request_count(req).agg(F.max("n"), F.max("m")).first()
+    cfg = config.CurveConfig(p=P, w=config.even_width(n or 1, P), double_points=double)
+    hist = sweep.run(req, lambda: make(cfg.inner_w, n or 1), cfg.inner_w, cfg.inner_p)
+    return approx.finish(hist.select("stream", "bucket", (F.col("h") * suffix.UNIT).cast("long").alias("units")), curves.request_count(req), cfg)
+
+
+for _wid in ("S1", "S5"):
+    add(f"estimator_per_window_{_wid}", on(_wid, lambda r: _by_store(r, lambda w, n: suffix.EstimatorBank(w, config.rows_for(n), 1024))))
+    add(f"pruned_sketch_{_wid}", on(_wid, lambda r: _by_store(r, lambda w, n: suffix.EstimatorBank(w, config.rows_for(n), 1024, gap=0.1 * w))))
+    add(f"band_per_window_{_wid}", on(_wid, lambda r: guarantee.band(exact.curve(r, p=P, even=True), _by_store(r, lambda w, n: suffix.EstimatorBank(w, config.rows_for(n), 4096)), 0.1).select("stream", "x", "ok")),
+        with_req(_wid, f"SELECT s.stream, CAST(g.x AS INT) AS x, true AS ok FROM sizes s, range(1, {P + 1}) g(x)"))
+for _wid, _kind in (("S1", "theta"), ("S5", "theta"), ("S5", "hll"), ("S10", "hll")):
+    add(f"curve_{_kind}_{_wid}", on(_wid, partial(_by_sketches, kind=_kind)))
+add("curve_theta_difference_S5", on("S5", partial(_by_sketches, kind="difference")))
+add("f0_ratio_S5", on("S5", lambda r: guarantee.f0_ratio(suffix.exact_counts(r, 150), suffix.sketched_counts(suffix.window_sketches(r, 150, "theta", 8), "theta"), 0.1)))
+
 
 CELLS = {"w": 15, "columns": 64, "rows": 16}
 
@@ -236,18 +262,39 @@ add("coarse_time_S1", on("S1", lambda r: baseline.coarse_time_curve(r, 20, 15, P
  again AS (SELECT stream, sum(k - 1) AS again FROM units GROUP BY stream), req AS (SELECT stream, block, row_number() OVER (PARTITION BY stream ORDER BY first_t) AS t FROM units)""" + DIST + f"""
  SELECT s.stream, CAST(g.x AS INT) AS x, CAST(g.x * 15 AS BIGINT) AS cache_size, CAST(count(d.t) + max(a.again) AS DOUBLE) AS hits, CAST(count(d.t) + max(a.again) AS DOUBLE) / s.m AS hit_rate, s.m AS m
  FROM sizes s JOIN again a ON a.stream = s.stream CROSS JOIN range(1, {P + 1}) g(x) LEFT JOIN dist d ON d.stream = s.stream AND d.d <= g.x * 15 GROUP BY s.stream, g.x, s.m""")
-add("space_table", lambda s, d: space.table(s, [(24, 0.05, 10**9, 10**9), (10, 0.1, 150, 10_000)]))
+def space_sql(grid: str) -> str:
+    """The published formulas with their constants as 1, in the published parameters."""
+    each = "(log2(n) + log2(m)) * 4 * p * p / (eps * eps)"
+    formulas = {"exact": "n * (log2(n) + log2(m))", "log": "m * log2(n)", "per_window": f"ceil(m / ceil(n / p::DOUBLE)) * {each}", "pruned": f"p / eps * {each}", "stamped": "p * p * log2(n) * log2(m) * 3 * log2(m) / (eps * eps)", "main": "p * p * log2(n) * log2(m) * log2(m) / (eps * eps)", "lower_additive": "least(p * p + 1 / (eps * eps) + log2(n), n)", "lower_multiplicative": "n"}
+    return f"WITH grid(p, eps, n, m) AS ({grid}) " + " UNION ALL ".join(f"SELECT p::INT AS p, eps::DOUBLE AS eps, n::BIGINT AS n, m::BIGINT AS m, '{k}' AS method, round(({f.replace('eps', 'eps::DOUBLE').replace('log2(n)', 'log2(n::DOUBLE)').replace('log2(m)', 'log2(m::DOUBLE)')})::DOUBLE, 2) AS bits FROM grid" for k, f in formulas.items())
+
+
+add("space_table", lambda s, d: space.table(s, [(24, 0.05, 10**9, 10**9), (10, 0.1, 150, 10_000)]).withColumn("bits", F.round("bits", 2)), space_sql("VALUES (24, 0.05, 1000000000, 1000000000), (10, 0.1, 150, 10000)"))
 add("required_eps_S1", on("S1", lambda r: guarantee.required_eps(exact.curve(r, p=P, even=True), approx.curve(r, p=P, eps=0.1))))
-add("vertical_windowed_S1", on("S1", lambda r: guarantee.vertical(exact.curve(r, p=P), _windowed(r, P)).select("stream", F.round("largest", 9).alias("largest"), F.round("mean", 9).alias("mean"), F.round("rms", 9).alias("rms"))))
-add("horizontal_windowed_S1", on("S1", lambda r: guarantee.horizontal(exact.curve(r, p=P), _windowed(r, P))))
+def both_sql(wid: str, body: str) -> str:
+    """Exact and windowed curves side by side: e and a."""
+    w, exact_points = width(P), points_sql(P, width(P))
+    starts = windowed_sql(w).removeprefix(PREV).replace("dist AS", "wdist AS")
+    return with_req(wid, "").replace("\n", "") + DIST + starts + f", e AS ({exact_points}), a AS ({exact_points.replace('LEFT JOIN dist', 'LEFT JOIN wdist')}) " + body
+
+
+add("vertical_windowed_S1", on("S1", lambda r: guarantee.vertical(exact.curve(r, p=P), _windowed(r, P)).select("stream", F.round("largest", 9).alias("largest"), F.round("mean", 9).alias("mean"), F.round("rms", 9).alias("rms"))),
+    both_sql("S1", "SELECT stream, round(max(abs(a.hit_rate - e.hit_rate)), 9) AS largest, round(avg(abs(a.hit_rate - e.hit_rate)), 9) AS mean, round(sqrt(avg((a.hit_rate - e.hit_rate) * (a.hit_rate - e.hit_rate))), 9) AS rms FROM e JOIN a USING (stream, x) GROUP BY stream"))
+add("horizontal_windowed_S1", on("S1", lambda r: guarantee.horizontal(exact.curve(r, p=P), _windowed(r, P))),
+    both_sql("S1", """, steps AS (SELECT stream, 0 AS ex, 0.0 AS c, (SELECT hit_rate FROM e WHERE x = 1) AS c_next FROM sizes UNION ALL SELECT stream, x, hit_rate, lead(hit_rate) OVER (PARTITION BY stream ORDER BY x) FROM e),
+ moves AS (SELECT a.stream, a.x, min(greatest(0, ex - a.x, a.x - ex - 1)) AS shift FROM a JOIN steps s ON s.stream = a.stream AND a.hit_rate >= s.c - 1e-9 AND (s.c_next IS NULL OR a.hit_rate <= s.c_next + 1e-9) GROUP BY a.stream, a.x)
+ SELECT stream, CAST(max(shift) AS INT) AS shift FROM moves GROUP BY stream""").replace(") , steps", "), steps"))
 add("partition_S10", on("S10", lambda r: apply.partition(exact.curve(r, p=P), 20)))
-add("phases_G5", on("G5", lambda r: apply.phases(r, 6000, 5, 100)))
+add("phases_G5", on("G5", lambda r: apply.phases(r, 6000, 5, 100).select("stream", "phase", F.round("moved", 9).alias("moved"))),
+    "WITH whole AS (" + workloads.sql("G5") + """), req AS (SELECT CAST((t - 1) // 6000 AS VARCHAR) AS stream, (t - 1) % 6000 + 1 AS t, block FROM whole), sizes AS (SELECT stream, count(*) AS m FROM req GROUP BY stream)""" + DIST
+    + f", curve AS ({points_sql(5, '100')}) SELECT 'all' AS stream, CAST(b.stream AS BIGINT) AS phase, round(sum(abs(b.hit_rate - a.hit_rate)), 9) AS moved FROM curve a JOIN curve b ON CAST(b.stream AS BIGINT) = CAST(a.stream AS BIGINT) + 1 AND a.x = b.x GROUP BY b.stream")
 add("locality_S5", on("S5", lambda r: apply.summary(reuse.distance(r))), dist_sql("S5", "SELECT stream, avg(d) AS mean_d, quantile_cont(d, 0.5) AS median_d, avg(CASE WHEN r IS NULL THEN 1.0::DOUBLE ELSE 0.0::DOUBLE END) AS cold_share FROM dist GROUP BY stream"))
-add("knee_S5", on("S5", lambda r: apply.knee(exact.curve(r, p=P))))
+add("knee_S5", on("S5", lambda r: apply.knee(exact.curve(r, p=P))), curve_cte("S5", """, gains AS (SELECT stream, x, hit_rate - coalesce(lag(hit_rate) OVER (PARTITION BY stream ORDER BY x), 0) AS gain FROM curve),
+ drops AS (SELECT stream, x, gain - lead(gain) OVER (PARTITION BY stream ORDER BY x) AS fall FROM gains) SELECT stream, x FROM drops WHERE fall IS NOT NULL QUALIFY row_number() OVER (PARTITION BY stream ORDER BY round(fall, 9) DESC, x) = 1""").replace(") , gains", "), gains"))
 add("adaptive_points_S5", on("S5", lambda r: apply.adaptive_points(exact.curve(r, p=100), 10)))
 add("multiplicative_witness", lambda s, d: apply.multiplicative_witness(workloads.build(s, d, "G6a"), workloads.build(s, d, "G6b")), "SELECT * FROM (VALUES ('fresh', 0.0::DOUBLE), ('member', 1.0::DOUBLE)) v(\"case\", hits)")
 for _name, _make in experiments.ALL.items():
-    add(f"experiment_{_name}", _make)
+    add(f"experiment_{_name}", _make, space_sql("SELECT p, eps, n, m FROM (VALUES (4), (10), (24)) a(p), (VALUES (0.05), (0.1), (0.2)) b(eps), (VALUES (10000, 1000000), (1000000000, 1000000000)) c(n, m)") if _name == "bounds_table" else None)
 
 # ---------------------------------------------------------------- relational operators
 
