@@ -51,6 +51,13 @@ def materialise(df: DataFrame, label: str, with_path: bool = False):
     return (stored, path) if with_path else stored
 
 
+def children(spark: SparkSession, path: str) -> list[str]:
+    """Names of what lies in a folder; none if there is no such folder."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    files = target.getFileSystem(spark._jsc.hadoopConfiguration())
+    return [x.getPath().getName() for x in files.listStatus(target)] if files.exists(target) else []
+
+
 def discard(spark: SparkSession, path: str) -> None:
     """Delete a path of the shared folder."""
     target = spark._jvm.org.apache.hadoop.fs.Path(path)

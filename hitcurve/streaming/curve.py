@@ -16,7 +16,7 @@ from hitcurve.operators import approx
 from hitcurve.operators.ordinal import dense_time
 from hitcurve.operators.suffix import merge, stamped_cells
 from hitcurve.operators.sweep import replay
-from hitcurve.storage import materialise
+from hitcurve.storage import children, discard, materialise, shared_folder, shared_path
 
 STATE = "packed binary"
 PROGRESS = "stream string, m long, bucket int, units long"
@@ -29,10 +29,10 @@ def prepare(sdf: DataFrame, delay: str, dedup: list[str] | None = None) -> DataF
     return timed.dropDuplicatesWithinWatermark(dedup) if dedup else timed
 
 
-def windowed(sdf: DataFrame, kind: str, size: str, slide: str | None = None, by: list[str] | None = None) -> DataFrame:
-    """Requests and approximate distinct blocks of tumbling, sliding or session windows."""
+def windowed(sdf: DataFrame, kind: str, size: str, slide: str | None = None, by: list[str] | None = None, distinct: str | None = None) -> DataFrame:
+    """Requests of tumbling, sliding or session windows and, of a column named by distinct, approximately its distinct values (blocks)."""
     slot = F.session_window("ts", size) if kind == "session" else F.window("ts", size, slide if kind == "sliding" else None)
-    return sdf.groupBy(slot.alias("slot"), *(by or [])).agg(F.count(F.lit(1)).alias("requests"))
+    return sdf.groupBy(slot.alias("slot"), *(by or [])).agg(F.count(F.lit(1)).alias("requests"), *([F.approx_count_distinct(distinct, 0.02).alias("blocks")] if distinct else []))
 
 
 def curve(requests: DataFrame, cfg: CurveConfig, order: list[str]) -> DataFrame:
@@ -86,53 +86,71 @@ def reorder(requests: DataFrame) -> DataFrame:
 class BatchCurve:
     """A hot stream by micro-batches, each in parallel time blocks, with carried cells and masses.
 
-    Tables of a batch lie under its id in the shared folder and refer only to the batch
-    before, so a batch that is run again after a failure gives the same tables.
-    Requests of an unfinished window wait for the next batch.
+    All state lies in tables of the shared folder, under the curve's name and the batch's
+    id, and refers only to the batch before: cells, masses, the requests of an unfinished
+    window, which wait for the next batch, and, written last, the requests taken of each
+    stream. A batch without that last table is as if it had not run, so one that is run
+    again gives the same, and a new driver goes on from the last whole batch if it names
+    the same curve. The tables of the last two batches are kept.
     """
 
-    def __init__(self, spark, cfg: CurveConfig, order: list[str], block_requests: int = approx.BLOCK_REQUESTS) -> None:
+    TAKEN = "stream string, m long"
+
+    def __init__(self, spark, cfg: CurveConfig, order: list[str], block_requests: int = approx.BLOCK_REQUESTS, name: str | None = None) -> None:
         self.spark, self.cfg, self.order, self.block_requests = spark, cfg, order, block_requests
-        self.cells = self.units = self.rest = None
-        self.m, self.last_id = {}, -1
+        self.root = f"{shared_folder(spark)}/curve-{name}" if name else shared_path(spark, "curve")
+        self.keys = [f"__o{i}" for i in range(len(order))]
+
+    def batches(self) -> list[int]:
+        """Ids of whole batches, in order."""
+        found = [int(x.removeprefix("batch-")) for x in children(self.spark, self.root) if x.startswith("batch-")]
+        return sorted(i for i in found if "_SUCCESS" in children(self.spark, f"{self.root}/batch-{i}/taken"))
+
+    def _table(self, batch: int, name: str) -> DataFrame:
+        return self.spark.read.parquet(f"{self.root}/batch-{batch}/{name}")
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
-        if batch_id <= self.last_id:
+        whole = self.batches()
+        if whole and batch_id <= whole[-1]:
             return
-        self._take(batch, False)
-        self.last_id = batch_id
-
-    def _take(self, batch: DataFrame | None, final: bool) -> None:
-        w = self.cfg.inner_w
-        rows = self.rest
+        self._take(batch, whole[-1] if whole else None, f"batch-{batch_id}")
+        for old in whole[:-1]:
+            discard(self.spark, f"{self.root}/batch-{old}")
+
+    def _take(self, batch: DataFrame | None, before: int | None, into: str) -> None:
+        """Write the state after a batch, or, without one, after the last window's end."""
+        w, spark = self.cfg.inner_w, self.spark
+        rows = None
+        if before is not None:
+            rows = self._table(before, "rest").withColumn("__late", F.lit(0))
         if batch is not None:
-            fresh = batch.select("stream", "block", *[F.col(c).alias(f"__o{i}") for i, c in enumerate(self.order)])
-            fresh = fresh.withColumn("__late", F.lit(1))
-            rows = fresh if rows is None else rows.withColumn("__late", F.lit(0)).unionByName(fresh)
-        if rows is None:
-            return
-        keys = [f"__o{i}" for i in range(len(self.order))]
-        if "__late" not in rows.columns:
-            rows = rows.withColumn("__late", F.lit(0))
-        done = self.spark.createDataFrame(list(self.m.items()), "stream string, done long")
-        timed = dense_time(rows, ["__late", *keys], ["stream"]).join(F.broadcast(done), "stream", "left").withColumn("t", F.col("t") + F.coalesce("done", F.lit(0)))
+            fresh = batch.select("stream", "block", *[F.col(c).alias(k) for c, k in zip(self.order, self.keys, strict=True)], F.lit(1).alias("__late"))
+            rows = fresh if rows is None else rows.unionByName(fresh)
+        done = spark.createDataFrame([], self.TAKEN) if before is None else self._table(before, "taken")
+        timed = dense_time(rows, ["__late", *self.keys], ["stream"]).join(done.withColumnRenamed("m", "done"), "stream", "left").withColumn("t", F.col("t") + F.coalesce("done", F.lit(0)))
         timed = materialise(timed, "micro-batch")
         top = timed.groupBy("stream").agg(F.max("t").alias("top"))
-        whole = F.lit(True) if final else F.col("t") <= F.floor(F.col("top") / w) * w
-        cut = timed.join(F.broadcast(top), "stream")
+        whole = F.lit(True) if batch is None else F.col("t") <= F.floor(F.col("top") / w) * w
+        cut = timed.join(top, "stream")
         ready = cut.where(whole).select("stream", "t", "block")
-        cells = stamped_cells(ready, w, self.cfg.columns, self.cfg.rows, self.cfg.copies, self.cfg.seed, self.cfg.degree, self.cfg.readout)
-        units = approx.block_parallel(ready, self.cfg, self.block_requests, self.cells)
-        self.units = materialise(units if self.units is None else self.units.unionByName(units).groupBy("stream", "bucket").agg(F.sum("units").alias("units")), "units")
-        self.cells = materialise(cells if self.cells is None else merge(self.cells, cells), "cells")
-        self.rest = materialise(cut.where(~whole).select("stream", "block", *keys), "rest")
-        self.m |= dict(ready.groupBy("stream").agg(F.max("t")).collect())
+        cfg, cells_before = self.cfg, None if before is None else self._table(before, "cells")
+        cells = stamped_cells(ready, w, cfg.columns, cfg.rows, cfg.copies, cfg.seed, cfg.degree, cfg.readout)
+        units = approx.block_parallel(ready, cfg, self.block_requests, cells_before)
+        if before is not None:
+            cells = merge(cells_before, cells)
+            units = self._table(before, "units").unionByName(units).groupBy("stream", "bucket").agg(F.sum("units").alias("units"))
+        taken = done.unionByName(ready.groupBy("stream").agg(F.max("t").alias("m"))).groupBy("stream").agg(F.max("m").alias("m"))
+        for name, df in (("units", units), ("cells", cells), ("rest", cut.where(~whole).select("stream", "block", *self.keys)), ("taken", taken)):
+            df.write.mode("overwrite").parquet(f"{self.root}/{into}/{name}")
 
     def result(self) -> DataFrame:
-        """The curve of all requests so far; closes the unfinished window."""
-        self._take(None, True)
-        sizes = self.spark.createDataFrame(list(self.m.items()), "stream string, m long")
-        return approx.finish(self.units, sizes, self.cfg)
+        """The curve of all requests so far, the unfinished window's among them; the state stays as it is."""
+        whole = self.batches()
+        if not whole:
+            return approx.finish(self.spark.createDataFrame([], approx.FIXED), self.spark.createDataFrame([], self.TAKEN), self.cfg)
+        self._take(None, whole[-1], "end")
+        read = lambda name: self.spark.read.parquet(f"{self.root}/end/{name}")
+        return approx.finish(read("units"), read("taken"), self.cfg)
 
 
 def enrich(sdf: DataFrame, dim: DataFrame, on: str) -> DataFrame:

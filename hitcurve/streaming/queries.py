@@ -44,6 +44,12 @@ def _windows(kind: str, size: str, slide: str | None, by: list[str]):
     return run
 
 
+def distinct_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Requests and approximate distinct users of each hour."""
+    done = drain(live.windowed(live.prepare(source(spark, sf_dir), "1 hour"), "tumbling", "1 hour", distinct="user_id"), "complete")
+    return done.select(F.unix_micros("slot.start").alias("start_us"), "requests", "blocks")
+
+
 def dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drain(live.prepare(source(spark, sf_dir), "1 hour", ["event_id"]), "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
@@ -67,18 +73,21 @@ def reordered(spark: SparkSession, sf_dir: str) -> DataFrame:
 def parquet_sink(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = shared_path(spark, "stream-sink")
     df = source(spark, sf_dir).select("event_id", "user_id")
-    sinks.stream(df, "parquet", "append", shared_path(spark, "stream-checkpoint"), path=path).processAllAvailable()
-    for q in spark.streams.active:
-        if q.name is None and not q.isActive:
-            q.stop()
+    query = sinks.stream(df, "parquet", "append", shared_path(spark, "stream-checkpoint"), path=path)
+    try:
+        query.processAllAvailable()
+    finally:
+        query.stop()
     return spark.read.schema(df.schema).parquet(path)
 
 
 def memory_sink(spark: SparkSession, sf_dir: str) -> DataFrame:
     name = f"events_{uuid.uuid4().hex[:8]}"
     query = sinks.stream(source(spark, sf_dir).groupBy("event_type").count().withColumnRenamed("count", "n"), "memory", "complete", shared_path(spark, "stream-checkpoint"), name=name)
-    query.processAllAvailable()
-    query.stop()
+    try:
+        query.processAllAvailable()
+    finally:
+        query.stop()
     return spark.table(name)
 
 
@@ -129,7 +138,8 @@ ALL = {
     "pair": (paired, "SELECT a.user_id, a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 3600 SECONDS"),
     "parquet_sink": (parquet_sink, "SELECT event_id, user_id FROM events"),
     "memory_sink": (memory_sink, "SELECT event_type, count(*) AS n FROM events GROUP BY event_type"),
-    "reorder": (reordered, None),
+    "distinct": (distinct_blocks, None),
+    "reorder": (reordered, "SELECT false AS late, count(*) AS n FROM events HAVING count(*) > 0"),
     "curve_stateful": (stateful_curve, None),
     "curve_batches": (batch_curve, None),
 }

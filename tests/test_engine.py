@@ -11,6 +11,7 @@ from hitcurve import experiments, plans, registry
 from hitcurve.functions.config import derive
 from hitcurve.operators import apply, approx, baseline, curves, exact, guarantee, ops, ordinal, reuse
 from hitcurve.sources import tables, workloads
+from hitcurve.storage import discard
 from hitcurve.streaming import curve as live
 from hitcurve.streaming import queries as streaming
 
@@ -105,6 +106,53 @@ def test_micro_batches_of_any_cut_equal_batch(spark, sf):
     assert hits(taker.result()) == pytest.approx(want)
 
 
+def test_micro_batches_survive_a_lost_driver(spark, sf, tmp_path):
+    req = workloads.build(spark, sf, "S1")
+    cfg = derive(5, 15, 1000)
+    want, name = hits(approx.curve(req, cfg=cfg)), tmp_path.name
+    part = lambda a, b: req.where(f"t > {a} AND t <= {b}")
+    for i, (a, b) in enumerate([(0, 210), (210, 500)]):
+        live.BatchCurve(spark, cfg, ["t"], 100, name)(part(a, b), i)  # every batch by a new driver
+    broken = live.BatchCurve(spark, cfg, ["t"], 100, name)
+    write = broken._take
+    with pytest.raises(RuntimeError):  # killed before the last table is there
+        def half(batch, before, into):
+            write(batch, before, into)
+            discard(spark, f"{broken.root}/{into}/taken")
+            raise RuntimeError("killed")
+
+        broken._take = half
+        broken(part(500, 777), 2)
+    again = live.BatchCurve(spark, cfg, ["t"], 100, name)
+    assert again.batches() == [0, 1]
+    for i, (a, b) in ((1, (210, 500)), (2, (500, 777)), (3, (777, 1000))):  # the source offers the last batches again
+        again(part(a, b), i)
+    assert hits(again.result()) == pytest.approx(want)
+    assert hits(live.BatchCurve(spark, cfg, ["t"], 100, name).result()) == pytest.approx(want)
+
+
+def test_streaming_windows_count_distinct_blocks_and_queries_end(spark, sf):
+    rows = streaming.distinct_blocks(spark, sf).collect()
+    truth = {r[0]: r[1] for r in tables.table(spark, sf, "events").groupBy((F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 3_600_000_000) * 3_600_000_000).alias("h")).agg(F.count_distinct("user_id")).collect()}
+    assert {r["start_us"]: r["blocks"] for r in rows} == truth  # few users: exact
+    streaming.parquet_sink(spark, sf).count()
+    streaming.memory_sink(spark, sf).count()
+    assert not spark.streams.active
+
+
+def test_rate_source_streams(spark):
+    df = tables.rate_stream(spark)
+    assert df.isStreaming and {"timestamp", "value"} <= set(df.columns)
+
+
+def test_xxhash_is_sparks(spark):
+    from hitcurve.functions.hashing import XxHash
+
+    xs = [0, 1, -5, 2**40, 123456789]
+    native = [r[0] for r in spark.createDataFrame([(x,) for x in xs], "x long").select(F.shiftrightunsigned(F.xxhash64("x"), 1)).collect()]
+    assert XxHash(42).values(xs).tolist() == native
+
+
 def test_stateful_curve_restarts_from_its_checkpoint(spark, sf, tmp_path):
     cfg = derive(5, 15, 1000)
     events = tables.table(spark, sf, "events").orderBy("event_id")
