@@ -44,6 +44,7 @@ from hitcurve.storage import materialise
 
 SEED = 42
 SIZE, SIMILARITY, PARTS = 5, 0.8, 12
+FILTER_BITS = 26
 FAR = 90  # bits of 12 x 31; at 0.8 the mean is 56 and the deviation 7
 
 
@@ -172,10 +173,20 @@ def spread_anchors(texts: DataFrame) -> DataFrame:
     return placed_parts(texts).join(flips, "s").selectExpr("shiftleft(place, 31) | (low ^ mask) AS key", "th")
 
 
+def among(rows: DataFrame, keys: DataFrame) -> DataFrame:
+    """The rows whose key may be one of keys (key), by a broadcast bitmap of FILTER_BITS bits, so that others need no shuffle."""
+    place = lambda: F.pmod(F.xxhash64("key"), F.lit(1 << FILTER_BITS))
+    words = keys.select(place().alias("place")).groupBy(F.shiftright("place", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(place & 63 AS int))")).alias("set"))
+    entries = words.groupBy(F.shiftright("word", 9).alias("bucket")).agg(F.map_from_entries(F.collect_list(F.struct(F.col("word").bitwiseAND(F.lit(511)).cast("int").alias("i"), "set"))).alias("sets"))
+    bitmap = entries.select("bucket", F.transform(F.sequence(F.lit(0), F.lit(511)), lambda i: F.coalesce(F.try_element_at("sets", i), F.lit(0).cast("long"))).alias("bits"))
+    looked = rows.withColumn("place", place()).withColumn("bucket", F.shiftright("place", 15)).join(F.broadcast(bitmap), "bucket")
+    return looked.where("getbit(bits[cast(shiftright(place, 6) & 511 AS int)], cast(place & 63 AS int)) = 1").select(*rows.columns)
+
+
 def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float, keyed) -> DataFrame:
     """Pairs (u, v) of distinct texts (th, n, wide), as similar as that, that meet the least text of a key (key, th); texts (th, text) hold their words."""
     hubs = materialise(keyed(stored).groupBy("key").agg(F.min("th").alias("u"), F.max("th").alias("last")).where("u < last").select("key", "u"), "anchor-hubs")
-    pairs = keyed(stored).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
+    pairs = among(keyed(stored), hubs).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
     side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("wide").alias(f"wide_{name}"))
     near = pairs.join(side("u"), "u").join(side("v"), "v").where((F.col("n_u") >= similarity * F.col("n_v")) & (F.col("n_v") >= similarity * F.col("n_u")))
     apart = F.aggregate(F.zip_with("wide_u", "wide_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
