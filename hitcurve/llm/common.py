@@ -62,6 +62,12 @@ def added_columns(df: DataFrame, columns: list, schema: str, rows: Callable[[dic
     return df.mapInArrow(run, type(df.schema)([*df.schema.fields, *added.fields]))
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """The name, or the name with the first number that makes it none of df's columns, letter case aside."""
+    taken = {c.lower() for c in df.columns}
+    return next(x for i in range(len(taken) + 1) if (x := f"{name}{i or ''}").lower() not in taken)
+
+
 def _slices(batch: pa.RecordBatch, most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Parts of a batch of about `most` bytes, so that long texts don't add up in Python."""
     step = max(1, int(batch.num_rows * min(1.0, most / max(1, batch.nbytes))))

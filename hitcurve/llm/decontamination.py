@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import documents, row_pass, window_hashes, with_row_id
+from hitcurve.llm.common import documents, free_name, row_pass, window_hashes, with_row_id
 from hitcurve.storage import materialise
 
 WINDOW = 5
@@ -231,12 +231,11 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, co
 
 def decontaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, coverage: float = COVERAGE) -> DataFrame:
     """The rows of docs, all columns, that hold no item; rows are told by doc_id, length and hash of their text, so equal rows share a verdict."""
-    clear = lambda name: next(f"{name}{i or ''}" for i in range(len(docs.columns) + 1) if f"{name}{i or ''}" not in docs.columns)
-    doc_key, text_key, length = clear("doc_key"), clear("text_key"), clear("text_length")
-    keys = {doc_key: F.coalesce(F.col("doc_id").cast("string"), F.lit("")), text_key: F.xxhash64("text"), length: F.length("text")}
-    rows = docs.where("text IS NOT NULL").select(F.xxhash64(*keys.values()).alias("row_id"), F.xxhash64("text").alias("doc_id"), "text")
+    doc_key, text_key = free_name(docs, "doc_key"), free_name(docs, "text_key")
+    of_row, of_text = F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.length("text"), "text"), F.xxhash64("text")
+    rows = docs.where("text IS NOT NULL").select(of_row.alias("row_id"), of_text.alias("doc_id"), "text")
     found = materialise(found_items(rows, benchmark, window).where(F.col("n_covered") >= coverage * F.col("n_words")).select(F.col("row_id").alias(doc_key), F.col("doc_id").alias(text_key)).distinct(), "contaminated")
-    keyed = docs.withColumns({doc_key: F.xxhash64(*keys.values()), text_key: F.xxhash64("text")})
+    keyed = docs.withColumns({doc_key: of_row, text_key: of_text})
     return keyed.join(found, [doc_key, text_key], "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 

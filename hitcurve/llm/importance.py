@@ -13,7 +13,7 @@ The k-th key is found by counting keys in ever finer bins, never by collecting r
 Null texts weigh nothing. Repeated rows have equal keys and are kept or dropped
 together, ties go to smaller ids. A document with several labels is good if all of
 them are. Without labels or documents k is 0 or all stay unkept. Extra columns are
-ignored.
+ignored; texts are read whole, however long.
 """
 
 from __future__ import annotations

@@ -97,9 +97,13 @@ def ledger(docs: DataFrame) -> DataFrame:
 
 def passing(docs: DataFrame, policy: str) -> DataFrame:
     """The rows of docs, all columns, that fail no rule of the policy."""
-    names = [f"__{n}" for n in ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words")]
+    measured = ("n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words")
+    prefix = "rule_"
+    while {f"{prefix}{n}" for n in measured} & {c.lower() for c in docs.columns}:
+        prefix += "_"
+    names = [f"{prefix}{n}" for n in measured]
     marked = added_columns(docs, ["text"], ", ".join(f"{n} long" for n in names), lambda given: dict(zip(names, zip(*map(measure, given["text"]), strict=True), strict=True)), binary=("text",))
-    return marked.where(failure_bits(prefix="__").bitwiseAND(F.lit(mask(policy))) == 0).drop(*names)
+    return marked.where(failure_bits(prefix=prefix).bitwiseAND(F.lit(mask(policy))) == 0).drop(*names)
 
 
 def mask(policy: str) -> int:

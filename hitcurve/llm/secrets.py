@@ -29,7 +29,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import added_columns, documents, row_pass
+from hitcurve.llm.common import added_columns, documents, free_name, row_pass
 
 KINDS = ("assign", "access", "hex", "random")
 BINS = 64
@@ -216,8 +216,9 @@ def scan(docs: DataFrame, fdr: float = 0.05) -> DataFrame:
 def without_secrets(docs: DataFrame, fdr: float = 0.05, mark: str = "[redacted]") -> DataFrame:
     """The rows of docs, all columns, with secrets in text replaced; n_chars follows the text where there is such a column."""
     limits = limits_of(docs, fdr)
-    made = added_columns(docs, ["text"], "__text string", lambda given: {"__text": [redacted(x, limits, mark) for x in given["text"]]})
-    new = {"text": F.col("__text")} | ({"n_chars": F.length("__text").cast("long")} if "n_chars" in docs.columns else {})
+    clean = free_name(docs, "clean_text")
+    made = added_columns(docs, ["text"], f"{clean} string", lambda given: {clean: [redacted(x, limits, mark) for x in given["text"]]})
+    new = {"text": F.col(clean)} | ({"n_chars": F.length(clean).cast("long")} if "n_chars" in docs.columns else {})
     return made.select(*[new[c].alias(c) if c in new else F.col(f"`{c}`") for c in docs.columns])
 
 

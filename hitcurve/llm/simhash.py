@@ -37,7 +37,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from hitcurve.llm.common import documents, mix, row_pass, window_hashes
+from hitcurve.llm.common import documents, free_name, mix, row_pass, window_hashes
 from hitcurve.llm.components import component_labels
 from hitcurve.llm.substring_dedup import WordHashes, word_hashes
 from hitcurve.storage import materialise
@@ -220,8 +220,7 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     Null and wordless texts are no copies of anything and stay; a null doc_id counts as
     the largest; empty tables give no rows; extra columns, of any names, are kept.
     """
-    clear = lambda name: next(f"{name}{i or ''}" for i in range(len(docs.columns) + 1) if f"{name}{i or ''}" not in docs.columns)
-    doc, th, row = clear("doc_key"), clear("text_key"), clear("row_in_key")
+    doc, th, row = (free_name(docs, x) for x in ("doc_key", "text_key", "row_in_key"))
     keys = docs.withColumns({doc: F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)), th: F.xxhash64("text")})
     known = WordHashes()
 

@@ -593,6 +593,46 @@ def test_importance_sums_over_a_text(make_docs):
         assert r["gumbel_key"] == pytest.approx(r["log_weight"] + importance.gumbel(r["doc_id"], 7))
 
 
+def test_importance_edges(spark, make_docs, words, edge_rows):
+    labels = spark.createDataFrame([(4, 1, 0), (4, 1, None), (6, 0, 0), (8, 1, 1), (None, 1, 0), (77, None, None)], "doc_id long, quality int, toxic int")
+    docs = make_docs(edge_rows).withColumn("kept", F.lit("clash")).withColumn("gumbel_key", F.lit(0))
+    out = rows_of(importance.resample(docs, labels.withColumn("text", F.lit("clash"))))
+    assert len(out) == len(edge_rows) and sum(r["kept"] for r in out) == round(len(edge_rows) / 4)
+    weights = {r["doc_id"]: r["log_weight"] for r in out}
+    assert weights[1] == weights[2] == weights[3] == 0
+    same = [r for r in out if r["doc_id"] == 5]
+    assert same[0]["gumbel_key"] == same[1]["gumbel_key"]
+    assert importance.resample(docs.limit(0), labels).count() == 0
+    assert not any(r["kept"] for r in rows_of(importance.resample(docs, labels.limit(0))))
+    ties = make_docs([(i, "the same words") for i in range(9)])
+    assert sum(r["kept"] for r in rows_of(importance.resample(ties, labels, k=4))) == 4
+
+
+def test_importance_weights_against_brute_force(spark, make_docs, words):
+    rng = random.Random(12)
+    rows = [(i, " ".join(rng.choices(words[: 40 + 10 * (i % 3)], k=30))) for i in range(40)]
+    labels = spark.createDataFrame([(i, int(i % 3 == 0), 0) for i in range(40)], "doc_id long, quality int, toxic int")
+    got = {r["doc_id"]: r["log_weight"] for r in rows_of(importance.resample(make_docs(rows), labels))}
+    grams = {i: (t.split(), list(zip(t.split(), t.split()[1:]))) for i, t in rows}
+    raw, target = ([Counter(g for i in grams if keep(i) for g in grams[i][k]) for k in (0, 1)] for keep in (lambda i: True, lambda i: i % 3 == 0))
+    for i, both in grams.items():
+        want = 0.0
+        for k, found in enumerate(both):
+            share = sum(target[k].values()) / sum(raw[k].values())
+            want += sum(np.log((target[k][g] + importance.PSEUDO_COUNT) / (raw[k][g] * share + importance.PSEUDO_COUNT)) for g in found)
+        assert got[i] == pytest.approx(want, abs=0.05)  # few n-grams share a bucket
+
+
+def test_stages_keep_clashing_columns(make_docs, words):
+    rng = random.Random(2)
+    names = ("clean_text", "CLEAN_TEXT1", "rule_n_words", "doc_key", "Text_Key", "row_in_key", "fp", "__text", "__n_words", "th")
+    docs = make_docs([(i, " ".join(rng.choices(words, k=40))) for i in range(6)] + [(6, None), (7, "")]).select("*", *[F.lit(i).alias(n) for i, n in enumerate(names)])
+    benchmark = docs.select(F.col("doc_id").alias("item_id"), "text").where("doc_id = 3")
+    for made, n in ((quality_rules.passing(docs, "v1"), 6), (simhash.one_of_each(docs), 8), (decontamination.decontaminated(docs, benchmark), 7), (secrets.without_secrets(docs), 8)):
+        assert made.columns == docs.columns and made.count() == n
+        assert {tuple(r[x] for x in names) for r in made.collect()} == {tuple(range(len(names)))}
+
+
 def test_top_k_against_sorting(spark):
     rng = random.Random(3)
     rows = [(i, float(rng.choice([1.0, 2.0, 2.0, rng.random() * 50, -1e9]))) for i in range(500)]
