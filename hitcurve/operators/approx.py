@@ -38,7 +38,10 @@ def sequential(req: DataFrame, cfg: CurveConfig) -> DataFrame:
 
 
 def seeds(cells: DataFrame) -> DataFrame:
-    """(stream, blk, copy, row, col, stamp): for each time block, the stamps of all earlier ones."""
+    """(stream, blk, copy, row, col, stamp): for each time block, the stamps of all earlier ones.
+
+    As many rows as blocks times cells: with 4096 columns some 4 in 100 of the requests of blocks of BLOCK_REQUESTS.
+    """
     upto = cells.withColumn("until", F.lead("blk").over(Window.partitionBy("stream", "copy", "row", "col").orderBy("blk")))
     held = upto.withColumn("stamp", F.max("stamp").over(Window.partitionBy("stream", "copy", "row", "col").orderBy("blk").rowsBetween(Window.unboundedPreceding, 0)))
     last = cells.groupBy("stream").agg(F.max("blk").alias("last"))

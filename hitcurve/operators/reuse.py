@@ -10,6 +10,7 @@ from hitcurve.storage import materialise
 
 CHUNK = 1 << 20
 LEAF_BITS, DIGIT_BITS = 16, 8
+RANGE_ROWS = 1 << 19  # of a task of the dominance count
 MERGE_LEAST, MERGE_BLOCKS = 1 << 16, 1024
 METHODS = ("range_join", "first_occurrence", "fanout", "tree", "block_merge")
 
@@ -79,7 +80,8 @@ def dominance(points: DataFrame, leaf_bits: int = LEAF_BITS, digit_bits: int = D
     """
     leaf = 1 << leaf_bits
     stored = materialise(points.select("stream", "t", "y", "q"), "dominance")
-    top = stored.agg(F.max("t")).first()[0]
+    top, n_rows = stored.agg(F.max("t"), F.count(F.lit(1))).first()
+    ranges = max(stored.sparkSession.sparkContext.defaultParallelism, -(-2 * n_rows // RANGE_ROWS))
     if top is None:
         return stored.selectExpr("stream", "t", "q", "q AS n")
 
@@ -102,18 +104,18 @@ def dominance(points: DataFrame, leaf_bits: int = LEAF_BITS, digit_bits: int = D
     found = keyed.groupBy("stream", "leaf").applyInPandas(in_leaf, "stream string, t long, q long, n long")
     shift = leaf_bits
     while top >> shift:
-        found = found.unionAll(_level(stored, shift, digit_bits))
+        found = found.unionAll(_level(stored, shift, digit_bits, ranges))
         shift += digit_bits
     return found.groupBy("stream", "t", "q").agg(F.sum("n").alias("n"))
 
 
-def _level(stored: DataFrame, shift: int, digit_bits: int) -> DataFrame:
+def _level(stored: DataFrame, shift: int, digit_bits: int, ranges: int) -> DataFrame:
     """Pairs whose times agree above the digit at shift and differ in it."""
     digit = F.shiftright("t", shift).bitwiseAND(F.lit((1 << digit_bits) - 1)).cast("int")
     parent = F.shiftright("t", shift + digit_bits)
     data = stored.where("y IS NOT NULL").select("stream", "t", parent.alias("parent"), digit.alias("digit"), (2 * F.col("y")).alias("v"), F.lit(True).alias("is_data"))
     asked = stored.where("q IS NOT NULL").select("stream", "t", parent.alias("parent"), digit.alias("digit"), (2 * F.col("q") + 1).alias("v"), F.lit(False).alias("is_data"))
-    dealt = data.unionAll(asked).repartitionByRange("stream", "parent", "v").withColumn("part", F.spark_partition_id())
+    dealt = data.unionAll(asked).repartitionByRange(ranges, "stream", "parent", "v").withColumn("part", F.spark_partition_id())
     placed = materialise(dealt, "dominance-level")
     sums = placed.where("is_data").groupBy("stream", "parent", "part", "digit").agg(F.count(F.lit(1)).alias("n"))
 

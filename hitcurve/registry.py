@@ -232,6 +232,20 @@ add("band_hash_columns_S1", on("S1", lambda r: _band(r, P, 0.1, columns=4096, re
 for _wid in ("S1", "S5"):
     add(f"band_windowed_{_wid}", on(_wid, lambda r: guarantee.band(exact.curve(r, p=P), _windowed(r, P), 0.0).select("stream", "x", "ok")), with_req(_wid, f"SELECT s.stream, CAST(g.x AS INT) AS x, true AS ok FROM sizes s, range(1, {P + 1}) g(x)"))
 add("gap_monotone_S12", on("S12", lambda r: guarantee.gap_monotone(suffix.exact_counts(r, 5))), "SELECT 'all' AS stream, CAST(0 AS BIGINT) AS violations")
+def _properties(spark: SparkSession, req: DataFrame) -> DataFrame:
+    """(estimator, property, violations): the three properties over the blocks of a stream in order."""
+    make = {"exact": f0.ExactCount, "noisy": lambda: f0.NoisyCount(0.1), "max_row": lambda: f0.BitMatrix(24, 64, "max_row"), "mean_row": lambda: f0.BitMatrix(24, 64, "mean_row")}
+
+    def run(pdf):
+        import pandas as pd
+
+        blocks = pdf.sort_values("t")["block"].tolist()
+        return pd.DataFrame([(name, k, n) for name, of in make.items() for k, n in f0.check_properties(of, blocks).items()], columns=["estimator", "property", "violations"])
+
+    return req.groupBy("stream").applyInPandas(run, "estimator string, property string, violations long")
+
+
+add("f0_properties_S12", lambda s, d: _properties(s, workloads.build(s, d, "S12")), "SELECT estimator, property, CAST(0 AS BIGINT) AS violations FROM (VALUES ('exact'), ('noisy'), ('max_row'), ('mean_row')) e(estimator), (VALUES ('consistency'), ('idempotency'), ('monotonicity')) p(property)")
 add("f0_ratio_S12", on("S12", lambda r: guarantee.f0_ratio(suffix.exact_counts(r, 5), suffix.sketched_counts(suffix.window_sketches(r, 5), "theta"), 0.1)))
 for _kind in ("approx", "hll", "theta"):
     add(f"f0_native_{_kind}_S1", on("S1", partial(f0.native, kind=_kind)))

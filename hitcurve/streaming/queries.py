@@ -139,7 +139,7 @@ ALL = {
     "parquet_sink": (parquet_sink, "SELECT event_id, user_id FROM events"),
     "memory_sink": (memory_sink, "SELECT event_type, count(*) AS n FROM events GROUP BY event_type"),
     "distinct": (distinct_blocks, None),
-    "reorder": (reordered, "SELECT false AS late, count(*) AS n FROM events HAVING count(*) > 0"),
+    "reorder": (reordered, "SELECT false AS late, count(*) AS n FROM events WHERE ts <= (SELECT date_trunc('milliseconds', max(ts)) FROM events)"),
     "curve_stateful": (stateful_curve, None),
     "curve_batches": (batch_curve, None),
 }
