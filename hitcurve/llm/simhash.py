@@ -234,11 +234,14 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     pairs = materialise(similar_links(distinct.select("th", "n", "wide"), plain.select("th", "text"), similarity), "similar-pairs")
     roots = component_labels(pairs)
     least = distinct.join(roots, F.col("th") == F.col("node"), "left").groupBy(F.coalesce("root", "th").alias("root")).agg(F.min(F.struct("doc", "th")).alias("first")).select("first.*")
-    empty = stored.where("n = 0").select("doc", "th").distinct()
-    kept = keys.join(least.unionByName(empty).withColumnsRenamed({"doc": doc, "th": th}), [doc, th])
-    # the join has dealt and sorted the rows by these keys already
-    ranked = kept.withColumn(row, F.row_number().over(Window.partitionBy(doc, th).orderBy(F.lit(0))))
-    return ranked.where(F.col(row) == 1).select(*[F.col(f"`{c}`") for c in docs.columns])
+    # what goes is less than what stays: a mark for each, and for what stays but has repeated rows
+    told = stored.groupBy("doc", "th").agg(F.max("n").alias("n"), F.count(F.lit(1)).alias("times")).join(least.withColumn("first", F.lit(True)), ["doc", "th"], "left")
+    stays = (F.col("n") == 0) | F.col("first").isNotNull()
+    marks = materialise(told.where(~stays | (F.col("times") > 1)).select(F.col("doc").alias(doc), F.col("th").alias(th), stays.alias(row)), "copy-marks")
+    plainly = keys.join(marks, [doc, th], "left_anti")
+    repeated = keys.join(marks.where(F.col(row)), [doc, th]).withColumn(row, F.row_number().over(Window.partitionBy(doc, th).orderBy(F.lit(0)))).where(F.col(row) == 1)
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    return plainly.select(*columns).unionAll(repeated.select(*columns))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
