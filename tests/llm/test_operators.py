@@ -865,5 +865,6 @@ def test_edges_of_every_operator(name, make_docs, edge_rows):
 
 
 def test_registry_has_a_query_for_each_operator():
-    assert sorted(int(re.match(r"op(\d+)_", x)[1]) for x in registry.queries()) == list(range(1, 11))
+    assert sorted(int(m[1]) for x in registry.queries() if (m := re.match(r"op(\d+)_", x))) == list(range(1, 11))
+    assert set(registry.queries()) - {x for x in registry.queries() if x.startswith("op")} == {"rule_ablation"}
     assert set(registry.oracle_sql()) <= set(registry.queries())
