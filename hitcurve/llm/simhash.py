@@ -192,7 +192,8 @@ def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float, keyed)
     apart = F.aggregate(F.zip_with("wide_u", "wide_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
     close = materialise(near.where(apart <= FAR).select("u", "v"), "close-pairs")
     known = WordHashes()
-    wanted = close.select(F.col("u").alias("th")).distinct().union(close.select(F.col("v").alias("th")).distinct()).distinct()
+    # a table of known size, so that texts need no shuffle while it is small
+    wanted = materialise(close.select(F.col("u").alias("th")).distinct().union(close.select(F.col("v").alias("th")).distinct()).distinct(), "wanted-texts")
     rows = lambda given: {"th": given["th"], "found": [shingles(x, known).view(np.int64) for x in given["text"]]}
     sets = materialise(row_pass(texts.join(wanted, "th").dropDuplicates(["th"]), ["th", "text"], "th long, found array<long>", rows, binary=("text",)), "shingle-sets")
     of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
