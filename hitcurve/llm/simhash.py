@@ -15,24 +15,24 @@ null doc_id never becomes a component's name unless nothing else is in it.
 
 Two bits of 64 are too few for copies that were edited: sets of shingles with a Jaccard
 similarity of 0.8 differ in about 15 of 100 bits. `one_of_each` therefore takes wide
-fingerprints of PARTS parts of 31 bits over the set of five-word shingles, and
-replicates each part to every anchor within two bits, which is the covering radius
-and half of a threshold of two bits: parts that differ in at most two bits share an
-anchor, for the word between them has one within one bit. Sets that similar differ in size
-by at most a quarter, so anchors are kept by classes of size, cut at other places for every
-other part: texts that far apart share a class in one half of the parts at least. A text
-meets the least text of each of its anchors, so a group of any size costs at most a pair
-for each text and anchor; what meets is compared on all bits, and then exactly on the
-sets. Copies with few edits share their nearest anchors, their homes: texts meet there
-first, and of each group that this finds only the least text is replicated to all anchors.
+fingerprints of PARTS parts of 31 bits over the set of five-word shingles; copies with few
+edits share the nearest anchor, the home, of some part. Anchors are kept by classes of size,
+cut at other places for every other part, as sets that similar differ in size by at most a
+quarter. A text meets the least text of each of its anchors, so a group of any size costs
+at most a pair for each text and anchor. What homes miss is found exactly: of two sets that
+similar, the rarest fifth of each and one more share a member, by any order that is the same
+for all texts (here by counters of a fixed size). Texts meet the least text of each such
+shingle first; then every pair that shares one and is not in one component yet.
 The docstring of `one_of_each` states what is found.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -45,7 +45,8 @@ from hitcurve.storage import materialise
 SEED = 42
 SIZE, SIMILARITY, PARTS = 5, 0.8, 12
 FILTER_BITS = 26
-FAR = 90  # bits of 12 x 31; at 0.8 the mean is 56 and the deviation 7
+ORDER_BITS = 22  # counters that shingles share; they set the order of prefixes, not what is found
+TOGGLES = 1024  # bits of the parities of a set
 
 
 def fingerprint(data: bytes | None, size: int = 3) -> int:
@@ -165,14 +166,6 @@ def at_home(texts: DataFrame) -> DataFrame:
     return placed_parts(texts).selectExpr(f"shiftleft(place, 31) | (low ^ {_flip('s')}) AS key", "th")
 
 
-def spread_anchors(texts: DataFrame) -> DataFrame:
-    """(key, th) of each anchor within two bits of a part."""
-    flip = lambda place: 1 << place - 1 if place else 0
-    ways = [(s, flip(a) ^ flip(a ^ s)) for s in range(32) for a in range(32) if a < a ^ s or s == a == 0]
-    flips = F.broadcast(texts.sparkSession.createDataFrame(ways, "s int, mask long"))
-    return placed_parts(texts).join(flips, "s").selectExpr("shiftleft(place, 31) | (low ^ mask) AS key", "th")
-
-
 def among(rows: DataFrame, keys: DataFrame) -> DataFrame:
     """The rows whose key may be one of keys (key), by a broadcast bitmap of FILTER_BITS bits, so that others need no shuffle."""
     place = lambda: F.pmod(F.xxhash64("key"), F.lit(1 << FILTER_BITS))
@@ -183,14 +176,72 @@ def among(rows: DataFrame, keys: DataFrame) -> DataFrame:
     return looked.where("getbit(bits[cast(shiftright(place, 6) & 511 AS int)], cast(place & 63 AS int)) = 1").select(*rows.columns)
 
 
-def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float, keyed) -> DataFrame:
-    """Pairs (u, v) of distinct texts (th, n, wide), as similar as that, that meet the least text of a key (key, th); texts (th, text) hold their words."""
-    hubs = materialise(keyed(stored).groupBy("key").agg(F.min("th").alias("u"), F.max("th").alias("last")).where("u < last").select("key", "u"), "anchor-hubs")
-    pairs = among(keyed(stored), hubs).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
-    side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("wide").alias(f"wide_{name}"))
-    near = pairs.join(side("u"), "u").join(side("v"), "v").where((F.col("n_u") >= similarity * F.col("n_v")) & (F.col("n_v") >= similarity * F.col("n_u")))
-    apart = F.aggregate(F.zip_with("wide_u", "wide_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
-    close = materialise(near.where(apart <= FAR).select("u", "v"), "close-pairs")
+def parities(found: np.ndarray) -> list[int]:
+    """TOGGLES bits, each the parity of how many hashes of a set fall on it: two sets differ in at least as many members as their parities in bits."""
+    odd = np.bincount((found >> np.uint64(54)).astype(np.int64), minlength=TOGGLES) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view(np.int64).tolist()
+
+
+def shingle_counts(texts: DataFrame) -> np.ndarray:
+    """How often shingles of each counter occur in all texts (text), up to 65535."""
+    few = texts.coalesce(max(1, texts.sparkSession.sparkContext.defaultParallelism, texts.rdd.getNumPartitions() // 64))
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total, known = np.zeros(1 << ORDER_BITS, np.int64), WordHashes()
+        for batch in batches:
+            for text in batch.column(0).cast(pa.binary()):
+                np.add.at(total, counter_of(shingles(text.as_py(), known)), 1)
+        for at in range(0, len(total), 1 << 16):
+            yield pa.RecordBatch.from_pydict({"at": pa.array([at], pa.int32()), "n": pa.array([np.minimum(total[at : at + (1 << 16)], 65535).astype(np.uint16).tobytes()], pa.binary())})
+
+    def add(pdf):
+        import pandas as pd
+
+        n = np.sum([np.frombuffer(x, np.uint16).astype(np.int64) for x in pdf["n"]], axis=0)
+        return pd.DataFrame({"at": pdf["at"].iloc[:1], "n": [np.minimum(n, 65535).astype(np.uint16).tobytes()]})
+
+    out = np.zeros(1 << ORDER_BITS, np.uint16)
+    for at, n in few.select("text").mapInArrow(count, "at int, n binary").groupBy("at").applyInPandas(add, "at int, n binary").toLocalIterator():
+        out[at : at + (1 << 16)] = np.frombuffer(n, np.uint16)
+    return out
+
+
+def counter_of(found: np.ndarray) -> np.ndarray:
+    return (found & np.uint64((1 << ORDER_BITS) - 1)).astype(np.int64)
+
+
+def prefix(found: np.ndarray, counts: np.ndarray, similarity: float) -> np.ndarray:
+    """The rarest shingles of a set, as many as leave too few others for that similarity: similar sets share one of theirs."""
+    least = math.ceil(similarity * len(found) - 1e-9)
+    return found[np.lexsort((found, counts[counter_of(found)]))[: len(found) - least + 1]]
+
+
+def prefixes(texts: DataFrame, similarity: float) -> DataFrame:
+    """(key, th, n, at): the prefix of each text (th, text) with its set's size and the places in its order."""
+    known, shared = WordHashes(), texts.sparkSession.sparkContext.broadcast(shingle_counts(texts))
+
+    def rows(given: dict) -> dict:
+        out: dict = {"key": [], "th": [], "n": [], "at": []}
+        for th, text in zip(given["th"], given["text"], strict=True):
+            found = shingles(text, known)
+            if len(found):
+                first = prefix(found, shared.value, similarity)
+                out["key"].append(first.view(np.int64))
+                out["th"].append(np.full(len(first), th, np.int64))
+                out["n"].append(np.full(len(first), len(found), np.int32))
+                out["at"].append(np.arange(len(first), dtype=np.int32))
+        return {k: np.concatenate(v) if v else np.empty(0, np.int64) for k, v in out.items()}
+
+    return row_pass(texts, ["th", "text"], "key long, th long, n int, at int", rows, binary=("text",))
+
+
+def alike(candidates: DataFrame, stored: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+    """Of pairs (u, v), those as similar as that: by sizes and parities, which tell no similar pair apart, then exactly."""
+    side = lambda name: stored.select(F.col("th").alias(name), F.col("n").alias(f"n_{name}"), F.col("odd").alias(f"odd_{name}"))
+    near = candidates.join(side("u"), "u").join(side("v"), "v").where((F.col("n_u") >= similarity * F.col("n_v") - 1e-9) & (F.col("n_v") >= similarity * F.col("n_u") - 1e-9))
+    apart = F.aggregate(F.zip_with("odd_u", "odd_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
+    most = (1 - similarity) / (1 + similarity) * (F.col("n_u") + F.col("n_v")) + 1e-9
+    close = materialise(near.where(apart <= most).select("u", "v"), "close-pairs")
     known = WordHashes()
     # a table of known size, so that texts need no shuffle while it is small
     wanted = materialise(close.select(F.col("u").alias("th")).distinct().union(close.select(F.col("v").alias("th")).distinct()).distinct(), "wanted-texts")
@@ -198,15 +249,43 @@ def similar_pairs(stored: DataFrame, texts: DataFrame, similarity: float, keyed)
     sets = materialise(row_pass(texts.join(wanted, "th").dropDuplicates(["th"]), ["th", "text"], "th long, found array<long>", rows, binary=("text",)), "shingle-sets")
     of = lambda name: sets.select(F.col("th").alias(name), F.col("found").alias(f"set_{name}"))
     common = F.size(F.array_intersect("set_u", "set_v"))
-    return close.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common)).select("u", "v")
+    return close.join(of("u"), "u").join(of("v"), "v").where(common >= similarity * (F.size("set_u") + F.size("set_v") - common) - 1e-9).select("u", "v")
+
+
+def with_least(rows: DataFrame) -> DataFrame:
+    """Pairs (u, v) of each text of rows (key, th) and the least text of a key of its."""
+    hubs = materialise(rows.groupBy("key").agg(F.min("th").alias("u"), F.max("th").alias("last")).where("u < last").select("key", "u"), "anchor-hubs")
+    return among(rows, hubs).join(hubs, "key").where("th != u").select("u", F.col("th").alias("v")).distinct()
+
+
+def across(rows: DataFrame, roots: DataFrame, similarity: float) -> DataFrame:
+    """Pairs (u, v) of all texts of rows (key, th, n, at) that share a key, have different roots (node, root) and by sizes and places may be similar."""
+    rooted = rows.join(roots, F.col("th") == F.col("node"), "left").select("key", "th", "n", "at", F.coalesce("root", "th").alias("root"))
+    mixed = rooted.groupBy("key").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high").select("key")
+    kept = materialise(rooted.join(mixed, "key"), "mixed-keys")
+    a, b = kept.alias("a"), kept.alias("b")
+    size = (F.col("a.n") >= similarity * F.col("b.n") - 1e-9) & (F.col("b.n") >= similarity * F.col("a.n") - 1e-9)
+    # members from the first common one on
+    left = F.least(F.col("a.n") - F.col("a.at"), F.col("b.n") - F.col("b.at"))
+    enough = left >= similarity / (1 + similarity) * (F.col("a.n") + F.col("b.n")) - 1e-9
+    return a.join(b, (F.col("a.key") == F.col("b.key")) & (F.col("a.root") < F.col("b.root")) & size & enough).select(F.col("a.th").alias("u"), F.col("b.th").alias("v")).distinct()
 
 
 def similar_links(stored: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
-    """Pairs found at home anchors, and at all anchors among the least texts of the groups found there."""
-    first = materialise(similar_pairs(stored, texts, similarity, at_home), "home-links")
-    others = component_labels(first).where("node != root").select(F.col("node").alias("th"))
-    left = materialise(stored.join(others, "th", "left_anti"), "least-texts")
-    return first.unionAll(similar_pairs(left, texts, similarity, spread_anchors))
+    """Pairs (u, v), as similar as that, of texts (th, n, wide, odd) whose components are those of all such pairs.
+
+    Texts that share a home anchor meet the least text there, then those that share a shingle of
+    their prefixes the least text of it; of texts that share such a shingle and are in different
+    components still, every pair is compared.
+    """
+    first = materialise(alike(with_least(at_home(stored)), stored, texts, similarity), "home-links")
+    rows = materialise(prefixes(texts, similarity), "prefixes")
+    shared = rows.groupBy("key").agg(F.min("th").alias("low"), F.max("th").alias("high")).where("low < high").select("key")
+    shared = materialise(shared, "shared-keys")
+    met = materialise(among(rows, shared).join(shared, "key").distinct(), "shared-prefixes")
+    second = materialise(first.unionAll(alike(with_least(met.select("key", "th")), stored, texts, similarity)), "least-links")
+    roots = materialise(component_labels(second), "least-roots")
+    return second.unionAll(alike(across(met, roots, similarity), stored, texts, similarity))
 
 
 def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
@@ -214,10 +293,7 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
 
     Near-duplicates are equal texts and components of texts whose sets of five-word
     shingles (A-Z lower-cased; a text below five words is one) have that Jaccard
-    similarity. Nothing else is linked. Of pairs of similarity 0.8 about 8 in 10 meet in
-    some part, of 0.85 all but 5 in 100, of 0.9 all but 1 in 200; equal texts always. An
-    anchor has 26 bits: from some 2**26 texts on, unlike texts fill the anchors, and parts
-    should be joined in twos, with more of them, to find as much.
+    similarity or more. All of them are found and nothing else is linked.
     Null and wordless texts are no copies of anything and stay; a null doc_id counts as
     the largest; empty tables give no rows; extra columns, of any names, are kept.
     """
@@ -227,12 +303,12 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
 
     def signed(given: dict) -> dict:
         found = [shingles(x, known) for x in given["text"]]
-        return {"doc": given["doc"], "th": given["th"], "n": [len(x) for x in found], "wide": [wide_fingerprint(x) if len(x) else None for x in found]}
+        return {"doc": given["doc"], "th": given["th"], "n": [len(x) for x in found], "wide": [wide_fingerprint(x) if len(x) else None for x in found], "odd": [parities(x) if len(x) else None for x in found]}
 
     plain = keys.select(F.col(doc).alias("doc"), F.col(th).alias("th"), "text")
-    stored = materialise(row_pass(plain, ["doc", "th", "text"], "doc long, th long, n int, wide array<long>", signed, binary=("text",)), "wide-fingerprints")
-    distinct = materialise(stored.where("n > 0").groupBy("th").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("wide").alias("wide")), "distinct-texts")
-    pairs = materialise(similar_links(distinct.select("th", "n", "wide"), plain.select("th", "text"), similarity), "similar-pairs")
+    stored = materialise(row_pass(plain, ["doc", "th", "text"], "doc long, th long, n int, wide array<long>, odd array<long>", signed, binary=("text",)), "wide-fingerprints")
+    distinct = materialise(stored.where("n > 0").groupBy("th").agg(F.min("doc").alias("doc"), F.first("n").alias("n"), F.first("wide").alias("wide"), F.first("odd").alias("odd")), "distinct-texts")
+    pairs = materialise(similar_links(distinct.select("th", "n", "wide", "odd"), plain.select("th", "text"), similarity), "similar-pairs")
     roots = component_labels(pairs)
     least = distinct.join(roots, F.col("th") == F.col("node"), "left").groupBy(F.coalesce("root", "th").alias("root")).agg(F.min(F.struct("doc", "th")).alias("first")).select("first.*")
     # what goes is less than what stays: a mark for each, and for what stays but has repeated rows
