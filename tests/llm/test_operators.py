@@ -527,6 +527,28 @@ def test_refinement_and_every_predictor_help(spark):
     assert sum(whole < cost(without=k) for k in range(6)) >= 5
 
 
+def test_weights_are_learned_from_every_bit():
+    c, rng = context_mixing, np.random.default_rng(4)
+    head = c.Head([b"%d" % i for i in range(50)], [60 - i for i in range(50)], 3000)
+    ids = rng.integers(0, 51, 400).astype(np.int32)
+    model, at = c.word_predictors(head), np.arange(400)
+    contexts = c.word_contexts(ids, at, np.full(400, 3))
+    counted = c.Counts(model)
+    counted.add(contexts, ids)
+    model.tables = [c.state_of(t[0::2], t[1::2]) for t in counted.tables]
+
+    def added(places):
+        sums = c._sums(model)
+        model.steps(contexts, ids, places, sums)
+        return sums
+
+    xs, gates, turns, n = model.features(contexts, ids, True)
+    assert n.sum() == model.code.length[ids].sum() > 1000
+    errors = c.ERROR_OF[turns.astype(int), c.level_of(model.mixed(xs, gates))]
+    assert [int(x) for x in added(at)[:, 0]] == [int((xs[0].astype(int) * errors)[gates == g].sum()) for g in range(model.GATES)]
+    assert (added(at) == added(at + 1)).all()
+
+
 def test_context_mixing_takes_megabyte_words(make_docs):
     out = {r["doc_id"]: r for r in rows_of(context_mixing.scores(make_docs([(i, "some plain words") for i in range(5)] + [(9, "q" * 3_000_000), (10, "ab" * 700_000 + " tail")])))}
     assert all(r["score"] < 0 for r in out.values()) and out[9]["n_tokens"] == 2
