@@ -357,3 +357,21 @@ def test_compaction_changes_nothing(monkeypatch):
         store = suffix.StampedMatrix(16, 64, copies=3)
         hists.append((sweep.replay(blocks, 1, store, 3, 9), store.size))
     assert (hists[0][0] == hists[1][0]).all() and hists[0][1] < hists[1][1]
+
+
+def test_windows_at_once_equal_request_by_request():
+    rng = np.random.default_rng(11)
+    for n, m, w, gap in ((40, 700, 10, None), (200, 900, 15, 15.0), (60, 640, 7, 2.0), (5, 100, 9, 0.0)):
+        blocks = np.where(rng.random(m) < 0.5, rng.integers(0, n, m), rng.integers(0, n // 4 + 1, m))
+        seen = []
+        pairs = [(lambda: suffix.EstimatorBank(w, 12, 32, seed=3, gap=gap),) * 2]
+        if gap is not None:
+            pairs.append((lambda: suffix.ExactSuffixes(w, gap), lambda: suffix.PrunedEstimators(w, gap)))
+        for fast, slow in pairs:
+            a, b = fast(), slow()
+            found = sweep.sweep(blocks, a, w, 6)
+            assert (found == sweep.sweep(blocks.tolist(), b, w, 6, on_request=lambda t, x, y: seen.append(t))).all()
+            assert list(a.starts) == list(b.starts) and (a.counts() == b.counts()).all()
+            assert (a.inserts, a.most_live if gap is not None else 0, a.size_bytes()) == (b.inserts, b.most_live if gap is not None else 0, b.size_bytes())
+            assert getattr(a, "queries", 0) == getattr(b, "queries", 0)
+        assert len(seen) == m * len(pairs)
