@@ -224,3 +224,17 @@ def test_reordering_releases_in_order_and_drops_late_rows(spark, tmp_path):
     released = [x for batch in seen for x, late in batch if not late]
     assert released[: len(minutes)] == sorted(minutes)
     assert released == sorted(released) and 1 not in released
+
+
+def test_jobs_on_given_tables_match_their_sql(spark):
+    import duckdb
+
+    sf = "/root/testdata/sf0.01"
+    for name, table in (("curve_exact_G7", "customer"), ("sweep_log_G7", "nation"), ("op_literal", "part"), ("space_table", "events"), ("experiment_bounds_table", "orders")):
+        con = duckdb.connect()
+        for t in ("customer", "nation", "part", "events", "orders"):
+            con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+        made = registry.queries()[name](spark, sf)
+        want = con.execute(registry.oracle_sql()[name]).fetchall()
+        assert table in registry.oracle_sql()[name]
+        assert sorted(tuple(r) for r in made.collect()) == sorted(want), name
