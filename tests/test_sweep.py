@@ -6,8 +6,9 @@ import random
 import numpy as np
 import pytest
 
+from hitcurve import plans
 from hitcurve.functions import config, f0, hashing, space
-from hitcurve.operators import approx, curves, exact, guarantee, suffix, sweep
+from hitcurve.operators import approx, curves, exact, guarantee, lru, suffix, sweep
 from hitcurve.operators.suffix import UNIT
 from hitcurve.sources import workloads
 
@@ -375,3 +376,15 @@ def test_windows_at_once_equal_request_by_request():
             assert (a.inserts, a.most_live if gap is not None else 0, a.size_bytes()) == (b.inserts, b.most_live if gap is not None else 0, b.size_bytes())
             assert getattr(a, "queries", 0) == getattr(b, "queries", 0)
         assert len(seen) == m * len(pairs)
+
+
+def test_telescoped_and_inclusion_keep_little(spark):
+    rng = np.random.default_rng(13)
+    for n in (20, 900):
+        blocks = rng.integers(0, n, 3000).tolist()
+        req = stream(spark, blocks)
+        hist = np.cumsum(sweep.sweep(blocks, suffix.ExactSuffixes(10), 10, 4)) / UNIT
+        assert [r["hits"] for r in sweep.telescoped(req, 10, 4).orderBy("x").collect()] == hist[1:5].tolist()
+        checked = lru.check_inclusion(req, [5, 20, 80])
+        assert [tuple(r) for r in checked.groupBy("ok").count().collect()] == [(True, 3000)]
+        assert "Join" not in plans.text(checked) and "FlatMapGroups" not in plans.text(checked)
