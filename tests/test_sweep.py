@@ -2,6 +2,7 @@
 
 import math
 import random
+import time
 
 import numpy as np
 import pytest
@@ -99,6 +100,26 @@ def test_set_differences_give_the_boundary_sweep(spark):
     assert {r["bucket"]: r["h"] for r in sweep.boundary_by_gaps(gaps, sizes, 20, 4).collect()} == pytest.approx(exact_h)
 
 
+def test_exact_boundary_needs_no_pairs_of_windows(spark):
+    for blocks, w in random_streams(5, 2):
+        req = stream(spark, blocks)
+        pairs = sweep.boundary(suffix.exact_counts(req, w), curves.request_count(req), w, 3)
+        assert sorted(sweep.boundary_exact(req, w, 3).collect()) == sorted(pairs.collect())
+    # 10000 windows, 5 * 10**7 pairs of them
+    rng, w, p = random.Random(6), 2, 5
+    blocks, began = [rng.randint(1, 12) for _ in range(20_000)], time.perf_counter()
+    found = {r["bucket"]: r["h"] for r in sweep.boundary_exact(stream(spark, blocks), w, p).collect()}
+    want, last = {}, {}
+    for t, b in enumerate(blocks):
+        start, back = t // w * w, last.get(b)
+        x = 0 if back is None or back >= start else math.ceil(len(set(blocks[back // w * w : start])) / w)
+        if back is not None:
+            want[min(x, p + 1)] = want.get(min(x, p + 1), 0) + 1
+        last[b] = t
+    assert found == {b: float(want.get(b, 0)) for b in found} and set(want) <= set(found)
+    assert time.perf_counter() - began < 120
+
+
 def test_gaps_between_suffixes_never_grow(spark):
     for blocks, w in random_streams(3, 4):
         counts = suffix.exact_counts(stream(spark, blocks), w)
