@@ -120,6 +120,19 @@ def test_exact_boundary_needs_no_pairs_of_windows(spark):
     assert time.perf_counter() - began < 120
 
 
+def test_ratios_of_sketches_need_no_pairs_of_windows(spark):
+    rng = random.Random(8)
+    # more blocks than a union of sketches keeps, each again and again
+    wide = stream(spark, [min(rng.randint(1, 7000), rng.randint(1, 7000)) if rng.random() < 0.5 else 10_000 + i for i in range(12_000)])
+    for req, w, ranges in ((wide, 400, 3), (stream(spark, [rng.randint(1, 9) for _ in range(103)]), 5, 4)):
+        pairs = guarantee.f0_ratio(suffix.exact_counts(req, w), suffix.sketched_counts(suffix.window_sketches(req, w, "theta", 9), "theta"), 0.02)
+        assert suffix.sketch_ratios(req, w, 9, 0.02, ranges).collect() == pairs.collect()
+    # 20000 windows, 2 * 10**8 pairs of them
+    many, began = stream(spark, [rng.randint(1, 9) for _ in range(40_000)]), time.perf_counter()
+    assert tuple(suffix.sketch_ratios(many, 2).first()) == ("all", 20_000 * 20_001 // 2, 1.0, 1.0, 0.0)
+    assert time.perf_counter() - began < 120
+
+
 def test_gaps_between_suffixes_never_grow(spark):
     for blocks, w in random_streams(3, 4):
         counts = suffix.exact_counts(stream(spark, blocks), w)
