@@ -3,6 +3,7 @@
 import random
 import time
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -195,6 +196,24 @@ def test_experiments_show_the_reported_behaviour(spark, sf):
     assert need["exact"] == need["stack"] == need["per_size"] == 0 and need["stamped"] < 0.1 and len(rows) == 14
 
 
+def test_runs_take_the_stream_once_a_task(spark, sf, monkeypatch):
+    import pandas as pd
+
+    monkeypatch.setattr(experiments, "PACKED", 90)
+    monkeypatch.setattr(experiments, "RUN_TASKS", 3)
+    req = workloads.build(spark, sf, "S1")
+    want = [r["block"] for r in req.orderBy("t").collect()]
+    dealt = []
+    packed = experiments._packed
+    monkeypatch.setattr(experiments, "_packed", lambda r: dealt.append(packed(r)) or dealt[-1])
+    settings = pd.DataFrame([{"k": k, "name": f"s{k}"} for k in range(20)])
+    for shift in (0, 1 << 40):
+        one = lambda b, s, shift=shift: {"same": (b.astype(np.int64) - shift).tolist() == want, "at": int(b[s["k"]]) - shift}
+        rows = experiments._runs(req.withColumn("block", F.col("block") + shift), settings, one, "same boolean, at long").collect()
+        assert sorted((r["k"], r["name"], r["same"], r["at"]) for r in rows) == [(k, f"s{k}", True, want[k]) for k in range(20)]
+    assert {r["wide"] for r in dealt[0].collect()} == {False} and {r["wide"] for r in dealt[1].collect()} == {True}
+
+
 def test_entry_and_registry(spark):
     assert __spark_entry__.entry(spark).count() == 10
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())

@@ -422,3 +422,16 @@ def test_telescoped_and_inclusion_keep_little(spark):
         checked = lru.check_inclusion(req, [5, 20, 80])
         assert [tuple(r) for r in checked.groupBy("ok").count().collect()] == [(True, 3000)]
         assert "Join" not in plans.text(checked) and "FlatMapGroups" not in plans.text(checked)
+
+
+def test_replay_holds_the_cells_of_a_piece(monkeypatch):
+    rng = random.Random(3)
+    blocks, largest = np.array([rng.randint(0, 400) for _ in range(3000)]), []
+    cfg = config.derive(10, 401, 3000)
+    want = sweep.replay(blocks, 1, approx.matrix(cfg), cfg.inner_w, cfg.inner_p)
+    monkeypatch.setattr(sweep, "PIECE", 100)
+    store = approx.matrix(cfg)
+    made = store.cells_of
+    store.cells_of = lambda b: largest.append(len(b)) or made(b)
+    assert sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p).tolist() == want.tolist()
+    assert max(largest) <= 100 + cfg.inner_w and sum(largest) == 3000
