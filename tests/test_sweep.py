@@ -1,5 +1,6 @@
 """Suffix stores and the sweep: invariants, error bands, equalities, estimators."""
 
+import dataclasses
 import math
 import random
 import time
@@ -435,3 +436,28 @@ def test_replay_holds_the_cells_of_a_piece(monkeypatch):
     store.cells_of = lambda b: largest.append(len(b)) or made(b)
     assert sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p).tolist() == want.tolist()
     assert max(largest) <= 100 + cfg.inner_w and sum(largest) == 3000
+
+
+@pytest.mark.parametrize("more", [{"mode": "theory"}, {"columns": 16}, {"columns": 8, "copies": 3}, {"columns": 8, "monotone": True}])
+def test_few_blocks_are_replayed_by_their_sets(more, monkeypatch):
+    rng = random.Random(12)
+    for n in (1, 7):
+        blocks = np.array([50 + min(rng.randint(1, n), rng.randint(1, n)) for _ in range(150)])
+        cfg = config.derive(2, n, 150, 0.5, **more)
+        plain = approx.matrix(dataclasses.replace(cfg, monotone=False))
+        want = sweep.replay(blocks, 1, approx.matrix(cfg), cfg.inner_w, cfg.inner_p)
+        assert sweep.replay_sets(blocks, plain, cfg.inner_w, cfg.inner_p, cfg.monotone).tolist() == want.tolist()
+        monkeypatch.setattr(suffix, "COMPACT_FROM", 4)
+        store = approx.matrix(cfg)
+        assert sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p).tolist() == want.tolist()
+        assert store.size < 100
+        monkeypatch.undo()
+
+
+def test_a_long_stream_of_few_blocks_in_theory_mode():
+    rng, began = random.Random(13), time.perf_counter()
+    blocks = np.array([rng.randint(0, 9) for _ in range(60_000)])
+    cfg = config.derive(2, 10, 60_000, 0.5, "theory")
+    hist = sweep.replay_sets(blocks, approx.matrix(dataclasses.replace(cfg, monotone=False)), cfg.inner_w, cfg.inner_p, True)
+    # what the oldest suffix counts at the end, ten, is no reuse
+    assert hist.sum() == 59_990 * UNIT and time.perf_counter() - began < 90
