@@ -461,3 +461,14 @@ def test_a_long_stream_of_few_blocks_in_theory_mode():
     hist = sweep.replay_sets(blocks, approx.matrix(dataclasses.replace(cfg, monotone=False)), cfg.inner_w, cfg.inner_p, True)
     # what the oldest suffix counts at the end, ten, is no reuse
     assert hist.sum() == 59_990 * UNIT and time.perf_counter() - began < 90
+
+
+def test_remainders_by_shifts_equal_division():
+    rng = np.random.default_rng(5)
+    edges = np.array([0, 1, hashing.PRIME - 1, hashing.PRIME, hashing.PRIME + 1, hashing.PRIME**2, (hashing.PRIME - 1) ** 2 + hashing.PRIME - 1, (1 << 62) - 1])
+    values = np.r_[edges, rng.integers(0, 1 << 62, 10_000)]
+    assert (hashing.modulo_prime(values.copy()) == values % hashing.PRIME).all()
+    blocks, own = np.r_[rng.integers(0, 1 << 40, 50), -3, 0], hashing.HashColumns(1, 0, 40, 4)
+    want = np.array([hashing.trailing_zeros_of(h.values(blocks), 12) for h in own.hashes]).T
+    assert (own.greatest(blocks, 12) == want).all()
+    assert hashing.trailing_zeros_of(np.array([0, 1, 8, 12, 1 << 40, -8]), 30).tolist() == [30, 0, 3, 2, 30, 3]
