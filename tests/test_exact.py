@@ -172,3 +172,23 @@ def test_distinct_between_any_pairs(spark):
     asked = spark.createDataFrame([("all", a, b) for a, b in pairs], "stream string, lo long, hi long")
     got = {(r["lo"], r["hi"]): r["x"] for r in reuse.distinct_between(stream(spark, blocks), asked).collect()}
     assert got == {(a, b): len(set(blocks[a - 1 : b - 1])) for a, b in pairs}
+
+
+@pytest.mark.parametrize("size", [1, 7, 50, None])
+def test_distances_are_counted_in_blocks_of_time(spark, size):
+    rng = random.Random(47)
+    blocks = [min(rng.randint(0, 30), rng.randint(0, 30)) for _ in range(160)]
+    req = stream(spark, blocks).union(stream(spark, blocks[:23][::-1], "b")).union(stream(spark, list(range(9)), "c"))
+    within, items, sizes = reuse.time_blocks(req, size)
+    assert {tuple(r) for r in sizes.collect()} == {tuple(r) for r in curves.request_count(req).collect()}
+    for w in (1, 3):
+        assert {tuple(r) for r in reuse.counted(within, items, w).collect()} == {tuple(r) for r in curves.histogram(reuse.distance(req), w).collect()}
+
+
+def test_words_are_timed_by_sorted_texts(spark):
+    rows = [(3, "b  a\tB"), (1, "x y"), (2, None), (5, ""), (4, "a")]
+    req = workloads.token_stream(spark.createDataFrame(rows, "doc_id long, text string"), ["doc_id"])
+    words = {r[1]: r[0] for r in spark.createDataFrame([(w,) for w in "abxy"], "w string").select("w", tables.md5_block(F.col("w"))).collect()}
+    assert [words[r["block"]] for r in req.orderBy("t").collect()] == list("xybaba") and [r["t"] for r in req.orderBy("t").collect()] == [1, 2, 3, 4, 5, 6]
+    again = workloads.token_stream(spark.createDataFrame([*rows, (1, "a b")], "doc_id long, text string"), ["doc_id"])  # keys repeat: words by place
+    assert {words[r["block"]] for r in again.orderBy("t").limit(2).collect()} == {"x", "a"}
