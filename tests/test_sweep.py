@@ -221,6 +221,28 @@ def test_blocks_equal_the_sequential_pass(spark, block_requests):
     assert one == many
 
 
+@pytest.mark.parametrize("block_requests", [22, 10**6])
+def test_blocks_are_replayed_a_piece_at_a_time(spark, monkeypatch, block_requests):
+    rng = random.Random(19)
+    req = stream(spark, [rng.randint(0, 50) for _ in range(700)]).union(stream(spark, [rng.randint(0, 9) for _ in range(290)], "b"))
+    cfg = config.CurveConfig(p=5, w=11, columns=64, rows=16, copies=3)
+
+    def seen(blocks, *more):
+        assert len(blocks) < 100, "a whole block of time at once"
+        return sweep_replay(blocks, *more)
+
+    sweep_replay = approx.replay
+    one = {(r[0], r[1]): r[2] for r in approx.sequential(req, cfg).collect() if r[2]}
+    monkeypatch.setattr(approx, "PIECE", 40)
+    monkeypatch.setattr(approx, "replay", seen)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "16")
+    try:
+        many = {(r[0], r[1]): r[2] for r in approx.block_parallel(req, cfg, block_requests).collect() if r[2]}
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert one == many
+
+
 @pytest.mark.parametrize("wid", ["S1", "S5"])
 def test_main_method_meets_the_guarantee(spark, wid):
     req = workloads.build(spark, "/root/testdata/sf0.01", wid)
