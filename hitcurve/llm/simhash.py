@@ -47,6 +47,7 @@ SIZE, SIMILARITY, PARTS = 5, 0.8, 12
 FILTER_BITS = 26
 ORDER_BITS = 22  # counters that shingles share; they set the order of prefixes, not what is found
 TOGGLES = 1024  # bits of the parities of a set
+KEPT_WORDS = 1 << 16  # words whose hashes a worker keeps; others are hashed anew
 
 
 def fingerprint(data: bytes | None, size: int = 3) -> int:
@@ -187,7 +188,7 @@ def shingle_counts(texts: DataFrame) -> np.ndarray:
     few = texts.coalesce(max(1, texts.sparkSession.sparkContext.defaultParallelism, texts.rdd.getNumPartitions() // 64))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total, known = np.zeros(1 << ORDER_BITS, np.int64), WordHashes()
+        total, known = np.zeros(1 << ORDER_BITS, np.uint32), WordHashes(KEPT_WORDS)
         for batch in batches:
             for text in batch.column(0).cast(pa.binary()):
                 np.add.at(total, counter_of(shingles(text.as_py(), known)), 1)
@@ -218,7 +219,7 @@ def prefix(found: np.ndarray, counts: np.ndarray, similarity: float) -> np.ndarr
 
 def prefixes(texts: DataFrame, similarity: float) -> DataFrame:
     """(key, th, n, at): the prefix of each text (th, text) with its set's size and the places in its order."""
-    known, shared = WordHashes(), texts.sparkSession.sparkContext.broadcast(shingle_counts(texts))
+    known, shared = WordHashes(KEPT_WORDS), texts.sparkSession.sparkContext.broadcast(shingle_counts(texts))
 
     def rows(given: dict) -> dict:
         out: dict = {"key": [], "th": [], "n": [], "at": []}
@@ -242,7 +243,7 @@ def alike(candidates: DataFrame, stored: DataFrame, texts: DataFrame, similarity
     apart = F.aggregate(F.zip_with("odd_u", "odd_v", lambda a, b: F.bit_count(a.bitwiseXOR(b))), F.lit(0), lambda x, y: x + y)
     most = (1 - similarity) / (1 + similarity) * (F.col("n_u") + F.col("n_v")) + 1e-9
     close = materialise(near.where(apart <= most).select("u", "v"), "close-pairs")
-    known = WordHashes()
+    known = WordHashes(KEPT_WORDS)
     # a table of known size, so that texts need no shuffle while it is small
     wanted = materialise(close.select(F.col("u").alias("th")).distinct().union(close.select(F.col("v").alias("th")).distinct()).distinct(), "wanted-texts")
     rows = lambda given: {"th": given["th"], "found": [shingles(x, known).view(np.int64) for x in given["text"]]}
@@ -299,7 +300,7 @@ def one_of_each(docs: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
     """
     doc, th, row = (free_name(docs, x) for x in ("doc_key", "text_key", "row_in_key"))
     keys = docs.withColumns({doc: F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)), th: F.xxhash64("text")})
-    known = WordHashes()
+    known = WordHashes(KEPT_WORDS)
 
     def signed(given: dict) -> dict:
         found = [shingles(x, known) for x in given["text"]]

@@ -40,11 +40,15 @@ A0, A1, A2 = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9
 
 
 class WordHashes(dict):
-    """XXH64 of words; keeps the first ones."""
+    """XXH64 of words; keeps the first ones, as many as `most`."""
+
+    def __init__(self, most: int = 1 << 19) -> None:
+        super().__init__()
+        self.most = most
 
     def __missing__(self, word: bytes) -> int:
         h = xxhash.xxh64_intdigest(word)
-        if len(word) < 64 and len(self) < 1 << 19:
+        if len(word) < 64 and len(self) < self.most:
             self[word] = h
         return h
 
