@@ -1,6 +1,7 @@
 """Exact curves: golden numbers, agreement of methods, simulators, closed forms, misuse."""
 
 import random
+import time
 
 import numpy as np
 import pytest
@@ -192,3 +193,13 @@ def test_words_are_timed_by_sorted_texts(spark):
     assert [words[r["block"]] for r in req.orderBy("t").collect()] == list("xybaba") and [r["t"] for r in req.orderBy("t").collect()] == [1, 2, 3, 4, 5, 6]
     again = workloads.token_stream(spark.createDataFrame([*rows, (1, "a b")], "doc_id long, text string"), ["doc_id"])  # keys repeat: words by place
     assert {words[r["block"]] for r in again.orderBy("t").limit(2).collect()} == {"x", "a"}
+
+
+def test_stack_positions_of_many_blocks(spark):
+    rng = np.random.default_rng(8)
+    blocks = np.concatenate([np.arange(60_000), rng.permutation(60_000)])
+    began = time.perf_counter()
+    found = lru.stack_positions(stream(spark, blocks.tolist())).orderBy("t").collect()
+    assert time.perf_counter() - began < 40  # searching a list of 60000 blocks takes minutes
+    assert [r["position"] for r in found[:60_000]] == [None] * 60_000
+    assert [found[60_000 + k]["position"] for k in range(3)] == [60_000 - int(blocks[60_000 + k]) + int((blocks[60_000 : 60_000 + k] < blocks[60_000 + k]).sum()) for k in range(3)]

@@ -494,3 +494,25 @@ def test_remainders_by_shifts_equal_division():
     want = np.array([hashing.trailing_zeros_of(h.values(blocks), 12) for h in own.hashes]).T
     assert (own.greatest(blocks, 12) == want).all()
     assert hashing.trailing_zeros_of(np.array([0, 1, 8, 12, 1 << 40, -8]), 30).tolist() == [30, 0, 3, 2, 30, 3]
+
+
+@pytest.mark.parametrize("pairs", [1, 60, 1 << 19])
+def test_a_bank_is_swept_by_suffixes(spark, monkeypatch, pairs):
+    monkeypatch.setattr(sweep, "PAIRS", pairs)
+    rng = np.random.default_rng(4)
+    for n, m, w in ((40, 700, 10), (5, 100, 9), (1, 5, 1), (3, 7, 50)):
+        blocks = np.where(rng.random(m) < 0.5, rng.integers(0, n, m), rng.integers(0, n // 4 + 1, m))
+        want = sweep.sweep(blocks, suffix.EstimatorBank(w, 12, 32, seed=3), w, 6)
+        assert (sweep.sweep_suffixes(blocks, suffix.EstimatorBank(w, 12, 32, seed=3), w, 6) == want).all()
+    found = sweep.run(stream(spark, blocks.tolist()), lambda: suffix.EstimatorBank(50, 12, 32, seed=3), 50, 6).orderBy("bucket").collect()
+    assert [round(r["h"] * UNIT) for r in found] == want.tolist()
+
+
+def test_many_windows_hold_no_estimator_each_and_pruning_copies_none():
+    blocks = np.random.default_rng(6).integers(0, 20, 40_000)
+    began = time.perf_counter()
+    sweep.sweep_suffixes(blocks, suffix.EstimatorBank(2, 12, 1 << 14), 2, 10)
+    assert time.perf_counter() - began < 30  # copies of 20000 estimators at each window take hours
+    bank = suffix.EstimatorBank(10, 12, 64, gap=1.0)
+    sweep.sweep(blocks[:5000], bank, 10, 10)
+    assert len(bank.greatest) < 64 and len(bank.slots) == len(set(bank.slots.tolist())) == len(bank.starts)
