@@ -516,3 +516,29 @@ def test_many_windows_hold_no_estimator_each_and_pruning_copies_none():
     bank = suffix.EstimatorBank(10, 12, 64, gap=1.0)
     sweep.sweep(blocks[:5000], bank, 10, 10)
     assert len(bank.greatest) < 64 and len(bank.slots) == len(set(bank.slots.tolist())) == len(bank.starts)
+
+
+@pytest.mark.parametrize("more", [{}, {"copies": 3, "monotone": True}])
+def test_moved_suffixes_are_followed_together(monkeypatch, more):
+    rng = np.random.default_rng(12)
+    blocks = np.where(rng.random(900) < 0.5, rng.integers(0, 60, 900), rng.integers(0, 15, 900))
+    cfg = dataclasses.replace(config.derive(10, 60, 900, columns=32, w=8), **more)
+    found = []
+    for together in (0, 1 << 18):
+        monkeypatch.setattr(sweep, "TOGETHER", together)
+        store, calls = approx.matrix(cfg), []
+        take = store.take
+
+        def counting(window, cells, take=take, calls=calls):
+            *rest, course = take(window, cells)
+
+            def one(i):
+                calls.append(i)
+                return course(i)
+
+            one.all = course.all
+            return *rest, one
+
+        store.take = counting
+        found.append((sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p).tolist(), store.values[: store.size].tolist(), len(calls)))
+    assert found[0][:2] == found[1][:2] and found[1][2] < found[0][2] // 10
