@@ -542,3 +542,11 @@ def test_moved_suffixes_are_followed_together(monkeypatch, more):
         store.take = counting
         found.append((sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p).tolist(), store.values[: store.size].tolist(), len(calls)))
     assert found[0][:2] == found[1][:2] and found[1][2] < found[0][2] // 10
+
+
+def test_a_window_of_exact_suffixes_looks_at_its_own_requests_only():
+    blocks, began = np.random.default_rng(7).integers(0, 2000, 300_000), time.perf_counter()
+    for gap in (None, 2.0):
+        hist = sweep.sweep(blocks, suffix.ExactSuffixes(2, gap), 2, 10)
+        assert hist.sum() == (len(blocks) - len(np.unique(blocks))) * UNIT
+    assert time.perf_counter() - began < 60  # all 150000 suffixes looked at in each window take minutes
