@@ -550,3 +550,16 @@ def test_a_window_of_exact_suffixes_looks_at_its_own_requests_only():
         hist = sweep.sweep(blocks, suffix.ExactSuffixes(2, gap), 2, 10)
         assert hist.sum() == (len(blocks) - len(np.unique(blocks))) * UNIT
     assert time.perf_counter() - began < 60  # all 150000 suffixes looked at in each window take minutes
+
+
+def test_long_windows_of_exact_suffixes_equal_one_request_at_a_time():
+    rng, w = np.random.default_rng(8), sweep.SQUARE + 44
+    blocks = np.where(rng.random(4000) < 0.5, rng.integers(0, 700, 4000), rng.integers(0, 90, 4000))
+    a, b = suffix.ExactSuffixes(w, float(w)), suffix.PrunedEstimators(w, float(w))
+    assert (sweep.sweep(blocks, a, w, 3) == sweep.sweep(blocks.tolist(), b, w, 3, on_request=lambda t, x, y: None)).all()
+    assert list(a.starts) == b.starts and (a.counts() == b.counts()).all() and a.most_live == b.most_live
+    # a look at each suffix in each window takes longer
+    blocks, began = rng.integers(0, 60_000, 900_000), time.perf_counter()
+    many = suffix.ExactSuffixes(150, 1.0)
+    assert sweep.sweep(blocks, many, 150, 10).sum() == (len(blocks) - len(np.unique(blocks))) * UNIT
+    assert time.perf_counter() - began < 15
