@@ -563,3 +563,15 @@ def test_long_windows_of_exact_suffixes_equal_one_request_at_a_time():
     many = suffix.ExactSuffixes(150, 1.0)
     assert sweep.sweep(blocks, many, 150, 10).sum() == (len(blocks) - len(np.unique(blocks))) * UNIT
     assert time.perf_counter() - began < 15
+
+
+def test_a_window_of_a_bank_copies_and_looks_at_few_estimators():
+    blocks, w = np.random.default_rng(9).integers(0, 50, 60_000), 2
+    last, bank, began = sweep.last_places(blocks), suffix.EstimatorBank(w, 8, 16), time.perf_counter()
+    for at in range(0, len(blocks), w):
+        bank.open(at + 1)
+        bank.first_seen(blocks[at : at + w], last[at : at + w])
+    assert time.perf_counter() - began < 30  # with all 30000 copied and looked at in each window it takes minutes
+    late = suffix.EstimatorBank(w, 8, 16, seed=1 + 29_000)
+    sweep.sweep(blocks[58_000:], late, w, 5)
+    assert (bank.counts()[29_000:] == late.counts()).all() and bank.inserts == w * 30_000 * 30_001 // 2
