@@ -575,3 +575,15 @@ def test_a_window_of_a_bank_copies_and_looks_at_few_estimators():
     late = suffix.EstimatorBank(w, 8, 16, seed=1 + 29_000)
     sweep.sweep(blocks[58_000:], late, w, 5)
     assert (bank.counts()[29_000:] == late.counts()).all() and bank.inserts == w * 30_000 * 30_001 // 2
+
+
+def test_column_hashes_tell_first_places_and_need_no_row_a_column(spark):
+    rng = np.random.default_rng(10)
+    for degree, most in ((2, 12), (4, 18), (7, 40)):
+        blocks, own = np.r_[rng.integers(0, 1 << 40, 300), -3, 0, hashing.PRIME], hashing.HashColumns(1, 0, 700, degree)
+        rows = np.array([hashing.trailing_zeros_of(h.values(blocks), most) for h in own.hashes]).T
+        reached = rows[None] >= np.arange(most + 1)[:, None, None]
+        assert (own.greatest(blocks, most) == rows).all()
+        assert (own.firsts(blocks, most) == np.where(reached.any(axis=1), reached.argmax(axis=1), len(blocks))).all()
+    req = stream(spark, rng.integers(0, 60, 300).tolist())
+    assert "NestedLoop" not in plans.text(suffix.stamped_cells(req, 10, 24, 8, readout="coverage_hash"))
