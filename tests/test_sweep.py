@@ -587,3 +587,20 @@ def test_column_hashes_tell_first_places_and_need_no_row_a_column(spark):
         assert (own.firsts(blocks, most) == np.where(reached.any(axis=1), reached.argmax(axis=1), len(blocks))).all()
     req = stream(spark, rng.integers(0, 60, 300).tolist())
     assert "NestedLoop" not in plans.text(suffix.stamped_cells(req, 10, 24, 8, readout="coverage_hash"))
+
+
+def test_ranges_of_windows_go_round_the_tasks_and_limits_follow_the_heap(spark):
+    rng = np.random.default_rng(11)
+    req = stream(spark, rng.integers(0, 300, 900).tolist())
+    want = None
+    for ranges in (1, 4, 7):
+        found = suffix.sketch_ratios(req, 15, 4, ranges=ranges)
+        assert "FlatMapGroupsInPandas" not in plans.text(found)  # groups would be dealt by hashes of a few keys
+        want = want or found.first()
+        assert found.first() == want and want["n"] == 60 * 61 // 2
+    values, wins, most = rng.integers(0, 1 << 62, 2000), np.sort(rng.integers(1, 300, 2000)), 40
+    kept, at, limits = suffix.least(values, wins, most)
+    for i in range(most, 2000):
+        limit = np.sort(values[: i + 1])[most]
+        now = np.searchsorted(kept, i, side="right") - most - 1
+        assert limits[now] == np.float64(limit) and at[now] <= wins[i] and (i in kept) == (values[i] <= limit)
