@@ -604,3 +604,25 @@ def test_ranges_of_windows_go_round_the_tasks_and_limits_follow_the_heap(spark):
         limit = np.sort(values[: i + 1])[most]
         now = np.searchsorted(kept, i, side="right") - most - 1
         assert limits[now] == np.float64(limit) and at[now] <= wins[i] and (i in kept) == (values[i] <= limit)
+
+
+def test_many_moved_suffixes_of_long_windows_are_followed_together():
+    blocks, calls = np.random.default_rng(14).integers(0, 9000, 20_000), []
+    cfg = config.derive(24, 9000, len(blocks), 0.1, columns=4096)
+    want = sweep.replay(blocks, 1, approx.matrix(cfg), cfg.inner_w, cfg.inner_p)
+    store = approx.matrix(cfg)
+    take = store.take
+
+    def counting(window, cells):
+        *rest, course = take(window, cells)
+
+        def one(i):
+            calls.append(i)
+            return course(i)
+
+        one.all = course.all
+        return *rest, one
+
+    store.take = counting
+    assert (sweep.replay(blocks, 1, store, cfg.inner_w, cfg.inner_p) == want).all()
+    assert len(calls) < len(blocks) / cfg.inner_w * 4  # a matrix's rows no longer count against TOGETHER
